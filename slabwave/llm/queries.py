@@ -8,13 +8,26 @@ from slabwave import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from slabwave.llm import bpe, exact_dedup, pareto_mix, simhash, toxicity
+from slabwave.llm import bpe, exact_dedup, knn_join, line_dedup, pareto_mix, secret_scan, simhash, suffix_dedup, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_voronoi_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return knn_join.knn_join(_table(spark, sf_dir, "embeddings"))
+
+
+def op2_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = warc.archive_and_index(_table(spark, sf_dir, "pages"))
+    return index.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.repeated_units(_table(spark, sf_dir, "documents"))
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = exact_dedup.exact_groups(_table(spark, sf_dir, "documents"), digest_all=True)
     return found.select("doc_id", "keep_id", "group_size", "kept", F.col("full_hash").alias("text_sha256"))
@@ -25,6 +38,16 @@ def op5_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return n.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))
 
 
+def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.repeated_bytes(_table(spark, sf_dir, "documents")).drop("spans")
+
+
+def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    model = secret_scan.train(secret_scan.labelled_findings(spark))
+    found = secret_scan.scan(_table(spark, sf_dir, "documents"), model, path_col="source")
+    return found.select("doc_id", "start", "length", F.sha2("value", 256).alias("value_sha256"), "score", "secret")
+
+
 def op8_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.bpe_digests(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
@@ -41,14 +64,49 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_voronoi_knn": op1_voronoi_knn,
+    "op2_warc_index": op2_warc_index,
+    "op3_line_dedup": op3_line_dedup,
     "op4_exact_dedup": op4_exact_dedup,
     "op5_pareto_mix": op5_pareto_mix,
+    "op6_suffix_dedup": op6_suffix_dedup,
+    "op7_secret_scan": op7_secret_scan,
     "op8_bpe": op8_bpe,
     "op9_toxicity": op9_toxicity,
     "op10_simhash": op10_simhash,
 }
 
 ORACLES: dict[str, str] = {
+    "op1_voronoi_knn": r"""
+        WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS v FROM embeddings
+                   WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+             s AS (SELECT q.vec_id AS query_id, d.vec_id, list_dot_product(q.v, d.v)::BIGINT AS score
+                   FROM v q JOIN v d ON q.vec_id % 50 = 0 AND q.vec_id <> d.vec_id),
+             r AS (SELECT query_id, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id))::INT AS rank, vec_id, score FROM s)
+        SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5""",
+    "op3_line_dedup": r"""
+        WITH l AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
+             u AS (SELECT doc_id, generate_subscripts(lines, 1) - 1 AS unit, unnest(lines) AS line FROM l),
+             o AS (SELECT doc_id, unit::INT AS unit, line,
+                          (sum(length(line) + 1) OVER (PARTITION BY doc_id ORDER BY unit) - length(line) - 1)::BIGINT AS start FROM u),
+             n AS (SELECT doc_id, unit, start, (start + length(line))::BIGINT AS "end",
+                          translate(trim(regexp_replace(line, '[\x20\x09-\x0D]+', ' ', 'g')), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM o),
+             g AS (SELECT *, first_value(doc_id) OVER w AS keep_id, first_value(unit) OVER w AS keep_unit, first_value(start) OVER w AS keep_start,
+                          count(*) OVER (PARTITION BY t) AS group_size
+                   FROM n WHERE length(t) - length(replace(t, ' ', '')) >= 4 WINDOW w AS (PARTITION BY t ORDER BY doc_id, unit))
+        SELECT doc_id, unit, start, "end", keep_id, keep_unit, keep_start, group_size FROM g WHERE doc_id <> keep_id OR unit <> keep_unit""",
+    "op2_warc_index": r"""
+        WITH p AS (SELECT page_id, coalesce(html, '') AS body FROM pages),
+             d AS (SELECT page_id, strlen(body)::BIGINT AS payload_bytes, sha1(body) AS hex FROM p),
+             l AS (SELECT *, max(page_id) OVER (PARTITION BY hex) AS lead FROM d)
+        SELECT page_id, payload_bytes,
+               list_aggregate(list_transform(range(32), lambda k:
+                   substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+                          (((('0x' || substr(hex, (k // 4 * 5 + 1)::INT, 5))::BIGINT >> (15 - 5 * (k % 4))::INT) & 31) + 1)::INT, 1)),
+                   'string_agg', '') AS payload_digest,
+               CASE WHEN page_id = lead THEN 'response' ELSE 'revisit' END AS record_type,
+               CASE WHEN page_id = lead THEN NULL ELSE lead END AS refers_to
+        FROM l""",
     "op4_exact_dedup": r"""
         WITH n AS (SELECT doc_id, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]+', ' ', 'g') AS t FROM documents),
              h AS (SELECT doc_id, sha256(t) AS text_sha256 FROM n)
