@@ -65,36 +65,43 @@ class ToxicModel:
         return float(1 / (1 + np.exp(-np.clip(z, -35, 35))))
 
 
-def fit(rows: list[list[int]], other: list[list[int] | None], label: np.ndarray, l1: float = 5.0, swap: float = 2.0, least: int = 8, rounds: int = 250) -> ToxicModel:
+#: Bins of several texts end to end, and how many each has.
+Lists = tuple[np.ndarray, np.ndarray]
+
+
+def lists(rows: list[list[int]]) -> Lists:
+    return np.array([x for r in rows for x in r], np.int32), np.array([len(r) for r in rows], np.int64)
+
+
+def fit(own: Lists, plus: Lists, minus: Lists, label: np.ndarray, l1: float = 5.0, swap: float = 2.0, least: int = 8, rounds: int = 150) -> ToxicModel:
     """Logistic loss plus ``l1`` times the weights' sizes plus ``swap`` times the squared score changes of counterfactuals.
 
-    ``rows`` are bins of texts, ``other`` those of their counterfactuals (None:
-    no identity term). Bins in fewer than ``least`` texts are left out. Solved
-    by accelerated proximal gradient from zero, so reruns agree.
+    ``own`` has the different bins of each text. Each counterfactual has the
+    bins that only its text has in ``plus`` and those that only the swapped
+    text has in ``minus``. Bins in fewer than ``least`` texts are left out.
+    Solved by accelerated proximal gradient from zero, so reruns agree.
     """
-    n = len(rows)
+    n = len(own[1])
     if not n or label.min() == label.max():
         rate = float(np.clip(label.mean() if n else 0.0, 1e-4, 1 - 1e-4))
         return ToxicModel(float(np.log(rate / (1 - rate))), {})
-    rows = [sorted({*r}) for r in rows]
-    flat = np.concatenate([np.asarray(r, np.int64) for r in rows]) if any(rows) else np.zeros(0, np.int64)
-    seen, counts = np.unique(flat, return_counts=True)
-    vocab = seen[counts >= least]
+    counts = np.bincount(own[0], minlength=BINS)
+    vocab = np.flatnonzero(counts >= least)
     if not len(vocab):
         return ToxicModel(float(np.log(label.mean() / (1 - label.mean()))), {})
+    place = np.full(BINS, -1, np.int32)
+    place[vocab] = np.arange(len(vocab))
 
-    def matrix(lists: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
-        owner = np.repeat(np.arange(len(lists)), [len(r) for r in lists])
-        col = np.concatenate([np.asarray(r, np.int64) for r in lists]) if len(owner) else np.zeros(0, np.int64)
-        at = np.minimum(np.searchsorted(vocab, col), len(vocab) - 1)
-        hit = vocab[at] == col
-        return owner[hit], at[hit]
+    def matrix(x: Lists) -> tuple[np.ndarray, np.ndarray]:
+        at = place[x[0]]
+        owner = np.repeat(np.arange(len(x[1])), x[1])[at >= 0]
+        return owner, at[at >= 0].astype(np.int64)
 
     m = len(vocab)
-    own, col = matrix(rows)
-    pairs = [k for k, o in enumerate(other) if o is not None]
+    own, col = matrix(own)
+    pairs = len(plus[1])
     # a counterfactual's difference: +1 where only the text has a bin, -1 where only the swapped one has it
-    plus, minus = matrix([sorted({*rows[k]} - {*other[k]}) for k in pairs]), matrix([sorted({*other[k]} - {*rows[k]}) for k in pairs])
+    plus, minus = matrix(plus), matrix(minus)
 
     def apply(x, o, c, size):
         return np.bincount(o, weights=x[c], minlength=size)
@@ -109,7 +116,7 @@ def fit(rows: list[list[int]], other: list[list[int] | None], label: np.ndarray,
         e = 1 / (1 + np.exp(-np.clip(z, -35, 35))) - y
         g = back(e, own, col)
         if pairs:
-            d = apply(w, *plus, len(pairs)) - apply(w, *minus, len(pairs))
+            d = apply(w, *plus, pairs) - apply(w, *minus, pairs)
             g = g + 2 * swap * (back(d, *plus) - back(d, *minus))
         return g, e.sum()
 
@@ -117,7 +124,7 @@ def fit(rows: list[list[int]], other: list[list[int] | None], label: np.ndarray,
     most = np.bincount(own, minlength=n).astype(float)
     bound = 0.25 * back(np.sqrt(most + 1) * 4, own, col) + 1e-9
     if pairs:
-        bound = bound + 4 * swap * (back(np.full(len(pairs), 4.0), *plus) + back(np.full(len(pairs), 4.0), *minus))
+        bound = bound + 4 * swap * (back(np.full(pairs, 4.0), *plus) + back(np.full(pairs, 4.0), *minus))
     b_bound = 0.25 * 4 * np.sqrt(most + 1).sum()
     w = v = np.zeros(m)
     b = vb = float(np.log(y.mean() / (1 - y.mean())))
@@ -136,7 +143,7 @@ def fit(rows: list[list[int]], other: list[list[int] | None], label: np.ndarray,
     return ToxicModel(float(b), {int(vocab[k]): float(w[k]) for k in on})
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = 12_000, hold_out: bool = True, **options) -> ToxicModel:
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = 8_000, hold_out: bool = True, **options) -> ToxicModel:
     """A model from at most ``sample`` labelled rows, those whose hashed ids are least.
 
     With ``hold_out``, rows whose crc32 of the id as text leaves 2 modulo 4 are
@@ -153,16 +160,22 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             words = [tokens(t) for t in b.column(2).to_pylist()]
-            other = [swapped(w) for w in words]
-            arrays = [b.column(0), b.column(1), pa.array([bins(w) for w in words], pa.list_(pa.int32())), pa.array([None if w is None else bins(w) for w in other], pa.list_(pa.int32()))]
-            yield pa.RecordBatch.from_arrays(arrays, names=["id", "y", "own", "other"])
+            own = [sorted({*bins(w)}) for w in words]
+            other = [None if (o := swapped(w)) is None else {*bins(o)} for w in words]
+            plus = [None if o is None else sorted({*x} - o) for x, o in zip(own, other, strict=True)]
+            minus = [None if o is None else sorted(o - {*x}) for x, o in zip(own, other, strict=True)]
+            arrays = [b.column(0), b.column(1), pa.array([hash(tuple(x)) for x in own], pa.int64()), *(pa.array(x, pa.list_(pa.int32())) for x in (own, plus, minus))]
+            yield pa.RecordBatch.from_arrays(arrays, names=["id", "y", "tie", "own", "plus", "minus"])
 
     text = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
-    got = text.join(F.broadcast(named), "_id").select("_id", "_y", "_text").mapInArrow(run, "id long, y int, own array<int>, other array<int>")
-    rows = got.toArrow().sort_by([("id", "ascending")])
-    # repeated rows of an id follow each other in no fixed order; the order of equal ids is settled by their bins
-    listed = sorted(zip(rows["id"].to_pylist(), rows["y"].to_pylist(), map(sorted, rows["own"].to_pylist()), rows["other"].to_pylist(), strict=True), key=lambda r: (r[0], r[2]))
-    return fit([r[2] for r in listed], [r[3] for r in listed], np.array([r[1] for r in listed], int), **options)
+    got = text.join(F.broadcast(named), "_id").select("_id", "_y", "_text").mapInArrow(run, "id long, y int, tie long, own array<int>, plus array<int>, minus array<int>")
+    rows = got.toArrow().sort_by([("id", "ascending"), ("tie", "ascending")]).combine_chunks()
+
+    def listed(column: pa.ChunkedArray) -> Lists:
+        x = column.drop_null().combine_chunks()
+        return x.flatten().to_numpy(), np.diff(x.offsets.to_numpy()).astype(np.int64)
+
+    return fit(*(listed(rows[c]) for c in ("own", "plus", "minus")), rows["y"].to_numpy(), **options)
 
 
 def held_out(id_col):
