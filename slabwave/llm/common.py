@@ -100,6 +100,18 @@ def keyed(docs: DataFrame, text: Column, id_col: str = "doc_id") -> DataFrame:
     return rows.join(F.broadcast(sums), "_part").select((F.col("_before") + F.col("_at")).alias("_key"), F.col("_id").alias(id_col), "_text")
 
 
+def boxed(docs: DataFrame, **keys: Column) -> DataFrame:
+    """``docs`` as one column _row beside ``keys``, so that none of its names can clash; see unboxed().
+
+    Keys are expressions over the columns of ``docs``.
+    """
+    return docs.select(F.struct("*").alias("_row"), *[v.alias(k) for k, v in keys.items()])
+
+
+def unboxed(rows: DataFrame, docs: DataFrame) -> DataFrame:
+    return rows.select("_row.*").to(docs.schema)
+
+
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(node, root) of an edge table (a long, b long): root is the least node reachable.
 

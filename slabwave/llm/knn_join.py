@@ -128,7 +128,8 @@ def knn_join(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec
     hash of ids, so equal vectors spread, and block results meet in one top-k.
     Pivots, radii and bounds are all that is broadcast: their size depends on
     ``pivots`` and on the number of different dimensions alone. Vectors of
-    different dimensions have no inner product; those of none score 0. Null or
+    different dimensions have no inner product; those of none score 0. A score
+    that does not fit in 64 bits is an error. Null or
     non-finite vectors, empty tables and lone vectors give no rows.
     """
     spark, s = vectors.sparkSession, Scratch(vectors.sparkSession)

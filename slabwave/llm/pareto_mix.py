@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import WORD, Scratch
+from slabwave.llm.common import WORD, Scratch, boxed, ids_are_keys, unboxed
 
 BUCKETS = 4096
 
@@ -68,7 +68,7 @@ def _fill(pool: DataFrame, want: DataFrame, last: bool) -> DataFrame:
 
 
 def mix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 7, passes: int = 5, max_sources: int = 10_000) -> DataFrame:
-    """(id, _th, size, source_size, target, copies): how many whole copies of each document the mix takes.
+    """(id, _th, _src, size, source_size, target, copies): how many whole copies of each document the mix takes.
 
     Size is the number of words (null text: 0). Sources in the order of their
     code points, null last, weigh ``weights``, repeating, and share ``share``
@@ -110,15 +110,16 @@ def mix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         gaps = {x: g - new.get(x, 0) for x, g in gaps.items()}
         k = k + 1 if new or last else passes - 1  # where nothing fits, only the row that passes the gap can come nearer
     extra = taken.select("_id", "_th", "_src", F.lit(1).alias("_extra"))
-    out = rows.join(extra, rows["_id"].eqNullSafe(extra["_id"]) & (rows["_th"] == extra["_th"]) & rows["_src"].eqNullSafe(extra["_src"]), "left").select(rows["_id"], rows["_th"], "_size", "source_size", "target", (F.col("_whole") + F.coalesce("_extra", F.lit(0))).alias("copies"))
-    return out.select(F.col("_id").alias(id_col), "_th", F.col("_size").alias("size"), "source_size", "target", "copies")
+    out = rows.join(extra, rows["_id"].eqNullSafe(extra["_id"]) & (rows["_th"] == extra["_th"]) & rows["_src"].eqNullSafe(extra["_src"]), "left").select(rows["_id"], rows["_th"], rows["_src"], "_size", "source_size", "target", (F.col("_whole") + F.coalesce("_extra", F.lit(0))).alias("copies"))
+    return out.select(F.col("_id").alias(id_col), "_th", "_src", F.col("_size").alias("size"), "source_size", "target", "copies")
 
 
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", **options) -> DataFrame:
     """``docs`` in as many copies as the mix takes, all columns as they were; documents it takes no copy of go."""
     s = Scratch(docs.sparkSession)
-    n = s.table(mix_counts(docs, id_col, text_col, source_col, **options).where("copies > 0").select(F.col(id_col).alias("_mid"), F.col("_th").alias("_mth"), F.col("copies").cast("int").alias("_copies")), "counts")
-    d = docs.dropDuplicates([id_col, text_col, source_col]) if n.count() < docs.count() and docs.groupBy(id_col).count().where("count > 1").limit(1).count() else docs
-    d = d.withColumn("_hash_of_text", F.xxhash64(F.col(text_col)))
-    out = d.join(n.hint("shuffle_hash"), d[id_col].eqNullSafe(F.col("_mid")) & (F.col("_hash_of_text") == F.col("_mth")))
-    return out.withColumn("_again", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
+    n = s.table(mix_counts(docs, id_col, text_col, source_col, **options).where("copies > 0").select(F.col(id_col).alias("_mid"), F.col("_th").alias("_mth"), F.col("_src").alias("_msrc"), F.col("copies").cast("int").alias("_copies")), "counts")
+    rows = boxed(docs, _k=F.col(id_col), _h=F.xxhash64(F.col(text_col)), _c=F.col(source_col).cast("string"))
+    if not ids_are_keys(docs, id_col):
+        rows = rows.dropDuplicates(["_k", "_h", "_c"])
+    rows = rows.join(n.hint("shuffle_hash"), F.col("_k").eqNullSafe(F.col("_mid")) & (F.col("_h") == F.col("_mth")) & F.col("_c").eqNullSafe(F.col("_msrc")))
+    return unboxed(rows.withColumn("_again", F.explode(F.sequence(F.lit(1), F.col("_copies")))), docs)

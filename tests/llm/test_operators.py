@@ -1,0 +1,444 @@
+"""The ten operators against brute force, and their edge cases: nulls, empty and long texts, ties, repeated rows, empty tables, clashing names."""
+
+import base64
+import hashlib
+import random
+import re
+from collections import Counter, defaultdict
+
+import numpy as np
+from slabwave import _tokenizer_assets
+import pytest
+import xxhash
+from pyspark.sql import functions as F
+from tokenizers import Tokenizer
+
+from slabwave.llm import bpe, exact_dedup, knn_join, line_dedup, pareto_mix, secret_scan, simhash, suffix_dedup, suffix_sort, toxicity, warc
+
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, _id int, key string, _text string, size int, kept boolean, t string, path string, start int, score double"
+WHITE = re.compile("[ \t-\r]+")
+
+
+def table(spark, rows):
+    """documents of (doc_id, text, source) with extra columns whose names the operators use inside."""
+    return spark.createDataFrame([(i, t, None, s, None, 1, "k", "x", 2, True, "t", "p", 3, 0.5) for i, t, s in rows], SCHEMA)
+
+
+def words(r, n, vocabulary=60):
+    return " ".join(f"w{r.randint(0, vocabulary)}" for _ in range(n))
+
+
+@pytest.fixture(scope="module")
+def rows():
+    r = random.Random(4)
+    base = [words(r, r.randint(1, 120)) for _ in range(25)]
+    out = [(i, base[i % 25] if i % 3 else words(r, 40, 9999), f"s{i % 4}") for i in range(90)]
+    out += [(100, None, "s0"), (101, "", "s1"), (102, " \t\n", None), (103, "a\x0b\x0cb  c", "s1"), (104, "A b c", "s2"), (105, "long " * 40_000, "s3"), (106, base[0] + "\n" + base[1], None), (107, "x" * 30_000, "s2")]
+    return out + [(3, out[3][1], "s3")] * 2  # repeated rows
+
+
+@pytest.fixture(scope="module")
+def docs(spark, rows):
+    return table(spark, rows).cache()
+
+
+@pytest.fixture(scope="module")
+def none(spark):
+    return table(spark, [])
+
+
+def test_exact_dedup(spark, rows, docs, none):
+    norm = {i: WHITE.sub(" ", t or "") for i, t, _ in rows}
+    groups = defaultdict(list)
+    for i, t, _ in rows:
+        groups[norm[i]].append(i)
+    for digests in (True, False):
+        got = {x["doc_id"]: x for x in exact_dedup.exact_groups(docs, digest_all=digests).collect()}
+        assert set(got) == set(norm)
+        for i, x in got.items():
+            g = groups[norm[i]]
+            assert (x["keep_id"], x["group_size"], x["kept"]) == (min(g), len(g), i == min(g))
+            if digests:
+                assert x["full_hash"] == hashlib.sha256(norm[i].encode()).hexdigest()
+    left = exact_dedup.exact_dedup(docs)
+    assert left.columns == docs.columns
+    assert sorted(x["doc_id"] for x in left.collect()) == sorted(min(g) for g in groups.values())
+    assert exact_dedup.exact_groups(none, digest_all=True).count() == exact_dedup.exact_dedup(none).count() == 0
+    odd = table(spark, [(None, "q", "s"), (None, "q", "s"), (5, "q", "s"), (None, "z", "s")])
+    got = {(x["doc_id"], x["keep_id"], x["group_size"], x["kept"]) for x in exact_dedup.exact_groups(odd).collect()}
+    assert got == {(None, 5, 3, False), (5, 5, 3, True), (None, None, 1, True)}
+
+
+def plain_fingerprint(text):
+    w = [x for x in WHITE.split(re.sub("[A-Z]", lambda m: m.group().lower(), text or "")) if x]
+    s = [" ".join(w[k : k + 3]) for k in range(max(1, len(w) - 2))] if w else []
+    h = [xxhash.xxh64_intdigest(x.encode(), 42) for x in s]
+    return sum(1 << b for b in range(64) if sum(x >> b & 1 for x in h) * 2 > len(h)) if h else 0
+
+
+def plain_components(fp, bits):
+    low = {i: i for i in fp}
+
+    def root(i):
+        while low[i] != i:
+            i = low[i]
+        return i
+
+    ids = sorted(fp)
+    for a in ids:
+        for b in ids:
+            if a < b and (fp[a] ^ fp[b]).bit_count() <= bits:
+                x, y = root(a), root(b)
+                low[max(x, y)] = min(x, y)
+    return {i: root(i) for i in ids}
+
+
+def test_simhash(spark, rows, docs, none):
+    fp = {i: plain_fingerprint(t) for i, t, _ in rows}
+    want = plain_components(fp, 2)
+    got = simhash.simhash_components(docs).collect()
+    assert {(x["doc_id"], x["fp"] & (1 << 64) - 1, x["component_id"]) for x in got} == {(i, fp[i], want[i]) for i in fp}
+    assert len(got) == len(rows)
+    h = spark.createDataFrame([("a b c",)], "t string").select(F.xxhash64("t").alias("h")).first()["h"]
+    assert h & (1 << 64) - 1 == plain_fingerprint("a b c") == xxhash.xxh64_intdigest(b"a b c", 42)
+    left = simhash.simhash_dedup(docs)
+    assert left.columns == docs.columns and {x["doc_id"] for x in left.collect()} == set(want.values())
+    assert simhash.simhash_components(none).count() == 0
+
+
+@pytest.mark.parametrize("bits", [0, 1, 2, 3])
+def test_close_fingerprints_in_small_and_large_buckets(spark, bits):
+    r = random.Random(9)
+    centre = [r.getrandbits(64) for _ in range(6)]
+    values = {c for c in centre}
+    for c in centre:
+        for _ in range(40):
+            for b in r.sample(range(64), r.randint(0, 4)):
+                c ^= 1 << b
+            values.add(c)
+    fp = dict(enumerate(sorted(values)))
+    want = plain_components(fp, bits)
+    df = spark.createDataFrame([(v - (1 << 64) if v >> 63 else v,) for v in fp.values()], "fp long")
+    for small in (2, 1000):
+        links = simhash.near_links(df, bits, small)
+        assert all(((x["a"] ^ x["b"]) & (1 << 64) - 1).bit_count() <= bits for x in links.collect())
+        comp = {x["node"] & (1 << 64) - 1: x["root"] for x in simhash.connected_components(links).collect()}
+        together = lambda f: {frozenset(g) for g in f if len(g) > 1}
+        mine, theirs = defaultdict(set), defaultdict(set)
+        for i, v in fp.items():
+            mine[comp.get(v, ("alone", v))].add(i)
+            theirs[want[i]].add(i)
+        assert together(mine.values()) == together(theirs.values())
+
+
+def test_pareto_mix(spark, rows, docs, none):
+    got = pareto_mix.mix_counts(docs).collect()
+    size = {i: len([w for w in WHITE.split(t or "") if w]) for i, t, _ in rows}
+    assert len(got) == len({(i, t, s) for i, t, s in rows})
+    total = Counter()
+    taken = Counter()
+    target = {}
+    for x in got:
+        assert x["size"] == size[x["doc_id"]] and 0 <= x["copies"] <= 2
+        key = x["source_size"], x["target"]
+        total[key] += x["size"]
+        taken[key] += x["copies"] * x["size"]
+        target[key] = x["target"]
+    assert abs(sum(target.values()) - 1.5 * sum(total.values())) < 1e-6 * sum(total.values())
+    assert all(t <= 2 * k[0] + 1e-6 for k, t in target.items())
+    again = {(x["doc_id"], x["copies"]) for x in pareto_mix.mix_counts(docs.repartition(7)).collect()}
+    assert again == {(x["doc_id"], x["copies"]) for x in got}
+    assert pareto_mix.mix_counts(none).count() == pareto_mix.mix(none).count() == 0
+    assert pareto_mix.mix(docs).columns == docs.columns
+
+
+def test_pareto_order_and_closeness(spark):
+    r = random.Random(2)
+    rows = [(i, words(r, r.randint(1, 200)), f"s{r.randint(0, 3)}") for i in range(400)]
+    got = pareto_mix.mix_counts(table(spark, rows)).collect()
+    source = {i: s for i, _, s in rows}
+    by = defaultdict(lambda: [0, 0.0])
+    for x in got:
+        by[source[x["doc_id"]]][0] += x["copies"] * x["size"]
+        by[source[x["doc_id"]]][1] = x["target"]
+    assert all(abs(a - t) <= 0.01 * t + 2 for a, t in by.values())
+    sizes = [sum(len(t.split()) for _, t, s in rows if s == k) for k in sorted(by)]
+    want = pareto_mix.water_fill(sizes, [3, 1, 2, 3], 1.5 * sum(sizes), 2)
+    assert [by[k][1] for k in sorted(by)] == pytest.approx(want)
+    assert pareto_mix.water_fill([10, 10], [3, 1], 30, 2) == pytest.approx([20, 10])
+
+
+@pytest.fixture(scope="module")
+def tokenizer():
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    t.no_truncation()
+    t.no_padding()
+    return t
+
+
+def test_bpe_against_the_library(spark, rows, docs, none, tokenizer):
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    got = {x["doc_id"]: x for x in bpe.bpe_digests(docs, path).collect()}
+    for i, t, _ in rows:
+        ids = tokenizer.encode(t or "", add_special_tokens=False).ids
+        text = tokenizer.decode(ids, skip_special_tokens=False)
+        x = got[i]
+        assert x["n_tokens"] == len(ids)
+        assert x["ids_sha256"] == hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()
+        assert x["decoded_sha256"] == hashlib.sha256(text.encode()).hexdigest()
+    coded = bpe.bpe_encode(docs, path)
+    back = {x["doc_id"]: x["text"] for x in bpe.bpe_decode(coded, path).collect()}
+    assert back == {i: t or "" for i, t, _ in rows}
+    assert bpe.bpe_digests(none, path).count() == 0
+
+
+def test_bpe_on_odd_texts(tokenizer):
+    b = bpe.ByteBpe(bpe.read_spec(_tokenizer_assets.path("byte_bpe_50k.json")))
+    r = random.Random(1)
+    parts = ["<|endoftext|>", "'s", "'LL", "  ", "hello", "é", "漢字", "😀", "\x85", "\x1c", "0123", "\n\n", "ſ", " "]
+    for _ in range(500):
+        x = "".join(r.choice(parts) for _ in range(r.randint(0, 30)))
+        ids = tokenizer.encode(x, add_special_tokens=False).ids
+        assert b.encode(x) == ids and b.decode(ids) == tokenizer.decode(ids, skip_special_tokens=False)
+    assert b.encode_piece(b"") == []
+
+
+INSULTS = ["grumble", "snarkface", "blorgh"]
+
+
+def labelled(r, n):
+    out = []
+    for i in range(n):
+        w = words(r, 30, 500).split()
+        bad = r.random() < 0.3
+        if bad:
+            w[r.randint(0, 29)] = r.choice(INSULTS)
+        if r.random() < (0.6 if bad else 0.2):  # a group is named more often in toxic texts: what the swap is to undo
+            w[r.randint(0, 29)] = "muslim"
+        out.append((i, " ".join(w), int(any(x in w for x in INSULTS))))
+    return out
+
+
+def test_toxicity(spark, none):
+    data = labelled(random.Random(8), 1500)
+    docs = table(spark, [(i, t, "s") for i, t, _ in data] + [(5000, None, "s"), (5001, "", "s"), (5002, "blorgh " * 50_000, "s")])
+    labels = spark.createDataFrame([(i, 1, y) for i, _, y in data] + [(7, None, None), (None, 1, 1), (9999, 1, 1)], "doc_id long, quality int, toxic int")
+    model = toxicity.train(docs, labels)
+    out = toxicity.score(docs, model).withColumn("h", toxicity.held_out(F.col("doc_id"))).collect()
+    score = {x["doc_id"]: x["score"] for x in out}
+    import zlib
+
+    assert all(x["h"] == (zlib.crc32(str(x["doc_id"]).encode()) % 4 == 2) for x in out)
+    held = [(score[i], y) for i, _, y in data if zlib.crc32(str(i).encode()) % 4 == 2]
+    assert np.mean([(s >= 0.3) == y for s, y in held]) > 0.97
+    assert score[5000] == score[5001] < 0.3 <= score[5002] <= 1
+    named = toxicity.ToxicModel.score
+    assert abs(named(model, "w1 muslim w2") - named(model, "w1 w2")) < 0.1
+    free = toxicity.train(docs, labels, swap=0.0)
+    gap = lambda m: abs(named(m, "muslim w1") - named(m, "christian w1"))
+    assert gap(model) <= gap(free)
+    left = toxicity.drop_toxic(docs, model)
+    assert left.columns == docs.columns and 5002 not in {x["doc_id"] for x in left.collect()}
+    empty = toxicity.train(none, labels)
+    assert toxicity.score(none, empty).count() == 0 and 0 <= empty.score(None) <= 1
+
+
+def test_suffix_arrays():
+    r = random.Random(3)
+    for _ in range(150):
+        n, letters = r.randint(1, 60), r.choice([1, 2, 3, 200])
+        x = np.array([r.randint(1, letters) for _ in range(n)] + [0])
+        want = sorted(range(n + 1), key=lambda i: x[i:].tolist())
+        t = suffix_sort.types(x)
+        lms = np.flatnonzero(np.append(False, t[1:] & ~t[:-1]))
+        ends = np.cumsum(np.bincount(x))
+        both = [f(x, t, np.append(0, ends[:-1]), ends, lms).tolist() for f in (suffix_sort._induce_by_bucket, suffix_sort._induce_one_by_one)]
+        assert suffix_sort.suffix_array(x).tolist() == want and both[0] == both[1]
+        p = suffix_sort.permuted_common_prefixes(x.astype(np.uint8), np.array(want), 20)
+        for a, b in zip(want, want[1:], strict=False):
+            k = 0
+            while k < 20 and max(a, b) + k <= n and x[a + k] == x[b + k]:
+                k += 1
+            assert p[b] == k
+
+
+def plain_repeats(rows, window=100):
+    seen, out = set(), {}
+    for i, t in sorted(rows):
+        b = (t or "").encode()
+        mark = np.zeros(len(b), bool)
+        for s in range(len(b) - window + 1):
+            w = b[s : s + window]
+            if w in seen:
+                mark[s : s + window] = True
+            seen.add(w)
+        kept = np.frombuffer(b, np.uint8)[~mark].tobytes()
+        spans = int((np.diff(np.concatenate([[0], mark.astype(int)])) == 1).sum())
+        out[i] = (len(b), int(mark.sum()), spans, hashlib.sha256(kept).hexdigest(), kept)
+    return out
+
+
+def test_suffix_dedup(spark, none, monkeypatch):
+    r = random.Random(5)
+    base = ["".join(r.choice("ab cd\n") for _ in range(r.randint(20, 400))) for _ in range(12)]
+    rows = [(i, "".join(r.choice(base)[r.randint(0, 9) : r.randint(60, 400)] for _ in range(r.randint(0, 5)))) for i in range(120)]
+    rows += [(900, None), (901, "a" * 5000), (902, "\0" * 400 + "é" * 300), (903, "é" * 250), (904, ""), (905, "x" * 99)]
+    want = plain_repeats(rows)
+    docs = table(spark, [(i, t, "s") for i, t in rows] + [(5, rows[5][1], "other")])
+    got = {x["doc_id"]: x for x in suffix_dedup.repeated_bytes(docs).collect()}
+    assert {i: (x["n_bytes"], x["n_removed"], x["n_spans"], x["kept_sha256"]) for i, x in got.items()} == {i: w[:4] for i, w in want.items()}
+    kept = {x["doc_id"]: bytes(x["kept"]) for x in suffix_dedup.without_repeats(docs).collect()}
+    assert all(kept[i] == w[4] for i, w in want.items())
+    assert suffix_dedup.repeated_bytes(none).count() == 0
+
+
+def test_suffix_dedup_of_parts_and_crowds():
+    """Long texts in parts, and the windows of crowded anchors one by one, through the steps without Spark."""
+    import pyarrow as pa
+
+    r = random.Random(6)
+    base = ["".join(r.choice("abc ") for _ in range(300)) for _ in range(5)]
+    rows = [(i, "".join(r.choice(base)[r.randint(0, 50) : r.randint(150, 300)] for _ in range(6))) for i in range(40)]
+    want = plain_repeats(rows)
+    old = suffix_dedup.PIECE, suffix_dedup.CROWD, suffix_dedup.SHARD_BYTES
+    try:
+        suffix_dedup.PIECE, suffix_dedup.CROWD, suffix_dedup.SHARD_BYTES = 700, 2, 2000
+        text = {i: t.encode() for i, t in rows}
+        sent = []
+        for part in (rows[:17], rows[17:]):
+            b = pa.RecordBatch.from_arrays([pa.array([i for i, _ in part]), pa.array([text[i] for i, _ in part], pa.binary())], names=["k", "b"])
+            sent += [x for y in suffix_dedup._travel(100, 4)(iter([b])) for x in y.to_pylist()]
+        batch = lambda rows: iter([suffix_dedup._mixed_batch([(x["bucket"], x["key"], x["blob"]) for x in sorted(rows, key=lambda x: x["bucket"])])])
+        met = [x for y in suffix_dedup._meet(100)(batch(sent)) for x in y.to_pylist()]
+        asked = defaultdict(list)
+        for x in met:
+            if x["bucket"] >= 0:
+                asked[x["key"]].append(x["blob"])
+        b = pa.RecordBatch.from_arrays([pa.array(list(asked)), pa.array([text[k] for k in asked], pa.binary()), pa.array(list(asked.values()), pa.list_(pa.binary()))], names=["k", "b", "r"])
+        ctx = [x for y in suffix_dedup._contexts(100, 4)(iter([b])) for x in y.to_pylist()]
+        done = [x for y in suffix_dedup._solve(100)(batch(ctx)) for x in y.to_pylist()]
+        gone = defaultdict(list)
+        for x in [*done, *(m for m in met if m["bucket"] < 0)]:
+            gone[x["key"]].append(x["blob"])
+        for i, t in text.items():
+            mark = np.zeros(len(t), bool)
+            for lo, hi in np.frombuffer(b"".join(gone[i]), "<u4").reshape(-1, 2):
+                mark[lo:hi] = True
+            assert np.frombuffer(t, np.uint8)[~mark].tobytes() == want[i][4]
+    finally:
+        suffix_dedup.PIECE, suffix_dedup.CROWD, suffix_dedup.SHARD_BYTES = old
+
+
+def test_line_dedup(spark, none):
+    line, other = "One two three four five", "six seven eight nine ten eleven"
+    rows = [(1, f"{line}\nshort one\n{other}", "s"), (2, f"x\n  one TWO three\tfour five \n{other}", "s"), (3, None, "s"), (4, "", "s"), (5, f"{other}\n{other}", "s"), (6, "é " * 30_000 + "\n" + line, "s"), (1, f"{line}\nshort one\n{other}", "t")]
+    docs = table(spark, rows)
+    got = {(x["doc_id"], x["unit"], x["start"], x["end"], x["keep_id"], x["keep_unit"], x["group_size"]) for x in line_dedup.repeated_units(docs).collect()}
+    n = len(other)
+    assert got == {(2, 1, 2, 28, 1, 0, 3), (2, 2, 29, 29 + n, 1, 2, 4), (5, 0, 0, n, 1, 2, 4), (5, 1, n + 1, 2 * n + 1, 1, 2, 4), (6, 1, 60_001, 60_001 + len(line), 1, 0, 3)}
+    texts = {x["doc_id"]: x["text"] for x in line_dedup.without_units(docs.dropDuplicates(["doc_id"])).collect()}
+    assert texts[2] == "x\n" and texts[5] == "" and texts[1] == rows[0][1]
+    ranked = line_dedup.repeated_units(docs.withColumn("rank", F.when(F.col("doc_id") == 5, 0).otherwise(1)), rank="rank")
+    assert all(x["keep_id"] == 5 for x in ranked.where("group_size = 4").collect())
+    assert line_dedup.repeated_units(none).count() == 0
+    paragraphs = table(spark, [(1, "a b c d e\nf\n\ng", "s"), (2, "g\n \na B c d e f", "s")])
+    assert line_dedup.repeated_units(paragraphs, unit="paragraph").count() == 1
+
+
+def test_secret_scan(spark, none):
+    model = secret_scan.train(secret_scan.labelled_findings(spark))
+    key = hashlib.sha1(b"key").hexdigest()
+    text = f'é token = "{key}" and card 4785380592391139, commit {key} uuid: "0a1b2c3d-1111-2222-3333-444455556666" password = your_password_here_123'
+    docs = table(spark, [(1, text, "src0"), (2, None, "s"), (3, "", None), (4, "x" * 200_000, "s"), (5, f'api_key: "{key[:32]}"' + " y" * 100_000, "s"), (None, text, "s")])
+    found = secret_scan.scan(docs, model, path_col="source").collect()
+    for x in found:
+        if x["doc_id"] == 1:
+            assert text[x["start"] : x["start"] + x["length"]] == x["value"]
+    secret = {(x["doc_id"], x["start"]) for x in found if x["secret"]}
+    assert (1, text.index(key)) in secret and (5, 10) in secret
+    assert not {x["value"] for x in found if x["secret"]} - {key, key[:32]}
+    assert (1, text.rindex(key)) not in secret
+    assert secret_scan.scan(none, model).count() == 0
+    truth = secret_scan.labelled_findings(spark, 9000).where("label = 1").count()
+    assert 4000 < truth < 5000
+    plan = secret_scan.scan(docs, model)._jdf.queryExecution().toString()
+    assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
+
+
+def test_warc(spark, tmp_path):
+    r = random.Random(7)
+    body = ["<p>" + words(r, 20) + "</p>" for _ in range(5)]
+    pages = [(i, f"http://www.Host{i % 3}.example:80/p{i % 7}?q={i % 2}", body[i % 5] if i % 2 else f"<b>{i}</b>") for i in range(60)]
+    pages += [(60, None, None), (61, "not a url", ""), (62, "http://x/\r\nWARC/1.1", "\r\n\r\nWARC/1.1\r\nContent-Length: 3\r\n\r\n"), (63, "http://[bad", "é" * 50_000), (None, "http://a.example/", body[1]), (1, pages[1][1], pages[1][2])]
+    df = spark.createDataFrame([(*p, 1) for p in pages], "page_id long, url string, html string, _sha int")
+    folder = f"file://{tmp_path}/warc"
+    index = warc.archive_and_index(df.repartition(5), folder, keep=True, records_per_file=7)
+    got = index.collect()
+    assert len(got) == len(pages)
+    lead = {}
+    for i, _, h in pages:
+        if i is not None:
+            lead[h or ""] = max(i, lead.get(h or "", -1))
+    text = {i: h or "" for i, _, h in pages}
+    for x in got:
+        b = text[x["page_id"]].encode()
+        assert x["payload_bytes"] == len(b) and x["payload_digest"] == base64.b32encode(hashlib.sha1(b).digest()).decode()
+        first = lead[text[x["page_id"]]]
+        assert (x["record_type"], x["refers_to"]) == (("response", None) if x["page_id"] == first else ("revisit", first))
+    order = [warc.capture_order(tuple(x[c] for c in warc.INDEX_NAMES)) for x in got]
+    assert order == sorted(order)
+    assert len({x["run"] for x in got}) > 5
+    import gzip
+    from pathlib import Path
+
+    for f in Path(f"{tmp_path}/warc").glob("*.gz"):
+        raw = gzip.decompress(f.read_bytes())
+        for fields, at, size, lo, hi in warc.parse_archive(raw):
+            assert raw[at : at + 8] == b"WARC/1.1" and raw[at + size - 4 : at + size] == b"\r\n\r\n" and "WARC-Record-ID" in fields
+    assert warc.archive_and_index(df.limit(0)).count() == 0
+    assert warc.url_key("http://www.Host1.example:80/A?b=C") == "example,host1)/a?b=c"
+
+
+def test_loser_tree():
+    r = random.Random(1)
+    for k in range(9):
+        runs = [sorted((r.randint(0, 9), n) for n in range(r.randint(0, 12))) for _ in range(k)]
+        assert [x[0] for x in warc.loser_tree_merge(runs, lambda x: x[0])] == sorted(x[0] for q in runs for x in q)
+
+
+def plain_neighbours(rows, k=5, every=50):
+    v = {}
+    for i, x in rows:
+        if i is not None and x is not None and all(c is not None and np.isfinite(c) for c in x):
+            x = [int(np.floor(256 * float(np.float32(c)))) for c in x]
+            v[i] = min(v.get(i, x), x)
+    out = set()
+    for q in v:
+        if q % every == 0:
+            s = sorted((-sum(a * b for a, b in zip(v[q], x, strict=True)), i) for i, x in v.items() if i != q and len(x) == len(v[q]))
+            out |= {(q, n + 1, i, -d) for n, (d, i) in enumerate(s[:k])}
+    return out
+
+
+def test_knn_join(spark):
+    r = np.random.default_rng(3)
+    rows = [(i, [float(x) for x in r.normal(0, 0.3, 6).astype(np.float32)]) for i in range(700)]
+    rows += [(i, rows[3][1]) for i in range(700, 900)]  # one very common vector
+    rows += [(900, None), (901, [0.1, None, 0.0, 0.0, 0.0, 0.0]), (902, [float("nan")] * 6), (903, [float("inf")] * 6), (950, [1.0, 2.0]), (951, [0.5, 0.25]), (1000, []), (1001, []), (None, rows[1][1]), (50, rows[50][1]), (1050, [3e6] * 6), (1051, [-3e6] * 6)]
+    df = spark.createDataFrame([(i, v, 1, "x") for i, v in rows], "vec_id long, embedding array<float>, id int, v string")
+    want = plain_neighbours(rows)
+    for options in ({}, {"pivots": 5, "query_block": 3, "data_block": 100}, {"pivots": 0}):
+        got = {(x["query_id"], x["rank"], x["vec_id"], x["score"]) for x in knn_join.knn_join(df, **options).collect()}
+        assert got == want
+    assert knn_join.knn_join(df.limit(0)).count() == 0
+    assert knn_join.knn_join(df.where("vec_id = 0")).count() == 0
+
+
+def test_knn_join_on_clusters(spark):
+    """Clustered vectors: bounds are close there and keep most data from most groups."""
+    r = np.random.default_rng(4)
+    centre = r.normal(0, 1, (8, 16)) * 4
+    rows = [(i, [float(x) for x in (centre[i % 8] + r.normal(0, 0.02, 16))]) for i in range(800)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = {(x["query_id"], x["rank"], x["vec_id"], x["score"]) for x in knn_join.knn_join(df, pivots=40, query_block=2).collect()}
+    assert got == plain_neighbours(rows)
