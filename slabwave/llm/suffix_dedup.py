@@ -16,7 +16,8 @@ from slabwave.llm.suffix_sort import permuted_common_prefixes, suffix_array
 SEED_BYTES = 32  # a window's anchor is the least hash among its substrings of so many bytes
 SHARD_BYTES = 1 << 20
 CROWD = 20_000  # different contexts of an anchor beyond which its windows are dealt out one by one
-PIECE = 1 << 24  # bytes whose anchors are found at a time
+PIECE = 1 << 18  # bytes whose anchors are found at a time: their arrays stay in a core's cache
+HELD = 300_000  # anchors of which copies are dropped before they leave a task; bounds a worker's memory
 
 _C = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], np.uint64)
 _TABLE = np.random.Generator(np.random.PCG64(20)).integers(1, 1 << 63, 256, dtype=np.uint64)
@@ -123,6 +124,17 @@ def _spans(key: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> Iterator[tuple[in
         yield int(owner[a]), pairs[a:b].tobytes()
 
 
+def _batch_firsts(h: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """As _firsts() for rows in the order of (key, lo) already, by one sort of both hashes in one.
+
+    Should two pairs meet in one value, some that aren't first count as first.
+    """
+    o = np.argsort(h * _C[0] + c, kind="stable")
+    first = np.ones(len(o), bool)
+    first[1:] = (h[o][1:] != h[o][:-1]) | (c[o][1:] != c[o][:-1])
+    return o, first
+
+
 def _firsts(h: np.ndarray, c: np.ndarray, key: np.ndarray, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Row numbers in the order of (h, c, key, lo), and whether each is the first with its (h, c)."""
     o = np.lexsort((lo, key, c, h))
@@ -186,21 +198,30 @@ def _pieces(b: pa.RecordBatch, window: int) -> Iterator[tuple[np.ndarray, np.nda
 def _travel(window: int, buckets: int):
     """Texts to anchors by bucket (bucket 0 up) and spans that an earlier text of the batch already has (bucket -1 - part of the key)."""
 
+    def send(found: list[tuple]) -> pa.RecordBatch:
+        key, lo, n, h, c = (np.concatenate(x) for x in zip(*found, strict=True))
+        o, first = _batch_firsts(h, c)
+        again, o = o[~first], o[first]
+        rows = [(-1 - k % buckets, k, x) for k, x in _spans(key[again], lo[again], lo[again] + n[again] + window - 1)]
+        to = (h[o] >> np.uint64(20)) % np.uint64(buckets)
+        o = o[np.argsort(to, kind="stable")]
+        to = np.sort(to)
+        for x, y in _groups(to):
+            w = o[x:y]
+            rows.append((int(to[x]), 0, _pack(h[w], c[w], key[w], lo[w], n[w])))
+        return _mixed_batch(rows)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
+            found: list[tuple] = []
             for keys, base, data, starts in _pieces(b, window):
                 doc, lo, n, h, c = anchors(data, starts, window)
-                key, lo = keys[doc], lo + base[doc]
-                o, first = _firsts(h, c, key, lo)
-                again, o = o[~first], o[first]
-                rows = [(-1 - k % buckets, k, x) for k, x in _spans(key[again], lo[again], lo[again] + n[again] + window - 1)]
-                to = (h[o] >> np.uint64(20)) % np.uint64(buckets)
-                o = o[np.argsort(to, kind="stable")]
-                to = np.sort(to)
-                for x, y in _groups(to):
-                    w = o[x:y]
-                    rows.append((int(to[x]), 0, _pack(h[w], c[w], key[w], lo[w], n[w])))
-                yield _mixed_batch(rows)
+                found.append((keys[doc], lo + base[doc], n, h, c))
+                if sum(len(x[0]) for x in found) >= HELD:
+                    yield send(found)
+                    found = []
+            if found:
+                yield send(found)
 
     return run
 
