@@ -13,8 +13,8 @@ from slabwave.functions import codec, physics
 from slabwave.functions.codec import CodecSpec
 from slabwave.functions.physics import Lattice, Medium, coefficients, number, steps_sql
 from slabwave.operators import cells as cell_engine
-from slabwave.operators import kernel, metrics, slabs
-from slabwave.plans import costmodel, slicing
+from slabwave.operators import halo_exchange, kernel, metrics, slabs
+from slabwave.plans import calibrate, costmodel, slicing
 from slabwave.sources import grids
 from slabwave.sources.grids import DENSITY_SQL, EVENT_SQL, VECTORS_SQL, history_sql
 from slabwave.sources.levels import LevelStore
@@ -285,6 +285,46 @@ query("slabs_2byte", _single_sql(B2, 2))(lambda s, d: _run(s, d, B2, "single", 2
 query("slabs_2byte_block")(lambda s, d: _run(s, d, B2, "single", 3, 3, at="block"))
 
 
+@query("halo_exchange_double", steps_sql(history_sql(), 5, K))
+def _halo_exchange(s, d):
+    f = _field(s, d, precision="double")
+    run = halo_exchange.HaloRun(slabs.to_strips(vectors(s, d), f), slicing.SlabPlan(f.height, 64, 2, tuple(slicing.balanced(f.height, 6))), f)
+    return slabs.to_cells(run.run(5, 2, K), f)
+
+
+@query("agreement_single_double", "SELECT true AS agrees")
+def _agreement(s, d):
+    return metrics.agrees(_run(s, d, CodecSpec.none(), "single", 4, 2), cell_engine.run_cells(vectors(s, d), 4, K), 1e-5)
+
+
+@query("scan_levels", "SELECT 2 AS level, count(*) AS strips FROM embeddings")
+def _scan_levels(s, d):
+    f = _field(s, d)
+    store = LevelStore(s)
+    slabs.run_field(slabs.to_strips(vectors(s, d), f), lambda n: slicing.SlabPlan(f.height, 64, n, (0, f.height // 2, f.height)), f, 2, 1, K, store)
+    return s.read.parquet(store.folder).where("level = 2").groupBy("level").agg(F.count(F.lit(1)).alias("strips"))
+
+
+@query("workload_run_log")
+def _workload(s, d):
+    job, machine = costmodel.Job(64, 256, 4), costmodel.Machine(SLAB_MEMORY)
+    return calibrate.run_workload(grids.pulse_grid(s, d, 256, 64), "pulses", job, machine, K, [1, 4], repeats=1)
+
+
+@query("workload_model_fit")
+def _workload_fit(s, d):
+    job, machine = costmodel.Job(64, 256, 4), costmodel.Machine(SLAB_MEMORY, calibrate.calibrate_transfer(s, 4, 1))
+    log = calibrate.run_workload(grids.pulse_grid(s, d, 256, 64), "pulses", job, machine, K, [1, 2, 4], repeats=1, resident=False)
+    cost = calibrate.calibrate_compute(s, K, size=64, steps=4, repeats=1)
+    return metrics.validate_model(log, costmodel.sweep(s, job, machine, [1, 2, 4], cost))
+
+
+@query("codec_overhead")
+def _codec_overhead(s, d):
+    r = calibrate.codec_overhead_steps(vectors(s, d), _field(s, d, B3), K, 4)
+    return s.createDataFrame([(r["first_s"], r["last_s"], r["steps"])], "first_s double, last_s double, steps double")
+
+
 @query("resident_double", steps_sql(history_sql(), 3, K))
 def _resident(s, d):
     f = _field(s, d, precision="double")
@@ -411,6 +451,13 @@ def _scale_free(s, d):
     return both.agg(F.count(F.lit(1)).alias("rows"), F.count_if(~(F.abs(F.col("total_ms") - F.col("b_ms")) < 1e-6 * F.col("total_ms"))).alias("differing"))
 
 
+BALANCED_SQL = MODEL_SQL.replace("WHERE rows_per_slab > 0)", "WHERE rows_per_slab > 0) AS z").replace(
+    "SELECT *, ceil(steps / t)::BIGINT AS blocks, ceil(height / rows_per_slab)::BIGINT AS slabs FROM (",
+    "SELECT *, ceil(steps / t)::BIGINT AS blocks, ceil(height / rows_per_slab)::BIGINT AS slabs FROM (SELECT * REPLACE (40e0 * lam * width * (rows_per_slab + 4 * t) AS memory) FROM (SELECT * REPLACE (ceil(height / ceil(height / rows_per_slab))::BIGINT AS rows_per_slab) FROM (",
+).replace("AS z", "AS z WHERE rows_per_slab > 0)) AS b", 1)
+query("model_balanced", f"SELECT {SHOWN} FROM ({BALANCED_SQL})")(lambda s, d: _shown(costmodel.sweep(s, balanced=True)))
+
+
 # ---- measures, on the published run times where they are of run times
 
 #: Published run times in milliseconds.

@@ -32,14 +32,18 @@ def schemes_frame(spark: SparkSession, cost: dict[str, float] = CELL_COST) -> Da
     return spark.createDataFrame([(s, RATIO.get(s, 1.0), c) for s, c in cost.items()], "scheme string, lam double, cell_s double")
 
 
-def predict(frame: DataFrame, overlap: bool = True) -> DataFrame:
+def predict(frame: DataFrame, overlap: bool = True, balanced: bool = False) -> DataFrame:
     """``frame`` (scheme, lam, cell_s, width, height, steps, memory, rate, t) with the parts of the prediction.
 
     Slabs as high as the memory allows; rows where none fits are left out.
-    With ``overlap`` moving and computing hide each other, without it they add up.
+    With ``overlap`` moving and computing hide each other, without it they add
+    up. With ``balanced`` slabs are as high as a balanced plan's highest one and
+    bytes are those of its rows, not of all the memory.
     """
     t, x = F.col("t"), F.col("width")
     out = frame.withColumn("rows_per_slab", (F.floor(F.col("memory") / (40.0 * F.col("lam") * x)) - 4 * t).cast("long")).where("rows_per_slab > 0")
+    if balanced:
+        out = out.withColumn("rows_per_slab", F.ceil(F.col("height") / F.ceil(F.col("height") / F.col("rows_per_slab"))).cast("long")).withColumn("memory", 40.0 * F.col("lam") * x * (F.col("rows_per_slab") + 4 * t))
     y = F.col("rows_per_slab")
     out = out.withColumns({"blocks": F.ceil(F.col("steps") / t).cast("long"), "slabs": F.ceil(F.col("height") / y).cast("long")})
     share = 0.4 + F.least(t, F.lit(4)) / 10.0 * y / (y + 4 * t)
@@ -53,12 +57,12 @@ def predict(frame: DataFrame, overlap: bool = True) -> DataFrame:
     return out.withColumns({"total_ms": parts * whole * 1000.0, "bound": F.when(F.col("compute_s") >= F.col("transfer_s"), "compute").otherwise("transfer")})
 
 
-def sweep(spark: SparkSession, job: Job = Job(), machine: Machine = Machine(), ts: Sequence[int] = range(1, 60), cost: dict[str, float] = CELL_COST, overlap: bool = True) -> DataFrame:
+def sweep(spark: SparkSession, job: Job = Job(), machine: Machine = Machine(), ts: Sequence[int] = range(1, 60), cost: dict[str, float] = CELL_COST, overlap: bool = True, balanced: bool = False) -> DataFrame:
     """Predictions for every scheme and t."""
     steps = spark.range(min(ts), max(ts) + 1).select(F.col("id").cast("int").alias("t"))
     frame = schemes_frame(spark, cost).crossJoin(steps)
     const = {"width": F.lit(job.width).cast("long"), "height": F.lit(job.height).cast("long"), "steps": F.lit(job.steps).cast("long"), "memory": F.lit(float(machine.memory)), "rate": F.lit(float(machine.rate))}
-    return predict(frame.withColumns(const), overlap)
+    return predict(frame.withColumns(const), overlap, balanced)
 
 
 def best_t(predicted: DataFrame, by: Sequence[str] = ("scheme",)) -> DataFrame:

@@ -186,6 +186,23 @@ def _udtf(s, d):
     return s.sql("SELECT t, slab, y_lo, y_hi FROM VALUES (1), (4), (15), (19), (25) AS v(t), LATERAL slab_bounds(1024, 40960, t, 0.5e0, 2e8)")
 
 
+@udtf(returnType="x int, v float")
+class DecodeStrip:
+    """decode_strip(data, bits, n): a row for each value of a strip's stored bytes."""
+
+    def eval(self, data: bytes, bits: int, n: int):
+        for x, v in enumerate(codec.unpack(bytes(data), CodecSpec(bits, n))):
+            yield x, float(v)
+
+
+@query("udtf_decode_strip", f"SELECT y, x, {codec.decode_sql(codec.encode_sql('p', B3), B3)} AS v FROM ({VECTORS_SQL}) WHERE y < 40")
+def _decode_strip(s, d):
+    s.udtf.register("decode_strip", DecodeStrip)
+    codes = grids.cells_to_rows(grids.grid_from_vectors(s, d).where("y < 40").select("y", "x", codec.encode(F.col("p"), B3).alias("p")))
+    codes.select("y", codec.pack_column(F.col("p"), 23).alias("b")).createOrReplaceTempView("slabwave_strips")
+    return s.sql("SELECT y, x, v FROM slabwave_strips, LATERAL decode_strip(b, 23, 2)")
+
+
 @query("udaf_max_abs", f"SELECT label, max(abs(p)) AS m FROM ({VECTORS_SQL}) c JOIN embeddings e ON c.y = e.vec_id GROUP BY label")
 def _udaf(s, d):
     @F.pandas_udf("double")
