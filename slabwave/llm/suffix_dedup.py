@@ -329,6 +329,27 @@ def repeated_starts(contexts: list[bytes], counts: np.ndarray, key: np.ndarray,
     return np.stack([r[o][later], off[o][later]], 1)
 
 
+def _shared_parts(contexts: list[bytes], counts: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, first start, number of starts) of the contexts of which a window's hash occurs twice, cut to the starts from the first such to the last.
+
+    Equal windows have equal hashes, so what is left out repeats nowhere.
+    """
+    size = np.array([len(x) for x in contexts])
+    begin, ends = np.cumsum(size) - size, np.cumsum(counts)
+    row = np.repeat(np.arange(len(counts)), counts)
+    off = np.arange(ends[-1]) - (ends - counts)[row]
+    h = _window_hash(np.frombuffer(b"".join(contexts), np.uint8), window)[begin[row] + off]
+    o = np.argsort(h)
+    twice = np.zeros(len(h), bool)
+    same = h[o][1:] == h[o][:-1]
+    twice[o[1:][same]] = True
+    twice[o[:-1][same]] = True
+    row, off = row[twice], off[twice]
+    stretch = list(_groups(row))
+    first, last = np.array([off[a] for a, _ in stretch], np.int64), np.array([off[b - 1] for _, b in stretch], np.int64)
+    return np.array([row[a] for a, _ in stretch], np.int64), first, last - first + 1
+
+
 def _solve(window: int):
     """Contexts of a bucket to spans: shards of about SHARD_BYTES, an anchor's contexts always in one."""
 
@@ -346,7 +367,11 @@ def _solve(window: int):
                     ctx.append(x[at : at + size])
                     at += size
             h, _, key, lo, n = _unpack(heads)
-            lo, n = lo.astype(np.int64), n.astype(np.int64)
+            rows, first, n = _shared_parts(ctx, n.astype(np.int64), window)
+            if not len(rows):
+                continue
+            ctx = [ctx[r][a : a + m + window - 1] for r, a, m in zip(rows.tolist(), first.tolist(), n.tolist(), strict=True)]
+            h, key, lo = h[rows], key[rows], lo[rows].astype(np.int64) + first
             order = np.argsort(h, kind="stable")
             new = np.flatnonzero(np.concatenate([[True], h[order][1:] != h[order][:-1]]))
             total = np.cumsum(n[order] + window)
