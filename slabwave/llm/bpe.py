@@ -5,7 +5,7 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import regex
@@ -23,13 +23,34 @@ def byte_symbols() -> list[str]:
     return [chr(b) if b in plain else chr(next(spare)) for b in range(256)]
 
 
+class Pieces(dict):
+    """Results by piece, made when first asked for; of two generations of ``most`` / 2 pieces the older goes when the newer is full.
+
+    So pieces that are asked for again and again stay, and memory is bounded.
+    Pieces of over 64 characters aren't kept.
+    """
+
+    def __init__(self, make: Callable[[str], tuple[str, int, bytes]], most: int):
+        super().__init__()
+        self.make, self.half, self.old = make, max(1, most // 2), {}
+
+    def __missing__(self, word: str) -> tuple[str, int, bytes]:
+        got = self.old.get(word) or self.make(word)
+        if len(self) >= self.half:
+            self.old = dict(self)
+            self.clear()
+        if len(word) <= 64:
+            self[word] = got
+        return got
+
+
 class ByteBpe:
     """A tokenizer from the JSON of a byte-level BPE file; encodes as that file's library does.
 
     ``words`` bounds the number of pieces whose ids are kept for the next time.
     """
 
-    def __init__(self, spec: str, words: int = 200_000):
+    def __init__(self, spec: str, words: int = 400_000):
         d = json.loads(spec)
         model = d["model"]
         if model["type"] != "BPE" or model.get("byte_fallback") or model.get("unk_token") or d.get("normalizer"):
@@ -39,66 +60,70 @@ class ByteBpe:
         self.vocab = model["vocab"]
         self.byte_ids = [self.vocab[c] for c in sym]
         self.bytes_of = {i: b"".join(raw[c] for c in t) for t, i in self.vocab.items()}
-        self.merges: dict[tuple[int, int], tuple[int, int]] = {}
+        # by left id: right id to rank; made has the id that each rank's merge gives
+        self.ranks: list[dict[int, int]] = [{} for _ in range(max(self.vocab.values()) + 1)]
+        self.made: list[int] = []
         for rank, m in enumerate(model["merges"]):
             a, b = m if isinstance(m, list) else m.split(" ")
-            self.merges.setdefault((self.vocab[a], self.vocab[b]), (rank, self.vocab[a + b]))
+            self.ranks[self.vocab[a]].setdefault(self.vocab[b], rank)
+            self.made.append(self.vocab[a + b])
         added = {t["content"]: t["id"] for t in d.get("added_tokens", [])}
         self.bytes_of |= {i: t.encode() for t, i in added.items()}
         self.added = added
         self.cut = regex.compile("|".join(map(regex.escape, sorted(added, key=len, reverse=True)))) if added else None
         self.split = regex.compile(SPLIT)
-        self.words = words
-        self.known: dict[str, tuple[str, int, bytes]] = {}
+        self.known = Pieces(self.make, words)
 
     def encode_piece(self, data: bytes) -> list[int]:
-        """Ids of one piece: the least rank, leftmost first, is merged until none is left."""
-        n = len(data)
-        ids = [self.byte_ids[b] for b in data]
+        """Ids of one piece: the pair of least rank, leftmost first, is merged until none is left.
+
+        The queue holds rank and place as one number. An entry is stale when
+        the pair now at its place has another rank or none.
+        """
+        byte_ids, ranks, made_by = self.byte_ids, self.ranks, self.made
+        ids = [byte_ids[b] for b in data]
+        n = len(ids)
         if n < 2:
             return ids
-        nxt, prv = [*range(1, n), -1], [-1, *range(n - 1)]
-        rank = self.merges.get
-        queue = [(r[0], k, ids[k], ids[k + 1], r[1]) for k in range(n - 1) if (r := rank((ids[k], ids[k + 1])))]
+        queue = [r << 40 | k for k in range(n - 1) if (r := ranks[ids[k]].get(ids[k + 1])) is not None]
+        if not queue:
+            return ids
         heapq.heapify(queue)
+        nxt, prv = list(range(1, n + 1)), list(range(-1, n - 1))
+        pop, push = heapq.heappop, heapq.heappush
         while queue:
-            _, k, left, right, made = heapq.heappop(queue)
-            j = nxt[k]
-            if ids[k] != left or j < 0 or ids[j] != right:
-                continue  # stale: one of the two has been merged since
-            ids[k], ids[j] = made, -1
-            nxt[k] = after = nxt[j]
-            if after >= 0:
+            at = pop(queue)
+            k = at & 0xFFFFFFFFFF
+            left, j = ids[k], nxt[k]
+            if left < 0 or j == n or ranks[left].get(ids[j]) != at >> 40:
+                continue
+            ids[k] = left = made_by[at >> 40]
+            ids[j] = -1
+            after, before = nxt[j], prv[k]
+            nxt[k] = after
+            if after < n:
                 prv[after] = k
-                if r := rank((made, ids[after])):
-                    heapq.heappush(queue, (r[0], k, made, ids[after], r[1]))
-            before = prv[k]
-            if before >= 0 and (r := rank((ids[before], made))):
-                heapq.heappush(queue, (r[0], before, ids[before], made, r[1]))
+                if (r := ranks[left].get(ids[after])) is not None:
+                    push(queue, r << 40 | k)
+            if before >= 0 and (r := ranks[ids[before]].get(left)) is not None:
+                push(queue, r << 40 | before)
         return [i for i in ids if i >= 0]
 
-    def piece(self, word: str) -> tuple[str, int, bytes]:
+    def make(self, word: str) -> tuple[str, int, bytes]:
         """(ids joined by commas, number of ids, decoded bytes) of one piece of the split."""
-        got = self.known.get(word)
-        if got is None:
-            ids = self.encode_piece(word.encode("utf-8", "replace"))
-            got = (",".join(map(str, ids)), len(ids), self.decode_bytes(ids))
-            if len(self.known) >= self.words:
-                self.known.clear()
-            if len(word) <= 64:
-                self.known[word] = got
-        return got
+        ids = self.encode_piece(word.encode("utf-8", "replace"))
+        return ",".join(map(str, ids)), len(ids), self.decode_bytes(ids)
 
     def pieces(self, text: str) -> list[tuple[str, int, bytes]]:
         if not self.cut or not self.cut.search(text):
-            return list(map(self.piece, self.split.findall(text)))
+            return list(map(self.known.__getitem__, self.split.findall(text)))
         out, at = [], 0
         for m in self.cut.finditer(text):
-            out += map(self.piece, self.split.findall(text[at : m.start()]))
+            out += map(self.known.__getitem__, self.split.findall(text[at : m.start()]))
             i = self.added[m.group()]
             out.append((str(i), 1, self.bytes_of[i]))
             at = m.end()
-        return out + list(map(self.piece, self.split.findall(text[at:])))
+        return out + list(map(self.known.__getitem__, self.split.findall(text[at:])))
 
     def encode(self, text: str | None) -> list[int]:
         return [int(i) for p in self.pieces(text or "") for i in p[0].split(",")]
