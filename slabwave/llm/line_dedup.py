@@ -4,19 +4,25 @@ from __future__ import annotations
 
 import hashlib
 import re
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from slabwave.llm.common import Scratch, keyed
 
 BREAKS = {"line": re.compile("\n"), "paragraph": re.compile("\n[ \t\r]*\n+")}
+#: A line's sentence: what ends with full stops, exclamation or question marks, or with the line.
+SENTENCE = re.compile(r"[^.!?\n]+[.!?]*")
+LEAST_WORDS = {"paragraph": 5, "line": 5, "sentence": 8}
 
 
 def units_of(text: str, unit: str = "line") -> Iterator[tuple[int, int, int]]:
     """(number, start, end) of each unit in characters of the text, breaks not included."""
+    if unit == "sentence":
+        yield from ((k, m.start(), m.end()) for k, m in enumerate(SENTENCE.finditer(text)))
+        return
     at = 0
     for k, m in enumerate([*BREAKS[unit].finditer(text), None]):
         end = m.start() if m else len(text)
@@ -30,8 +36,8 @@ def digest(unit: str, least_words: int) -> bytes | None:
     return hashlib.sha256(b" ".join(words)).digest()[:16] if len(words) >= least_words else None
 
 
-def unit_digests(texts: DataFrame, unit: str = "line", least_words: int = 5) -> DataFrame:
-    """(key, unit, start, end, digest) of the units of (_key, _text) rows that have words enough."""
+def unit_digests(texts: DataFrame, units: Sequence[str], least_words: dict[str, int]) -> DataFrame:
+    """(key, level, unit, start, end, digest) of the units of (_key, _text) rows that have words enough; level counts ``units`` from 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -39,23 +45,27 @@ def unit_digests(texts: DataFrame, unit: str = "line", least_words: int = 5) ->
                 part = b.slice(lo, 512)
                 rows = []
                 for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    for k, start, end in units_of(text, unit):
-                        if (d := digest(text[start:end], least_words)) is not None:
-                            rows.append((key, k, start, end, d))
-                cols = list(zip(*rows, strict=True)) or [()] * 5
-                kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["key", "unit", "start", "end", "digest"])
-
-    return texts.select("_key", "_text").mapInArrow(run, "key long, unit int, start long, end long, digest binary")
-
-
-def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", unit: str = "line", least_words: int = 5, rank: str | None = None) -> DataFrame:
-    """One row for each unit that goes: id, unit, start, end, keep_id, keep_unit, keep_start, group_size.
-
-    Units of at least ``least_words`` words are equal when their words are,
-    A-Z lower-cased. Of equal units the one in the document of least ``rank``
-    (default: of least id), and there the first, stays; offsets are those of
-    the original text, in characters, end not included. Digests are grouped by
+                    for level, unit in enumerate(units):
+                        for k, start, end in units_of(text, unit):
+                            if (d := digest(text[start:end], least_words[unit])) is not None:
+                                rows.append((key, level, k, start, end, d))
+                cols = list(zip(*rows, strict=True)) or [()] * 6
+                kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["key", "level", "unit", "start", "end", "digest"])
+
+    return texts.select("_key", "_text").mapInArrow(run, "key long, level int, unit int, start long, end long, digest binary")
+
+
+def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", units: Sequence[str] = ("line", "sentence"), least_words: dict[str, int] = LEAST_WORDS, rank: str | None = None) -> DataFrame:
+    """One row for each unit that goes: id, level, unit, start, end, keep_id, keep_unit, keep_start, group_size.
+
+    ``units`` are from coarse to fine, of 'paragraph', 'line' and 'sentence'
+    (of a line: it finds passages that stand within longer lines). Units of
+    ``least_words`` words at least are equal when their words are, A-Z
+    lower-cased. Of equal units of a level the one in the document of least
+    ``rank`` (default: of least id), and there the first, stays; a fine unit
+    within a coarse one that goes isn't listed again. Offsets are those of the
+    original text, in characters, end not included. Digests are grouped by
     partial aggregates and held against the units by a join that Spark can
     split, so a unit that every document has is gathered in no task. Null texts
     have no units; rows that repeat an id and its text are one document; null
@@ -63,32 +73,38 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     """
     s = Scratch(docs.sparkSession)
     text = keyed(docs, F.coalesce(F.col(text_col), F.lit("")), id_col)
-    units = unit_digests(text, unit, least_words)
+    found = unit_digests(text, tuple(units), dict(least_words))
     named = text.select(F.col("_key").alias("key"), F.col(id_col).alias("_id"))
     if rank:
-        named = named.join(docs.groupBy(F.col(id_col).alias("_rid")).agg(F.min(rank).alias("_rank")), F.col("_id").eqNullSafe(F.col("_rid"))).drop("_rid")
-        units = units.join(named.select("key", "_rank"), "key").withColumn("_first", F.struct(F.col("_rank").isNull().alias("no"), F.col("_rank"), "key", "unit", "start"))
+        ranks = docs.groupBy(F.col(id_col).alias("_rid")).agg(F.min(rank).alias("_rank"))
+        found = found.join(named.join(ranks, F.col("_id").eqNullSafe(F.col("_rid"))).select("key", "_rank"), "key").withColumn("_first", F.struct(F.col("_rank").isNull().alias("no"), F.col("_rank"), "key", "unit", "start"))
     else:
-        units = units.withColumn("_first", F.struct("key", "unit", "start"))
-    units = s.table(units, "units")
-    groups = units.groupBy("digest").agg(F.min("_first").alias("_keep"), F.count(F.lit(1)).alias("group_size")).where("group_size > 1")
-    gone = units.join(groups, "digest").where("_first <> _keep").select("key", "unit", "start", "end", F.col("_keep.key").alias("_keep_key"), F.col("_keep.unit").alias("keep_unit"), F.col("_keep.start").alias("keep_start"), "group_size")
+        found = found.withColumn("_first", F.struct("key", "unit", "start"))
+    found = s.table(found, "units")
+    # a table of its own: the join below then has two plain exchanges, which Spark can split where a digest is common
+    groups = s.table(found.groupBy("level", "digest").agg(F.min("_first").alias("_keep"), F.count(F.lit(1)).alias("group_size")).where("group_size > 1"), "groups")
+    gone = found.join(groups, ["level", "digest"]).where("_first <> _keep").select("key", "level", "unit", "start", "end", F.col("_keep.key").alias("_keep_key"), F.col("_keep.unit").alias("keep_unit"), F.col("_keep.start").alias("keep_start"), "group_size")
+    if len(units) > 1:
+        # of units that start together or overlap, a coarser one that goes hides the finer: a running reach over a document's spans
+        w = Window.partitionBy("key").orderBy("start", "level").rowsBetween(Window.unboundedPreceding, -1)
+        gone = gone.withColumn("_reach", F.max("end").over(w)).where(F.col("_reach").isNull() | (F.col("_reach") < F.col("end"))).drop("_reach")
     if named.where("_id is null or _id <> key").limit(1).count():
         gone = gone.join(named.select("key", "_id"), "key").join(named.select(F.col("key").alias("_keep_key"), F.col("_id").alias("keep_id")), "_keep_key")
     else:
         gone = gone.withColumn("_id", F.col("key")).withColumn("keep_id", F.col("_keep_key"))
-    return gone.select(F.col("_id").alias(id_col), "unit", "start", "end", "keep_id", "keep_unit", "keep_start", "group_size")
+    level = F.element_at(F.array(*[F.lit(u) for u in units]), F.col("level") + 1)
+    return gone.select(F.col("_id").alias(id_col), level.alias("level"), "unit", "start", "end", "keep_id", "keep_unit", "keep_start", "group_size")
 
 
 def without_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """(id, text, spans): texts without the units that go, and the spans of the original that are left out.
 
-    A unit's break goes with it. Ids must be keys of ``docs``.
+    A line's or paragraph's break goes with it. Ids must be keys of ``docs``.
     """
-    gone = repeated_units(docs, id_col, text_col, **options).groupBy(F.col(id_col).alias("_gid")).agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias("spans"))
+    gone = repeated_units(docs, id_col, text_col, **options).groupBy(F.col(id_col).alias("_gid")).agg(F.sort_array(F.collect_list(F.struct("start", (F.col("end") + F.when(F.col("level") == "sentence", 0).otherwise(1)).alias("end")))).alias("spans"))
     text = docs.select(id_col, F.coalesce(F.col(text_col), F.lit("")).alias("t")).join(gone.hint("shuffle_hash"), F.col(id_col) == F.col("_gid"), "left")
     spans = F.coalesce("spans", F.array().cast("array<struct<start:bigint,end:bigint>>"))
-    begins = F.concat(F.array(F.lit(0).cast("long")), F.transform(spans, lambda x: x["end"] + 1))
+    begins = F.concat(F.array(F.lit(0).cast("long")), F.transform(spans, lambda x: x["end"]))
     ends = F.concat(F.transform(spans, lambda x: x["start"]), F.array(F.length("t").cast("long")))
     kept = F.transform(F.arrays_zip(begins.alias("a"), ends.alias("z")), lambda x: F.substring(F.col("t"), (x["a"] + 1).cast("int"), F.greatest(x["z"] - x["a"], F.lit(0)).cast("int")))
     return text.select(id_col, F.array_join(kept, "").alias("text"), spans.alias("spans"))

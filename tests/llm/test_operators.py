@@ -333,7 +333,8 @@ def test_line_dedup(spark, none):
     line, other = "One two three four five", "six seven eight nine ten eleven"
     rows = [(1, f"{line}\nshort one\n{other}", "s"), (2, f"x\n  one TWO three\tfour five \n{other}", "s"), (3, None, "s"), (4, "", "s"), (5, f"{other}\n{other}", "s"), (6, "é " * 30_000 + "\n" + line, "s"), (1, f"{line}\nshort one\n{other}", "t")]
     docs = table(spark, rows)
-    got = {(x["doc_id"], x["unit"], x["start"], x["end"], x["keep_id"], x["keep_unit"], x["group_size"]) for x in line_dedup.repeated_units(docs).collect()}
+    lines = line_dedup.repeated_units(docs, units=("line",))
+    got = {(x["doc_id"], x["unit"], x["start"], x["end"], x["keep_id"], x["keep_unit"], x["group_size"]) for x in lines.collect()}
     n = len(other)
     assert got == {(2, 1, 2, 28, 1, 0, 3), (2, 2, 29, 29 + n, 1, 2, 4), (5, 0, 0, n, 1, 2, 4), (5, 1, n + 1, 2 * n + 1, 1, 2, 4), (6, 1, 60_001, 60_001 + len(line), 1, 0, 3)}
     texts = {x["doc_id"]: x["text"] for x in line_dedup.without_units(docs.dropDuplicates(["doc_id"])).collect()}
@@ -342,7 +343,13 @@ def test_line_dedup(spark, none):
     assert all(x["keep_id"] == 5 for x in ranked.where("group_size = 4").collect())
     assert line_dedup.repeated_units(none).count() == 0
     paragraphs = table(spark, [(1, "a b c d e\nf\n\ng", "s"), (2, "g\n \na B c d e f", "s")])
-    assert line_dedup.repeated_units(paragraphs, unit="paragraph").count() == 1
+    assert line_dedup.repeated_units(paragraphs, units=("paragraph",)).count() == 1
+    inner = "This is a sentence of nine words or so."
+    within = table(spark, [(1, f"Alone. {inner}\n{inner}", "s"), (2, f"Other words here? {inner} The end", "s"), (3, inner, "s")])
+    got = {(x["doc_id"], x["level"], x["start"], x["end"], x["keep_id"], x["keep_start"]) for x in line_dedup.repeated_units(within).collect()}
+    n = len(inner)
+    assert got == {(1, "sentence", 8 + n, 8 + 2 * n, 1, 6), (2, "sentence", 17, 18 + n, 1, 6), (3, "line", 0, n, 1, 8 + n)}
+    assert {x["doc_id"]: x["text"] for x in line_dedup.without_units(within).collect()} == {1: f"Alone. {inner}\n", 2: "Other words here? The end", 3: ""}
 
 
 def test_secret_scan(spark, none):
