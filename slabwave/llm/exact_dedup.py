@@ -28,9 +28,10 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     norm = squeezed(F.col("_text"))
     cheap = base.select("_id", F.xxhash64("_text").alias("t_hash"), norm.alias("_norm")).select("_id", "t_hash", F.length("_norm").alias("n_len"), F.xxhash64(F.substring("_norm", 1, prefix)).alias("p_hash"))
     keys = s.table(cheap, "lengths")
-    many = F.count(F.lit(1)) > 1
-    by_len = keys.groupBy("n_len").agg(many.alias("_many")).where("_many").select("n_len")
-    by_prefix = keys.join(by_len, "n_len", "left_semi").groupBy("n_len", "p_hash").agg(many.alias("_many")).where("_many").select("n_len", "p_hash", F.lit(True).alias("_open"))
+    # one row for each (length, prefix), so that a large group is one row from here on
+    pairs = s.table(keys.groupBy("n_len", "p_hash").agg(F.count(F.lit(1)).alias("_c")), "pairs")
+    by_len = pairs.groupBy("n_len").agg((F.sum("_c") > 1).alias("_many")).where("_many").select("n_len")
+    by_prefix = pairs.join(by_len, "n_len", "left_semi").where("_c > 1").select("n_len", "p_hash", F.lit(True).alias("_open"))
     by_prefix = s.table(by_prefix, "prefixes")
     text = base.select("_id", F.xxhash64("_text").alias("t_hash"), norm.alias("_norm")).select("_id", "t_hash", F.length("_norm").alias("n_len"), F.xxhash64(F.substring("_norm", 1, prefix)).alias("p_hash"), "_norm")
     if digest_all:
@@ -40,7 +41,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         shut = keys.join(by_prefix.drop("_open"), ["n_len", "p_hash"], "left_anti").select("_id", "t_hash", "n_len", "p_hash", F.lit(None).cast("string").alias("full_hash"), F.lit(None).cast("boolean").alias("_open"))
         full = open_rows.unionByName(shut)
     rows = s.table(full.groupBy("_id", "t_hash", "_open", *GROUP).agg(F.count(F.lit(1)).alias("copies")), "hashes")
-    groups = rows.where("_open").groupBy(*GROUP).agg(F.min("_id").alias("_keep"), F.sum("copies").alias("_size"))
+    groups = s.table(rows.where("_open").groupBy(*GROUP).agg(F.min("_id").alias("_keep"), F.sum("copies").alias("_size")), "groups")
     # a row whose text is its own alone has no group; coalesce() would hide a group of null ids
     out = rows.join(groups, list(GROUP), "left")
     alone = F.col("_size").isNull()
