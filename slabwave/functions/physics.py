@@ -16,7 +16,10 @@ from pyspark.sql import functions as F
 
 @dataclass(frozen=True)
 class Medium:
-    """Speed (m/s), density (kg/m3), diffusivity (m2/s) and coefficient of nonlinearity."""
+    """Speed (m/s), density (kg/m3), diffusivity (m2/s) and coefficient of nonlinearity.
+
+    Speed, density and nonlinearity are fixed values, as published.
+    """
 
     c: float = 1500.0
     rho0: float = 1100.0
@@ -95,13 +98,14 @@ def stability_report(medium: Medium, lattice: Lattice = Lattice(), third_diff: s
     return StabilityReport(d, growth, growth < 1.0)
 
 
-#: Weights of the time differences, newest level first: (next, now, one back, two back, three back).
+#: Weights of the time differences, newest level first: (next, now, one back, two back, three back).
 TIME_WEIGHTS = {
     "d2t_central": (1.0, -2.0, 1.0, 0.0, 0.0),
     "d3t": (3.0, -10.0, 12.0, -6.0, 1.0),
     "d1t_backward": (0.0, 11.0 / 6.0, -3.0, 1.5, -1.0 / 3.0),
     "d2t_backward": (0.0, 2.0, -5.0, 4.0, -1.0),
 }
+#: Weights of the space difference over two points on either side, to be divided by 12.
 SPACE_WEIGHTS = (-1.0, 16.0, -30.0, 16.0, -1.0)
 
 
