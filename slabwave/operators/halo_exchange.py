@@ -6,21 +6,33 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from slabwave.functions.codec import pack, unpack
 from slabwave.functions.physics import Coeffs
 from slabwave.operators.kernel import advance
-from slabwave.operators.slabs import LEVELS, Field
+from slabwave.operators.slabs import LEVELS, Field, attach_halo
 from slabwave.plans.slicing import SlabPlan
 
 HOME = "region int, y int, xc int, p0 binary, p1 binary, p2 binary, p3 binary"
 
 
+def even_keys(spark: SparkSession, n: int) -> list[int]:
+    """``n`` numbers of which each has a bucket of its own among ``n``, by Spark's hash; consecutive numbers would share some."""
+    span = 4 * n + 16
+    while True:
+        rows = spark.range(span).select(F.col("id").cast("int").alias("k")).groupBy(F.pmod(F.hash("k"), F.lit(n)).alias("b")).agg(F.min("k").alias("k"))
+        keys = sorted(r["k"] for r in rows.collect())
+        if len(keys) == n:
+            return keys
+        span *= 2
+
+
 class HaloRun:
     """A field in slabs, each in a bucket of its own of a table in the warehouse.
 
+    Slabs have keys that fall into buckets of their own, so each is one task.
     A block reads the table bucket by bucket, so its rows aren't shuffled; what
     is shuffled are the rows within 2t of a border, to the slabs on the other
     side: of a slab of y rows and a halo of 2t, 4t rows of y. The result is a
@@ -32,10 +44,17 @@ class HaloRun:
         self.spark, self.plan, self.f = strips.sparkSession, plan, f
         self.least = min(b - a for a, b in zip(plan.bounds, plan.bounds[1:], strict=False))
         self.base, self.level = f"slabwave_halo_{uuid.uuid4().hex[:10]}", 0
-        p = plan.frame(self.spark).select(F.col("slab").alias("region"), "y_lo", "y_hi")
-        home = strips.join(F.broadcast(p), (F.col("y") >= F.col("y_lo")) & (F.col("y") < F.col("y_hi"))).select("region", "y", "xc", *LEVELS)
+        self.keys = even_keys(self.spark, plan.slabs)
+        whole = SlabPlan(plan.height, plan.width, 0, plan.bounds)
+        home = attach_halo(strips, whole, f, trim_old=False).join(F.broadcast(self._named()), F.col("region") == F.col("slab")).select(F.col("here").alias("region"), "y", "xc", *LEVELS)
         self._save(home.repartition(plan.slabs, "region"))
 
+    def _named(self) -> DataFrame:
+        """(slab, here, before, after, y_lo, y_hi): keys of a slab and of its neighbours, null beyond the edges."""
+        b, k, n = self.plan.bounds, self.keys, self.plan.slabs
+        rows = [(s, k[s], k[s - 1] if s else None, k[s + 1] if s + 1 < n else None, b[s], b[s + 1]) for s in range(n)]
+        return self.spark.createDataFrame(rows, "slab int, here int, before int, after int, y_lo int, y_hi int")
+
     def _save(self, rows: DataFrame) -> None:
         # sorted by y, so that a border's filter skips the row groups within
         rows.write.format("parquet").bucketBy(self.plan.slabs, "region").sortBy("y").mode("overwrite").saveAsTable(f"{self.base}_{self.level}")
@@ -45,20 +64,19 @@ class HaloRun:
 
     def borders(self, t: int) -> DataFrame:
         """(to, n_y, n_xc, n_p0..n_p3) of the rows that the next or the previous slab reads, under that slab's number."""
-        p = self.plan.frame(self.spark).select(F.col("slab").alias("region"), "y_lo", "y_hi")
-        rows = self.table().join(F.broadcast(p), "region")
-        up = rows.where((F.col("y") < F.col("y_lo") + 2 * t) & (F.col("region") > 0)).withColumn("region", F.col("region") - 1)
-        down = rows.where((F.col("y") >= F.col("y_hi") - 2 * t) & (F.col("region") < self.plan.slabs - 1)).withColumn("region", F.col("region") + 1)
+        rows = self.table().join(F.broadcast(self._named()), F.col("region") == F.col("here"))
+        up = rows.where((F.col("y") < F.col("y_lo") + 2 * t) & F.col("before").isNotNull()).withColumn("region", F.col("before"))
+        down = rows.where((F.col("y") >= F.col("y_hi") - 2 * t) & F.col("after").isNotNull()).withColumn("region", F.col("after"))
         return up.unionByName(down).select(F.col("region").alias("to"), *[F.col(c).alias(f"n_{c}") for c in ("y", "xc", *LEVELS)])
 
     def block(self, t: int, k: Coeffs) -> DataFrame:
         if 2 * t > self.least:
             raise ValueError("a halo reaches beyond the neighbouring slab")
-        f, bounds = self.f, self.plan.bounds
+        f, bounds, slab = self.f, self.plan.bounds, {k: s for s, k in enumerate(self.keys)}
 
         def run(own: pa.Table, near: pa.Table) -> pa.Table:
             region = own.column("region")[0].as_py()
-            y_lo, y_hi = bounds[region], bounds[region + 1]
+            y_lo, y_hi = bounds[slab[region]], bounds[slab[region] + 1]
             row0, row1 = max(0, y_lo - 2 * t), min(f.height, y_hi + 2 * t)
             levels = [np.zeros((row1 - row0, f.width), f.kind) for _ in LEVELS]
             for part, mark in ((own, ""), (near, "n_")):
@@ -83,7 +101,7 @@ class HaloRun:
             out = self.block(n, k)
             old, self.level = self.level, self.level + 1
             current = f"{self.base}_{old}"
-            out.write.format("parquet").bucketBy(self.plan.slabs, "region").sortBy("y").mode("overwrite").saveAsTable(f"{self.base}_{self.level}")
+            self._save(out)
             self.spark.sql(f"DROP TABLE {current}")
             done += n
         return self.table().select("y", "xc", *LEVELS)

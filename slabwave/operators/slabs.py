@@ -19,6 +19,7 @@ from slabwave.sources.levels import LevelStore
 
 STRIP = "y int, xc int, p0 binary, p1 binary, p2 binary, p3 binary"
 LEVELS = ("p0", "p1", "p2", "p3")
+PLAN_ROWS = 200_000  # regions of a plan that is broadcast, some 20 MB; a larger one is joined by Spark's choice
 
 
 @dataclass(frozen=True)
@@ -83,18 +84,28 @@ def to_cells(strips: DataFrame, f: Field) -> DataFrame:
 def attach_halo(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, trim_old: bool = True) -> DataFrame:
     """Strips with the region that reads them; a strip near a border goes to several.
 
-    The plan has a row for each region, far fewer than strips, and is
-    broadcast. With ``trim_old`` the three older levels aren't sent in the
-    outermost two rows of a halo, where no step reads them.
+    An equi-join on coarse bands of rows (and columns) as high as the highest
+    region with its halo: a region meets two or three bands, a band as many
+    regions, whatever their number; the exact bounds are a filter on top. The
+    plan is broadcast while it has at most PLAN_ROWS regions. With ``trim_old``
+    the three older levels aren't sent in the outermost two rows of a halo,
+    where no step reads them.
     """
     spark = strips.sparkSession
+    regions = plan.slabs.slabs * (len(plan.x_bounds) - 1) if isinstance(plan, TilePlan) else plan.slabs
+    down = plan.slabs if isinstance(plan, TilePlan) else plan
+    high = max(z - a for a, z in zip(down.bounds, down.bounds[1:], strict=False)) + 4 * down.t
+    band = lambda lo, hi, size: F.explode(F.sequence(F.floor(F.col(lo) / size), F.floor((F.col(hi) - 1) / size)))
     if isinstance(plan, TilePlan):
-        p = plan.frame(spark).withColumnRenamed("tile", "region")
+        wide = -(-(max(z - a for a, z in zip(plan.x_bounds, plan.x_bounds[1:], strict=False)) + 4 * down.t) // f.chunk) * f.chunk
+        p = plan.frame(spark).withColumnRenamed("tile", "region").withColumn("_cy", band("read_lo", "read_hi", high)).withColumn("_cx", band("read_x_lo", "read_x_hi", wide))
         on = (F.col("y") >= F.col("read_lo")) & (F.col("y") < F.col("read_hi")) & (F.col("xc") * f.chunk < F.col("read_x_hi")) & ((F.col("xc") + 1) * f.chunk > F.col("read_x_lo"))
+        near = (F.floor(F.col("y") / high) == F.col("_cy")) & (F.floor(F.col("xc") * f.chunk / wide) == F.col("_cx"))
     else:
-        p = plan.frame(spark).withColumnRenamed("slab", "region").withColumns({"x_lo": F.lit(0), "x_hi": F.lit(f.width)})
+        p = plan.frame(spark).withColumnRenamed("slab", "region").withColumns({"x_lo": F.lit(0), "x_hi": F.lit(f.width)}).withColumn("_cy", band("read_lo", "read_hi", high))
         on = (F.col("y") >= F.col("read_lo")) & (F.col("y") < F.col("read_hi"))
-    out = strips.join(F.broadcast(p), on)
+        near = F.floor(F.col("y") / high) == F.col("_cy")
+    out = strips.join(F.broadcast(p) if regions <= PLAN_ROWS else p, near & on)
     if trim_old:
         t = (plan.slabs if isinstance(plan, TilePlan) else plan).t
         needed = (F.col("y") >= F.col("y_lo") - 2 * (t - 1)) & (F.col("y") < F.col("y_hi") + 2 * (t - 1))
