@@ -17,7 +17,7 @@ WORD = r"[^\x20\x09-\x0D]+"
 _ROOTS: dict[str, str] = {}
 
 
-def _delete(spark: SparkSession, path: str) -> None:
+def delete_path(spark: SparkSession, path: str) -> None:
     p = spark._jvm.org.apache.hadoop.fs.Path(path)
     p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
@@ -32,7 +32,7 @@ def scratch_root(spark: SparkSession) -> str:
 
         def clean() -> None:
             try:
-                _delete(spark, _ROOTS[app])
+                delete_path(spark, _ROOTS[app])
             except Exception:  # the session has ended; the folder belongs to whoever set it
                 pass
 
@@ -62,7 +62,7 @@ class Scratch:
     def drop(self, df: DataFrame) -> None:
         path = self.paths.pop(id(df), None)
         if path:
-            _delete(self.spark, path)
+            delete_path(self.spark, path)
 
 
 def squeezed(text: Column) -> Column:

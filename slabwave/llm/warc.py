@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import base64
 import hashlib
 import zlib
 from collections.abc import Callable, Iterator
@@ -11,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import Scratch, scratch_path, sized_partitions
+from slabwave.llm.common import Scratch, delete_path, scratch_path, sized_partitions
 
 END = "\r\n\r\n"
 HTTP = "HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "
@@ -27,7 +28,13 @@ def base32_of_hex(digest: Column) -> Column:
     return F.translate(F.concat(*parts), "0123456789ABCDEFGHIJKLMNOPQRSTUV", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567")
 
 
-def capture_records(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", body_col: str = "html", time_col: str | None = None, least: int = 0) -> DataFrame:
+def payload_digests(pages: DataFrame, body_col: str = "html", id_col: str = "page_id") -> DataFrame:
+    """(_id, _sha, _n): SHA-1 and size of each payload in UTF-8; a null payload is empty."""
+    body = F.coalesce(F.col(body_col), F.lit("")).cast("binary")
+    return pages.select(F.col(id_col).cast("long").alias("_id"), F.sha1(body).alias("_sha"), F.octet_length(body).cast("long").alias("_n"))
+
+
+def capture_records(pages: DataFrame, digests: DataFrame, id_col: str = "page_id", url_col: str = "url", body_col: str = "html", time_col: str | None = None, least: int = 0) -> DataFrame:
     """(record string): one WARC record for each row, without the blank lines that end it.
 
     Of rows whose UTF-8 payloads are equal and of ``least`` bytes at least, the
@@ -43,7 +50,7 @@ def capture_records(pages: DataFrame, id_col: str = "page_id", url_col: str = "u
     rows = pages.select(F.col(id_col).cast("long").alias("_id"), F.col(url_col).cast("string").alias("_url"), F.date_format(when, "yyyy-MM-dd'T'HH:mm:ss'Z'").alias("_when"), body.alias("_body"))
     rows = rows.withColumn("_sha", F.sha1(F.col("_body").cast("binary"))).withColumn("_n", F.octet_length("_body").cast("long"))
     # only payloads that two rows share have a leader; ids and digests are all that this gathers
-    leaders = rows.where(F.col("_n") >= least).groupBy("_sha", "_n").agg(F.max("_id").alias("_lead"), F.count(F.lit(1)).alias("_c")).where("_c > 1").select("_sha", "_n", "_lead")
+    leaders = digests.where(F.col("_n") >= least).groupBy("_sha", "_n").agg(F.max("_id").alias("_lead"), F.count(F.lit(1)).alias("_c")).where("_c > 1").select("_sha", "_n", "_lead")
     rows = rows.join(s.table(leaders, "leaders"), ["_sha", "_n"], "left")
     again = F.col("_lead").isNotNull() & ~F.col("_lead").eqNullSafe(F.col("_id"))
 
@@ -66,9 +73,19 @@ def capture_records(pages: DataFrame, id_col: str = "page_id", url_col: str = "u
     return rows.select(head.alias("record"))
 
 
-def write_archives(pages: DataFrame, folder: str, records_per_file: int = 2000, **columns) -> None:
-    """Gzipped WARC files of ``records_per_file`` records at most, by Spark's own writer."""
-    records = capture_records(pages, **columns)
+def write_archives(pages: DataFrame, folder: str, records_per_file: int | None = None, file_bytes: int = 64 << 20, **columns) -> None:
+    """Gzipped WARC files by Spark's own writer.
+
+    A file has ``records_per_file`` records at most; by default so many that
+    payloads of the mean size fill ``file_bytes``, 2,000 at most.
+    """
+    s = Scratch(pages.sparkSession)
+    names = {k: v for k, v in columns.items() if k in ("id_col", "body_col")}
+    digests = s.table(payload_digests(pages, **names), "digests")
+    if records_per_file is None:
+        mean = digests.agg(F.avg("_n").alias("m")).first()["m"] or 0
+        records_per_file = int(max(1, min(2000, file_bytes // (mean + 1))))
+    records = capture_records(pages, digests, **columns)
     records.write.option("lineSep", END).option("compression", "gzip").option("maxRecordsPerFile", records_per_file).text(folder)
 
 
@@ -110,8 +127,6 @@ def _index_rows(run: str, raw: bytes) -> list[tuple]:
     for f, offset, length, lo, hi in parse_archive(data):
         digest, n = f["WARC-Payload-Digest"].removeprefix("sha1:"), int(f["WARC-Payload-Length"])
         if f["WARC-Type"] == "response":
-            import base64
-
             if hi - lo != n or base64.b32encode(hashlib.sha1(memoryview(data)[lo:hi]).digest()).decode() != digest:
                 raise ValueError(f"a payload differs from its digest at {offset} of {run}")
         page, url, refers = f.get("WARC-Page-ID"), f.get("WARC-Target-URI"), f.get("WARC-Refers-To-Page")
@@ -219,12 +234,10 @@ def archive_and_index(pages: DataFrame, folder: str | None = None, keep: bool =
     An empty table gives no rows. Unless ``keep``, the archives go once the
     runs have been read from them.
     """
-    from slabwave.llm.common import _delete
-
     spark, s = pages.sparkSession, Scratch(pages.sparkSession)
     folder = folder or scratch_path(spark, "warc")
     write_archives(pages, folder, **options)
     runs = s.table(capture_runs(spark, folder), "runs")
     if not keep:
-        _delete(spark, folder)
+        delete_path(spark, folder)
     return merge_runs(runs)
