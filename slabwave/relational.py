@@ -10,7 +10,7 @@ from pyspark.sql.functions import udtf
 from slabwave.catalog import B2, B3, MODEL_SQL, PLAN_SQL, SIZES, VECTORS_SQL, K, query, vectors
 from slabwave.functions import codec
 from slabwave.functions.codec import CodecSpec
-from slabwave.functions.physics import d1t_backward, d2t_backward, steps_sql
+from slabwave.functions.physics import SPACE_WEIGHTS, d1t_backward, d2t_backward, steps_sql
 from slabwave.plans import costmodel, slicing
 from slabwave.sources import grids
 from slabwave.sources.tables import events, round_trip, table
@@ -213,6 +213,21 @@ def _udaf(s, d):
     return e.select("label", F.explode("embedding").alias("p")).groupBy("label").agg(max_abs(F.col("p").cast("double")).alias("m"))
 
 
+CHARS = CodecSpec(15, n=17)
+CHARS_SQL = codec.decode_sql(codec.encode_sql("n_chars", CHARS), CHARS) + "::DOUBLE"
+query("codec_error_by_quality", f"SELECT quality, toxic, count(*) AS n, max(abs({CHARS_SQL} - n_chars)) AS max_abs FROM documents JOIN labels USING (doc_id) GROUP BY quality, toxic")(
+    lambda s, d: table(s, d, "documents").select("doc_id", "n_chars").join(table(s, d, "labels"), "doc_id").groupBy("quality", "toxic").agg(F.count(F.lit(1)).alias("n"), F.max(F.abs(codec.quantise(F.col("n_chars").cast("double"), CHARS).cast("double") - F.col("n_chars"))).alias("max_abs"))
+)
+query("json_run_configs", f"SELECT scheme, t, lam FROM ({MODEL_SQL})")(
+    lambda s, d: sweep(s).select(F.from_json(F.to_json(F.struct("scheme", "t", "lam")), "scheme string, t int, lam double").alias("c")).select("c.*")
+)
+query("densify_pulses", "SELECT g.y::INT AS y, g.x::INT AS x, coalesce(c.amp, 0e0) AS p0 FROM (SELECT y, x FROM range(32) AS a(y), range(32) AS b(x)) AS g LEFT JOIN (SELECT (event_id * 7919 + 104729) % 1024 // 32 AS y, (event_id * 7919 + 104729) % 1024 % 32 AS x, 1e0 AS amp FROM events WHERE event_id < 100) AS c ON g.y = c.y AND g.x = c.x")(
+    lambda s, d: grids.pulse_grid(s, d, 32, 32, 100).select("y", "x", "p0")
+)
+query("map_of_weights", f"SELECT y, round(sum(p * CASE x % 5 WHEN 0 THEN -1e0 WHEN 1 THEN 16e0 WHEN 2 THEN -30e0 WHEN 3 THEN 16e0 ELSE -1e0 END), 9) AS v FROM ({VECTORS_SQL}) GROUP BY y")(
+    lambda s, d: grids.cells_to_rows(grids.grid_from_vectors(s, d)).select("y", F.round(F.aggregate(F.zip_with("p", F.sequence(F.lit(0), F.size("p") - 1), lambda v, x: v * F.element_at(F.map_from_entries(F.array(*[F.struct(F.lit(k), F.lit(w)) for k, w in enumerate(SPACE_WEIGHTS)])), (x % 5).cast("int"))), F.lit(0.0), lambda a, v: a + v), 9).alias("v"))
+)
+
 # ---- streams, each run to the end of its input
 
 SIGNAL_SQL = codec.encode_sql("value", signals.SIGNAL)
