@@ -7,7 +7,20 @@ import numpy as np
 from slabwave.functions.codec import CodecSpec, quantise_array
 from slabwave.functions.physics import Coeffs
 
-SKIP = "skip"
+CHUNK = 32_768  # points updated at a time
+
+
+def _update(a, b, d, e, r0: int, r1: int, c0: int, c1: int, k: Coeffs, n) -> np.ndarray:
+    """New values of a rectangle of ``a``, whose two points around it exist; b, d, e are the older levels of the rectangle."""
+    now = a[r0:r1, c0:c1]
+    mid = now * n(-30)
+    sx = ((((a[r0:r1, c0 + 2 : c1 + 2] * n(-1) + a[r0:r1, c0 + 1 : c1 + 1] * n(16)) + mid) + a[r0:r1, c0 - 1 : c1 - 1] * n(16)) + a[r0:r1, c0 - 2 : c1 - 2] * n(-1)) / n(12)
+    sy = ((((a[r0 + 2 : r1 + 2, c0:c1] * n(-1) + a[r0 + 1 : r1 + 1, c0:c1] * n(16)) + mid) + a[r0 - 1 : r1 - 1, c0:c1] * n(16)) + a[r0 - 2 : r1 - 2, c0:c1] * n(-1)) / n(12)
+    lin = ((n(2) * now - b) + n(k.kx) * sx) + n(k.ky) * sy
+    damped = lin + n(k.damp) * (((n(12) * b - n(10) * now) - n(6) * d) + e)
+    rate = ((now * n(11 / 6) + b * n(-3)) + d * n(1.5)) + e * n(-1 / 3)
+    curv = ((now * n(2) + b * n(-5)) + d * n(4)) + e * n(-1)
+    return (damped + n(k.g) * (rate * rate + now * curv)) / n(k.lead)
 
 
 def advance(levels: list[np.ndarray], row0: int, col0: int, keep: tuple[int, int, int, int], size: tuple[int, int], t: int, k: Coeffs, spec: CodecSpec | None = None, compress_at: str = "step") -> list[np.ndarray]:
@@ -32,26 +45,24 @@ def advance(levels: list[np.ndarray], row0: int, col0: int, keep: tuple[int, int
         grids.append(g)
     off_y, off_x = row0 - pad, col0 - pad
     n = lambda x: kind(x)
+    rows = max(1, CHUNK // max(1, shape[1]))
+    spare = None
     for s in range(1, t + 1):
         rest = 2 * (t - s)
         r0, r1 = max(0, y_lo - rest) - off_y, min(height, y_hi + rest) - off_y
         c0, c1 = max(0, x_lo - rest) - off_x, min(width, x_hi + rest) - off_x
         a, b, d, e = grids
-        at = (slice(r0, r1), slice(c0, c1))
-        mid = a[at] * n(-30)
-        sx = ((((a[r0:r1, c0 + 2 : c1 + 2] * n(-1) + a[r0:r1, c0 + 1 : c1 + 1] * n(16)) + mid) + a[r0:r1, c0 - 1 : c1 - 1] * n(16)) + a[r0:r1, c0 - 2 : c1 - 2] * n(-1)) / n(12)
-        sy = ((((a[r0 + 2 : r1 + 2, c0:c1] * n(-1) + a[r0 + 1 : r1 + 1, c0:c1] * n(16)) + mid) + a[r0 - 1 : r1 - 1, c0:c1] * n(16)) + a[r0 - 2 : r1 - 2, c0:c1] * n(-1)) / n(12)
-        a, b, d, e = a[at], b[at], d[at], e[at]
-        lin = ((n(2) * a - b) + n(k.kx) * sx) + n(k.ky) * sy
-        damped = lin + n(k.damp) * (((n(12) * b - n(10) * a) - n(6) * d) + e)
-        rate = ((a * n(11 / 6) + b * n(-3)) + d * n(1.5)) + e * n(-1 / 3)
-        curv = ((a * n(2) + b * n(-5)) + d * n(4)) + e * n(-1)
-        value = (damped + n(k.g) * (rate * rate + a * curv)) / n(k.lead)
-        if spec is not None and spec.bits and compress_at == "step":
-            value = quantise_array(value, spec)
-        new = grids[3]  # the oldest level gives its place
+        new = np.zeros(shape, kind) if spare is None else spare
         new[...] = 0
-        new[at] = value
+        # a few rows at a time: their temporaries stay in a core's cache
+        for lo in range(r0, r1, rows):
+            hi = min(lo + rows, r1)
+            at = (slice(lo, hi), slice(c0, c1))
+            value = _update(a, b[at], d[at], e[at], lo, hi, c0, c1, k, n)
+            if spec is not None and spec.bits and compress_at == "step":
+                value = quantise_array(value, spec)
+            new[at] = value
+        spare = grids[3]  # the oldest level gives its place
         grids = [new, *grids[:3]]
     out = [g[y_lo - off_y : y_hi - off_y, x_lo - off_x : x_hi - off_x].copy() for g in grids]
     if spec is not None and spec.bits and compress_at == "block":
