@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import uuid
 
 import numpy as np
@@ -44,11 +45,18 @@ class HaloRun:
         self.spark, self.plan, self.f = strips.sparkSession, plan, f
         self.least = min(b - a for a, b in zip(plan.bounds, plan.bounds[1:], strict=False))
         self.base, self.level = f"slabwave_halo_{uuid.uuid4().hex[:10]}", 0
+        atexit.register(self._forget)
         self.keys = even_keys(self.spark, plan.slabs)
         whole = SlabPlan(plan.height, plan.width, 0, plan.bounds)
         home = attach_halo(strips, whole, f, trim_old=False).join(F.broadcast(self._named()), F.col("region") == F.col("slab")).select(F.col("here").alias("region"), "y", "xc", *LEVELS)
         self._save(home.repartition(plan.slabs, "region"))
 
+    def _forget(self) -> None:
+        try:
+            self.drop()
+        except Exception:  # the session has ended before
+            pass
+
     def _named(self) -> DataFrame:
         """(slab, here, before, after, y_lo, y_hi): keys of a slab and of its neighbours, null beyond the edges."""
         b, k, n = self.plan.bounds, self.keys, self.plan.slabs

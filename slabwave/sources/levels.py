@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -17,6 +18,14 @@ class LevelStore:
         base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.sql.warehouse.dir")
         self.spark, self.keep, self.level = spark, keep, 0
         self.folder = folder or f"{base.rstrip('/')}/levels-{uuid.uuid4().hex[:12]}"
+        if folder is None:  # nobody can name it later
+            atexit.register(self._forget)
+
+    def _forget(self) -> None:
+        try:
+            self.drop()
+        except Exception:  # the session has ended before
+            pass
 
     def _fs(self, path: str):
         p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
