@@ -10,8 +10,11 @@ from pyspark.sql import functions as F
 
 KEYWORDS = "password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key|auth|credential|bearer|private"
 OTHER_NAMES = "sha\\d*|md5|commit|checksum|digest|uuid|guid|version|rev|hash|id|order|card|number|phone|path|url|integrity"
+#: What a keyword is set to must follow its sign and a quote at most. The first two lookbehinds say a part of the third
+#: and are there to fail fast: hardly a place in prose passes them.
+SET_TO = "(?<=[:=\\s\"'])(?<=[:=]\\s{0,3}[\"']?)(?<=(?i:password|passwd|pwd|secret|token|key)[\"']?\\s{0,3}[:=]\\s{0,3}[\"']?)[^\\s\"',;]{8,}"
 #: A run of 16 key characters with a digit at least, or what a keyword is set to.
-CANDIDATE = r"(?<![A-Za-z0-9+/=_\-])(?=[A-Za-z+/=_\-]{0,200}[0-9])[A-Za-z0-9+/=_\-]{16,}" + rf"|(?<=(?i:password|passwd|pwd|secret|token|key)[\"']?\s{{0,3}}[:=]\s{{0,3}}[\"']?)[^\s\"',;]{{8,}}"
+CANDIDATE = r"(?<![A-Za-z0-9+/=_\-])(?=[A-Za-z+/=_\-]{0,200}[0-9])[A-Za-z0-9+/=_\-]{16,}|" + SET_TO
 #: Words that people write and random keys don't hold.
 WORDS = "test|example|sample|demo|dummy|your|change|placeholder|password|secret|token|value|default|user|admin|name|here|this|that|with|from|data|file|config|index|version|release|public|private|http|json|html|main|util|model|service|client|server|error|message|string|number|xxxx|abc|1234"
 FEATURES = ["length", "digits", "uppers", "lowers", "signs", "turns", "distinct", "entropy", "hex", "longest_digits", "dictionary", "test_path", "keyword", "assigned", "other_name", "quoted"]
