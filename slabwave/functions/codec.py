@@ -157,7 +157,8 @@ def encode_array(v: np.ndarray, spec: CodecSpec) -> np.ndarray:
 def decode_array(code: np.ndarray, spec: CodecSpec) -> np.ndarray:
     sig = (code & np.uint32((1 << spec.bits) - 1)) << np.uint32(23 - spec.bits)
     size = (sig | np.uint32((127 + spec.n) << 23)).view(np.float32) - np.float32(2.0**spec.n)
-    return np.where(code >> np.uint32(spec.bits) & 1, -size, size).astype(np.float32)
+    sign = (code >> np.uint32(spec.bits) & np.uint32(1)) << np.uint32(31)
+    return (size.view(np.uint32) | sign).view(np.float32)
 
 
 def quantise_array(v: np.ndarray, spec: CodecSpec) -> np.ndarray:
@@ -171,7 +172,11 @@ def pack(v: np.ndarray, spec: CodecSpec) -> bytes:
     code = encode_array(v, spec).ravel()
     if spec.bits == 15:
         return code.astype("<u2").tobytes()
-    return np.ascontiguousarray(code.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :3]).tobytes()
+    c = np.append(code, np.zeros(-len(code) % 4, np.uint32)).reshape(-1, 4)
+    words = np.empty((len(c), 3), "<u4")
+    for k in range(3):  # the k-th word has what is left of code k and the start of the next
+        words[:, k] = c[:, k] >> np.uint32(8 * k) | c[:, k + 1] << np.uint32(24 - 8 * k)
+    return words.tobytes()[: 3 * len(code)]
 
 
 def unpack(data: bytes, spec: CodecSpec, kind: type = np.float32) -> np.ndarray:
@@ -179,10 +184,14 @@ def unpack(data: bytes, spec: CodecSpec, kind: type = np.float32) -> np.ndarray:
         return np.frombuffer(data, kind)
     if spec.bits == 15:
         return decode_array(np.frombuffer(data, "<u2").astype(np.uint32), spec)
-    part = np.frombuffer(data, np.uint8).reshape(-1, 3)
-    code = np.zeros((len(part), 4), np.uint8)
-    code[:, :3] = part
-    return decode_array(code.view("<u4").ravel().astype(np.uint32), spec)
+    n = len(data) // 3
+    words = np.frombuffer(bytes(data) + bytes(-3 * n % 12), "<u4").reshape(-1, 3)
+    code = np.empty((len(words), 4), np.uint32)
+    code[:, 0] = words[:, 0]
+    for k in (1, 2):
+        code[:, k] = words[:, k - 1] >> np.uint32(32 - 8 * k) | words[:, k] << np.uint32(8 * k)
+    code[:, 3] = words[:, 2] >> np.uint32(8)
+    return decode_array(code.ravel()[:n] & np.uint32(0xFFFFFF), spec)
 
 
 def pack_column(codes: Column, bits: int) -> Column:

@@ -67,6 +67,30 @@ def to_strips(cells: DataFrame, f: Field) -> DataFrame:
     return rows.mapInArrow(run, STRIP)
 
 
+def sparse_strips(points: DataFrame, f: Field) -> DataFrame:
+    """Strips whose four levels hold the (y, x, amp) ``points`` and are zero elsewhere.
+
+    Only the points are shuffled, by row and chunk; zeros are made where the
+    strips are. Of points at one place the greatest amplitude counts.
+    """
+    spark = points.sparkSession
+    chunks = -(-f.width // f.chunk)
+    at = points.groupBy("y", "x").agg(F.max("amp").alias("amp")).groupBy("y", F.floor(F.col("x") / f.chunk).cast("int").alias("xc")).agg(F.collect_list(F.struct("x", F.col("amp").cast("double").alias("amp"))).alias("c"))
+    every = spark.range(f.height * chunks).select(F.floor(F.col("id") / chunks).cast("int").alias("y"), (F.col("id") % chunks).cast("int").alias("xc"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for k in range(len(b)):
+                y, xc, some = (b.column(i)[k].as_py() for i in range(3))
+                v = np.zeros(min(f.chunk, f.width - xc * f.chunk), f.kind)
+                for p in some or ():
+                    v[p["x"] - xc * f.chunk] = p["amp"]
+                data = pa.array([pack(v, f.spec)], pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array([y], pa.int32()), pa.array([xc], pa.int32()), data, data, data, data], names=["y", "xc", *LEVELS])
+
+    return every.join(at, ["y", "xc"], "left").select("y", "xc", "c").mapInArrow(run, STRIP)
+
+
 def to_cells(strips: DataFrame, f: Field) -> DataFrame:
     """(y, x, p0..p3 double) of strips; the decoding after the last step. Narrow."""
 
@@ -202,4 +226,4 @@ def region_back(rows: tuple[int, int], cols: tuple[int, int], steps: int, size:
     return max(0, rows[0] - r), min(size[0], rows[1] + r), max(0, cols[0] - r), min(size[1], cols[1] + r)
 
 
-__all__ = ["GRIDS", "Field", "RunLog", "advance_block", "attach_halo", "quiet_regions", "region_back", "run_field", "run_resident", "to_cells", "to_strips"]
+__all__ = ["GRIDS", "Field", "RunLog", "advance_block", "attach_halo", "quiet_regions", "region_back", "run_field", "run_resident", "sparse_strips", "to_cells", "to_strips"]

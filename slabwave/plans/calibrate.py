@@ -56,14 +56,17 @@ def calibrate_transfer(spark: SparkSession, megabytes: int = 64, repeats: int =
     return 2 * megabytes * 16 * 4 * 16384 / best
 
 
-def run_workload(cells: DataFrame, name: str, job: Job, machine: Machine, k: Coeffs, ts: Sequence[int], schemes: dict[str, CodecSpec] = SCHEMES, repeats: int = 5, resident: bool = True, precision: str = "single") -> DataFrame:
-    """run_log of blocked stepping over schemes, t and repeats, and of the run without slices; codings before and after aren't timed."""
-    spark = cells.sparkSession
+def run_workload(start: DataFrame, name: str, job: Job, machine: Machine, k: Coeffs, ts: Sequence[int], schemes: dict[str, CodecSpec] = SCHEMES, repeats: int = 5, resident: bool = True, precision: str = "single") -> DataFrame:
+    """run_log of blocked stepping over schemes, t and repeats, and of the run without slices; codings before and after aren't timed.
+
+    ``start`` has cells (y, x, p0..p3), or points (y, x, amp) of a field that is zero elsewhere.
+    """
+    spark = start.sparkSession
     rows = []
     for scheme, spec in schemes.items():
         f = slabs.Field(job.height, job.width, job.width, precision, spec)
-        start = LevelStore(spark)
-        strips = start.commit(slabs.to_strips(cells, f), 0)
+        first = LevelStore(spark)
+        strips = first.commit(slabs.sparse_strips(start, f) if "amp" in start.columns else slabs.to_strips(start, f), 0)
         for t in ts:
             if slicing.max_rows(job.width, t, f.ratio, machine.memory) < 1:
                 continue  # no slab fits
@@ -76,7 +79,7 @@ def run_workload(cells: DataFrame, name: str, job: Job, machine: Machine, k: Coe
             whole = lambda n: slicing.SlabPlan(job.height, job.width, n, (0, job.height))
             for rep in range(repeats):
                 rows.append((name, "resident", job.steps, rep, 1, 1, _timed(spark, strips, whole, f, job.steps, job.steps, k), 16 * job.height * job.width, 16 * job.height * job.width, job.height * job.width * job.steps))
-        start.drop()
+        first.drop()
     return spark.createDataFrame(rows, RUN_LOG)
 
 

@@ -193,6 +193,14 @@ def test_slab_engine_equals_the_reference(spark, tmp_path, spec, precision):
         assert store.committed() == [6, 7]
 
 
+def test_sparse_strips_are_those_of_the_cells(spark):
+    f = slabs.Field(20, 30, 8, "single", CodecSpec(23))
+    points = spark.createDataFrame([(3, 4, 1.0), (3, 4, 0.5), (19, 29, 2.0)], "y int, x int, amp double")
+    a = slabs.to_cells(slabs.sparse_strips(points, f), f)
+    b = grids.densify(spark, points.groupBy("y", "x").agg(F.max("amp").alias("amp")), 20, 30)
+    assert a.count() == 600 and a.exceptAll(b).count() == b.exceptAll(a).count() == 0
+
+
 def test_quiet_regions_and_resume(spark, tmp_path):
     height, width = 64, 16
     cells = grids.centre_pulse(spark, height, width)
