@@ -108,8 +108,8 @@ def boxed(docs: DataFrame, **keys: Column) -> DataFrame:
     return docs.select(F.struct("*").alias("_row"), *[v.alias(k) for k, v in keys.items()])
 
 
-def unboxed(rows: DataFrame, docs: DataFrame) -> DataFrame:
-    return rows.select("_row.*").to(docs.schema)
+def unboxed(rows: DataFrame) -> DataFrame:
+    return rows.select("_row.*")
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:

@@ -67,4 +67,4 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     rows = rows.join(gone.hint("shuffle_hash"), F.col("_h").eqNullSafe(F.col("_th")) & F.col("_k").eqNullSafe(F.col("_id")), "left_anti")
     if found.where("copies > 1").limit(1).count():
         rows = rows.dropDuplicates(["_k", "_h"])
-    return unboxed(rows, docs)
+    return unboxed(rows)

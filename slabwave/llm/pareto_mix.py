@@ -122,4 +122,4 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     if not ids_are_keys(docs, id_col):
         rows = rows.dropDuplicates(["_k", "_h", "_c"])
     rows = rows.join(n.hint("shuffle_hash"), F.col("_k").eqNullSafe(F.col("_mid")) & (F.col("_h") == F.col("_mth")) & F.col("_c").eqNullSafe(F.col("_msrc")))
-    return unboxed(rows.withColumn("_again", F.explode(F.sequence(F.lit(1), F.col("_copies")))), docs)
+    return unboxed(rows.withColumn("_again", F.explode(F.sequence(F.lit(1), F.col("_copies")))))

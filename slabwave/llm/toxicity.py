@@ -9,7 +9,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from slabwave.llm.common import Scratch
@@ -178,8 +178,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     return fit(*(listed(rows[c]) for c in ("own", "plus", "minus")), rows["y"].to_numpy(), **options)
 
 
-def held_out(id_col):
-    return F.crc32(id_col.cast("string").cast("binary")) % 4 == 2
+def held_out(id_col: Column) -> Column:
+    """Whether crc32 of the id as text leaves 2 modulo 4; false for a null id."""
+    return F.coalesce(F.crc32(id_col.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
 def score(docs: DataFrame, model: ToxicModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
