@@ -12,6 +12,8 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from slabwave.llm.common import small_slices
+
 #: Fixed value: the split pattern of byte-level BPE vocabularies.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
@@ -50,7 +52,7 @@ class ByteBpe:
     ``words`` bounds the number of pieces whose ids are kept for the next time.
     """
 
-    def __init__(self, spec: str, words: int = 400_000):
+    def __init__(self, spec: str, words: int = 120_000):
         d = json.loads(spec)
         model = d["model"]
         if model["type"] != "BPE" or model.get("byte_fallback") or model.get("unk_token") or d.get("normalizer"):
@@ -163,11 +165,9 @@ def bpe_encode(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_co
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = _loaded(spec.value)
-        for b in batches:
-            for lo in range(0, len(b), 256):
-                part = b.slice(lo, 256)
-                ids = [bpe.encode(t) for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["id", "ids"])
+        for b in small_slices(batches):
+            ids = [bpe.encode(t) for t in b.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["id", "ids"])
 
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t")).mapInArrow(run, f"id {docs.schema[id_col].dataType.simpleString()}, ids array<int>").withColumnRenamed("id", id_col)
 
@@ -195,7 +195,7 @@ def bpe_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_c
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = _loaded(spec.value)
-        for b in batches:
+        for b in small_slices(batches):
             n, ids_sha, text_sha = [], [], []
             for t in b.column(1).to_pylist():
                 got = bpe.pieces(t or "")

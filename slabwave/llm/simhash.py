@@ -11,7 +11,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import Scratch, boxed, connected_components, unboxed
+from slabwave.llm.common import Scratch, boxed, connected_components, small_slices, unboxed
 
 SEED = 42
 CHUNK = 255 * 4096  # shingles counted at a time; a multiple of 255
@@ -54,7 +54,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """(id, fp long) of each row; fp's 64 bits are the fingerprint's."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small_slices(batches):
             fp = np.array([fingerprint(t, width) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp)], names=["id", "fp"])
 

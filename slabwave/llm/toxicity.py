@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import Scratch
+from slabwave.llm.common import Scratch, small_slices
 
 BINS = 1 << 20
 TOKEN = re.compile(r"[^\W\d_]+")
@@ -189,7 +189,7 @@ def score(docs: DataFrame, model: ToxicModel, id_col: str = "doc_id", text_col:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        for b in batches:
+        for b in small_slices(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([m.score(t) for t in b.column(1).to_pylist()], pa.float64())], names=["id", "score"])
 
     kind = docs.schema[id_col].dataType.simpleString()
@@ -202,7 +202,7 @@ def drop_toxic(docs: DataFrame, model: ToxicModel, limit: float = 0.3, text_col:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        for b in batches:
+        for b in small_slices(batches):
             yield b.filter(pa.array([m.score(t) < limit for t in b.column(b.schema.get_field_index(text_col)).to_pylist()], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
