@@ -52,7 +52,7 @@ class ByteBpe:
     ``words`` bounds the number of pieces whose ids are kept for the next time.
     """
 
-    def __init__(self, spec: str, words: int = 120_000):
+    def __init__(self, spec: str, words: int = 240_000):
         d = json.loads(spec)
         model = d["model"]
         if model["type"] != "BPE" or model.get("byte_fallback") or model.get("unk_token") or d.get("normalizer"):
