@@ -3,26 +3,30 @@
 from __future__ import annotations
 
 import hashlib
+import itertools
 import re
+import zlib
 from collections.abc import Iterator, Sequence
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from slabwave.llm import common
 from slabwave.llm.common import Scratch, keyed
 
 BREAKS = {"line": re.compile("\n"), "paragraph": re.compile("\n[ \t\r]*\n+")}
-#: A line's sentence: what ends with full stops, exclamation or question marks, or with the line.
-SENTENCE = re.compile(r"[^.!?\n]+[.!?]*")
-LEAST_WORDS = {"paragraph": 5, "line": 5, "sentence": 8}
+#: A line's sentence: what ends with full stops, exclamation or question marks (the wide ones too), or with the line.
+SENTENCE = re.compile(r"[^.!?。！？\n]+[.!?。！？]*")
+WORD = re.compile(common.WORD)
+#: Lines are never left out. Sentences are joined up to so many words; none is left out either.
+LEAST_WORDS = {"paragraph": 5, "line": 1, "sentence": 8}
+#: Bytes that weigh a word where text has no spaces; a sentence of over LONG times the least is cut; so is a unit of over MOST times.
+WORD_BYTES, LONG, MOST = 8, 3, 8
 
 
 def units_of(text: str, unit: str = "line") -> Iterator[tuple[int, int, int]]:
-    """(number, start, end) of each unit in characters of the text, breaks not included."""
-    if unit == "sentence":
-        yield from ((k, m.start(), m.end()) for k, m in enumerate(SENTENCE.finditer(text)))
-        return
+    """(number, start, end) of each line or paragraph in characters of the text, breaks not included."""
     at = 0
     for k, m in enumerate([*BREAKS[unit].finditer(text), None]):
         end = m.start() if m else len(text)
@@ -30,14 +34,99 @@ def units_of(text: str, unit: str = "line") -> Iterator[tuple[int, int, int]]:
         at = m.end() if m else end
 
 
-def digest(unit: str, least_words: int) -> bytes | None:
-    """16 bytes of SHA-256 of the words, A-Z lower-cased and joined by spaces; None under ``least_words`` words."""
-    words = unit.encode("utf-8", "surrogatepass").lower().split()
-    return hashlib.sha256(b" ".join(words)).digest()[:16] if len(words) >= least_words else None
+def words_of(unit: str) -> bytes:
+    """The unit's words, A-Z lower-cased and joined by spaces."""
+    return b" ".join(unit.encode("utf-8", "surrogatepass").lower().split())
+
+
+def digest(unit: str, least_words: int, mark: bytes = b"") -> bytes | None:
+    """16 bytes of SHA-256 of ``mark`` and the unit's words; None under ``least_words`` words."""
+    words = words_of(unit)
+    return hashlib.sha256(mark + words).digest()[:16] if words and words.count(b" ") + 1 >= least_words else None
+
+
+def _cut(row: list[tuple[int, int, int, int]], least: int) -> Iterator[tuple[int, int]]:
+    """(start, end) of the units of a row of short sentences, or of a long one's words, each (start, end, weight, hash).
+
+    A cut follows a part whose hash is the least of all within a weight of
+    ``least``, so the same parts are cut alike whatever stands before them, and
+    units weigh ``least`` at least. What is left under that at either end joins
+    its neighbour.
+    """
+    ends = list(itertools.accumulate(x[2] for x in row))
+    first = last = 0
+    for k, (_, end, _, h) in enumerate(row):
+        at, i, j = ends[k], k - 1, k + 1
+        if at - last < least:
+            continue
+        if ends[-1] - at < least:
+            break
+        while i >= 0 and at - ends[i] < least and row[i][3] > h:
+            i -= 1
+        low = i < 0 or at - ends[i] >= least
+        while low and j < len(row) and ends[j] - at < least:
+            low = row[j][3] >= h
+            j += 1
+        if low or at - last >= MOST * least:
+            yield row[first][0], end
+            first, last = k + 1, at
+    yield row[first][0], row[-1][1]
+
+
+def _parts(text: str, lo: int, hi: int) -> list[tuple[int, int, int, int]]:
+    """The words of a long sentence for _cut(), weighed in bytes and told by the next word too; those of many bytes by characters."""
+    found = [(m.start(), m.end(), words_of(m[0])) for m in WORD.finditer(text, lo, hi)]
+    out = []
+    for (start, end, word), after in zip(found, [*(x[2] for x in found[1:]), b""], strict=True):
+        if len(word) < WORD_BYTES * WORD_BYTES:
+            out.append((start, end, max(len(word), WORD_BYTES), zlib.crc32(word + b" " + after)))
+        else:
+            out += [(k, k + 1, len(words_of(text[k])), zlib.crc32(words_of(text[k : min(k + 4, end)]))) for k in range(start, end)]
+    return out
+
+
+def fine_units(text: str, least: int) -> Iterator[tuple[int, int, int, int, bytes]]:
+    """(start, end, from, to, mark) of the fine units of each line; the digest is that of ``mark`` and the words of [from, to).
+
+    A sentence of ``least`` words (or as many times WORD_BYTES bytes) is a unit,
+    or some where it is long. Shorter ones in a row are joined, see _cut(). Where a whole row of them
+    weighs less, it is told by the sentence before it too, or after it where
+    the line starts, so it goes only as a part of a longer passage; a whole
+    line of that kind is left to the lines.
+    """
+    for _, lo, hi in units_of(text):
+        row, before = [], None
+        for m in [*SENTENCE.finditer(text, lo, hi), None]:
+            if m:
+                words = words_of(m[0])
+                weight = max(words.count(b" ") + 1, len(words) // WORD_BYTES) if words else 0
+                if weight < least:
+                    row.append((m.start(), m.end(), weight, zlib.crc32(words)))
+                    continue
+            if row and sum(x[2] for x in row) >= least:
+                for a, z in _cut(row, least):
+                    yield a, z, a, z, b""
+            elif row and before is not None:
+                yield row[0][0], row[-1][1], before, row[-1][1], b"\0"
+            elif row and m:
+                yield row[0][0], row[-1][1], row[0][0], m.end(), b"\1"
+            if m:
+                for a, z in _cut(_parts(text, m.start(), m.end()), least * WORD_BYTES) if weight > LONG * least else [m.span()]:
+                    yield a, z, a, z, b""
+                row, before = [], m.start()
+
+
+def digests_of(text: str, unit: str, least_words: int) -> Iterator[tuple[int, int, int, bytes]]:
+    """(number, start, end, digest) of each unit that isn't white space or under the least of lines and paragraphs."""
+    if unit == "sentence":
+        found = ((k, start, end, digest(text[a:z], 1, mark)) for k, (start, end, a, z, mark) in enumerate(fine_units(text, least_words)))
+    else:
+        found = ((k, start, end, digest(text[start:end], least_words)) for k, start, end in units_of(text, unit))
+    return (x for x in found if x[3] is not None)
 
 
 def unit_digests(texts: DataFrame, units: Sequence[str], least_words: dict[str, int]) -> DataFrame:
-    """(key, level, unit, start, end, digest) of the units of (_key, _text) rows that have words enough; level counts ``units`` from 0."""
+    """(key, level, unit, start, end, digest) of the units of (_key, _text) rows; level counts ``units`` from 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -46,9 +135,7 @@ def unit_digests(texts: DataFrame, units: Sequence[str], least_words: dict[str,
                 rows = []
                 for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                     for level, unit in enumerate(units):
-                        for k, start, end in units_of(text, unit):
-                            if (d := digest(text[start:end], least_words[unit])) is not None:
-                                rows.append((key, level, k, start, end, d))
+                        rows += [(key, level, *x) for x in digests_of(text, unit, least_words[unit])]
                 cols = list(zip(*rows, strict=True)) or [()] * 6
                 kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["key", "level", "unit", "start", "end", "digest"])
@@ -60,9 +147,10 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     """One row for each unit that goes: id, level, unit, start, end, keep_id, keep_unit, keep_start, group_size.
 
     ``units`` are from coarse to fine, of 'paragraph', 'line' and 'sentence'
-    (of a line: it finds passages that stand within longer lines). Units of
-    ``least_words`` words at least are equal when their words are, A-Z
-    lower-cased. Of equal units of a level the one in the document of least
+    (of a line: it finds passages that stand within longer lines; shorter
+    sentences are joined, see fine_units()). Lines and paragraphs of
+    ``least_words`` words at least (a line: any) are equal when their words
+    are, A-Z lower-cased. Of equal units of a level the one in the document of least
     ``rank`` (default: of least id), and there the first, stays; a fine unit
     within a coarse one that goes isn't listed again. Offsets are those of the
     original text, in characters, end not included. Digests are grouped by

@@ -352,6 +352,40 @@ def test_line_dedup(spark, none):
     assert {x["doc_id"]: x["text"] for x in line_dedup.without_units(within).collect()} == {1: f"Alone. {inner}\n", 2: "Other words here? The end", 3: ""}
 
 
+def test_line_dedup_leaves_out_no_line_and_no_short_sentence(spark):
+    """Lines of any length go, and of planted 50-word passages within longer lines most words."""
+    r = random.Random(8)
+    lines = ["All rights reserved.", "}", "这是一行没有空格的文字", "f(){return(a?b:c)}", "QUJDREVGR0hJSktMTU5PUA=="]
+    short = table(spark, [(1, "\n".join(["one", *lines, "", " "]), "s"), (2, "\n".join([*lines, "two", "", " "]), "s")])
+    assert {(x["doc_id"], x["unit"]) for x in line_dedup.repeated_units(short).collect() if x["level"] == "line"} == {(2, k) for k in range(5)}
+    vocabulary = ["".join(r.choice("abcdefghij") for _ in range(6)) for _ in range(3000)]
+
+    def prose(n, marks):
+        return " ".join(r.choice(vocabulary) + (r.choice(".!?") if r.random() < marks else "") for _ in range(n))
+
+    def wide(n):
+        return "".join(chr(r.randint(0x4E00, 0x9FA0)) for _ in range(n))
+
+    rows, planted = [], {}
+    for k in range(90):
+        marks = (0.3, 0.5, 0)[k % 3]
+        text = wide(150) if k % 6 == 5 else prose(50, marks)
+        around = wide if k % 6 == 5 else lambda n, marks=marks: prose(n, marks) + " "
+        for i in (k, 1000 + k):
+            a = around(r.randint(20, 40))
+            rows.append((i, f"{a}{text} {around(r.randint(20, 40))}", "s"))
+            planted[i] = (len(a), len(a) + len(text))
+    share, outside = dict.fromkeys(planted, 0.0), 0
+    for x in line_dedup.repeated_units(table(spark, rows)).collect():
+        lo, hi = planted[x["doc_id"]]
+        share[x["doc_id"]] += max(0, min(hi, x["end"]) - max(lo, x["start"])) / (hi - lo)
+        outside += max(0, lo - x["start"] - 1) + max(0, x["end"] - hi - 1)
+    assert sum(share[k] for k in range(90)) < 1
+    second = [share[1000 + k] for k in range(90)]
+    assert sum(x > 0 for x in second) >= 80 and sum(second) / 90 > 0.5, (sum(x > 0 for x in second), sum(second) / 90)
+    assert outside < 300, outside
+
+
 def test_secret_scan(spark, none):
     model = secret_scan.train(secret_scan.labelled_findings(spark))
     key = hashlib.sha1(b"key").hexdigest()
