@@ -10,21 +10,26 @@ from pyspark.sql import functions as F
 
 KEYWORDS = "password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key|auth|credential|bearer|private"
 OTHER_NAMES = "sha\\d*|md5|commit|checksum|digest|uuid|guid|version|rev|hash|id|order|card|number|phone|path|url|integrity"
-#: What a keyword is set to must follow its sign and a quote at most. The first two lookbehinds say a part of the third
-#: and are there to fail fast: hardly a place in prose passes them.
-SET_TO = "(?<=[:=\\s\"'])(?<=[:=]\\s{0,3}[\"']?)(?<=(?i:password|passwd|pwd|secret|token|key)[\"']?\\s{0,3}[:=]\\s{0,3}[\"']?)[^\\s\"',;]{8,}"
-#: A run of 16 key characters with a digit at least, or what a keyword is set to.
-CANDIDATE = r"(?<![A-Za-z0-9+/=_\-])(?=[A-Za-z+/=_\-]{0,200}[0-9])[A-Za-z0-9+/=_\-]{16,}|" + SET_TO
+#: What a keyword is set to must follow its sign and a quote at most, or "bearer" and spaces. The first two lookbehinds
+#: say a part of the third and are there to fail fast: hardly a place in prose passes them.
+SET_TO = rf"(?<=[:=>\s\"'])(?<=[:=]>?\s{{0,3}}[\"']?|(?i:bearer)\s{{1,3}})(?<=(?i:{KEYWORDS}|key)\w{{0,12}}[\"']?\s{{0,3}}[:=]{{1,2}}>?\s{{0,3}}[\"']?|(?i:bearer)\s{{1,3}})[^\s\"',;]{{8,}}"
+#: Beginnings of keys whose kind they tell.
+PREFIX = "AKIA|ASIA|AIza|gh[pousr]_|github_pat_|glpat-|[sr]k_(?:live|test)_|xox[abeprs]-|eyJ"
+#: A run of 16 key characters with a digit, a change from small to capital or a known beginning; "=" only ends it, so
+#: what a name without quotes is set to is a run of its own, and a name right before its value is none.
+RUN = rf"(?<![A-Za-z0-9+/_\-])(?=[A-Za-z+/_\-]*+[0-9]|[A-Za-z+/_\-]*?[a-z][A-Z]|{PREFIX})[A-Za-z0-9+/_\-]{{16,}}+={{0,2}}+(?![A-Za-z0-9+/_\-])"
+#: Web tokens; runs that nothing continues; what keywords are set to, whole; other runs.
+CANDIDATE = rf"(?<![A-Za-z0-9+/_\-])eyJ[A-Za-z0-9_\-]{{8,}}\.[A-Za-z0-9_\-]{{8,}}\.?[A-Za-z0-9_\-]*|{RUN}(?![!#$%^*~@]|\.[A-Za-z0-9_\-]{{8}})|{SET_TO}|{RUN}"
 #: Words that people write and random keys don't hold.
 WORDS = "test|example|sample|demo|dummy|your|change|placeholder|password|secret|token|value|default|user|admin|name|here|this|that|with|from|data|file|config|index|version|release|public|private|http|json|html|main|util|model|service|client|server|error|message|string|number|xxxx|abc|1234"
-FEATURES = ["length", "digits", "uppers", "lowers", "signs", "turns", "distinct", "entropy", "hex", "longest_digits", "dictionary", "test_path", "keyword", "assigned", "other_name", "quoted"]
+FEATURES = ["length", "digits", "uppers", "lowers", "signs", "turns", "distinct", "entropy", "hex", "longest_digits", "dictionary", "test_path", "keyword", "assigned", "other_name", "quoted", "prefix"]
 
 
 def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path_col: str | None = None) -> DataFrame:
     """(id, start, value, before, after, path) of each candidate of a row's whole text; start counts characters from 0.
 
-    The text between candidates gives their places and their neighbours (60
-    characters each side). Narrow: nothing is shuffled.
+    The text between candidates gives their places and, with the candidate
+    before, their neighbours (60 characters each side). Narrow: nothing is shuffled.
     """
     path = F.coalesce(F.col(path_col).cast("string"), F.lit("")) if path_col else F.lit("")
     rows = docs.select(F.col(id_col).alias("_id"), F.coalesce(F.col(text_col), F.lit("")).alias("_t"), path.alias("path")).where(F.col("_t").rlike(CANDIDATE))
@@ -32,8 +37,11 @@ def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     # starts by a running sum over (gap, value) lengths: one pass, linear in the candidates
     step = F.transform(F.arrays_zip(F.col("_v").alias("v"), F.slice("_s", F.lit(1), F.size("_v")).alias("g")), lambda x: F.struct(F.length(x["g"]).alias("g"), F.length(x["v"]).alias("v")))
     rows = rows.withColumn("_n", step)
-    one = F.posexplode(F.arrays_zip(F.col("_v").alias("value"), F.slice("_s", F.lit(1), F.size("_v")).alias("before"), F.slice("_s", F.lit(2), F.size("_v")).alias("after"), _starts(F.col("_n")).alias("start"))).alias("_k", "_c")
-    return rows.select("_id", "path", one).select(F.col("_id").alias(id_col), F.col("_c.start").cast("long").alias("start"), F.col("_c.value").alias("value"), F.right("_c.before", F.lit(60)).alias("before"), F.left("_c.after", F.lit(60)).alias("after"), "path")
+    # of two candidates in a row the first may be the other's name
+    last = F.concat(F.array(F.lit("")), F.transform(F.slice("_v", F.lit(1), F.size("_v") - 1), lambda v: F.right(v, F.lit(60))))
+    before = F.transform(F.arrays_zip(last.alias("v"), F.slice("_s", F.lit(1), F.size("_v")).alias("g")), lambda x: F.right(F.concat(x["v"], F.right(x["g"], F.lit(60))), F.lit(60)))
+    one = F.posexplode(F.arrays_zip(F.col("_v").alias("value"), before.alias("before"), F.slice("_s", F.lit(2), F.size("_v")).alias("after"), _starts(F.col("_n")).alias("start"))).alias("_k", "_c")
+    return rows.select("_id", "path", one).select(F.col("_id").alias(id_col), F.col("_c.start").cast("long").alias("start"), F.col("_c.value").alias("value"), F.col("_c.before").alias("before"), F.left("_c.after", F.lit(60)).alias("after"), "path")
 
 
 def _starts(steps: Column) -> Column:
@@ -66,7 +74,7 @@ def features(found: DataFrame) -> DataFrame:
         "dictionary": (n - F.length(F.regexp_replace(lower, WORDS, ""))) / n,
         "test_path": flag(F.lower("path").rlike("test|example|sample|fixture|mock|spec|doc")),
         "keyword": flag(near.rlike(rf"({KEYWORDS})\W*$|({KEYWORDS})\w*\W{{1,6}}$")), "assigned": flag(before.rlike(r"[:=]\s{0,3}[\"'`]?$")),
-        "other_name": flag(near.rlike(rf"\b({OTHER_NAMES})\W{{1,6}}$")), "quoted": flag(before.rlike("[\"'`]$")),
+        "other_name": flag(near.rlike(rf"\b({OTHER_NAMES})\W{{1,6}}$")), "quoted": flag(before.rlike("[\"'`]$")), "prefix": flag(v.rlike(f"^({PREFIX})")),
     }
     return found.withColumns({k: F.coalesce(x.cast("double"), F.lit(0.0)) for k, x in out.items()})
 
@@ -74,8 +82,9 @@ def features(found: DataFrame) -> DataFrame:
 def labelled_findings(spark: SparkSession, rows: int = 6000) -> DataFrame:
     """(value, before, after, path, label): findings with known labels, made from hashes of row numbers, so always the same.
 
-    Half are secrets: random hexadecimal, base64 and prefixed keys set to names
-    that say so. The others are what scans report falsely: card and order
+    Half are secrets: random hexadecimal, base64 and prefixed keys, web tokens
+    and passwords set to names that say so or sent as bearers; of those whose
+    beginning tells their kind half have no name. The others are what scans report falsely: card and order
     numbers, digests of commits and files, UUIDs, placeholders, joined words,
     paths and base64 of prose.
     """
@@ -87,21 +96,27 @@ def labelled_findings(spark: SparkSession, rows: int = 6000) -> DataFrame:
     digits = F.translate(h, "abcdef", "271828")
     word = of(11, ["configuration", "example", "placeholder", "service", "password", "release", "message", "index", "user"])
     word2 = of(12, ["value", "default", "client", "changeme", "your", "server", "test", "model", "string"])
-    name = of(13, ["token", "secret", "password", "api_key", "access_key", "auth_token", "TOKEN", "client_secret", "private_key"])
+    name = of(13, ["token", "secret", "password", "api_key", "access_key", "auth_token", "TOKEN", "client_secret", "private_key", "API_KEY", "S3_SECRET_ACCESS_KEY", "credentials", "auth"])
     sign = of(14, [" = \"", "=\"", ": \"", "=", ": ", " = '"])
     prose = of(15, ["and then the ", "value of ", "in this file ", "as we said, ", ") { ", "\n", ""])
-    secret = F.element_at(F.array(F.substring(h, 1, 40), F.upper(F.substring(h, 1, 40)), F.substring(h, 1, 32), F.substring(h, 3, 64), F.substring(b64, 1, 40), F.concat(F.lit("AKIA"), F.upper(F.translate(F.substring(b64, 1, 16), "+/=", "QZX"))), F.concat(F.lit("ghp_"), F.translate(F.substring(b64, 5, 36), "+/=", "abc")), F.concat(F.lit("sk_live_"), F.translate(F.substring(b64, 9, 24), "+/=", "xyz"))), (pick(16, 8) + 1).cast("int"))
+    sent = of(24, ["Authorization: Bearer ", "authorization: bearer ", "'Bearer ", "-H \"Authorization: Bearer "])
+    alone = of(25, ["", "\n", "with ", "see ", "use ", "the key is ", "- ", "\"", "'", "("])
+    letters = F.translate(b64, "0123456789+/=", "QdGmTkZbWxHfR")
+    secret_kind = pick(16, 11)
+    secret = F.element_at(F.array(F.substring(h, 1, 40), F.upper(F.substring(h, 1, 40)), F.substring(h, 1, 32), F.substring(h, 3, 64), F.substring(b64, 1, 40), F.concat(F.lit("AKIA"), F.upper(F.translate(F.substring(b64, 1, 16), "+/=", "QZX"))), F.concat(F.lit("ghp_"), F.translate(F.substring(b64, 5, 36), "+/=", "abc")), F.concat(F.lit("sk_live_"), F.translate(F.substring(b64, 9, 24), "+/=", "xyz")), F.concat(F.lit("eyJ"), F.substring(letters, 1, 30), F.lit("."), F.substring(letters, 31, 40), F.lit("."), F.substring(h, 1, 30)), F.substring(letters, 1, 32), F.concat(F.substring(letters, 1, 6), F.lit("$"), F.substring(b64, 9, 8), F.lit("!"))), (secret_kind + 1).cast("int"))
+    noun = lambda salt: of(salt, ["window", "account", "session", "button", "render", "update", "select", "open", "list", "of", "all", "by", "create", "resize", "parser", "network", "buffer", "payment", "handle", "listener"])
     fake = F.element_at(
-        F.array(F.substring(digits, 1, 16), F.substring(h, 1, 40), F.substring(h, 1, 64), F.concat_ws("-", *[F.substring(h, a, n) for a, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))]), F.concat(F.lit("your_"), word, F.lit("_here_123")), F.concat_ws("_", word, word2, F.substring(digits, 1, 2)), F.concat(F.lit("src/"), word, F.lit("/"), word2, F.substring(digits, 1, 1)), F.concat(F.lit("xxxxxxxxxxxxxxxx"), F.substring(digits, 1, 2)), F.substring(digits, 1, 19), F.concat(word, word2, F.lit("1234"))),
-        (pick(17, 10) + 1).cast("int"),
+        F.array(F.substring(digits, 1, 16), F.substring(h, 1, 40), F.substring(h, 1, 64), F.concat_ws("-", *[F.substring(h, a, n) for a, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))]), F.concat(F.lit("your_"), word, F.lit("_here_123")), F.concat_ws("_", word, word2, F.substring(digits, 1, 2)), F.concat(F.lit("src/"), word, F.lit("/"), word2, F.substring(digits, 1, 1)), F.concat(F.lit("xxxxxxxxxxxxxxxx"), F.substring(digits, 1, 2)), F.substring(digits, 1, 19), F.concat(word, word2, F.lit("1234")), F.concat(F.lit("ghp_xxxxxxxxxxxxxxxx"), F.substring(digits, 1, 2)), F.concat(F.lit("sk_test_"), word, F.lit("_"), word2), F.concat(word, F.initcap(word2), F.lit("Handler")), F.concat(noun(28), F.initcap(noun(29)), F.initcap(noun(30)), F.initcap(noun(31))), F.concat(F.initcap(noun(32)), F.initcap(noun(33)), F.initcap(word2))),
+        (pick(17, 15) + 1).cast("int"),
     )
     plain = of(18, ["commit ", "sha1: ", "md5 ", "id=", "card ", "order number ", "see ", "uuid: \"", "path: ", "with ", "\n", "integrity=\""])
-    fake_kind = pick(17, 10)
-    set_to = fake_kind.isin(4, 5, 7, 9) & (pick(19, 2) == 0)  # placeholders stand where secrets do
+    fake_kind = pick(17, 15)
+    set_to = fake_kind.isin(4, 5, 7, 9, 10, 11) & (pick(19, 2) == 0)  # placeholders stand where secrets do
     yes = pick(20, 2) == 0
+    known = yes & secret_kind.isin(5, 6, 7, 8)
     return spark.range(0, rows, 1, 1).select(
         F.when(yes, secret).otherwise(fake).alias("value"),
-        F.concat(prose, F.when(yes | set_to, F.concat(name, sign)).otherwise(plain)).alias("before"),
+        F.concat(prose, F.when(known & (pick(26, 2) == 0), alone).when(yes & (pick(27, 5) == 0), sent).when(yes | set_to, F.concat(name, sign)).otherwise(plain)).alias("before"),
         of(21, ["\"", "'", "\n", " and", ",", ")"]).alias("after"),
         F.when(yes, of(22, ["app/settings.py", "deploy/env.sh", "src0", "web.config", ""])).otherwise(of(23, ["tests/fixture.py", "docs/example.md", "src0", "package-lock.json", ""])).alias("path"),
         yes.cast("double").alias("label"),
