@@ -396,7 +396,8 @@ def _tiles(s, d):
 @query("halo_replicate", "SELECT y, slab FROM (SELECT vec_id::INT AS y FROM embeddings) r JOIN (SELECT slab::INT AS slab, slab * 50 - 8 AS lo, slab * 50 + 58 AS hi FROM range(10) AS q(slab)) p ON y >= lo AND y < hi")
 def _halo(s, d):
     rows = table(s, d, "embeddings").select(F.col("vec_id").cast("int").alias("y"))
-    p = s.range(10).select(F.col("id").cast("int").alias("slab"), (F.col("id") * 50 - 8).alias("lo"), (F.col("id") * 50 + 58).alias("hi"))
+    slabs = F.ceil((F.max("y") + 1) / 50).cast("long")
+    p = rows.agg(slabs.alias("n")).where("n > 0").select(F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)).alias("id")).select(F.col("id").cast("int").alias("slab"), (F.col("id") * 50 - 8).alias("lo"), (F.col("id") * 50 + 58).alias("hi"))
     return rows.join(F.broadcast(p), (F.col("y") >= F.col("lo")) & (F.col("y") < F.col("hi"))).select("y", "slab")
 
 
