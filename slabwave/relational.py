@@ -133,7 +133,7 @@ query("pivot_schemes", f"SELECT t, round(max(total_ms) FILTER (WHERE scheme = 'n
     lambda s, d: sweep(s).groupBy("t").pivot("scheme", ["none", "3-byte", "2-byte"]).agg(F.round(F.max("total_ms"), 6)).select("t", F.col("none").alias("plain"), F.col("3-byte").alias("three"), F.col("2-byte").alias("two"))
 )
 query("unpivot_levels", f"SELECT y, x, 'p' || l AS level, p * (1e0 - l * 0.125e0) AS v FROM ({VECTORS_SQL}), range(4) AS r(l) WHERE y < 50")(
-    lambda s, d: grids.grid_from_vectors(s, d).where("y < 50").select("y", "x", *[(F.col("p") * (1.0 - k * 0.125)).alias(f"p{k}") for k in range(4)]).unpivot(["y", "x"], ["p0", "p1", "p2", "p3"], "level", "v")
+    lambda s, d: grids.grid_from_vectors(s, d).select("y", "x", *[(F.col("p") * (1.0 - k * 0.125)).alias(f"p{k}") for k in range(4)]).unpivot(["y", "x"], ["p0", "p1", "p2", "p3"], "level", "v")
 )
 
 # ---- scalar functions, subqueries, functions of our own
@@ -198,7 +198,7 @@ class DecodeStrip:
 @query("udtf_decode_strip", f"SELECT y, x, {codec.decode_sql(codec.encode_sql('p', B3), B3)} AS v FROM ({VECTORS_SQL}) WHERE y < 40")
 def _decode_strip(s, d):
     s.udtf.register("decode_strip", DecodeStrip)
-    codes = grids.cells_to_rows(grids.grid_from_vectors(s, d).where("y < 40").select("y", "x", codec.encode(F.col("p"), B3).alias("p")))
+    codes = grids.cells_to_rows(grids.grid_from_vectors(s, d).select("y", "x", codec.encode(F.col("p"), B3).alias("p")))
     codes.select("y", codec.pack_column(F.col("p"), 23).alias("b")).createOrReplaceTempView("slabwave_strips")
     return s.sql("SELECT y, x, v FROM slabwave_strips, LATERAL decode_strip(b, 23, 2)")
 

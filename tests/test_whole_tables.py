@@ -4,6 +4,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from slabwave import catalog, relational  # noqa: F401
+from slabwave.functions import codec
+from slabwave.sources import grids
 
 
 @pytest.fixture(scope="module")
@@ -17,3 +19,15 @@ def tall(spark, tmp_path_factory):
 def test_halo_replicate(spark, tall):
     got = sorted(map(tuple, catalog.QUERIES["halo_replicate"](spark, tall).collect()))
     assert got == sorted((y, k) for y in range(1203) for k in range(25) if k * 50 - 8 <= y < k * 50 + 58)
+
+
+def test_unpivot_levels(spark, tall):
+    rows = catalog.QUERIES["unpivot_levels"](spark, tall).collect()
+    want = {(c["y"], c["x"], f"p{k}"): c["p"] * (1.0 - k * 0.125) for c in grids.grid_from_vectors(spark, tall).collect() for k in range(4)}
+    assert len(rows) == 1203 * 4 * 4 and {(r["y"], r["x"], r["level"]): r["v"] for r in rows} == want
+
+
+def test_udtf_decode_strip(spark, tall):
+    rows = catalog.QUERIES["udtf_decode_strip"](spark, tall).collect()
+    coded = grids.grid_from_vectors(spark, tall).select("y", "x", codec.quantise(F.col("p"), relational.B3).alias("v")).collect()
+    assert len(rows) == 1203 * 4 and {(r["y"], r["x"]): r["v"] for r in rows} == {(c["y"], c["x"]): c["v"] for c in coded}
