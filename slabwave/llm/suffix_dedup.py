@@ -91,14 +91,14 @@ def _groups(x: np.ndarray) -> Iterator[tuple[int, int]]:
 
 
 def _pack(h, c, key, lo, n) -> bytes:
-    return np.uint32(len(h)).tobytes() + h.astype("<u8").tobytes() + c.astype("<u8").tobytes() + key.astype("<i8").tobytes() + lo.astype("<u4").tobytes() + n.astype("u1").tobytes()
+    return np.uint32(len(h)).tobytes() + h.astype("<u8").tobytes() + c.astype("<u8").tobytes() + key.astype("<i8").tobytes() + lo.astype("<u4").tobytes() + n.astype("<u2").tobytes()
 
 
 def _unpack(blobs: list[bytes]) -> list[np.ndarray]:
     out = []
     for b in blobs:
         m, at, cols = int(np.frombuffer(b, "<u4", 1)[0]), 4, []
-        for kind in ("<u8", "<u8", "<i8", "<u4", "u1"):
+        for kind in ("<u8", "<u8", "<i8", "<u4", "<u2"):
             cols.append(np.frombuffer(b, kind, m, at))
             at += m * np.dtype(kind).itemsize
         out.append(cols)

@@ -292,6 +292,16 @@ def test_suffix_dedup(spark, none, monkeypatch):
     assert suffix_dedup.repeated_bytes(none).count() == 0
 
 
+def test_suffix_dedup_with_the_largest_window(spark):
+    """A run of windows of 287 bytes that share an anchor has up to 256 starts."""
+    r = random.Random(9)
+    text = "".join(r.choice("abcdefgh ") for _ in range(6000))
+    rows = [(1, text), (2, "x" + text[500:5500] + "y"), (3, text[2000:2600])]
+    want = plain_repeats(rows, 287)
+    got = suffix_dedup.repeated_bytes(table(spark, [(i, t, "s") for i, t in rows]), window=287).collect()
+    assert {x["doc_id"]: (x["n_removed"], x["kept_sha256"]) for x in got} == {i: (w[1], w[3]) for i, w in want.items()}
+
+
 def test_suffix_dedup_of_parts_and_crowds():
     """Long texts in parts, and the windows of crowded anchors one by one, through the steps without Spark."""
     import pyarrow as pa
