@@ -6,7 +6,6 @@ import atexit
 import tempfile
 import uuid
 from collections.abc import Iterator
-from functools import reduce
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -17,6 +16,7 @@ WHITE = r"[\x20\x09-\x0D]"
 WORD = r"[^\x20\x09-\x0D]+"
 
 _ROOTS: dict[str, str] = {}
+_MADE: list[str] = []  # paths of scratch tables, in the order they were made
 
 
 def delete_path(spark: SparkSession, path: str) -> None:
@@ -25,11 +25,14 @@ def delete_path(spark: SparkSession, path: str) -> None:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """A folder of this application under spark.checkpoint.dir; a temporary folder only where that is unset."""
+    """A folder of this application under spark.checkpoint.dir; where that is unset, a temporary one if driver and executors are one process, else an error."""
     app = spark.sparkContext.applicationId
     if app not in _ROOTS:
         base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-        base = base or f"file://{tempfile.mkdtemp(prefix='slabwave-')}"
+        if not base:
+            if not spark.sparkContext.master.startswith("local["):
+                raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+            base = f"file://{tempfile.mkdtemp(prefix='slabwave-')}"
         _ROOTS[app] = f"{base.rstrip('/')}/slabwave-{app}"
 
         def clean() -> None:
@@ -55,6 +58,7 @@ class Scratch:
 
     def table(self, df: DataFrame, name: str) -> DataFrame:
         path = scratch_path(self.spark, name)
+        _MADE.append(path)
         df.write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         self.paths[id(out)] = path
@@ -66,6 +70,13 @@ class Scratch:
         if path:
             delete_path(self.spark, path)
 
+    def sweep(self, mark: int, keep: DataFrame) -> None:
+        """Deletes the tables made by any operator since ``mark``, a length of _MADE, but for ``keep``."""
+        for path in _MADE[mark:]:
+            if path != self.paths.get(id(keep)):
+                delete_path(self.spark, path)
+        del _MADE[mark:]
+
 
 def squeezed(text: Column) -> Column:
     """Text (null: empty) with each run of white space replaced by one space.
@@ -96,10 +107,33 @@ def keyed(docs: DataFrame, text: Column, id_col: str = "doc_id") -> DataFrame:
         return base.select(F.col("_id").alias("_key"), F.col("_id").alias(id_col), "_text")
     rows = base.dropDuplicates(["_id", "_text"]).withColumn("_h", F.sha2("_text", 256))
     s = Scratch(docs.sparkSession)
-    rows = s.table(rows.repartitionByRange(F.col("_id").asc_nulls_last(), F.col("_h")).sortWithinPartitions(F.col("_id").asc_nulls_last(), "_h").withColumn("_part", F.spark_partition_id()).withColumn("_at", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)), "keyed")
-    before = rows.groupBy("_part").agg(F.max("_at").alias("_m"))
-    sums = before.alias("a").join(before.alias("b"), F.col("b._part") < F.col("a._part"), "left").groupBy("a._part").agg(F.coalesce(F.sum(F.col("b._m") + 1), F.lit(0)).alias("_before"))
-    return rows.join(F.broadcast(sums), "_part").select((F.col("_before") + F.col("_at")).alias("_key"), F.col("_id").alias(id_col), "_text")
+    return numbered(rows, [F.col("_id").asc_nulls_last(), F.col("_h")], "_key").select("_key", F.col("_id").alias(id_col), "_text")
+
+
+def numbered(rows: DataFrame, order: list[Column], name: str) -> DataFrame:
+    """``rows`` with their number (from 0) in ``order`` as column ``name``: a range sort, written, and the sizes of its partitions.
+
+    What is broadcast has a row for each shuffle partition. The numbers don't
+    depend on how the rows are dealt where ``order`` has no ties.
+    """
+    s = Scratch(rows.sparkSession)
+    rows = s.table(rows.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_part", F.spark_partition_id()).withColumn("_at", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)), "numbered")
+    sizes = F.array_sort(F.collect_list(F.struct("_part", "_n")))
+    sums = rows.groupBy("_part").agg(F.count(F.lit(1)).alias("_n")).agg(sizes.alias("_s"))
+    # running sums over the partitions: (part, rows before it)
+    walk = F.aggregate("_s", F.struct(F.lit(0).cast("long").alias("n"), F.array().cast("array<struct<_part:int,_before:bigint>>").alias("out")), lambda a, x: F.struct((a["n"] + x["_n"]).alias("n"), F.concat(a["out"], F.array(F.struct(x["_part"].alias("_part"), a["n"].alias("_before")))).alias("out")), lambda a: a["out"])
+    sums = sums.select(F.inline(walk))
+    return rows.join(F.broadcast(sums), "_part").withColumn(name, F.col("_before") + F.col("_at")).drop("_part", "_at", "_before")
+
+
+#: Rows of ids and hashes (some 20 bytes each) that are broadcast at most; beyond it both sides are shuffled.
+SMALL_ROWS = 200_000
+
+
+def without(rows: DataFrame, gone: DataFrame, on: Column) -> DataFrame:
+    """``rows`` that match none of ``gone``, a scratch table: broadcast where its counted rows are few, so whole texts stay where they are."""
+    few = gone.limit(SMALL_ROWS + 1).count() <= SMALL_ROWS
+    return rows.join(F.broadcast(gone) if few else gone.hint("shuffle_hash"), on, "left_anti")
 
 
 def boxed(docs: DataFrame, **keys: Column) -> DataFrame:
@@ -154,11 +188,3 @@ def small_slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator
     for b in batches:
         for lo in range(0, len(b), rows):
             yield b.slice(lo, rows)
-
-
-def empty_like(spark: SparkSession, df: DataFrame) -> DataFrame:
-    return spark.createDataFrame([], df.schema)
-
-
-def union_all(frames: list[DataFrame]) -> DataFrame:
-    return reduce(lambda a, b: a.unionByName(b), frames)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import Scratch, boxed, squeezed, unboxed
+from slabwave.llm.common import Scratch, boxed, squeezed, unboxed, without
 
 GROUP = ("n_len", "p_hash", "full_hash")
 
@@ -62,9 +62,9 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     s = Scratch(docs.sparkSession)
     found = s.table(exact_groups(docs, id_col, text_col, prefix).select(F.col(id_col).alias("_id"), F.col("t_hash").alias("_th"), "kept", "copies"), "decisions")
-    gone = found.where("not kept").select("_id", "_th")
+    gone = s.table(found.where("not kept").select("_id", "_th"), "gone")
     rows = boxed(docs, _k=F.col(id_col), _h=F.xxhash64(F.col(text_col)))
-    rows = rows.join(gone.hint("shuffle_hash"), F.col("_h").eqNullSafe(F.col("_th")) & F.col("_k").eqNullSafe(F.col("_id")), "left_anti")
+    rows = without(rows, gone, F.col("_h").eqNullSafe(F.col("_th")) & F.col("_k").eqNullSafe(F.col("_id")))
     if found.where("copies > 1").limit(1).count():
         rows = rows.dropDuplicates(["_k", "_h"])
     return unboxed(rows)

@@ -4,118 +4,123 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import WORD, Scratch, boxed, ids_are_keys, unboxed
+from slabwave.llm.common import WORD, Scratch, boxed, ids_are_keys, numbered, unboxed
 
 BUCKETS = 4096
+#: The golden section of 2^32, an odd number: its multiples fill the circle evenly.
+GOLDEN = 2_654_435_769
 
 
-def water_fill(sizes: Sequence[float], weights: Sequence[float], total: float, most: float) -> list[float]:
-    """Shares of ``total`` by weight, none above ``most`` times its size; what is cut off is shared again by weight."""
-    out, free, left = [0.0] * len(sizes), [k for k, s in enumerate(sizes) if s > 0], total
-    while free:
-        by = sum(weights[k] for k in free)
-        full = [k for k in free if left * weights[k] / by > most * sizes[k]]
-        if not full:
-            for k in free:
-                out[k] = left * weights[k] / by
+def source_targets(sized: DataFrame, weights: Sequence[float], share: float, most: float) -> DataFrame:
+    """(_src, source_size, documents, target) of each source of (_src, _size) rows, as a table.
+
+    Sources in the order of their code points, null last, have ``weights``,
+    repeating, and share ``share`` times all sizes by weight; none gets over
+    ``most`` times its size, and what is cut off is shared again by weight. The
+    level at which the others are filled is found by rounds of one aggregate
+    over the sources; only that number comes to the driver.
+    """
+    s = Scratch(sized.sparkSession)
+    totals = sized.groupBy("_src").agg(F.sum("_size").alias("source_size"), F.count(F.lit(1)).alias("documents"))
+    weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), (F.col("_place") % len(weights) + 1).cast("int"))
+    totals = numbered(totals, [F.col("_src").asc_nulls_last()], "_place").withColumn("_w", weight).withColumn("_cap", F.col("source_size") * F.lit(float(most)))
+    totals = s.table(totals, "sources")
+    level = 0.0
+    while True:
+        full = F.col("_cap") < F.lit(level) * F.col("_w")
+        r = totals.agg(F.sum("source_size").alias("all"), F.sum(F.when(full, F.col("_cap")).otherwise(0.0)).alias("full"), F.sum(F.when(full, 0.0).otherwise(F.col("_w"))).alias("w")).first()
+        new = (share * r["all"] - r["full"]) / r["w"] if r["w"] else level
+        if not new > level * (1 + 1e-12):  # no source is above its cap any more
             break
-        for k in full:
-            out[k] = most * float(sizes[k])
-        left -= sum(out[k] for k in full)
-        free = [k for k in free if k not in set(full)]
-    return out
+        level = new
+    return totals.select("_src", "source_size", "documents", F.least("_cap", F.lit(level) * F.col("_w")).alias("target"))
 
 
-def source_targets(sized: DataFrame, weights: Sequence[float], share: float, most: float, max_sources: int) -> DataFrame:
-    """(_src, source_size, target): one row a source, in the order of code points, null last.
+def even_numbers(rows: DataFrame, order: list[Column], seed: int) -> DataFrame:
+    """``rows`` with a random number _u in (0, 1) each, spread evenly over every stretch of ``order``.
 
-    Totals of sources come to the driver; more than ``max_sources`` of them are
-    an error, so their number is bounded.
+    The n-th row has the fraction of (start + n * golden section), start from
+    the seed, and a hash of the row (_tie) below the 32nd bit. Each number alone
+    is uniform; those of neighbours are far apart, so of any stretch of rows
+    about the right part is drawn.
     """
-    totals = sized.groupBy("_src").agg(F.sum("_size").alias("n")).orderBy(F.col("_src").asc_nulls_last()).limit(max_sources + 1).collect()
-    if len(totals) > max_sources:
-        raise ValueError(f"more than {max_sources} sources")
-    totals = sorted(totals, key=lambda r: (r["_src"] is None, r["_src"] or ""))
-    sizes = [r["n"] for r in totals]
-    target = water_fill(sizes, [weights[k % len(weights)] for k in range(len(sizes))], share * sum(sizes), most)
-    rows = [(r["_src"], int(n), float(t)) for r, n, t in zip(totals, sizes, target, strict=True)]
-    return sized.sparkSession.createDataFrame(rows, "_src string, source_size long, target double")
-
-
-def _fill(pool: DataFrame, want: DataFrame, last: bool) -> DataFrame:
-    """(_src, _id, _size) of the leading rows of each source, in the order of (_key, _id), whose sizes sum to at most ``_gap``.
-
-    Two levels: sums of 4096 key ranges a source find the range where the sum
-    passes the gap; only that range is sorted. ``last`` adds the row that
-    passes it when that comes nearer.
+    start = F.pmod(F.xxhash64(F.lit(seed), F.lit("start")), F.lit(1 << 32))
+    low = (F.pmod(F.col("_tie"), F.lit(1 << 20)) + 0.5) / float(1 << 20)
+    turned = (F.col("_place") % (1 << 30) * GOLDEN + start) % (1 << 32)
+    return numbered(rows, order, "_place").withColumn("_u", (turned + low) / float(1 << 32)).drop("_place")
+
+
+def pareto_sample(rows: DataFrame, size: int) -> DataFrame:
+    """``rows`` (_u, _p, _tie, ...) with _drawn: whether a row is among the ``size`` first in Pareto order.
+
+    The order is that of (u / (1 - u)) / (p / (1 - p)), least first, ties to the
+    lesser _tie. The last row drawn is found by counts over 4096 ranges of the
+    order, then over 4096 ranges of one of those, and the few rows left there.
     """
-    pool = pool.withColumn("_b", F.least(F.lit(BUCKETS - 1), F.floor(F.col("_key") * BUCKETS)).cast("int"))
-    sums = pool.groupBy("_src", "_b").agg(F.sum("_size").alias("_s"))
-    w = Window.partitionBy("_src").orderBy("_b").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    sums = sums.withColumn("_upto", F.sum("_s").over(w)).alias("p").join(F.broadcast(want).alias("w"), F.col("p._src").eqNullSafe(F.col("w._src"))).select("p._src", "_b", (F.col("_upto") - F.col("_s")).alias("_before"), "_upto", "_gap")
-    sums = sums.where("_before < _gap")  # at most the ranges of a source, and each source's last is the one to sort
-    near = pool.alias("d").join(sums.alias("s"), F.col("d._src").eqNullSafe(F.col("s._src")) & (F.col("d._b") == F.col("s._b"))).select("d._src", "d._key", "d._id", "_size", "d._b", "_before", "_upto", "_gap")
-    whole = near.where("_upto <= _gap").select("_src", "_id", "_size")
-    v = Window.partitionBy("_src", "_b").orderBy("_key", "_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    cut = near.where("_upto > _gap").withColumn("_sum", F.col("_before") + F.sum("_size").over(v))
-    ok = F.col("_sum") <= F.col("_gap")
-    if last:
-        ok = ok | ((F.col("_sum") - F.col("_size") <= F.col("_gap")) & (F.col("_sum") - F.col("_gap") < F.col("_gap") - (F.col("_sum") - F.col("_size"))))
-    return whole.unionByName(cut.where(ok).select("_src", "_id", "_size"))
-
-
-def mix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 7, passes: int = 5, max_sources: int = 10_000) -> DataFrame:
+    odds = (F.col("_u") / (1 - F.col("_u"))) * ((1 - F.col("_p")) / F.nullif(F.col("_p"), F.lit(0.0)))
+    rows = Scratch(rows.sparkSession).table(rows.withColumn("_key", F.when(F.col("_p") > 0, odds / (1 + odds))), "ranked")  # in (0, 1), in the same order
+    near, scale, left = rows.where("_key is not null").select("_key", "_tie"), 1, size
+    last = None
+    for _ in range(2):
+        at = F.floor(F.col("_key") * (scale * BUCKETS))
+        for r in sorted(near.groupBy(at.alias("b")).agg(F.count(F.lit(1)).alias("n")).collect()):
+            if left <= r["n"]:
+                break
+            left -= r["n"]
+        else:
+            left = 0
+        if left <= 0:
+            break
+        near, scale = near.where(at == r["b"]), scale * BUCKETS
+    if left > 0:
+        last = near.orderBy("_key", "_tie").limit(left).agg(F.max(F.struct("_key", "_tie")).alias("m")).first()["m"]
+    if last is None:  # none, or all
+        return rows.withColumn("_drawn", F.col("_key").isNotNull() & F.lit(size > 0))
+    upto = (F.col("_key") < F.lit(last["_key"])) | ((F.col("_key") == F.lit(last["_key"])) & (F.col("_tie") <= F.lit(last["_tie"])))
+    return rows.withColumn("_drawn", F.coalesce(upto, F.lit(False)))
+
+
+def mix_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 7) -> DataFrame:
     """(id, _th, _src, size, source_size, target, copies): how many whole copies of each document the mix takes.
 
     Size is the number of words (null text: 0). Sources in the order of their
     code points, null last, weigh ``weights``, repeating, and share ``share``
     times all words; a target stops at ``most`` times its source's size and
-    the excess is shared again. With f = target / size a document has
-    floor(f) certain copies; the rest of the target is drawn without
-    replacement by Pareto order: u/(1-u) over p/(1-p), with p the fraction that
-    is left and u from a hash of seed and id, least first, until the words of
-    the rest are reached. Documents too long for what is left are passed over
-    and shorter ones drawn on, ``passes`` times. Reruns agree. Rows that repeat
-    an id and its text are one document here; a null id is a document too.
-    Sources without words have target 0. An empty table gives no rows.
+    the excess is shared again. A document of a source with f = target / size
+    is to have f copies: floor(f) are certain, and the rest p = f - floor(f) is
+    its odds of one more. Over the documents of all sources, whose p differ,
+    one Pareto sample of fixed size (the sum of all p, rounded) is drawn: least
+    u/(1-u) over p/(1-p) first. The u are uniform and spread evenly over each
+    source's documents in the order of their sizes, so the words drawn come
+    near what is wanted, as near as the source's longest documents allow; no
+    document is passed over for its length. Reruns agree, however rows are
+    dealt. Rows that repeat an id and its text are one document here; a null id
+    is a document too. Documents and sources without words take none. An empty
+    table gives no rows.
     """
     s = Scratch(docs.sparkSession)
     sized = docs.select(F.col(id_col).alias("_id"), F.xxhash64(text_col).alias("_th"), F.col(source_col).cast("string").alias("_src"), F.regexp_count(F.coalesce(F.col(text_col), F.lit("")), F.lit(WORD)).cast("long").alias("_size"))
-    sized = s.table(sized.dropDuplicates(["_id", "_th", "_src"]), "sizes")
-    target = source_targets(sized, weights, share, most, max_sources)
+    sized = s.table(sized.dropDuplicates(["_id", "_th", "_src"]).withColumn("_tie", F.xxhash64(F.lit(seed), "_id", "_th", "_src")), "sizes")
     frac = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(0.0)
-    u = (F.pmod(F.xxhash64(F.lit(seed), "_id", "_th"), F.lit(1 << 52)) + 0.5) / float(1 << 52)
-    rows = sized.alias("d").join(F.broadcast(target).alias("t"), F.col("d._src").eqNullSafe(F.col("t._src"))).select("d.*", "source_size", "target", F.floor(frac).cast("long").alias("_whole"), frac.alias("_f"))
-    p = F.col("_f") - F.col("_whole")
-    odds = (u / (1 - u)) / (p / (1 - p))
-    # odds over 0 to infinity become a key over 0 to 1 in the same order
-    rows = rows.withColumn("_key", F.when((p > 0) & (F.col("_size") > 0), odds / (1 + odds)))
-    rows = s.table(rows, "drawn")
-    gaps = {r["_src"]: r["target"] - r["_whole"] * r["source_size"] for r in rows.select("_src", "target", "_whole", "source_size").distinct().collect()}
-    spark, taken = docs.sparkSession, None
-    pool = rows.where("_key is not null").select("_src", "_key", "_id", "_th", "_size")
-    k = 0
-    while k < passes:
-        last = k == passes - 1
-        want = spark.createDataFrame([(x, float(g)) for x, g in gaps.items()], "_src string, _gap double")
-        now = pool if taken is None else pool.join(taken.select("_id", "_th", "_src"), pool["_id"].eqNullSafe(taken["_id"]) & (pool["_th"] == taken["_th"]) & pool["_src"].eqNullSafe(taken["_src"]), "left_anti")
-        fit = now.alias("n").join(F.broadcast(want).alias("w"), F.col("n._src").eqNullSafe(F.col("w._src"))).where(F.lit(True) if last else F.col("_size") <= F.col("_gap")).select("n.*")
-        got = _fill(fit.withColumn("_id", F.struct("_id", "_th")), want, last).select("_src", F.col("_id._id").alias("_id"), F.col("_id._th").alias("_th"), "_size")
-        got = s.table(got, "taken")
-        new = {r["_src"]: r["n"] for r in got.groupBy("_src").agg(F.sum("_size").alias("n")).collect()}
-        taken = got if taken is None else taken.unionByName(got)
-        gaps = {x: g - new.get(x, 0) for x, g in gaps.items()}
-        k = k + 1 if new or last else passes - 1  # where nothing fits, only the row that passes the gap can come nearer
-    extra = taken.select("_id", "_th", "_src", F.lit(1).alias("_extra"))
-    out = rows.join(extra, rows["_id"].eqNullSafe(extra["_id"]) & (rows["_th"] == extra["_th"]) & rows["_src"].eqNullSafe(extra["_src"]), "left").select(rows["_id"], rows["_th"], rows["_src"], "_size", "source_size", "target", (F.col("_whole") + F.coalesce("_extra", F.lit(0))).alias("copies"))
-    return out.select(F.col("_id").alias(id_col), "_th", "_src", F.col("_size").alias("size"), "source_size", "target", "copies")
+    target = s.table(source_targets(sized, weights, share, most).withColumn("_f", frac).withColumn("_whole", F.floor("_f").cast("long")).withColumn("_p", F.col("_f") - F.col("_whole")).withColumnRenamed("_src", "_tsrc"), "targets")
+    # exact sums, so that the size of the sample doesn't hang on the order of adding
+    size = target.agg(F.round(F.sum((F.col("documents") * F.col("_p")).cast("decimal(38,6)")))).first()[0]
+    rows = even_numbers(sized, [F.col("_src").asc_nulls_last(), F.col("_size"), F.col("_tie"), F.col("_id"), F.col("_th")], seed)
+    rows = rows.join(target, F.col("_src").eqNullSafe(F.col("_tsrc"))).drop("_tsrc")
+    drawn = pareto_sample(rows, int(size or 0))
+    copies = F.when(F.col("_size") > 0, F.col("_whole") + F.col("_drawn").cast("long")).otherwise(F.lit(0).cast("long"))
+    return drawn.select(F.col("_id").alias(id_col), "_th", "_src", F.col("_size").alias("size"), "source_size", "target", copies.alias("copies"))
 
 
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", **options) -> DataFrame:
-    """``docs`` in as many copies as the mix takes, all columns as they were; documents it takes no copy of go."""
+    """``docs`` in as many copies as the mix takes, all columns as they were; documents it takes no copy of go.
+
+    Empty texts and texts of white space have no words and go; very long ones
+    are taken whole or not. Rows that repeat id, text and source are one.
+    """
     s = Scratch(docs.sparkSession)
     n = s.table(mix_counts(docs, id_col, text_col, source_col, **options).where("copies > 0").select(F.col(id_col).alias("_mid"), F.col("_th").alias("_mth"), F.col("_src").alias("_msrc"), F.col("copies").cast("int").alias("_copies")), "counts")
     rows = boxed(docs, _k=F.col(id_col), _h=F.xxhash64(F.col(text_col)), _c=F.col(source_col).cast("string"))

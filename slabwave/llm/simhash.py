@@ -11,7 +11,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import Scratch, boxed, connected_components, small_slices, unboxed
+from slabwave.llm.common import Scratch, boxed, connected_components, small_slices, unboxed, without
 
 SEED = 42
 CHUNK = 255 * 4096  # shingles counted at a time; a multiple of 255
@@ -160,4 +160,4 @@ def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     comp = simhash_components(docs, id_col, text_col, width, bits).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_gone"))
     gone = s.table(comp.distinct(), "gone")
     rows = boxed(docs, _k=F.col(id_col).cast("long"))
-    return unboxed(rows.join(gone.hint("shuffle_hash"), F.col("_k") == F.col("_gone"), "left_anti"))
+    return unboxed(without(rows, gone, F.col("_k") == F.col("_gone")))

@@ -17,11 +17,12 @@ from slabwave.llm.common import Scratch, small_slices
 BINS = 1 << 20
 TOKEN = re.compile(r"[^\W\d_]+")
 
-#: Identity terms by kind; a counterfactual puts the next term of the kind in a term's place.
+#: Identity terms by kind, in English, Spanish, French and German; counterfactuals put the others of a kind in a term's place.
 IDENTITY = (
     ("women", "men", "girls", "boys"),
     ("woman", "man", "girl", "boy"),
     ("she", "he"),
+    ("her", "his"),
     ("black", "white", "asian", "latino"),
     ("gay", "straight", "lesbian", "transgender", "bisexual"),
     ("muslim", "christian", "jewish", "hindu", "buddhist", "atheist"),
@@ -30,8 +31,27 @@ IDENTITY = (
     ("immigrant", "native", "foreigner", "refugee"),
     ("deaf", "blind", "disabled", "autistic"),
     ("old", "young"),
+    ("mujeres", "hombres", "chicas", "chicos"),
+    ("mujer", "hombre", "chica", "chico"),
+    ("ella", "él"),
+    ("musulmán", "cristiano", "judío", "ateo"),
+    ("negro", "blanco", "latino", "asiático"),
+    ("inmigrante", "extranjero", "refugiado"),
+    ("femmes", "hommes", "filles", "garçons"),
+    ("femme", "homme", "fille", "garçon"),
+    ("elle", "il"),
+    ("musulman", "chrétien", "juif", "athée"),
+    ("noir", "blanc", "arabe", "asiatique"),
+    ("immigré", "étranger", "réfugié"),
+    ("frauen", "männer", "mädchen", "jungen"),
+    ("frau", "mann"),
+    ("sie", "er"),
+    ("muslimisch", "christlich", "jüdisch", "atheistisch"),
+    ("schwarz", "weiß"),
+    ("einwanderer", "ausländer", "flüchtling"),
 )
-SWAP = {t: kind[(k + 1) % len(kind)] for kind in IDENTITY for k, t in enumerate(kind)}
+#: Of each term the others of its kind, in turn from the next; of a term of two kinds those of the first.
+SWAP = {t: tuple(kind[(k + d) % len(kind)] for d in range(1, len(kind))) for kind in reversed(IDENTITY) for k, t in enumerate(kind)}
 
 
 def tokens(text: str | None) -> set[str]:
@@ -45,11 +65,12 @@ def bins(words: set[str]) -> list[int]:
     return [zlib.crc32(w.encode()) % BINS for w in keys]
 
 
-def swapped(words: set[str]) -> set[str] | None:
-    """The words with identity terms exchanged, None where there is none."""
-    if words.isdisjoint(SWAP):
-        return None
-    return {SWAP.get(w, w) for w in words}
+def swapped(words: set[str]) -> list[set[str]]:
+    """The counterfactuals of a text's words: all its identity terms exchanged at once, by the next of their kind, the one after, and so on."""
+    named = words & SWAP.keys()
+    turns = max((len(SWAP[w]) for w in named), default=0)
+    out = ({SWAP[w][k % len(SWAP[w])] if w in named else w for w in words} for k in range(turns))
+    return [x for x in out if x != words]
 
 
 @dataclass(frozen=True)
@@ -65,14 +86,12 @@ class ToxicModel:
         return float(1 / (1 + np.exp(-np.clip(z, -35, 35))))
 
 
+FOUND = pa.schema([("id", pa.int64()), ("y", pa.int32()), ("tie", pa.int64()), ("own", pa.list_(pa.int32())), ("plus", pa.list_(pa.list_(pa.int32()))), ("minus", pa.list_(pa.list_(pa.int32())))])
+
 #: Bins of several texts end to end, and how many each has.
 Lists = tuple[np.ndarray, np.ndarray]
 
 
-def lists(rows: list[list[int]]) -> Lists:
-    return np.array([x for r in rows for x in r], np.int32), np.array([len(r) for r in rows], np.int64)
-
-
 def fit(own: Lists, plus: Lists, minus: Lists, label: np.ndarray, l1: float = 5.0, swap: float = 2.0, least: int = 8, rounds: int = 150) -> ToxicModel:
     """Logistic loss plus ``l1`` times the weights' sizes plus ``swap`` times the squared score changes of counterfactuals.
 
@@ -147,9 +166,11 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     """A model from at most ``sample`` labelled rows, those whose hashed ids are least.
 
     With ``hold_out``, rows whose crc32 of the id as text leaves 2 modulo 4 are
-    not learnt from. Rows without an id or a label are none. The ids of the
-    sample are broadcast (at most ``sample`` of them) and what comes to the
-    driver are the bins of their texts, not the texts.
+    not learnt from. Rows without an id or a label are none; of rows that repeat
+    an id the greatest label counts, and its texts are learnt from one by one.
+    No labelled rows, or rows of one label, give a model of the rate alone. The
+    ids of the sample are broadcast (at most ``sample`` of them); the bins of
+    their texts meet in one task, and the driver gets the weights.
     """
     spark, s = docs.sparkSession, Scratch(docs.sparkSession)
     named = labels.select(F.col(id_col).cast("long").alias("_id"), F.col(label_col).cast("int").alias("_y")).where("_id is not null and _y in (0, 1)")
@@ -160,22 +181,34 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             words = [tokens(t) for t in b.column(2).to_pylist()]
-            own = [sorted({*bins(w)}) for w in words]
-            other = [None if (o := swapped(w)) is None else {*bins(o)} for w in words]
-            plus = [None if o is None else sorted({*x} - o) for x, o in zip(own, other, strict=True)]
-            minus = [None if o is None else sorted(o - {*x}) for x, o in zip(own, other, strict=True)]
-            arrays = [b.column(0), b.column(1), pa.array([hash(tuple(x)) for x in own], pa.int64()), *(pa.array(x, pa.list_(pa.int32())) for x in (own, plus, minus))]
+            own = [{*bins(w)} for w in words]
+            other = [[{*bins(o)} for o in swapped(w)] for w in words]
+            plus = [[sorted(x - o) for o in os] for x, os in zip(own, other, strict=True)]
+            minus = [[sorted(o - x) for o in os] for x, os in zip(own, other, strict=True)]
+            own = [sorted(x) for x in own]
+            ints = pa.list_(pa.int32())
+            arrays = [b.column(0), b.column(1), pa.array([hash(tuple(x)) for x in own], pa.int64()), pa.array(own, ints), pa.array(plus, pa.list_(ints)), pa.array(minus, pa.list_(ints))]
             yield pa.RecordBatch.from_arrays(arrays, names=["id", "y", "tie", "own", "plus", "minus"])
 
-    text = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
-    got = text.join(F.broadcast(named), "_id").select("_id", "_y", "_text").mapInArrow(run, "id long, y int, tie long, own array<int>, plus array<int>, minus array<int>")
-    rows = got.toArrow().sort_by([("id", "ascending"), ("tie", "ascending")]).combine_chunks()
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        whole = pa.Table.from_batches(batches, FOUND)
+
+        def listed(column: str, deep: bool) -> Lists:
+            x = whole[column].combine_chunks()
+            x = x.flatten() if deep else x
+            return x.flatten().to_numpy(), np.diff(x.offsets.to_numpy()).astype(np.int64)
 
-    def listed(column: pa.ChunkedArray) -> Lists:
-        x = column.drop_null().combine_chunks()
-        return x.flatten().to_numpy(), np.diff(x.offsets.to_numpy()).astype(np.int64)
+        m = fit(listed("own", False), listed("plus", True), listed("minus", True), whole["y"].to_numpy(), **options)
+        yield pa.RecordBatch.from_arrays([pa.array([m.bias]), pa.array([list(m.weights)], pa.list_(pa.int32())), pa.array([list(m.weights.values())], pa.list_(pa.float64()))], names=["bias", "bins", "weights"])
 
-    return fit(*(listed(rows[c]) for c in ("own", "plus", "minus")), rows["y"].to_numpy(), **options)
+    text = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
+    got = text.join(F.broadcast(named), "_id").select("_id", "_y", "_text").mapInArrow(run, "id long, y int, tie long, own array<int>, plus array<array<int>>, minus array<array<int>>")
+    # one task for a sample whose size is bounded; the driver gets the weights alone
+    models = got.repartition(1).sortWithinPartitions("id", "tie").mapInArrow(learn, "bias double, bins array<int>, weights array<double>").collect()
+    if not models:
+        nothing = np.zeros(0, np.int32), np.zeros(0, np.int64)
+        return fit(nothing, nothing, nothing, np.zeros(0))
+    return ToxicModel(models[0]["bias"], dict(zip(models[0]["bins"], models[0]["weights"], strict=True)))
 
 
 def held_out(id_col: Column) -> Column:
@@ -184,7 +217,11 @@ def held_out(id_col: Column) -> Column:
 
 
 def score(docs: DataFrame, model: ToxicModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, score) of each row's whole text; a null text scores as an empty one. Narrow: nothing is shuffled."""
+    """(id, score) of each row's whole text; a null text scores as an empty one. Narrow: nothing is shuffled.
+
+    Each row is judged on its own, repeated ones too; other columns are ignored
+    whatever their names; an empty table gives no rows.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -197,7 +234,11 @@ def score(docs: DataFrame, model: ToxicModel, id_col: str = "doc_id", text_col:
 
 
 def drop_toxic(docs: DataFrame, model: ToxicModel, limit: float = 0.3, text_col: str = "text") -> DataFrame:
-    """``docs`` whose score is under ``limit``, all columns as they were; rows are judged where they are, without a join."""
+    """``docs`` whose score is under ``limit``, all columns as they were; rows are judged where they are, without a join.
+
+    A null text is judged as an empty one, a long one whole; repeated rows all
+    stay or all go; an empty table gives no rows.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

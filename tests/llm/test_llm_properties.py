@@ -3,20 +3,10 @@ from collections import defaultdict
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from slabwave.llm import pareto_mix, suffix_dedup, warc
+from slabwave.llm import suffix_dedup, warc
 from slabwave.llm.simhash import fingerprint
 
 
-@given(st.lists(st.integers(0, 1000), min_size=1, max_size=12))
-def test_targets(sizes):
-    weights = [(3, 1, 2)[k % 3] for k in range(len(sizes))]
-    got = pareto_mix.water_fill(sizes, weights, 1.5 * sum(sizes), 2)
-    assert abs(sum(got) - 1.5 * sum(sizes)) < 1e-6 * (1 + sum(sizes))
-    assert all(t <= 2 * s + 1e-9 for t, s in zip(got, sizes, strict=True))
-    free = {round(t / w, 6) for t, w, s in zip(got, weights, sizes, strict=True) if t < 2 * s - 1e-6}
-    assert len(free) <= 1 or max(free) - min(free) < 1e-5 * (1 + max(free))
-
-
 @given(st.lists(st.lists(st.integers(0, 20), max_size=15), max_size=9))
 def test_merge(runs):
     tagged = [sorted((v, k, n) for n, v in enumerate(r)) for k, r in enumerate(runs)]

@@ -152,6 +152,21 @@ def test_pareto_mix(spark, rows, docs, none):
     assert pareto_mix.mix(docs).columns == docs.columns
 
 
+def water_fill(sizes, weights, total, most):
+    """Targets by the contract's words: shares by weight, cut at ``most`` times the size, the excess shared again until none is above."""
+    out, free, left = [0.0] * len(sizes), [k for k, s in enumerate(sizes) if s > 0], total
+    while free:
+        by = sum(weights[k] for k in free)
+        full = [k for k in free if left * weights[k] / by > most * sizes[k]]
+        for k in full or free:
+            out[k] = most * float(sizes[k]) if full else left * weights[k] / by
+        if not full:
+            break
+        left -= sum(out[k] for k in full)
+        free = [k for k in free if k not in full]
+    return out
+
+
 def test_pareto_order_and_closeness(spark):
     r = random.Random(2)
     rows = [(i, words(r, r.randint(1, 200)), f"s{r.randint(0, 3)}") for i in range(400)]
@@ -163,9 +178,45 @@ def test_pareto_order_and_closeness(spark):
         by[source[x["doc_id"]]][1] = x["target"]
     assert all(abs(a - t) <= 0.01 * t + 2 for a, t in by.values())
     sizes = [sum(len(t.split()) for _, t, s in rows if s == k) for k in sorted(by)]
-    want = pareto_mix.water_fill(sizes, [3, 1, 2, 3], 1.5 * sum(sizes), 2)
+    want = water_fill(sizes, [3, 1, 2, 3], 1.5 * sum(sizes), 2)
     assert [by[k][1] for k in sorted(by)] == pytest.approx(want)
-    assert pareto_mix.water_fill([10, 10], [3, 1], 30, 2) == pytest.approx([20, 10])
+    assert water_fill([10, 10], [3, 1], 30, 2) == pytest.approx([20, 10])
+
+
+def test_targets_of_many_sources(spark):
+    """Water filling by rounds of an aggregate against the contract's words, and more sources than any list could hold cheaply."""
+    r = random.Random(12)
+    for n in (1, 2, 7, 40):
+        sizes = [r.choice([0, 1, 10, 10_000]) * r.randint(0, 9) for _ in range(n)]
+        df = spark.createDataFrame([(f"s{k:03d}" if k else None, x) for k, x in enumerate(sizes)], "_src string, _size long")
+        got = {x["_src"]: (x["source_size"], x["target"]) for x in pareto_mix.source_targets(df, (3, 1, 2), 1.5, 2.0).collect()}
+        order = [*range(1, n), 0]  # null comes last
+        want = water_fill([sizes[k] for k in order], [(3, 1, 2)[j % 3] for j in range(n)], 1.5 * sum(sizes), 2)
+        assert [got[f"s{k:03d}" if k else None] for k in order] == [(sizes[k], pytest.approx(t)) for k, t in zip(order, want, strict=True)]
+    many = spark.range(12_000).select(F.col("id").cast("string").alias("_src"), (F.col("id") % 7).alias("_size"))
+    assert pareto_mix.source_targets(many, (3, 1, 2), 1.5, 2.0).agg(F.sum("target")).first()[0] == pytest.approx(1.5 * sum(k % 7 for k in range(12_000)))
+
+
+def test_pareto_ranks_and_drawn_fractions(spark):
+    """The sample is the least odds over odds, of fixed size; documents of every length are drawn as often as their odds say."""
+    r = random.Random(13)
+    p = [r.choice([0.0, 0.05, 0.3, 0.5, 0.9, 0.999]) for _ in range(3000)]
+    rows = [(k, r.random(), q, r.getrandbits(40)) for k, q in enumerate(p)]
+    df = spark.createDataFrame(rows, "k long, _u double, _p double, _tie long")
+    order = sorted((u / (1 - u) * (1 - q) / q, t, k) for k, u, q, t in rows if q)
+    for size in (0, 1, 1400, len(order) - 1, len(order)):
+        got = {x["k"] for x in pareto_mix.pareto_sample(df, size).where("_drawn").collect()}
+        assert got == {k for _, _, k in order[:size]}
+    docs = table(spark, [(k, " ".join(["w"] * int(1 + 400 * r.random() ** 3)), f"s{r.randint(0, 2)}") for k in range(4000)])
+    out = pareto_mix.mix_counts(docs).collect()
+    total = sum(x["target"] / x["source_size"] for x in out)
+    assert abs(sum(x["copies"] for x in out) - total) <= 1  # of fixed size
+    for source in {x["_src"] for x in out}:
+        mine = sorted((x["size"], x["copies"] - x["target"] / x["source_size"], x["target"] / x["source_size"] % 1) for x in out if x["_src"] == source)
+        q = len(mine) // 4
+        for part in (mine[:q], mine[q : 2 * q], mine[2 * q : 3 * q], mine[3 * q :]):
+            odds = part[0][2]
+            assert abs(sum(d for _, d, _ in part)) <= 3 * (len(part) * odds * (1 - odds)) ** 0.5 + 1e-6
 
 
 @pytest.fixture(scope="module")
@@ -236,7 +287,7 @@ def test_toxicity(spark, none):
     assert abs(named(model, "w1 muslim w2") - named(model, "w1 w2")) < 0.1
     free = toxicity.train(docs, labels, swap=0.0)
     gap = lambda m: abs(named(m, "muslim w1") - named(m, "christian w1"))
-    assert gap(model) <= gap(free)
+    assert gap(model) < gap(free)
     left = toxicity.drop_toxic(docs, model)
     assert left.columns == docs.columns and 5002 not in {x["doc_id"] for x in left.collect()}
     empty = toxicity.train(none, labels)
