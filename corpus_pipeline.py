@@ -11,7 +11,7 @@ from slabwave import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from slabwave.llm import bpe, exact_dedup, pareto_mix, simhash, toxicity
-from slabwave.llm.common import Scratch
+from slabwave.llm.common import _MADE, Scratch
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,10 +47,17 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stages one after another over the whole table; each one's rows are written and its own tables deleted before the next.
+
+    Rows may be null in any column, repeat, or have empty or very long texts:
+    each stage's operator says what it makes of them. An empty table gives no rows.
+    """
     s = Scratch(spark)
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
+        mark = len(_MADE)
         new = s.table(stage(spark, docs, sf_dir), name)
+        s.sweep(mark, new)
         s.drop(docs)
         docs = new
     return STAGES[-1][1](spark, docs, sf_dir)
