@@ -5,15 +5,13 @@ from __future__ import annotations
 import atexit
 import uuid
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from slabwave.functions.codec import pack, unpack
 from slabwave.functions.physics import Coeffs
-from slabwave.operators.kernel import advance
-from slabwave.operators.slabs import LEVELS, Field, attach_halo
+from slabwave.operators.kernel import Region
+from slabwave.operators.slabs import LEVELS, Field, attach_halo, stored
 from slabwave.plans.slicing import SlabPlan
 
 HOME = "region int, y int, xc int, p0 binary, p1 binary, p2 binary, p3 binary"
@@ -85,19 +83,15 @@ class HaloRun:
         def run(own: pa.Table, near: pa.Table) -> pa.Table:
             region = own.column("region")[0].as_py()
             y_lo, y_hi = bounds[slab[region]], bounds[slab[region] + 1]
-            row0, row1 = max(0, y_lo - 2 * t), min(f.height, y_hi + 2 * t)
-            levels = [np.zeros((row1 - row0, f.width), f.kind) for _ in LEVELS]
+            held = Region((y_lo, y_hi, 0, f.width), (f.height, f.width), t, f.kind, f.spec)
             for part, mark in ((own, ""), (near, "n_")):
                 ys, xcs = part.column(f"{mark}y").to_pylist(), part.column(f"{mark}xc").to_pylist()
                 for i, name in enumerate(LEVELS):
                     col = part.column(mark + name)
                     for j, (y, xc) in enumerate(zip(ys, xcs, strict=True)):
-                        v = unpack(col[j].as_buffer(), f.spec, f.kind)
-                        levels[i][y - row0, xc * f.chunk : xc * f.chunk + len(v)] = v
-            out = advance(levels, row0, 0, (y_lo, y_hi, 0, f.width), (f.height, f.width), t, k, f.spec)
-            rows = [(region, y + y_lo, x // f.chunk, *(pack(v[y, x : x + f.chunk], f.spec) for v in out)) for y in range(y_hi - y_lo) for x in range(0, f.width, f.chunk)]
-            cols = list(zip(*rows, strict=True))
-            return pa.table([*(pa.array(c, pa.int32()) for c in cols[:3]), *(pa.array(c, pa.binary()) for c in cols[3:])], names=["region", "y", "xc", *LEVELS])
+                        held.load(i, y, xc * f.chunk, col[j].as_buffer(), min(f.chunk, f.width - xc * f.chunk))
+            held.advance(k)
+            return pa.Table.from_batches(stored(held, f, 4, ("region", "y", "xc", *LEVELS), {"region": region}))
 
         return self.table().groupBy("region").cogroup(self.borders(t).groupBy("to")).applyInArrow(run, HOME)
 

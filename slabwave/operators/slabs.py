@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -13,12 +13,13 @@ from pyspark.sql import functions as F
 
 from slabwave.functions.codec import CodecSpec, pack, unpack
 from slabwave.functions.physics import Coeffs
-from slabwave.operators.kernel import advance
+from slabwave.operators.kernel import Region
 from slabwave.plans.slicing import GRIDS, SlabPlan, TilePlan
 from slabwave.sources.levels import LevelStore
 
 STRIP = "y int, xc int, p0 binary, p1 binary, p2 binary, p3 binary"
 LEVELS = ("p0", "p1", "p2", "p3")
+OUT_BYTES = 8 << 20  # of a region's result that are strips at once
 PLAN_ROWS = 200_000  # regions of a plan that is broadcast, some 20 MB; a larger one is joined by Spark's choice
 
 
@@ -92,17 +93,18 @@ def sparse_strips(points: DataFrame, f: Field) -> DataFrame:
 
 
 def to_cells(strips: DataFrame, f: Field) -> DataFrame:
-    """(y, x, p0..p3 double) of strips; the decoding after the last step. Narrow."""
+    """(y, x, p0..p3 double, or those of the levels that ``strips`` have) of strips; the decoding after the last step. Narrow."""
+    names = [p for p in LEVELS if p in strips.columns]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for k in range(len(b)):
-                v = [unpack(b.column(2 + i)[k].as_buffer(), f.spec, f.kind).astype(np.float64) for i in range(4)]
+                v = [unpack(b.column(2 + i)[k].as_buffer(), f.spec, f.kind).astype(np.float64) for i in range(len(names))]
                 y, xc = b.column(0)[k].as_py(), b.column(1)[k].as_py()
                 x = np.arange(len(v[0]), dtype=np.int32) + np.int32(xc * f.chunk)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x), y, np.int32)), pa.array(x), *map(pa.array, v)], names=["y", "x", *LEVELS])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x), y, np.int32)), pa.array(x), *map(pa.array, v)], names=["y", "x", *names])
 
-    return strips.mapInArrow(run, "y int, x int, p0 double, p1 double, p2 double, p3 double")
+    return strips.select("y", "xc", *names).mapInArrow(run, ", ".join(["y int", "x int", *(f"{p} double" for p in names)]))
 
 
 def attach_halo(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, trim_old: bool = True) -> DataFrame:
@@ -116,7 +118,7 @@ def attach_halo(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, trim_old
     where no step reads them.
     """
     spark = strips.sparkSession
-    regions = plan.slabs.slabs * (len(plan.x_bounds) - 1) if isinstance(plan, TilePlan) else plan.slabs
+    regions = region_count(plan)
     down = plan.slabs if isinstance(plan, TilePlan) else plan
     high = max(z - a for a, z in zip(down.bounds, down.bounds[1:], strict=False)) + 4 * down.t
     band = lambda lo, hi, size: F.explode(F.sequence(F.floor(F.col(lo) / size), F.floor((F.col(hi) - 1) / size)))
@@ -141,48 +143,68 @@ def quiet_regions(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field) -> Dat
     """(region) of those whose four levels are zero in region and halo; their result is zero."""
     silent = F.lit(True)
     for p in LEVELS:
-        silent = silent & F.translate(F.hex(p), "0", "").eqNullSafe("")
+        silent = silent & (F.coalesce(F.translate(F.hex(p), "0", ""), F.lit("")) == "")
     seen = attach_halo(strips, plan, f, trim_old=False).groupBy("region").agg(F.bool_and(silent).alias("quiet"))
     return seen.where("quiet").select("region")
 
 
-def advance_block(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, t: int, k: Coeffs, compress_at: str = "step", skip_quiet: bool = False) -> DataFrame:
+def region_count(plan: SlabPlan | TilePlan) -> int:
+    return plan.slabs.slabs * (len(plan.x_bounds) - 1) if isinstance(plan, TilePlan) else plan.slabs
+
+
+def stored(region: Region, f: Field, levels: int, names: Sequence[str], fixed: dict | None = None) -> Iterator[pa.RecordBatch]:
+    """Rows of STRIP of what a region keeps, some megabytes at a time; levels from ``levels`` on are null."""
+    y_lo, y_hi, x_lo, x_hi = region.keep
+    each = max(1, OUT_BYTES // max(1, 4 * 4 * min(f.chunk, x_hi - x_lo)))
+    places = [(y, x) for y in range(y_lo, y_hi) for x in range(x_lo, x_hi, f.chunk)]
+    for at in range(0, len(places), each):
+        part = places[at : at + each]
+        cols = [pa.array([v] * len(part), pa.int32()) for v in (fixed or {}).values()]
+        cols += [pa.array([y for y, _ in part], pa.int32()), pa.array([x // f.chunk for _, x in part], pa.int32())]
+        cols += [pa.array([region.data(i, y, x, min(f.chunk, x_hi - x)) for y, x in part] if i < levels else [None] * len(part), pa.binary()) for i in range(4)]
+        yield pa.RecordBatch.from_arrays(cols, names=list(names))
+
+
+def advance_block(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, t: int, k: Coeffs, compress_at: str = "step", skip_quiet: bool = False, levels: int = 4, hold: str = "values") -> DataFrame:
     """Strips ``t`` steps on: one exchange, each region computed in one task on its own.
 
-    A region's task holds the levels of the region and its halo, which the plan
-    has fitted to the memory.
+    A strip's levels may stand in several rows, each with some of them. A
+    region's task reads batch by batch into the four grids of a Region, which
+    the plan has fitted to the memory, and writes batch by batch from them:
+    besides the grids it holds one batch (Spark's Arrow limit, 64 MB unless
+    set) or OUT_BYTES of output. Of the result the newest ``levels`` levels are
+    given, the others are null.
     """
     sent = attach_halo(strips, plan, f)
-    idle = None
+    regions, idle = region_count(plan), None
     if skip_quiet:
-        quiet = F.broadcast(quiet_regions(strips, plan, f))
+        quiet = quiet_regions(strips, plan, f)
+        quiet = F.broadcast(quiet) if regions <= PLAN_ROWS else quiet
         sent = sent.join(quiet, "region", "left_anti")
-        idle = attach_halo(strips, plan, f, False).join(quiet, "region", "left_semi").where("y >= y_lo and y < y_hi").where((F.col("xc") * f.chunk >= F.col("x_lo")) & (F.col("xc") * f.chunk < F.col("x_hi"))).select("y", "xc", *LEVELS)
-
-    def run(table: pa.Table) -> pa.Table:
-        y_lo, y_hi, x_lo, x_hi = (table.column(c)[0].as_py() for c in ("y_lo", "y_hi", "x_lo", "x_hi"))
-        ys, xcs = table.column("y").to_numpy(), table.column("xc").to_numpy()
-        row0, row1 = int(ys.min()), int(ys.max()) + 1
-        col0, col1 = int(xcs.min()) * f.chunk, min(f.width, (int(xcs.max()) + 1) * f.chunk)
-        levels = [np.zeros((row1 - row0, col1 - col0), f.kind) for _ in LEVELS]
-        for i, p in enumerate(LEVELS):
-            col = table.column(p)
-            for j in range(len(ys)):
-                if col[j].is_valid:
-                    v = unpack(col[j].as_buffer(), f.spec, f.kind)
-                    x = int(xcs[j]) * f.chunk - col0
-                    levels[i][ys[j] - row0, x : x + len(v)] = v
-        out = advance(levels, row0, col0, (y_lo, y_hi, x_lo, x_hi), (f.height, f.width), t, k, f.spec, compress_at)
-        rows: list[tuple] = []
-        for y in range(y_hi - y_lo):
-            for x in range(0, x_hi - x_lo, f.chunk):
-                rows.append((y + y_lo, (x + x_lo) // f.chunk, *(pack(v[y, x : x + f.chunk], f.spec) for v in out)))
-        cols = list(zip(*rows, strict=True))
-        return pa.table([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.int32()), *(pa.array(c, pa.binary()) for c in cols[2:])], names=["y", "xc", *LEVELS])
-
-    regions = plan.slabs.slabs * (len(plan.x_bounds) - 1) if isinstance(plan, TilePlan) else plan.slabs
-    dealt = sent.repartitionById(regions, F.col("region")) if hasattr(sent, "repartitionById") else sent.repartition(regions, "region")
-    out = dealt.groupBy("region").applyInArrow(run, STRIP)
+        # all levels are zero there: any one stands for all
+        mine = attach_halo(strips, plan, f, False).join(quiet, "region", "left_semi").where("y >= y_lo and y < y_hi and p0 is not null").where((F.col("xc") * f.chunk >= F.col("x_lo")) & (F.col("xc") * f.chunk < F.col("x_hi")))
+        idle = mine.select("y", "xc", *[(F.col("p0") if i < levels else F.lit(None).cast("binary")).alias(p) for i, p in enumerate(LEVELS)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, Region] = {}  # one, as each region is a partition
+        for b in batches:
+            ids, ys, xcs = (b.column(c).to_numpy() for c in ("region", "y", "xc"))
+            for j in range(len(b)):
+                region = held.get(ids[j])
+                if region is None:
+                    keep = tuple(b.column(c)[j].as_py() for c in ("y_lo", "y_hi", "x_lo", "x_hi"))
+                    region = held[ids[j]] = Region(keep, (f.height, f.width), t, f.kind, f.spec, compress_at, hold)
+                x = int(xcs[j]) * f.chunk
+                for i, p in enumerate(LEVELS):
+                    data = b.column(p)[j]
+                    if data.is_valid:
+                        region.load(i, int(ys[j]), x, data.as_buffer(), min(f.chunk, f.width - x))
+            del b
+        for region in held.values():
+            region.advance(k)
+            yield from stored(region, f, levels, ("y", "xc", *LEVELS))
+
+    out = sent.repartitionById(regions, F.col("region")).mapInArrow(run, STRIP)
     return out if idle is None else out.unionByName(idle)
 
 
@@ -193,26 +215,35 @@ class RunLog:
     rows: list[tuple] = field(default_factory=list)
 
 
-def run_field(strips: DataFrame, plan_for, f: Field, steps: int, t: int, k: Coeffs, store: LevelStore, compress_at: str = "step", skip_quiet: bool = False, log: RunLog | None = None, diverged: float | None = None) -> DataFrame:
+def whole_strips(strips: DataFrame) -> DataFrame:
+    """One row a strip of rows that have some of its levels each."""
+    return strips.groupBy("y", "xc").agg(*[F.first(p, ignorenulls=True).alias(p) for p in LEVELS])
+
+
+def run_field(strips: DataFrame, plan_for, f: Field, steps: int, t: int, k: Coeffs, store: LevelStore, compress_at: str = "step", skip_quiet: bool = False, log: RunLog | None = None, diverged: float | None = None, hold: str = "values") -> DataFrame:
     """Strips after ``steps`` steps in blocks of ``t``; the last block may be shorter.
 
     ``plan_for(t)`` gives the regions for blocks of t steps. After each block
-    the levels are committed to ``store`` under the newest level's number, so a
-    run goes on from the last committed block; the job's end is the only
-    barrier. With ``diverged`` the run stops where a value reaches it.
+    its newest min(t, 4) levels, all that are new, are committed to ``store``
+    under the newest level's number; the next block reads the four newest
+    levels from as many folders as have them. So a run goes on from the last
+    committed block; the job's end is the only barrier. With ``diverged`` the
+    run stops where a value reaches it.
     """
     now = store.resume(strips)
     while store.level < steps:
         n = min(t, steps - store.level)
         began = time.time()
-        now = store.commit(advance_block(now, plan_for(n), f, n, k, compress_at, skip_quiet), store.level + n)
+        block = advance_block(now, plan_for(n), f, n, k, compress_at, skip_quiet, min(n, 4), hold)
+        store.commit(block.select("y", "xc", *LEVELS[: min(n, 4)]), store.level + n)
+        now = store.newest(strips)
         if log is not None:
             log.rows.append((store.level, n, time.time() - began))
         if diverged is not None:
-            top = to_cells(now, f).agg(F.max(F.abs("p0")).alias("m")).first()["m"]
+            top = to_cells(store.read(store.level), f).agg(F.max(F.abs("p0")).alias("m")).first()["m"]
             if top is not None and not top < diverged:
                 raise ArithmeticError(f"the field has left the range at level {store.level}: {top}")
-    return now
+    return now if store.complete() else whole_strips(now)
 
 
 def run_resident(strips: DataFrame, f: Field, steps: int, k: Coeffs, store: LevelStore) -> DataFrame:

@@ -6,12 +6,16 @@ import atexit
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 class LevelStore:
     """Committed strips of a run. A folder counts once its success file is written, so a block may be run again.
 
-    ``keep`` levels stay, the newest ones; the others are deleted after a commit.
+    A folder is named after the newest level it has; its columns p0, p1, ...
+    are that level and those before, up to four. The newest ``keep`` folders
+    stay, and older ones that have some of the newest four levels; the others
+    are deleted after a commit.
     """
 
     def __init__(self, spark: SparkSession, folder: str | None = None, keep: int = 2):
@@ -43,18 +47,49 @@ class LevelStore:
         return sorted(n for n in done if fs.exists(self._fs(f"{self.path(n)}/_SUCCESS")[1]))
 
     def resume(self, first: DataFrame) -> DataFrame:
-        """The newest committed level, or ``first`` where there is none."""
+        """The newest committed levels (see newest()), or ``first`` where there are none."""
         done = self.committed()
         self.level = done[-1] if done else 0
-        return self.read(self.level) if done else first
+        return self.newest(first) if done else first
 
     def read(self, level: int) -> DataFrame:
         return self.spark.read.parquet(self.path(level))
 
+    def _pieces(self) -> list[tuple[int, DataFrame, int]]:
+        """(level, strips, levels) of the folders that have some of the newest four levels, newest first."""
+        out, have = [], 0
+        for n in reversed(self.committed()):
+            strips = self.read(n)
+            out.append((n, strips, len(strips.columns) - 2))
+            have = self.level - n + out[-1][2]
+            if have >= 4:
+                break
+        return out
+
+    def complete(self) -> bool:
+        """Whether the newest folder has four levels (or there is none yet)."""
+        return all(n == 4 for _, _, n in self._pieces()[:1])
+
+    def newest(self, first: DataFrame) -> DataFrame:
+        """(y, xc, p0..p3) rows with the newest four levels; where a folder has fewer, a strip's levels stand in several rows.
+
+        ``first`` are the strips before the first step, for levels that no folder has yet.
+        """
+        names, rows = ("p0", "p1", "p2", "p3"), None
+        pieces = self._pieces()
+        if not pieces or self.level - pieces[-1][0] + pieces[-1][2] < 4:
+            pieces.append((0, first, 4))
+        for level, strips, n in pieces:
+            off = self.level - level
+            part = strips.select("y", "xc", *[(strips[names[i - off]] if 0 <= i - off < n else F.lit(None).cast("binary")).alias(p) for i, p in enumerate(names)])
+            rows = part if rows is None else rows.unionByName(part)
+        return rows
+
     def commit(self, strips: DataFrame, level: int) -> DataFrame:
         strips.write.mode("overwrite").parquet(self.path(level))
         self.level = level
-        for old in self.committed()[: -self.keep]:
+        needed = {n for n, _, _ in self._pieces()} | set(self.committed()[-self.keep :])
+        for old in set(self.committed()) - needed:
             fs, p = self._fs(self.path(old))
             fs.delete(p, True)
         return self.read(level)

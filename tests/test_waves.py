@@ -236,3 +236,47 @@ def test_error_order_and_growth(spark):
     fit = {r["scheme"]: r for r in metrics.linear_fit(curve).collect()}
     assert fit["3-byte"]["r2"] > 0.8 and fit["2-byte"]["r2"] > 0.8
     assert metrics.dominant_period(curve).count() == 3
+
+
+@pytest.mark.parametrize("hold", ["values", "codes"])
+@pytest.mark.parametrize("spec", [CodecSpec.none(), CodecSpec(23), CodecSpec(15)])
+def test_a_task_keeps_to_the_memory_of_the_plan(spec, hold):
+    """Grids, temporaries and output of a slab's step against the plan's bytes, for every ratio of the code."""
+    import tracemalloc
+
+    width, t, memory = 2048, 5, 24e6
+    f = slabs.Field(4096, width, width, "single", spec)
+    plan = slicing.plan_slabs(f.height, width, t, f.ratio, memory)
+    lo, hi = plan.bounds[1:3]
+    row = codec.pack(np.linspace(-1, 1, width, dtype=np.float32), spec)
+    list(slabs.stored(kernel.Region((0, 4, 0, width), (4, width), 1), f, 4, ("y", "xc", *slabs.LEVELS)))  # Arrow's own imports
+    tracemalloc.start()
+    region = kernel.Region((lo, hi, 0, width), (f.height, width), t, f.kind, spec, hold=hold)
+    for y in range(lo - 2 * t, hi + 2 * t):
+        for i in range(4):
+            region.load(i, y, 0, row, width)
+    region.advance(K)
+    rows = sum(len(b) for b in slabs.stored(region, f, 4, ("y", "xc", *slabs.LEVELS)))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert rows == hi - lo and (hi - lo + 4 * t) * width * 40 * f.ratio <= memory
+    part = 0.4 if hold == "codes" else 0.4 / f.ratio
+    assert peak <= part * memory + 2 * slabs.OUT_BYTES + (2 << 20), peak / memory
+
+
+def test_a_block_writes_only_new_levels(spark, tmp_path):
+    height, width = 24, 16
+    cells = grids.centre_pulse(spark, height, width)
+    f = slabs.Field(height, width, 8, "double")
+    plan = lambda t: slicing.SlabPlan(height, width, t, (0, 9, 24))
+    for t, steps in ((1, 3), (2, 6), (3, 7), (5, 5)):
+        store = LevelStore(spark, f"file://{tmp_path}/{t}", keep=9)
+        out = slabs.to_cells(slabs.run_field(slabs.to_strips(cells, f), plan, f, steps, t, K, store), f).orderBy("y", "x").toPandas()
+        assert all(len(store.read(n).columns) == 2 + min(4, n - m) for m, n in zip([0, *store.committed()], store.committed(), strict=False))
+        start = np.zeros((height, width))
+        start[height // 2, width // 2] = 1
+        for i, v in enumerate(kernel.simulate([start] * 4, steps, K)):
+            assert np.array_equal(out[f"p{i}"].to_numpy().reshape(height, width), v)
+        again = LevelStore(spark, f"file://{tmp_path}/{t}", keep=9)
+        more = slabs.run_field(slabs.to_strips(cells, f), plan, f, steps + 2, t, K, again)  # goes on from what is there
+        assert again.level == steps + 2 and more.count() == height * 2
