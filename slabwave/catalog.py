@@ -108,7 +108,17 @@ def _roi(s, d):
     return cell_engine.roi(vectors(s, d), (100, 110), (20, 40), 3, K, (1 << 30, 64)).select("y", "x", "p0")
 
 
-@query("step_speed_map")
+def _speed_sql() -> str:
+    """One step with a speed of its own for each point: step_varying() in SQL."""
+    m, l = Medium.stable(), Lattice()
+    a = f"(({number(2.0)} * p0 - p1) + (c2 * {number((l.dt / l.dx) ** 2)}) * sx) + (c2 * {number((l.dt / l.dy) ** 2)}) * sy"
+    damp = f"({number(physics.THIRD['printed'] * m.delta / l.dt)} / c2)"
+    damped = f"({a}) + {damp} * (((12e0 * p1 - 10e0 * p0) - 6e0 * p2) + p3)"
+    return f"""SELECT y, x, (({damped}) + ({number(2.0 * m.beta / m.rho0)} / c2) * ({RATE_SQL} * {RATE_SQL} + p0 * {CURV_SQL})) / (1e0 - 3e0 * {damp}) AS p0 FROM (
+        SELECT *, (1500e0 + p0 * 100e0) * (1500e0 + p0 * 100e0) AS c2, {SPACE_SQL.format(w=WX)} AS sx, {SPACE_SQL.format(w=WY)} AS sy FROM ({history_sql()}))"""
+
+
+@query("step_speed_map", _speed_sql())
 def _speed(s, d):
     speed = grids.grid_from_vectors(s, d).select("y", "x", (1500.0 + F.col("p") * 100.0).alias("c"))
     return physics.step_varying(vectors(s, d), speed, Medium.stable()).select("y", "x", "p0")
@@ -120,10 +130,16 @@ def _cfl(s, d):
     return fastest.select("label", (1500.0 * F.col("m") * 1e-9 / 1e-5).alias("cfl"))
 
 
-@query("stability_by_diffusivity")
+# the roots of (3d - 1) z^2 - 4d z + d in closed form
+STABLE_SQL = """SELECT medium, third, damp, round(greatest(abs((2e0 * damp + sqrt(damp * damp + damp)) / (3e0 * damp - 1e0)), abs((2e0 * damp - sqrt(damp * damp + damp)) / (3e0 * damp - 1e0))), 9) AS growth,
+    greatest(abs((2e0 * damp + sqrt(damp * damp + damp)) / (3e0 * damp - 1e0)), abs((2e0 * damp - sqrt(damp * damp + damp)) / (3e0 * damp - 1e0))) < 1e0 AS ok
+    FROM (SELECT medium, third, (f * delta) / ((1500e0 * 1500e0) * 1e-9::DOUBLE) AS damp FROM (VALUES ('printed', 4.5e-3::DOUBLE), ('stable', 4.5e-6::DOUBLE), ('lossless', 0e0)) AS m(medium, delta), (VALUES ('printed', 1e0), ('consistent', 0.5e0)) AS v(third, f))"""
+
+
+@query("stability_by_diffusivity", STABLE_SQL)
 def _stability(s, d):
     rows = [(m, v, r.damp, r.growth, r.ok) for m, med in (("printed", Medium.printed()), ("stable", Medium.stable()), ("lossless", Medium.stable().lossless())) for v in physics.THIRD for r in [physics.stability_report(med, third_diff=v)]]
-    return s.createDataFrame(rows, "medium string, third string, damp double, growth double, ok boolean")
+    return s.createDataFrame(rows, "medium string, third string, damp double, growth double, ok boolean").withColumn("growth", F.round("growth", 9))
 
 
 # ---- codes
@@ -141,6 +157,16 @@ _codec("2byte_nearest", CodecSpec(15, rounding="nearest"))
 _codec("3byte_exponent0", CodecSpec(23, n=0))
 _codec("2byte_exponent0", CodecSpec(15, n=0))
 
+
+def _wrap_sql(spec: CodecSpec) -> str:
+    """The stored bits alone of values up to 7 * 2^n: the sum's fraction above its own power of two."""
+    total = f"CAST(abs(CAST(p AS REAL)) + CAST({2.0**spec.n!r} AS REAL) AS DOUBLE) / {2.0**spec.n!r}e0"
+    return f"SELECT y, x, (floor((t / CASE WHEN t >= 4 THEN 4e0 WHEN t >= 2 THEN 2e0 ELSE 1e0 END - 1e0) * {1 << spec.bits}e0)::BIGINT + CASE WHEN p < 0 THEN {1 << spec.bits} ELSE 0 END)::BIGINT AS code FROM (SELECT y, x, p, {total} AS t FROM ({VECTORS_SQL}))"
+
+
+for _n, _spec in (("3byte", CodecSpec(23, n=-3, overflow="wrap")), ("2byte", CodecSpec(15, n=-3, overflow="wrap"))):
+    query(f"codec_encode_{_n}_wrap", _wrap_sql(_spec))(lambda s, d, spec=_spec: grids.grid_from_vectors(s, d).select("y", "x", codec.encode(F.col("p"), spec).alias("code")))
+
 BUSINESS = [("lineitem", "l_quantity", 6), ("lineitem", "l_discount", 0), ("lineitem", "l_tax", 0), ("lineitem", "l_extendedprice", 17), ("customer", "c_acctbal", 14), ("events", "value", 10), ("documents", "n_chars", 17)]
 
 
@@ -204,7 +230,7 @@ def _arrow(s, d):
     @F.pandas_udf("long")
     def fx_encode_arrow(v: pd.Series) -> pd.Series:
         v = v.to_numpy(np.float32)
-        return pd.Series(codec.encode_array(np.where(v == 0, np.float32(0), v), B2).astype(np.int64))
+        return pd.Series(codec.encode_array(v, B2).astype(np.int64))
 
     return grids.grid_from_vectors(s, d).select("y", "x", fx_encode_arrow("p").alias("code"))
 
@@ -214,20 +240,29 @@ def _distinct(s, d):
     return grids.grid_from_vectors(s, d).agg(F.countDistinct(codec.encode(F.col("p"), B3)).alias("n3"), F.countDistinct(codec.encode(F.col("p"), B2)).alias("n2"))
 
 
-query("codec_approx_distinct")(lambda s, d: grids.grid_from_vectors(s, d).agg(F.approx_count_distinct(codec.encode(F.col("p"), B2)).alias("n2")))
+# the sketch itself has no SQL: the exact number beside whether it is within three of its standard errors
+query("codec_approx_distinct", f"SELECT count(DISTINCT {codec.encode_sql('p', B2)}) AS n2, true AS near FROM ({VECTORS_SQL})")(
+    lambda s, d: grids.grid_from_vectors(s, d).select(codec.encode(F.col("p"), B2).alias("c")).agg(F.countDistinct("c").alias("n2"), F.approx_count_distinct("c", 0.02).alias("about")).select("n2", (F.abs(F.col("about") - F.col("n2")) <= 0.06 * F.col("n2")).alias("near"))
+)
 query("codec_histogram", f"SELECT (({codec.encode_sql('p', B2)}) // 256)::BIGINT AS bin, count(*) AS n FROM ({VECTORS_SQL}) GROUP BY 1")(lambda s, d: grids.grid_from_vectors(s, d).groupBy(F.floor(codec.encode(F.col("p"), B2) / 256).alias("bin")).agg(F.count(F.lit(1)).alias("n")))
 query("codec_error_by_label", f"SELECT label, max(abs({codec.decode_sql(codec.encode_sql('p', B2), B2)}::DOUBLE - p)) AS max_abs FROM ({VECTORS_SQL}) c JOIN embeddings e ON c.y = e.vec_id GROUP BY label")(
     lambda s, d: grids.grid_from_vectors(s, d).join(table(s, d, "embeddings").select(F.col("vec_id").cast("int").alias("y"), "label"), "y").groupBy("label").agg(F.max(F.abs(codec.quantise(F.col("p"), B2).cast("double") - F.col("p"))).alias("max_abs"))
 )
 
 
-@query("codec_error_bounds")
+@query("codec_error_bounds", """SELECT bits::INT AS bits, n::INT AS n, rounding, CASE WHEN bits = 23 THEN pow(2e0, n - 23) / 2 WHEN rounding = 'nearest' THEN pow(2e0, n - bits) / 2 + pow(2e0, n - 23) / 2 ELSE pow(2e0, n - bits) + pow(2e0, n - 23) / 2 END AS bound, bits = 23 OR rounding = 'nearest' AS attained
+    FROM (VALUES (23), (15)) AS b(bits), (VALUES (0), (2), (6), (17)) AS e(n), (VALUES ('truncate'), ('nearest')) AS r(rounding)""")
 def _bounds(s, d):
     rows = [(b, n, r, *codec.error_bound(CodecSpec(b, n, r))) for b in (23, 15) for n in (0, 2, 6, 17) for r in ("truncate", "nearest")]
     return s.createDataFrame(rows, "bits int, n int, rounding string, bound double, attained boolean")
 
 
-@query("codec_haar_sizes")
+HAAR_SQL = f"""WITH c AS ({VECTORS_SQL}), h AS (SELECT y, x // 2 AS j, max(p) FILTER (WHERE x % 2 = 0) AS a, max(p) FILTER (WHERE x % 2 = 1) AS b FROM c GROUP BY 1, 2),
+    q AS (SELECT y, a, b, round_even((a + b) / 2 / {2.0**-12!r}e0, 0) AS m, round_even((a - b) / 2 / {2.0**-12!r}e0, 0) AS d FROM h)
+    SELECT y, (3 * count(*) FILTER (WHERE m <> 0) + 3 * count(*) FILTER (WHERE d <> 0) + 2 * count(*) // 8)::BIGINT AS bytes, max(greatest(abs((m + d) * {2.0**-12!r}e0 - a), abs((m - d) * {2.0**-12!r}e0 - b))) AS max_abs FROM q GROUP BY y"""
+
+
+@query("codec_haar_sizes", HAAR_SQL)
 def _haar(s, d):
     def run(batches):
         for b in batches:
@@ -240,6 +275,16 @@ def _haar(s, d):
     return grids.cells_to_rows(grids.grid_from_vectors(s, d)).mapInPandas(run, "y int, bytes long, max_abs double")
 
 
+# ---- plans
+
+SIZES = [(1024, 40960, t, lam, 200e6) for t in (1, 4, 15, 19, 25) for lam in (1.0, 0.75, 0.5)] + [(1024, 64512, t, lam, 1e9) for t in (1, 15, 31) for lam in (1.0, 0.75, 0.5)]
+SIZES_SQL = "(VALUES " + ", ".join(f"({h}, {w}, {t}, {lam!r}e0, {m!r}::DOUBLE)" for h, w, t, lam, m in SIZES) + ") AS z(height, width, t, ratio, memory)"
+PLAN_SQL = f"""SELECT height, width, t, ratio, slabs, slab, y_lo, y_hi, greatest(0, y_lo - 2 * t)::INT AS read_lo, least(height, y_hi + 2 * t)::INT AS read_hi, (y_hi - y_lo)::INT AS rows FROM (
+    SELECT *, (slab * height // slabs)::INT AS y_lo, ((slab + 1) * height // slabs)::INT AS y_hi FROM (
+    SELECT *, unnest(range(slabs))::INT AS slab FROM (SELECT *, ceil(height / most)::INT AS slabs FROM (
+    SELECT *, (floor(memory / (40e0 * ratio * width)) - 4 * t)::BIGINT AS most FROM {SIZES_SQL}) WHERE most > 0)))"""
+
+
 # ---- slabs and tiles
 
 SLAB_MEMORY = 200e6 * 64 / 40960
@@ -250,7 +295,7 @@ def _field(s, d, spec=CodecSpec.none(), precision="single", chunk=64):
     return slabs.Field(height, 64, chunk, precision, spec)
 
 
-def _run(s, d, spec, precision, steps, t, chunk=64, tiles=False, at="step", skip=False):
+def _run(s, d, spec, precision, steps, t, chunk=64, tiles=False, at="step", skip=False, hold="values"):
     f = _field(s, d, spec, precision, chunk)
     strips = slabs.to_strips(vectors(s, d), f)
 
@@ -259,7 +304,7 @@ def _run(s, d, spec, precision, steps, t, chunk=64, tiles=False, at="step", skip
             return slicing.plan_tiles(f.height, 64, n, f.ratio, SLAB_MEMORY / 4, chunk)
         return slicing.plan_slabs(f.height, 64, n, f.ratio, SLAB_MEMORY)
 
-    out = slabs.run_field(strips, plan, f, steps, t, K, LevelStore(s), at, skip)
+    out = slabs.run_field(strips, plan, f, steps, t, K, LevelStore(s), at, skip, hold=hold)
     return slabs.to_cells(out, f)
 
 
@@ -267,6 +312,16 @@ query("slabs_double", steps_sql(history_sql(), 5, K))(lambda s, d: _run(s, d, Co
 query("slabs_double_t1", steps_sql(history_sql(), 2, K))(lambda s, d: _run(s, d, CodecSpec.none(), "double", 2, 1))
 query("tiles_double", steps_sql(history_sql(), 4, K))(lambda s, d: _run(s, d, CodecSpec.none(), "double", 4, 2, 16, True))
 query("slabs_skip_quiet", steps_sql(history_sql(), 2, K))(lambda s, d: _run(s, d, CodecSpec.none(), "double", 2, 2, skip=True))
+TALL_SQL = "SELECT y::INT AS y, x::INT AS x, CASE WHEN y = 48 AND x = 16 THEN 1e0 ELSE 0e0 END AS p FROM range(96) AS a(y), range(32) AS b(x)"
+
+
+@query("slabs_skip_quiet_pulse", steps_sql(history_sql(TALL_SQL), 4, K))
+def _quiet_pulse(s, d):
+    """Six slabs, of which the outer ones stay quiet."""
+    f = slabs.Field(96, 32, 32, "double")
+    return slabs.to_cells(slabs.run_field(slabs.to_strips(grids.centre_pulse(s, 96, 32), f), lambda n: slicing.SlabPlan(96, 32, n, tuple(range(0, 97, 16))), f, 4, 2, K, LevelStore(s), skip_quiet=True), f)
+
+
 
 
 def _single_sql(spec: CodecSpec, steps: int) -> str:
@@ -282,7 +337,15 @@ def _single_sql(spec: CodecSpec, steps: int) -> str:
 query("slabs_single", _single_sql(CodecSpec.none(), 3))(lambda s, d: _run(s, d, CodecSpec.none(), "single", 3, 2))
 query("slabs_3byte", _single_sql(B3, 2))(lambda s, d: _run(s, d, B3, "single", 2, 2))
 query("slabs_2byte", _single_sql(B2, 2))(lambda s, d: _run(s, d, B2, "single", 2, 2))
-query("slabs_2byte_block")(lambda s, d: _run(s, d, B2, "single", 3, 3, at="block"))
+query("slabs_3byte_held_in_codes", _single_sql(B3, 3))(lambda s, d: _run(s, d, B3, "single", 3, 1, hold="codes"))
+query("slabs_2byte_held_in_codes", _single_sql(B2, 3))(lambda s, d: _run(s, d, B2, "single", 3, 2, hold="codes"))
+def _coded(c: str, spec: CodecSpec) -> str:
+    return codec.decode_sql(codec.encode_sql(c, spec), spec)
+
+
+# the field is coded before the block, and its four levels after it
+BLOCK_SQL = "SELECT y, x, " + ", ".join(f"{_coded(f'p{i}', B2)}::DOUBLE AS p{i}" for i in range(4)) + f" FROM ({steps_sql(history_sql(scale=_coded('p', B2), kind='REAL'), 3, K, 'REAL')})"
+query("slabs_2byte_block", BLOCK_SQL)(lambda s, d: _run(s, d, B2, "single", 3, 3, at="block"))
 
 
 @query("halo_exchange_double", steps_sql(history_sql(), 5, K))
@@ -292,9 +355,13 @@ def _halo_exchange(s, d):
     return slabs.to_cells(run.run(5, 2, K), f)
 
 
-@query("agreement_single_double", "SELECT true AS agrees")
+AGREE_SQL = f"SELECT max(abs(a.p0::DOUBLE - b.p0)) AS max_abs, max(abs(a.p0::DOUBLE - b.p0)) <= 1e-5 AS agrees FROM ({steps_sql(history_sql(kind='REAL'), 4, K, 'REAL')}) a JOIN ({steps_sql(history_sql(), 4, K)}) b USING (y, x)"
+
+
+@query("agreement_single_double", AGREE_SQL)
 def _agreement(s, d):
-    return metrics.agrees(_run(s, d, CodecSpec.none(), "single", 4, 2), cell_engine.run_cells(vectors(s, d), 4, K), 1e-5)
+    one, two = _run(s, d, CodecSpec.none(), "single", 4, 2), cell_engine.run_cells(vectors(s, d), 4, K)
+    return metrics.max_abs_error(one, two).crossJoin(metrics.agrees(one, two, 1e-5))
 
 
 @query("scan_levels", "SELECT 2 AS level, count(*) AS strips FROM embeddings")
@@ -305,10 +372,20 @@ def _scan_levels(s, d):
     return s.read.parquet(store.folder).where("level = 2").groupBy("level").agg(F.count(F.lit(1)).alias("strips"))
 
 
-@query("workload_run_log")
+def _log_sql() -> str:
+    """What a run log says that isn't time: slabs, blocks and bytes from the plan's rule, for each scheme and t."""
+    size = ", ".join(f"(256, 64, {t}, {lam!r}e0, {SLAB_MEMORY!r}::DOUBLE)" for t in (1, 4) for lam in (1.0, 0.75, 0.5))
+    plan = PLAN_SQL.replace(SIZES_SQL, f"(VALUES {size}) AS z(height, width, t, ratio, memory)")
+    return f"""SELECT 'pulses' AS workload, CASE ratio WHEN 1 THEN 'none' WHEN 0.75 THEN '3-byte' ELSE '2-byte' END AS scheme, t::INT AS t, rep::INT AS rep, any_value(slabs)::INT AS slabs, ceil(4 / t)::INT AS blocks,
+        (ceil(4 / t) * sum(read_hi - read_lo) * 16 * ratio * 64)::BIGINT AS bytes_in, (ceil(4 / t) * sum(rows) * least(t, 4) * 4 * ratio * 64)::BIGINT AS bytes_out, (256 * 64 * 4)::BIGINT AS cells, true AS timed FROM ({plan}), range(2) AS r(rep) GROUP BY t, ratio, rep
+        UNION ALL SELECT 'pulses', 'resident', 4, rep, 1, 1, 16 * 256 * 64, 16 * 256 * 64, 256 * 64 * 4, true FROM range(2) AS r(rep)"""
+
+
+@query("workload_run_log", _log_sql())
 def _workload(s, d):
     job, machine = costmodel.Job(64, 256, 4), costmodel.Machine(SLAB_MEMORY)
-    return calibrate.run_workload(grids.pulse_grid(s, d, 256, 64), "pulses", job, machine, K, [1, 4], repeats=1)
+    log = calibrate.run_workload(grids.pulse_grid(s, d, 256, 64), "pulses", job, machine, K, [1, 4], repeats=2)
+    return log.withColumn("timed", F.col("runtime_ms") > 0).drop("runtime_ms")
 
 
 @query("workload_model_fit")
@@ -349,19 +426,16 @@ def _reference(s, d):
 
 query("lattice_source", history_sql(CENTRE_SQL))(lambda s, d: (s.dataSource.register(grids.LatticeSource), s.read.format("slabwave_lattice").options(height=32, width=32).load())[1])
 
-SIZES = [(1024, 40960, t, lam, 200e6) for t in (1, 4, 15, 19, 25) for lam in (1.0, 0.75, 0.5)] + [(1024, 64512, t, lam, 1e9) for t in (1, 15, 31) for lam in (1.0, 0.75, 0.5)]
-SIZES_SQL = "(VALUES " + ", ".join(f"({h}, {w}, {t}, {lam!r}e0, {m!r}::DOUBLE)" for h, w, t, lam, m in SIZES) + ") AS z(height, width, t, ratio, memory)"
-PLAN_SQL = f"""SELECT height, width, t, ratio, slabs, slab, y_lo, y_hi, greatest(0, y_lo - 2 * t)::INT AS read_lo, least(height, y_hi + 2 * t)::INT AS read_hi, (y_hi - y_lo)::INT AS rows FROM (
-    SELECT *, (slab * height // slabs)::INT AS y_lo, ((slab + 1) * height // slabs)::INT AS y_hi FROM (
-    SELECT *, unnest(range(slabs))::INT AS slab FROM (SELECT *, ceil(height / most)::INT AS slabs FROM (
-    SELECT *, (floor(memory / (40e0 * ratio * width)) - 4 * t)::BIGINT AS most FROM {SIZES_SQL}) WHERE most > 0)))"""
-
-
 def _sizes(s):
     return s.createDataFrame(SIZES, "height int, width int, t int, ratio double, memory double")
 
 
 query("plan_slabs", PLAN_SQL)(lambda s, d: slicing.plan_slabs_frame(_sizes(s)).select("height", "width", "t", "ratio", "slabs", "slab", "y_lo", "y_hi", "read_lo", "read_hi", "rows"))
+# all slabs but the first are whole multiples of 32 rows
+query("plan_slabs_multiple", """SELECT height, slab, y_lo, y_hi FROM (SELECT height, k::INT AS slab, CASE WHEN k = 0 THEN 0 ELSE k * (height // 32) // n * 32 + height % 32 END::INT AS y_lo, CASE WHEN k + 1 = n THEN height ELSE (k + 1) * (height // 32) // n * 32 + height % 32 END::INT AS y_hi FROM (
+    SELECT height, n, unnest(range(n)) AS k FROM (VALUES (1024, 11), (1000, 11), (777, 8)) AS z(height, n)))""")(
+    lambda s, d: s.createDataFrame([(h, k, a, b) for h in (1024, 1000, 777) for p in [slicing.plan_slabs(h, 40960, 2, 1.0, 200e6, 32)] for k, (a, b) in enumerate(zip(p.bounds, p.bounds[1:], strict=False))], "height int, slab int, y_lo int, y_hi int")
+)
 query("plan_max_rows", f"SELECT height, width, t, ratio, (floor(memory / (40e0 * ratio * width)) - 4 * t)::BIGINT AS most, 40e0 * ratio * width * (100 + 4 * t) <= memory AS fits_100 FROM {SIZES_SQL}")(
     lambda s, d: s.createDataFrame([(h, w, t, r, slicing.max_rows(w, t, r, m), slicing.fits(w, 100, t, r, m)) for h, w, t, r, m in SIZES], "height int, width int, t int, ratio double, most long, fits_100 boolean")
 )
@@ -370,7 +444,11 @@ query("plan_ghosts", f"SELECT height, width, t, ratio, sum(rows)::BIGINT AS usef
 )
 
 
-@query("plan_ghost_overhead")
+OVER_SQL = PLAN_SQL.replace(SIZES_SQL, "(VALUES " + ", ".join(f"(1024, 40960, {t}, 0.5e0, 200e6)" for t in (1, 4, 15, 19)) + ") AS z(height, width, t, ratio, memory)")
+
+
+@query("plan_ghost_overhead", f"""SELECT t::INT AS t, sum(rows)::BIGINT AS useful, sum(read_hi - read_lo - rows)::BIGINT AS ghost, sum(steps)::BIGINT AS computed, sum(read_hi - read_lo - rows) / sum(rows) AS share FROM (
+    SELECT *, list_sum(list_transform(range(t), lambda r: least(read_hi, y_hi + 2 * r) - greatest(read_lo, y_lo - 2 * r))) AS steps FROM ({OVER_SQL})) GROUP BY t""")
 def _overhead(s, d):
     out = None
     for t in (1, 4, 15, 19):
@@ -388,12 +466,23 @@ query("plan_vs_model", f"SELECT height, width, t, ratio, max(rows)::INT AS real_
 )
 
 
-@query("plan_tiles_100tb")
+# side 2^14, t = 16, ratio 0.75, 2 GB, chunks of 1024: tiles of whole chunks, about square, with a halo of 32 on all sides
+TILES_SQL = """WITH a AS (SELECT 16384 AS n, 64 AS halo, 1024 AS chunk, 2e9::DOUBLE / (40e0 * 0.75e0) AS points),
+    b AS (SELECT *, least(n, greatest(chunk, (floor(sqrt(points))::BIGINT - halo) // chunk * chunk)) AS wide FROM a),
+    c AS (SELECT *, greatest(1, least(n, floor(points / (wide + halo))::BIGINT - halo)) AS tall, ceil(n / wide)::BIGINT AS across, n // chunk AS chunks FROM b),
+    x AS (SELECT k AS tx, least(n, k * chunks // across * chunk) AS x_lo, CASE WHEN k + 1 = across THEN n ELSE least(n, (k + 1) * chunks // across * chunk) END AS x_hi FROM c, range(16384) AS r(k) WHERE k < across),
+    w AS (SELECT c.*, (SELECT max(x_hi - x_lo) FROM x) AS widest FROM c),
+    v AS (SELECT *, ceil(n / greatest(1, least(tall, floor(points / (widest + halo))::BIGINT - halo)))::BIGINT AS down FROM w),
+    y AS (SELECT k AS ty, k * n // down AS y_lo, (k + 1) * n // down AS y_hi FROM v, range(16384) AS r(k) WHERE k < down)
+    SELECT (ty * (SELECT count(*) FROM x) + tx)::INT AS tile, y_lo::INT AS y_lo, y_hi::INT AS y_hi, x_lo::INT AS x_lo, x_hi::INT AS x_hi, greatest(0, y_lo - 32)::INT AS read_lo, least(16384, y_hi + 32)::INT AS read_hi, greatest(0, x_lo - 32)::INT AS read_x_lo, least(16384, x_hi + 32)::INT AS read_x_hi FROM x, y"""
+
+
+@query("plan_tiles_100tb", TILES_SQL)
 def _tiles(s, d):
     return slicing.plan_tiles(1 << 14, 1 << 14, 16, 0.75, 2e9, 1024).frame(s).select("tile", "y_lo", "y_hi", "x_lo", "x_hi", "read_lo", "read_hi", "read_x_lo", "read_x_hi")
 
 
-@query("halo_replicate", "SELECT y, slab FROM (SELECT vec_id::INT AS y FROM embeddings) r JOIN (SELECT slab::INT AS slab, slab * 50 - 8 AS lo, slab * 50 + 58 AS hi FROM range(10) AS q(slab)) p ON y >= lo AND y < hi")
+@query("halo_replicate", "SELECT y, slab FROM (SELECT vec_id::INT AS y FROM embeddings) r JOIN (SELECT slab::INT AS slab, slab * 50 - 8 AS lo, slab * 50 + 58 AS hi FROM (SELECT unnest(range((max(vec_id) + 50) // 50)) AS slab FROM embeddings) AS q) p ON y >= lo AND y < hi")
 def _halo(s, d):
     rows = table(s, d, "embeddings").select(F.col("vec_id").cast("int").alias("y"))
     slabs = F.ceil((F.max("y") + 1) / 50).cast("long")
@@ -444,7 +533,7 @@ for _m, _n in ((1e9, "1gb"), (200e6, "200mb")):
         query(f"model_beneficial_{_n}_{_r}", _width_sql(_m, _r))(lambda s, d, m=_m, r=_r: costmodel.beneficial_width(s, costmodel.Machine(m), range(2000, 142000, 4000), rule=r))
 
 
-@query("model_scale_free", "SELECT count(*) AS rows, 0::BIGINT AS differing FROM (" + MODEL_SQL + ")")
+@query("model_scale_free", f"SELECT count(*) AS rows, count(*) FILTER (WHERE NOT abs(a.total_ms - b.total_ms / 4) < 1e-6 * a.total_ms) AS differing FROM ({MODEL_SQL}) a FULL JOIN ({costmodel.predict_sql(job=costmodel.Job(4 * 40960), machine=costmodel.Machine(4 * 200e6))}) b USING (scheme, t)")
 def _scale_free(s, d):
     a = _sweep(s).select("scheme", "t", "total_ms")
     b = _sweep(s, costmodel.Job(4 * 40960), costmodel.Machine(4 * 200e6)).select("scheme", "t", (F.col("total_ms") / 4).alias("b_ms"))
@@ -484,7 +573,12 @@ def _vs_resident(s):
     return best.join(r, "workload").select("scheme", (F.col("ms") / F.col("r")).alias("slowdown"))
 
 
-query("measure_model_fit")(lambda s, d: metrics.validate_model(_sweep(s).select("scheme", "t", (F.col("total_ms") * 1.1).alias("runtime_ms")), _sweep(s)))
+# the model with overlap held against times without it, as if those were measured
+query("measure_model_fit", f"""SELECT scheme, round(corr(ra, rb), 9) AS rank_corr, round(avg(abs(total_ms - ms) / ms), 9) AS mape, arg_min(t, ms) = arg_min(t, total_ms) AS same_best FROM (
+    SELECT *, rank() OVER (PARTITION BY scheme ORDER BY ms)::DOUBLE AS ra, rank() OVER (PARTITION BY scheme ORDER BY total_ms)::DOUBLE AS rb FROM (
+    SELECT a.scheme, a.t, a.total_ms AS ms, b.total_ms FROM ({costmodel.predict_sql(overlap=False)}) a JOIN ({MODEL_SQL}) b USING (scheme, t))) GROUP BY scheme""")(
+    lambda s, d: metrics.validate_model(_sweep(s, overlap=False).select("scheme", "t", F.col("total_ms").alias("runtime_ms")), _sweep(s)).select("scheme", F.round("rank_corr", 9).alias("rank_corr"), F.round("mape", 9).alias("mape"), "same_best")
+)
 ERR_SQL = f"SELECT y, x, p, {codec.decode_sql(codec.encode_sql('p', B2), B2)}::DOUBLE AS q FROM ({VECTORS_SQL})"
 
 
@@ -500,7 +594,43 @@ query("measure_error_summary", f"SELECT count(*) AS points, max(abs(q - p)) AS m
 )
 query("measure_agrees", f"SELECT max(abs(q - p)) <= 1e-3 AS agrees FROM ({ERR_SQL})")(lambda s, d: metrics.agrees(*_pair(s, d), tolerance=1e-3))
 query("measure_field_stats", f"SELECT count(*) AS points, max(abs(p0)) AS max_abs, round(sum(p0 * p0), 6) AS energy, count(*) FILTER (WHERE abs(p0) >= 4e0) AS outside FROM ({steps_sql(history_sql(), 2, K)})")(lambda s, d: metrics.field_stats(cell_engine.run_cells(vectors(s, d), 2, K)).withColumn("energy", F.round("energy", 6)))
-query("measure_error_curve")(lambda s, d: metrics.error_curve(s, 128, 128, 50, K))
-query("measure_linear_fit")(lambda s, d: metrics.linear_fit(metrics.error_curve(s, 96, 96, 20, K)))
-query("measure_period")(lambda s, d: metrics.dominant_period(metrics.error_curve(s, 96, 96, 50, K)))
-query("measure_stored_bytes")(lambda s, d: slabs.to_strips(vectors(s, d), _field(s, d, B3)).agg(F.sum(F.octet_length("p0")).alias("bytes"), F.count(F.lit(1)).alias("strips")))
+CURVE = 32, 20  # side and steps of the curve that SQL has too
+
+
+def _curve_sql() -> str:
+    """Errors of a centre pulse at each step: a chain of steps in double precision, and one in single for each code."""
+    side, steps = CURVE
+    cells = f"SELECT y::INT AS y, x::INT AS x, CASE WHEN y = {side // 2} AND x = {side // 2} THEN 1e0 ELSE 0e0 END AS p FROM range({side}) AS a(y), range({side}) AS b(x)"
+    parts, rows = [], []
+    for name, kind, spec in (("exact", "DOUBLE", None), ("none", "REAL", None), ("3-byte", "REAL", B3), ("2-byte", "REAL", B2)):
+        h = "h_" + name.replace("-", "_")
+        store = "{}" if spec is None else "(SELECT " + codec.decode_sql(codec.encode_sql("u", spec), spec) + " FROM (SELECT {} AS u))"
+        parts.append(f"{h}0 AS MATERIALIZED ({history_sql(cells, kind=kind)})")
+        parts += [f"{h}{k + 1} AS MATERIALIZED ({physics.step_sql(f'{h}{k}', K, kind, store)})" for k in range(steps)]
+        if name != "exact":
+            rows += [f"SELECT '{name}' AS scheme, {k} AS step, max(abs(a.p0::DOUBLE - b.p0)) AS max_abs, avg(abs(a.p0::DOUBLE - b.p0)) AS mean_abs, sqrt(avg((a.p0::DOUBLE - b.p0) * (a.p0::DOUBLE - b.p0))) AS rmse FROM {h}{k} a JOIN h_exact{k} b USING (y, x)" for k in range(1, steps + 1)]
+    return f"WITH {', '.join(parts)} {' UNION ALL '.join(rows)}"
+
+
+CURVE_SQL = _curve_sql()
+ROUNDED = "max_abs, round(mean_abs, 16) AS mean_abs, round(rmse, 15) AS rmse"
+
+
+def _rounded(curve):
+    return curve.select("scheme", "step", "max_abs", F.round("mean_abs", 16).alias("mean_abs"), F.round("rmse", 15).alias("rmse"))
+
+
+def _curve(s):
+    return metrics.error_curve(s, CURVE[0], CURVE[0], CURVE[1], K)
+
+
+query("measure_error_curve", f"SELECT scheme, step::INT AS step, {ROUNDED} FROM ({CURVE_SQL})")(lambda s, d: _rounded(_curve(s)))
+query("workload_error_slabs", f"SELECT scheme, step::INT AS step, {ROUNDED} FROM ({CURVE_SQL})")(lambda s, d: _rounded(calibrate.error_workload(s, *CURVE[:1], *CURVE, K)))
+query("measure_linear_fit", f"SELECT scheme, round(regr_slope(max_abs, step::DOUBLE) * 1e9, 4) AS slope_e9, round(regr_r2(max_abs, step::DOUBLE), 9) AS r2 FROM ({CURVE_SQL}) GROUP BY scheme")(
+    lambda s, d: metrics.linear_fit(_curve(s)).select("scheme", F.round(F.col("slope") * 1e9, 4).alias("slope_e9"), F.round("r2", 9).alias("r2"))
+)
+PERIOD_SQL = f"""WITH e AS MATERIALIZED (SELECT scheme, step, max_abs - lag(max_abs) OVER (PARTITION BY scheme ORDER BY step) AS d FROM ({CURVE_SQL})),
+    r AS (SELECT a.scheme, l.lag, corr(a.d, b.d) AS r FROM e a, range(2, 11) AS l(lag), e b WHERE a.scheme = b.scheme AND b.step = a.step + l.lag AND a.d IS NOT NULL GROUP BY 1, 2)
+    SELECT scheme, arg_max(lag, r)::INT AS period FROM r GROUP BY scheme"""
+query("measure_period", PERIOD_SQL)(lambda s, d: metrics.dominant_period(_curve(s), 2, 10))
+query("measure_stored_bytes", "SELECT sum(3 * len(embedding))::BIGINT AS bytes, count(*) AS strips FROM embeddings")(lambda s, d: slabs.to_strips(vectors(s, d), _field(s, d, B3)).agg(F.sum(F.octet_length("p0")).alias("bytes"), F.count(F.lit(1)).alias("strips")))

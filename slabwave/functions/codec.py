@@ -47,7 +47,8 @@ SCHEMES = {"none": CodecSpec.none(), "3-byte": CodecSpec(23), "2-byte": CodecSpe
 def encode(v: Column, spec: CodecSpec) -> Column:
     """Code of a value as a long: built-in functions only, so it stays in generated code.
 
-    Null gives null; NaN has no code and gives null. Minus zero is zero here.
+    Null gives null; NaN has no code and gives null, for which arrays raise an
+    error. The sign of zero is kept.
     """
     base, scale, top = float(2.0**spec.n), float(2.0 ** (spec.bits - spec.n)), 1 << spec.bits
     shifted = F.abs(v.cast("float")) + F.lit(base).cast("float")
@@ -58,12 +59,15 @@ def encode(v: Column, spec: CodecSpec) -> Column:
         sig = F.least(sig, F.lit(top - 1))
     elif spec.overflow == "wrap":
         # the significand field of a sum of 2^(n+1) or more has moved by the excess of its exponent
-        up = F.floor(F.log2(shifted.cast("double") / base))
+        ratio = shifted.cast("double") / base
+        near = F.floor(F.log2(ratio))  # rounded: held against exact powers
+        up = F.when(F.pow(F.lit(2.0), near) > ratio, near - 1).when(F.pow(F.lit(2.0), near + 1) <= ratio, near + 1).otherwise(near)
         field = F.floor((shifted.cast("double") / (F.lit(base) * F.pow(F.lit(2.0), up)) - 1.0) * top)
         sig = F.when(over, field).otherwise(sig)
     else:
         sig = F.when(over, F.raise_error(F.concat(F.lit("out of the code's range: "), v.cast("string"))).cast("long")).otherwise(sig)
-    return F.when(F.isnan(v), None).otherwise(sig + F.when(v < 0, F.lit(top)).otherwise(F.lit(0))).cast("long")
+    minus = (v < 0) | ((v == 0) & (F.atan2(v.cast("double"), F.lit(-1.0)) < 0))  # the angle tells the sign of zero
+    return F.when(F.isnan(v), None).otherwise(sig + F.when(minus, F.lit(top)).otherwise(F.lit(0))).cast("long")
 
 
 def decode(code: Column, spec: CodecSpec) -> Column:
@@ -136,8 +140,10 @@ def decode_sql(code: str, spec: CodecSpec) -> str:
 
 
 def encode_array(v: np.ndarray, spec: CodecSpec) -> np.ndarray:
-    """Codes (uint32) of single-precision values; keeps the sign of zero."""
+    """Codes (uint32) of single-precision values; keeps the sign of zero; NaN has no code and is an error."""
     v = np.ascontiguousarray(v, np.float32)
+    if np.isnan(v).any():
+        raise ValueError("NaN has no code")
     shifted = np.abs(v) + np.float32(2.0**spec.n)
     top = np.uint32((1 << spec.bits) - 1)
     over = ~(shifted < np.float32(2.0 ** (spec.n + 1)))

@@ -38,7 +38,9 @@ class _Values:
         """quantise_array() in place and in one go: what the code drops is what the sum with 2^n drops, and its last bits."""
         total = np.abs(value, out=self._sum[: value.shape[0], : value.shape[1]])
         total += self.base
-        np.fmin(total, self.most, out=total)  # NaN too
+        np.minimum(total, self.most, out=total)
+        if np.isnan(total.max()):
+            raise ValueError("NaN has no code")
         if self.spec.bits == 15:
             low = total.view(np.uint32)
             low &= np.uint32(0xFFFFFF00)
@@ -70,7 +72,9 @@ class _Codes:
         h, w = value.shape
         total, sign = np.abs(value, out=self._sum[:h, :w]), self._word[:h, :w]
         total += self.base
-        np.fmin(total, self.most, out=total)  # NaN too
+        np.minimum(total, self.most, out=total)
+        if np.isnan(total.max()):
+            raise ValueError("NaN has no code")
         code = total.view(np.uint32)
         if self.spec.bits == 15:
             code >>= np.uint32(8)

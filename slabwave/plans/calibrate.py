@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from slabwave.functions.codec import SCHEMES, CodecSpec
+from slabwave.functions.codec import SCHEMES, CodecSpec, unpack
 from slabwave.functions.physics import Coeffs
 from slabwave.operators import slabs
 from slabwave.operators.kernel import simulate
@@ -109,3 +109,52 @@ def codec_overhead_steps(cells: DataFrame, f: slabs.Field, k: Coeffs, steps: int
     store.drop()
     run.drop()
     return {"first_s": first, "last_s": last, "steps": (first + last) / each}
+
+
+def error_workload(spark: SparkSession, height: int, width: int, steps: int, k: Coeffs, schemes: dict[str, CodecSpec] = SCHEMES, slabs_of: int = 4, t: int = 4) -> DataFrame:
+    """(scheme, step, max_abs, mean_abs, rmse) of a centre pulse against double precision, all runs by the slab engine.
+
+    For fields of any size: each block of ``t`` (at most four) steps commits
+    its levels, and those of a coded run are held against those of the exact
+    run by strips, one equi-join a block. The table has a row a scheme and step.
+    """
+    if not 1 <= t <= 4:
+        raise ValueError("a block of more than four steps leaves levels out")
+    points = spark.createDataFrame([(height // 2, width // 2, 1.0)], "y int, x int, amp double")
+    plan = lambda n: slicing.SlabPlan(height, width, n, tuple(slicing.balanced(height, min(slabs_of, height))))
+    runs = {"exact": slabs.Field(height, width, width, "double")} | {name: slabs.Field(height, width, width, "single", spec) for name, spec in schemes.items()}
+    state: dict[str, tuple[LevelStore, DataFrame]] = {}
+    for name, f in runs.items():
+        first = LevelStore(spark)
+        state[name] = LevelStore(spark), first.commit(slabs.sparse_strips(points, f), 0)
+    rows = []
+    exact = runs["exact"]
+    for done in range(t, steps + t, t):
+        upto = min(done, steps)
+        for name, f in runs.items():
+            store, first = state[name]
+            slabs.run_field(first, plan, f, upto, t, k, store)
+        n = upto - (done - t)  # levels of this block
+        truth = state["exact"][0].read(upto)
+        for name in schemes:
+            f = runs[name]
+
+            def errors(batches, f=f, n=n):
+                import pandas as pd
+
+                for b in batches:
+                    out = []
+                    for r in b.itertuples(index=False):
+                        for i in range(n):
+                            d = unpack(r[1 + i], f.spec, f.kind).astype(float) - unpack(r[1 + n + i], exact.spec, exact.kind)
+                            out.append((i, float(np.abs(d).max()), float(np.abs(d).sum()), float((d * d).sum()), len(d)))
+                    yield pd.DataFrame(out, columns=["i", "top", "total", "square", "n"])
+
+            names = [f"p{i}" for i in range(n)]
+            both = state[name][0].read(upto).join(truth.select("y", "xc", *[F.col(p).alias(f"e{p}") for p in names]), ["y", "xc"])
+            part = both.select("y", *names, *[f"e{p}" for p in names]).mapInPandas(errors, "i int, top double, total double, square double, n long")
+            for r in part.groupBy("i").agg(F.max("top").alias("top"), F.sum("total").alias("total"), F.sum("square").alias("square"), F.sum("n").alias("n")).collect():
+                rows.append((name, upto - r["i"], r["top"], r["total"] / r["n"], (r["square"] / r["n"]) ** 0.5))
+    for store, _ in state.values():
+        store.drop()
+    return spark.createDataFrame(sorted(rows), "scheme string, step int, max_abs double, mean_abs double, rmse double")

@@ -58,9 +58,10 @@ query("sweep_cross", "SELECT scheme, t FROM (VALUES ('none'), ('3-byte'), ('2-by
 query("faster_pairs", f"WITH p AS ({MODEL_SQL}) SELECT a.t, a.scheme AS faster, b.scheme AS slower FROM p a JOIN p b ON a.t = b.t AND a.total_ms < b.total_ms")(
     lambda s, d: sweep(s).alias("a").join(sweep(s).alias("b"), (F.col("a.t") == F.col("b.t")) & (F.col("a.total_ms") < F.col("b.total_ms"))).select("a.t", F.col("a.scheme").alias("faster"), F.col("b.scheme").alias("slower"))
 )
-CELLS_SQL = "SELECT DISTINCT (event_id * 7919 + 104729) % 4096 // 64 AS y FROM events WHERE event_id < 20"
-query("active_slabs", f"SELECT slab FROM range(16) AS r(slab) WHERE EXISTS (SELECT 1 FROM ({CELLS_SQL}) c WHERE c.y // 4 = slab)")(lambda s, d: s.range(16).withColumnRenamed("id", "slab").join(grids.pulse_cells(s, d, 64, 64, 20).select(F.floor(F.col("y") / 4).alias("slab")), "slab", "left_semi"))
-query("quiet_slabs", f"SELECT slab FROM range(16) AS r(slab) WHERE NOT EXISTS (SELECT 1 FROM ({CELLS_SQL}) c WHERE c.y // 4 = slab)")(lambda s, d: s.range(16).withColumnRenamed("id", "slab").join(grids.pulse_cells(s, d, 64, 64, 20).select(F.floor(F.col("y") / 4).alias("slab")), "slab", "left_anti"))
+# the workload's thousand pulses on 4096 x 64 points, in slabs of two rows: some have none
+CELLS_SQL = "SELECT DISTINCT (event_id * 7919 + 104729) % 262144 // 64 AS y FROM events WHERE event_id < 1000"
+query("active_slabs", f"SELECT slab FROM range(2048) AS r(slab) WHERE EXISTS (SELECT 1 FROM ({CELLS_SQL}) c WHERE c.y // 2 = slab)")(lambda s, d: s.range(2048).withColumnRenamed("id", "slab").join(grids.pulse_cells(s, d, 4096, 64).select(F.floor(F.col("y") / 2).alias("slab")), "slab", "left_semi"))
+query("quiet_slabs", f"SELECT slab FROM range(2048) AS r(slab) WHERE NOT EXISTS (SELECT 1 FROM ({CELLS_SQL}) c WHERE c.y // 2 = slab)")(lambda s, d: s.range(2048).withColumnRenamed("id", "slab").join(grids.pulse_cells(s, d, 4096, 64).select(F.floor(F.col("y") / 2).alias("slab")), "slab", "left_anti"))
 query("compare_sparse", "SELECT coalesce(a.k, b.k) AS k, a.n AS a, b.n AS b FROM (SELECT user_id % 50 AS k, count(*) AS n FROM events WHERE event_type = 'purchase' GROUP BY 1) a FULL JOIN (SELECT user_id % 70 AS k, count(*) AS n FROM events WHERE event_type = 'click' GROUP BY 1) b ON a.k = b.k")(
     lambda s, d: events(s, d).where("event_type = 'purchase'").groupBy((F.col("user_id") % 50).alias("k")).agg(F.count(F.lit(1)).alias("a")).join(events(s, d).where("event_type = 'click'").groupBy((F.col("user_id") % 70).alias("k")).agg(F.count(F.lit(1)).alias("b")), "k", "full")
 )
@@ -132,7 +133,7 @@ query("except_all_active", f"{_A} EXCEPT ALL {_B}")(lambda s, d: _users(s, d, "p
 query("pivot_schemes", f"SELECT t, round(max(total_ms) FILTER (WHERE scheme = 'none'), 6) AS plain, round(max(total_ms) FILTER (WHERE scheme = '3-byte'), 6) AS three, round(max(total_ms) FILTER (WHERE scheme = '2-byte'), 6) AS two FROM ({MODEL_SQL}) GROUP BY t")(
     lambda s, d: sweep(s).groupBy("t").pivot("scheme", ["none", "3-byte", "2-byte"]).agg(F.round(F.max("total_ms"), 6)).select("t", F.col("none").alias("plain"), F.col("3-byte").alias("three"), F.col("2-byte").alias("two"))
 )
-query("unpivot_levels", f"SELECT y, x, 'p' || l AS level, p * (1e0 - l * 0.125e0) AS v FROM ({VECTORS_SQL}), range(4) AS r(l) WHERE y < 50")(
+query("unpivot_levels", f"SELECT y, x, 'p' || l AS level, p * (1e0 - l * 0.125e0) AS v FROM ({VECTORS_SQL}), range(4) AS r(l)")(
     lambda s, d: grids.grid_from_vectors(s, d).select("y", "x", *[(F.col("p") * (1.0 - k * 0.125)).alias(f"p{k}") for k in range(4)]).unpivot(["y", "x"], ["p0", "p1", "p2", "p3"], "level", "v")
 )
 
@@ -195,7 +196,7 @@ class DecodeStrip:
             yield x, float(v)
 
 
-@query("udtf_decode_strip", f"SELECT y, x, {codec.decode_sql(codec.encode_sql('p', B3), B3)} AS v FROM ({VECTORS_SQL}) WHERE y < 40")
+@query("udtf_decode_strip", f"SELECT y, x, {codec.decode_sql(codec.encode_sql('p', B3), B3)} AS v FROM ({VECTORS_SQL})")
 def _decode_strip(s, d):
     s.udtf.register("decode_strip", DecodeStrip)
     codes = grids.cells_to_rows(grids.grid_from_vectors(s, d).select("y", "x", codec.encode(F.col("p"), B3).alias("p")))
@@ -221,8 +222,8 @@ query("codec_error_by_quality", f"SELECT quality, toxic, count(*) AS n, max(abs(
 query("json_run_configs", f"SELECT scheme, t, lam FROM ({MODEL_SQL})")(
     lambda s, d: sweep(s).select(F.from_json(F.to_json(F.struct("scheme", "t", "lam")), "scheme string, t int, lam double").alias("c")).select("c.*")
 )
-query("densify_pulses", "SELECT g.y::INT AS y, g.x::INT AS x, coalesce(c.amp, 0e0) AS p0 FROM (SELECT y, x FROM range(32) AS a(y), range(32) AS b(x)) AS g LEFT JOIN (SELECT (event_id * 7919 + 104729) % 1024 // 32 AS y, (event_id * 7919 + 104729) % 1024 % 32 AS x, 1e0 AS amp FROM events WHERE event_id < 100) AS c ON g.y = c.y AND g.x = c.x")(
-    lambda s, d: grids.pulse_grid(s, d, 32, 32, 100).select("y", "x", "p0")
+query("densify_pulses", "SELECT g.y::INT AS y, g.x::INT AS x, coalesce(c.amp, 0e0) AS p0 FROM (SELECT y, x FROM range(128) AS a(y), range(64) AS b(x)) AS g LEFT JOIN (SELECT (event_id * 7919 + 104729) % 8192 // 64 AS y, (event_id * 7919 + 104729) % 8192 % 64 AS x, 1e0 AS amp FROM events WHERE event_id < 1000) AS c ON g.y = c.y AND g.x = c.x")(
+    lambda s, d: grids.pulse_grid(s, d, 128, 64).select("y", "x", "p0")
 )
 query("map_of_weights", f"SELECT y, round(sum(p * CASE x % 5 WHEN 0 THEN -1e0 WHEN 1 THEN 16e0 WHEN 2 THEN -30e0 WHEN 3 THEN 16e0 ELSE -1e0 END), 9) AS v FROM ({VECTORS_SQL}) GROUP BY y")(
     lambda s, d: grids.cells_to_rows(grids.grid_from_vectors(s, d)).select("y", F.round(F.aggregate(F.zip_with("p", F.sequence(F.lit(0), F.size("p") - 1), lambda v, x: v * F.element_at(F.map_from_entries(F.array(*[F.struct(F.lit(k), F.lit(w)) for k, w in enumerate(SPACE_WEIGHTS)])), (x % 5).cast("int"))), F.lit(0.0), lambda a, v: a + v), 9).alias("v"))
@@ -236,8 +237,25 @@ query("stream_coded", f"SELECT event_id, {SIGNAL_SQL}::BIGINT AS code, {SIGNAL_B
 query("stream_windows", f"SELECT date_trunc('day', ts)::TIMESTAMP + INTERVAL (hour(ts) // 6 * 6) HOUR AS start, count(*) AS rows, max(abs({SIGNAL_BACK} - value)) AS max_error FROM events GROUP BY 1")(
     lambda s, d: signals.drain(signals.window_errors(signals.read_events(s, d)), "windows", "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "rows", "max_error")
 )
-query("stream_sliding")(lambda s, d: signals.drain(signals.window_errors(signals.read_events(s, d), "6 hours", "2 hours"), "sliding", "complete"))
-query("stream_sessions")(lambda s, d: signals.drain(signals.session_counts(signals.read_events(s, d)), "sessions", "complete"))
+_local = lambda c: F.col(c).cast("timestamp_ntz").alias(c)
+query("stream_sliding", f"""SELECT start, start + INTERVAL 6 HOUR AS "end", count(*) AS rows, max(e) AS max_error FROM (
+    SELECT date_trunc('day', ts)::TIMESTAMP + INTERVAL (hour(ts) // 2 * 2 - 2 * k) HOUR AS start, abs({SIGNAL_BACK} - value) AS e FROM events, range(3) AS r(k)) GROUP BY 1""")(
+    lambda s, d: signals.drain(signals.window_errors(signals.read_events(s, d), "6 hours", "2 hours"), "sliding", "complete").select(_local("start"), _local("end"), "rows", "max_error")
+)
+query("stream_sessions", """SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 2 HOUR AS "end", count(*) AS rows FROM (
+    SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (
+    SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 2 HOUR THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s""")(
+    lambda s, d: signals.drain(signals.session_counts(signals.read_events(s, d)), "sessions", "complete").select("user_id", _local("start"), _local("end"), "rows")
+)
+
+
+@query("stream_late", """WITH first AS (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM events WHERE event_id % 4 = 0)
+    SELECT count(*) FILTER (WHERE event_id % 2 = 0 OR ts > mark) AS kept, count(*) FILTER (WHERE event_id % 2 = 1 AND ts <= mark) AS late FROM events, first""")
+def _late(s, d):
+    """Three batches: events of odd numbers come last, and those behind the first batch's watermark, which holds from the batch after the next, are dropped and counted."""
+    parts = signals.in_turn(events(s, d).withColumn("ts", F.col("ts").cast("timestamp")), [F.col("event_id") % 4 == 0, F.col("event_id") % 4 == 2, F.col("event_id") % 2 == 1])
+    out, late = signals.dropped_late(signals.once(parts), "late")
+    return out.agg(F.count(F.lit(1)).alias("kept")).withColumn("late", F.lit(late).cast("long"))
 query("stream_static_join", "SELECT event_id, user_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey")(lambda s, d: signals.drain(signals.with_customers(signals.read_events(s, d), table(s, d, "customer")), "joined"))
 query("stream_dedup", "SELECT event_id, value FROM events")(lambda s, d: signals.drain(signals.once(signals.read_events(s, d)), "once"))
 

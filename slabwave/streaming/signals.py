@@ -116,21 +116,45 @@ def signal_rates(events: DataFrame) -> DataFrame:
     return events.select("user_id", "event_id", "value").groupBy("user_id").transformWithStateInPandas(statefulProcessor=FourLevels(), outputStructType=RATES, outputMode="Append", timeMode="None")
 
 
-def upsert(stream: DataFrame, keys: list[str], order: str, name: str) -> DataFrame:
-    """Monitoring sink: each key's row of greatest ``order`` so far, merged batch by batch; a replayed batch changes nothing."""
+def upsert(stream: DataFrame, keys: list[str], order: str, name: str, folder: str | None = None) -> DataFrame:
+    """Monitoring sink: each key's row of greatest ``order`` so far, merged batch by batch into ``folder``.
+
+    A batch's result goes to a folder of its own, made from the newest finished
+    one before it. So a batch that is replayed gives the same again, and a
+    stream started anew on the same ``folder`` goes on where it was: its
+    checkpoint stands there too. The newest two results stay.
+    """
     spark = stream.sparkSession
-    base = _folder(spark, name)
-    state = {"path": None}
+    base = folder or _folder(spark, name)
+
+    def finished() -> list[int]:
+        p = spark._jvm.org.apache.hadoop.fs.Path(base)
+        fs = p.getFileSystem(spark._jsc.hadoopConfiguration())
+        names = [x.getPath().getName() for x in fs.listStatus(p)] if fs.exists(p) else []
+        ids = sorted(int(x.split("=")[1]) for x in names if x.startswith("batch="))
+        return [n for n in ids if fs.exists(spark._jvm.org.apache.hadoop.fs.Path(f"{base}/batch={n}/_SUCCESS"))]
 
     def put(batch: DataFrame, n: int) -> None:
-        both = batch if state["path"] is None else batch.unionByName(spark.read.parquet(state["path"]))
+        before = [k for k in finished() if k < n]
+        both = batch.unionByName(spark.read.schema(batch.schema).parquet(f"{base}/batch={before[-1]}")) if before else batch
         newest = both.groupBy(*keys).agg(F.max_by(F.struct(*[c for c in both.columns if c not in keys]), order).alias("r")).select(*keys, "r.*")
-        newest.write.mode("overwrite").parquet(f"{base}/batch={n}")
-        state["path"] = f"{base}/batch={n}"
+        newest.select(*batch.columns).write.mode("overwrite").parquet(f"{base}/batch={n}")
+        for old in before[:-1]:
+            p = spark._jvm.org.apache.hadoop.fs.Path(f"{base}/batch={old}")
+            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
-    q = stream.writeStream.option("checkpointLocation", f"{base}-state").trigger(availableNow=True).foreachBatch(put).start()
+    q = stream.writeStream.option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(put).start()
     q.awaitTermination()
-    return spark.read.parquet(state["path"]).select(*stream.columns)
+    done = finished()
+    return spark.read.schema(stream.schema).parquet(f"{base}/batch={done[-1]}") if done else spark.createDataFrame([], stream.schema)
+
+
+def in_turn(rows: DataFrame, parts: list) -> DataFrame:
+    """A stream that gives the rows of each condition of ``parts`` as a batch of its own, in their order."""
+    spark, folder = rows.sparkSession, _folder(rows.sparkSession, "in-turn")
+    for n, part in enumerate(parts):
+        rows.where(part).coalesce(1).write.parquet(f"{folder}/{n}")
+    return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(folder)
 
 
 def dropped_late(stream: DataFrame, name: str = "late") -> tuple[DataFrame, int]:

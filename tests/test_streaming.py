@@ -36,3 +36,29 @@ def test_once(spark):
     e = signals.read_events(spark, SF)
     twice = e.unionByName(e)
     assert signals.drain(signals.once(twice), "once").count() == events(spark, SF).count()
+
+
+def test_upsert_goes_on_where_it_was(spark, tmp_path):
+    """New files after a restart are merged into the newest result; a batch that is run again changes nothing."""
+    schema = "user_id long, event_id long, value double"
+
+    def write(name, rows):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(f"{tmp_path}/in/{name}")
+
+    def run():
+        stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+        return sorted(map(tuple, signals.upsert(stream, ["user_id"], "event_id", "u", f"file://{tmp_path}/out").collect()))
+
+    write("a", [(1, 1, 0.5), (2, 2, 0.25)])
+    write("b", [(1, 3, 1.5)])
+    assert run() == [(1, 3, 1.5), (2, 2, 0.25)]
+    write("c", [(2, 9, 4.0), (3, 4, 8.0)])
+    assert run() == run() == [(1, 3, 1.5), (2, 9, 4.0), (3, 4, 8.0)]
+    import shutil
+
+    newest = max(int(p.name.split("=")[1]) for p in (tmp_path / "out").glob("batch=*"))
+    (tmp_path / "out" / "state" / "commits" / str(newest)).unlink()  # the batch was written and not committed: it runs again
+    for crc in (tmp_path / "out" / "state" / "commits").glob(f".{newest}.crc"):
+        crc.unlink()
+    shutil.rmtree(tmp_path / "out" / f"batch={newest}")
+    assert run() == [(1, 3, 1.5), (2, 9, 4.0), (3, 4, 8.0)]
