@@ -179,7 +179,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     named = s.table(named.groupBy("_id").agg(F.max("_y").alias("_y")).orderBy(F.xxhash64("_id"), "_id").limit(sample), "labelled")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small_slices(batches, 32):
             words = [tokens(t) for t in b.column(2).to_pylist()]
             own = [{*bins(w)} for w in words]
             other = [[{*bins(o)} for o in swapped(w)] for w in words]
@@ -198,7 +198,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
             x = x.flatten() if deep else x
             return x.flatten().to_numpy(), np.diff(x.offsets.to_numpy()).astype(np.int64)
 
-        m = fit(listed("own", False), listed("plus", True), listed("minus", True), whole["y"].to_numpy(), **options)
+        parts = listed("own", False), listed("plus", True), listed("minus", True), whole["y"].to_numpy()
+        del whole
+        m = fit(*parts, **options)
         yield pa.RecordBatch.from_arrays([pa.array([m.bias]), pa.array([list(m.weights)], pa.list_(pa.int32())), pa.array([list(m.weights.values())], pa.list_(pa.float64()))], names=["bias", "bins", "weights"])
 
     text = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
