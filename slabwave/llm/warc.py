@@ -1,4 +1,4 @@
-"""WARC archives of pages and their capture index, merged from locally sorted runs."""
+"""WARC archives of pages, each record compressed on its own, and their capture index, merged from locally sorted runs."""
 
 from __future__ import annotations
 
@@ -28,65 +28,107 @@ def base32_of_hex(digest: Column) -> Column:
     return F.translate(F.concat(*parts), "0123456789ABCDEFGHIJKLMNOPQRSTUV", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567")
 
 
-def payload_digests(pages: DataFrame, body_col: str = "html", id_col: str = "page_id") -> DataFrame:
-    """(_id, _sha, _n): SHA-1 and size of each payload in UTF-8; a null payload is empty."""
+def clean_url(url_col: str) -> Column:
+    return F.regexp_replace(F.regexp_replace(F.col(url_col).cast("string"), "\r", "%0D"), "\n", "%0A")
+
+
+def capture_time(id_col: str, time_col: str | None) -> Column:
+    when = F.col(time_col).cast("timestamp") if time_col else F.timestamp_seconds(F.lit(1704067200) + F.pmod(F.coalesce(F.col(id_col).cast("long"), F.lit(0)), F.lit(1 << 33)))
+    return F.date_format(when, "yyyy-MM-dd'T'HH:mm:ss'Z'")
+
+
+def payload_digests(pages: DataFrame, body_col: str = "html", id_col: str = "page_id", url_col: str = "url", time_col: str | None = None) -> DataFrame:
+    """(_id, _url, _when, _sha, _n): SHA-1 and size of each payload in UTF-8; a null payload is empty."""
     body = F.coalesce(F.col(body_col), F.lit("")).cast("binary")
-    return pages.select(F.col(id_col).cast("long").alias("_id"), F.sha1(body).alias("_sha"), F.octet_length(body).cast("long").alias("_n"))
+    return pages.select(F.col(id_col).cast("long").alias("_id"), clean_url(url_col).alias("_url"), capture_time(id_col, time_col).alias("_when"), F.sha1(body).alias("_sha"), F.octet_length(body).cast("long").alias("_n"))
 
 
 def capture_records(pages: DataFrame, digests: DataFrame, id_col: str = "page_id", url_col: str = "url", body_col: str = "html", time_col: str | None = None, least: int = 0) -> DataFrame:
-    """(record string): one WARC record for each row, without the blank lines that end it.
+    """(_n long, record string): one WARC record for each row, and its payload's size.
 
     Of rows whose UTF-8 payloads are equal and of ``least`` bytes at least, the
-    one with the largest id is a response and the others revisit it; a null
-    payload is empty; ids that are null come before all others; rows that
-    repeat an id and a payload are captures of the same rank, so both are
-    responses. Without ``time_col`` a capture's time is its id in seconds of
-    2024 on.
+    one with the largest id is a response and the others revisit it, with the
+    response's URL and date in the standard fields and its id in one of our
+    own; a null payload is empty; ids that are null come before all others;
+    rows that repeat an id and a payload are captures of the same rank, so both
+    are responses. Without ``time_col`` a capture's time is its id in seconds
+    of 2024 on. Each record has a name of its own.
     """
     s = Scratch(pages.sparkSession)
     body = F.coalesce(F.col(body_col), F.lit(""))
-    when = F.col(time_col).cast("timestamp") if time_col else F.timestamp_seconds(F.lit(1704067200) + F.pmod(F.coalesce(F.col(id_col).cast("long"), F.lit(0)), F.lit(1 << 33)))
-    rows = pages.select(F.col(id_col).cast("long").alias("_id"), F.col(url_col).cast("string").alias("_url"), F.date_format(when, "yyyy-MM-dd'T'HH:mm:ss'Z'").alias("_when"), body.alias("_body"))
+    rows = pages.select(F.col(id_col).cast("long").alias("_id"), clean_url(url_col).alias("_url"), capture_time(id_col, time_col).alias("_when"), body.alias("_body"))
     rows = rows.withColumn("_sha", F.sha1(F.col("_body").cast("binary"))).withColumn("_n", F.octet_length("_body").cast("long"))
-    # only payloads that two rows share have a leader; ids and digests are all that this gathers
-    leaders = digests.where(F.col("_n") >= least).groupBy("_sha", "_n").agg(F.max("_id").alias("_lead"), F.count(F.lit(1)).alias("_c")).where("_c > 1").select("_sha", "_n", "_lead")
-    rows = rows.join(s.table(leaders, "leaders"), ["_sha", "_n"], "left")
+    # only payloads that two rows share have a leader; ids, URLs, times and digests are all that this gathers
+    lead = F.max(F.struct("_id", "_url", "_when"))
+    leaders = digests.where(F.col("_n") >= least).groupBy("_sha", "_n").agg(lead.alias("_first"), F.count(F.lit(1)).alias("_c")).where("_c > 1").select("_sha", "_n", "_first")
+    rows = rows.join(s.table(leaders, "leaders"), ["_sha", "_n"], "left").withColumn("_lead", F.col("_first._id"))
     again = F.col("_lead").isNotNull() & ~F.col("_lead").eqNullSafe(F.col("_id"))
 
     def field(name: str, value: Column) -> Column:
         return F.when(value.isNotNull(), F.concat(F.lit(f"{name}: "), value, F.lit("\r\n"))).otherwise("")
 
     block = F.when(again, F.lit("")).otherwise(F.concat(F.lit(HTTP), F.col("_n").cast("string"), F.lit(END), F.col("_body")))
-    name = F.sha1(F.concat_ws(" ", F.coalesce(F.col("_id").cast("string"), F.lit("-")), F.coalesce("_when", F.lit("-")), F.coalesce("_url", F.lit("-"))).cast("binary"))
+    name = F.sha1(F.concat_ws(" ", F.coalesce(F.col("_id").cast("string"), F.lit("-")), F.coalesce("_when", F.lit("-")), F.coalesce("_url", F.lit("-")), F.monotonically_increasing_id().cast("string")).cast("binary"))
     uuid = F.concat_ws("-", *[F.substring(name, a, n) for a, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))])
-    clean_url = F.regexp_replace(F.regexp_replace("_url", "\r", "%0D"), "\n", "%0A")
+    refers = F.concat(F.lit(f"WARC-Profile: {PROFILE}\r\n"), field("WARC-Refers-To-Target-URI", F.col("_first._url")), field("WARC-Refers-To-Date", F.col("_first._when")), field("WARC-Refers-To-Page", F.col("_lead").cast("string")))
     head = F.concat(
         F.lit("WARC/1.1\r\nWARC-Type: "), F.when(again, "revisit").otherwise("response"), F.lit("\r\n"),
         field("WARC-Record-ID", F.concat(F.lit("<urn:uuid:"), uuid, F.lit(">"))),
-        field("WARC-Date", F.col("_when")), field("WARC-Target-URI", clean_url),
+        field("WARC-Date", F.col("_when")), field("WARC-Target-URI", F.col("_url")),
         field("WARC-Payload-Digest", F.concat(F.lit("sha1:"), base32_of_hex(F.col("_sha")))),
         field("WARC-Payload-Length", F.col("_n").cast("string")), field("WARC-Page-ID", F.col("_id").cast("string")),
-        F.when(again, F.concat(F.lit(f"WARC-Profile: {PROFILE}\r\n"), field("WARC-Refers-To-Page", F.col("_lead").cast("string")))).otherwise(""),
-        F.lit("Content-Type: application/http; msgtype=response\r\nContent-Length: "), F.octet_length(block).cast("string"), F.lit(END), block,
+        F.when(again, refers).otherwise(""),
+        F.lit("Content-Type: application/http; msgtype=response\r\nContent-Length: "), F.octet_length(block).cast("string"), F.lit(END), block, F.lit(END),
     )
-    return rows.select(head.alias("record"))
+    return rows.select("_n", head.alias("record"))
+
+
+def packed(record: bytes) -> bytes:
+    """A record as a gzip member, which ends in a zero byte: the high byte of its size, or an empty member after it."""
+    z = zlib.compressobj(6, zlib.DEFLATED, 31)
+    out = z.compress(record) + z.flush()
+    if out[-1]:
+        z = zlib.compressobj(6, zlib.DEFLATED, 31)
+        out += z.flush()
+    return out
+
+
+#: Payloads of at most so many bytes share files; a class's files have as many records as fill ``file_bytes``.
+CLASSES = (1 << 15, 1 << 18, 1 << 21, 1 << 24)
 
 
 def write_archives(pages: DataFrame, folder: str, records_per_file: int | None = None, file_bytes: int = 64 << 20, **columns) -> None:
-    """Gzipped WARC files by Spark's own writer.
+    """Gzipped WARC files by Spark's own writer, each record a member of its own, so that an index entry is a place to read from.
 
-    A file has ``records_per_file`` records at most; by default so many that
-    payloads of the mean size fill ``file_bytes``, 2,000 at most.
+    The writer puts the byte 0 after each row: it is the last byte of each
+    member. A file has ``records_per_file`` records at most; by default pages
+    are written by classes of payload size, with as many records a file as
+    fill ``file_bytes`` at the class's upper end, so a file's payloads are
+    ``file_bytes`` at most, or one record.
     """
     s = Scratch(pages.sparkSession)
-    names = {k: v for k, v in columns.items() if k in ("id_col", "body_col")}
+    names = {k: v for k, v in columns.items() if k != "least"}
     digests = s.table(payload_digests(pages, **names), "digests")
-    if records_per_file is None:
-        mean = digests.agg(F.avg("_n").alias("m")).first()["m"] or 0
-        records_per_file = int(max(1, min(2000, file_bytes // (mean + 1))))
     records = capture_records(pages, digests, **columns)
-    records.write.option("lineSep", END).option("compression", "gzip").option("maxRecordsPerFile", records_per_file).text(folder)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for lo in range(0, len(b), 64):
+                yield pa.RecordBatch.from_arrays([pa.array([packed(x.as_buffer())[:-1] for x in b.column(0).slice(lo, 64).cast(pa.binary())], pa.binary())], names=["member"])
+
+    def write(part: DataFrame, most: int) -> None:
+        # a string of Spark is bytes: the text writer leaves them as they are
+        part.select("record").mapInArrow(run, "member binary").select(F.col("member").cast("string").alias("value")).write.mode("append").option("lineSep", "\0").option("maxRecordsPerFile", most).text(folder)
+
+    if records_per_file is not None:
+        return write(records, records_per_file)
+    place = F.lit(0)
+    for edge in CLASSES:
+        place = place + (F.col("_n") > edge).cast("int")
+    used = sorted(r["c"] for r in digests.select(place.alias("c")).distinct().collect()) or [0]
+    for c in used:
+        part = records if len(used) == 1 else records.where(place == c)
+        write(part, max(1, file_bytes // CLASSES[c]) if c < len(CLASSES) else 1)
 
 
 def url_key(url: str | None) -> str:
@@ -103,28 +145,45 @@ def url_key(url: str | None) -> str:
     return (",".join(reversed(host.split("."))) + port + ")" + (p.path or "/") + (f"?{p.query}" if p.query else "")).lower()
 
 
-def parse_archive(data: bytes) -> Iterator[tuple[dict[str, str], int, int, int, int]]:
-    """(fields, offset, length, payload's start, payload's end) of each record; lengths alone tell where one ends."""
-    at = 0
+def members(data: memoryview, chunk: int = 1 << 16) -> Iterator[tuple[int, int, bytes]]:
+    """(offset, length, bytes) of each gzip member, an empty one being part of that before it."""
+    at, held = 0, None
     while at < len(data):
-        stop = data.index(b"\r\n\r\n", at)
-        lines = data[at:stop].decode("utf-8").split("\r\n")
-        if not lines[0].startswith("WARC/"):
-            raise ValueError(f"no record at {at}")
-        fields = dict(x.split(": ", 1) for x in lines[1:])
-        block = stop + 4
-        end = block + int(fields["Content-Length"])
-        body = data.index(b"\r\n\r\n", block, end) + 4 if fields["WARC-Type"] == "response" else end
-        if data[end : end + 4] != b"\r\n\r\n":
-            raise ValueError(f"a record's length is wrong at {at}")
-        yield fields, at, end + 4 - at, body, end
-        at = end + 4
-
-
-def _index_rows(run: str, raw: bytes) -> list[tuple]:
-    data = zlib.decompress(raw, 47) if raw[:2] == b"\x1f\x8b" else raw
+        z, out, lo = zlib.decompressobj(31), [], at
+        while not z.eof:
+            if lo >= len(data):
+                raise ValueError(f"a member is cut off at {at}")
+            out.append(z.decompress(data[lo : lo + chunk]))
+            lo += len(data[lo : lo + chunk])
+        end, body = lo - len(z.unused_data), b"".join(out)
+        if held and body:
+            yield held
+            held = None
+        held = (held[0], end - held[0], held[2]) if held else (at, end - at, body)
+        at = end
+    if held:
+        yield held
+
+
+def parse_record(data: bytes) -> tuple[dict[str, str], int, int]:
+    """(fields, payload's start, payload's end) of one record; its length must say where it ends."""
+    stop = data.index(b"\r\n\r\n")
+    lines = data[:stop].decode("utf-8").split("\r\n")
+    if not lines[0].startswith("WARC/"):
+        raise ValueError("no record")
+    fields = dict(x.split(": ", 1) for x in lines[1:])
+    block = stop + 4
+    end = block + int(fields["Content-Length"])
+    body = data.index(b"\r\n\r\n", block, end) + 4 if fields["WARC-Type"] == "response" else end
+    if data[end:] != b"\r\n\r\n":
+        raise ValueError("a record's length is wrong")
+    return fields, body, end
+
+
+def _index_rows(run: str, raw) -> list[tuple]:
     rows = []
-    for f, offset, length, lo, hi in parse_archive(data):
+    for offset, length, data in members(memoryview(raw)):
+        f, lo, hi = parse_record(data)
         digest, n = f["WARC-Payload-Digest"].removeprefix("sha1:"), int(f["WARC-Payload-Length"])
         if f["WARC-Type"] == "response":
             if hi - lo != n or base64.b32encode(hashlib.sha1(memoryview(data)[lo:hi]).digest()).decode() != digest:
@@ -155,7 +214,7 @@ def capture_runs(spark, folder: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for k in range(len(b)):
-                rows = _index_rows(b.column(0)[k].as_py().rsplit("/", 1)[-1], b.column(1)[k].as_buffer().to_pybytes())
+                rows = _index_rows(b.column(0)[k].as_py().rsplit("/", 1)[-1], b.column(1)[k].as_buffer())
                 for lo in range(0, len(rows), 10_000):
                     yield _batch(rows[lo : lo + 10_000])
 
@@ -199,17 +258,24 @@ def loser_tree_merge(runs: list[list[tuple]], order: Callable[[tuple], tuple]) -
             node //= 2
 
 
+def in_order(rows: list[tuple]) -> list[tuple]:
+    keys = [capture_order(r) for r in rows]
+    return rows if all(a <= b for a, b in zip(keys, keys[1:], strict=False)) else sorted(rows, key=capture_order)
+
+
 def merge_runs(runs: DataFrame, rows_per_task: int = 200_000) -> DataFrame:
     """All index rows in one global order of URL key, time and page: partition by partition, and within each.
 
     Ranges of the whole key are dealt to tasks, so captures of one host or one
-    URL spread over several. A task has its slice of every run, each in order,
-    and merges them by a loser tree; it holds about ``rows_per_task`` index
-    rows, never a payload.
+    URL spread over several. A task has its slice of every run and merges them
+    by a loser tree. Runs are sorted where they are made and a shuffle keeps
+    the order of what a task sends, so nothing is sorted here; a slice that
+    came in parts out of order would be put in order first. A task holds about
+    ``rows_per_task`` index rows, never a payload.
     """
     n = sized_partitions(runs.sparkSession, -(-runs.count() // rows_per_task))
     key = [F.col("urlkey").asc_nulls_first(), F.col("captured").asc_nulls_first(), F.col("page_id").asc_nulls_first()]
-    dealt = runs.repartitionByRange(n, *key).sortWithinPartitions("run", *key)
+    dealt = runs.repartitionByRange(n, *key)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         slices: dict[str, list[tuple]] = {}
@@ -217,7 +283,7 @@ def merge_runs(runs: DataFrame, rows_per_task: int = 200_000) -> DataFrame:
             for r in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 slices.setdefault(r[8], []).append(r)
         out: list[tuple] = []
-        for r in loser_tree_merge(list(slices.values()), capture_order):
+        for r in loser_tree_merge([in_order(slices[k]) for k in sorted(slices)], capture_order):
             out.append(r)
             if len(out) == 10_000:
                 yield _batch(out)
@@ -231,8 +297,10 @@ def merge_runs(runs: DataFrame, rows_per_task: int = 200_000) -> DataFrame:
 def archive_and_index(pages: DataFrame, folder: str | None = None, keep: bool = False, **options) -> DataFrame:
     """Writes archives of all pages to ``folder`` (default: the shared scratch folder), reads them back and returns their merged index.
 
-    An empty table gives no rows. Unless ``keep``, the archives go once the
-    runs have been read from them.
+    An empty table gives no rows; urls and payloads may be null, very long or
+    hold line breaks. offset and length are those of the record's member in the
+    compressed file ``run``. Unless ``keep``, the archives go once the runs
+    have been read from them.
     """
     spark, s = pages.sparkSession, Scratch(pages.sparkSession)
     folder = folder or scratch_path(spark, "warc")

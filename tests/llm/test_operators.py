@@ -511,10 +511,24 @@ def test_warc(spark, tmp_path):
     import gzip
     from pathlib import Path
 
-    for f in Path(f"{tmp_path}/warc").glob("*.gz"):
-        raw = gzip.decompress(f.read_bytes())
-        for fields, at, size, lo, hi in warc.parse_archive(raw):
-            assert raw[at : at + 8] == b"WARC/1.1" and raw[at + size - 4 : at + size] == b"\r\n\r\n" and "WARC-Record-ID" in fields
+    files = {f.name: f.read_bytes() for f in Path(f"{tmp_path}/warc").glob("part-*")}
+    names = []
+    for x in got:  # each index entry is a place to read one record from
+        raw = gzip.decompress(files[x["run"]][x["offset"] : x["offset"] + x["length"]])
+        fields, lo, hi = warc.parse_record(raw)
+        names.append(fields["WARC-Record-ID"])
+        assert raw.endswith(b"\r\n\r\n") and fields["WARC-Type"] == x["record_type"]
+        if x["record_type"] == "response":
+            assert raw[lo:hi] == text[x["page_id"]].encode()
+        else:
+            url = next(u for i, u, _ in pages if i == x["refers_to"])
+            assert fields.get("WARC-Refers-To-Target-URI") == (url and url.replace("\r", "%0D").replace("\n", "%0A")) and "WARC-Refers-To-Date" in fields
+    assert len(set(names)) == len(names)
+    for raw in files.values():  # and a file is one gzip stream
+        assert gzip.decompress(raw).count(b"WARC-Type: ") >= 1
+    big = spark.createDataFrame([(i, f"http://a/{i}", "y" * n) for i, n in enumerate([10, 40_000, 40_001, 300_000, 3_000_000, 20_000_000])], "page_id long, url string, html string")
+    sizes = [r["payload_bytes"] for r in sorted(warc.archive_and_index(big).collect(), key=lambda r: r["page_id"])]
+    assert sizes == [10, 40_000, 40_001, 300_000, 3_000_000, 20_000_000]
     assert warc.archive_and_index(df.limit(0)).count() == 0
     assert warc.url_key("http://www.Host1.example:80/A?b=C") == "example,host1)/a?b=c"
 
