@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from math import isqrt
 
 import numpy as np
 import pyarrow as pa
@@ -12,7 +13,7 @@ from pyspark.sql import functions as F
 
 from slabwave.llm.common import Scratch, ids_are_keys, sized_partitions
 
-PIVOTS = 48
+PIVOTS, MOST_PIVOTS = 48, 8192  # by default the root of the number of vectors, between these
 QUERY_BLOCK = 1024
 DATA_BLOCK = 65_536
 
@@ -20,20 +21,24 @@ DATA_BLOCK = 65_536
 def integer_vectors(vectors: DataFrame, id_col: str, vec_col: str, scale: int = 256) -> DataFrame:
     """(id long, v array<long>): floor(scale * x) of each component as double; rows with a null or non-finite component, or no id, take no part.
 
-    Of rows that repeat an id the one with the least vector stays.
+    Of rows that repeat an id the one with the least vector stays. A component
+    whose floor does not fit in 64 bits is an error.
     """
     v = F.col(vec_col)
     fine = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x.cast("double")) < float("inf")))
-    rows = vectors.where(F.col(id_col).isNotNull() & v.isNotNull()).where(fine).select(F.col(id_col).cast("long").alias("id"), F.transform(v, lambda x: F.floor(x.cast("double") * float(scale)).cast("long")).alias("v"))
+    whole = lambda x: F.when(F.abs(x.cast("double") * float(scale)) < 2.0**63, F.floor(x.cast("double") * float(scale)).cast("long")).otherwise(F.raise_error(F.lit("a component does not fit in 64 bits")).cast("long"))
+    rows = vectors.where(F.col(id_col).isNotNull() & v.isNotNull()).where(fine).select(F.col(id_col).cast("long").alias("id"), F.transform(v, whole).alias("v"))
     return rows if ids_are_keys(rows, "id") else rows.groupBy("id").agg(F.min("v").alias("v"))
 
 
 @dataclass
 class Cells:
-    """Pivots by dimension; the origin is a pivot of each. radius and least are of the queries of a cell: see route()."""
+    """Pivots by dimension. By cell, of its queries: how far each is along the pivot (lo to hi, in pivots) and how far off that line (off) at most, the group, and the least score of a neighbour."""
 
     pivots: dict[int, np.ndarray]
-    radius: dict[tuple[int, int], float]
+    lo: dict[tuple[int, int], float]
+    hi: dict[tuple[int, int], float]
+    off: dict[tuple[int, int], float]
     least: dict[tuple[int, int], float]
     group: dict[tuple[int, int], int]
     blocks: dict[int, int]
@@ -41,11 +46,35 @@ class Cells:
     def of(self, dim: int) -> np.ndarray:
         return self.pivots.get(dim, np.zeros((1, dim)))
 
-    def nearest(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def nearest(self, x: np.ndarray) -> np.ndarray:
+        """The cell of each row: its nearest pivot's number."""
         p = self.of(x.shape[1])
-        d = (x * x).sum(1)[:, None] - 2 * (x @ p.T) + (p * p).sum(1)[None, :]
-        cell = d.argmin(1)
-        return cell, np.sqrt(((x - p[cell]) ** 2).sum(1))
+        return ((x * x).sum(1)[:, None] - 2 * (x @ p.T) + (p * p).sum(1)[None, :]).argmin(1)
+
+    def along(self, x: np.ndarray, cell: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(share of the pivot, distance from the line through it) of each row."""
+        c = self.of(x.shape[1])[cell]
+        size = (c * c).sum(1)
+        share = np.divide((x * c).sum(1), size, out=np.zeros(len(x)), where=size > 0)
+        return share, np.sqrt(((x - share[:, None] * c) ** 2).sum(1))
+
+    def bounds(self, x: np.ndarray) -> tuple[list[int], np.ndarray, np.ndarray]:
+        """(cells, low, high): between which numbers the inner products of each row with all queries of each cell lie.
+
+        A query is share * pivot + rest, the rest square to the pivot; so is x.
+        The product is that of the shares plus that of the rests, of which the
+        latter is at most the product of their lengths.
+        """
+        dim = x.shape[1]
+        used = sorted(i for d, i in self.off if d == dim)
+        c = self.of(dim)[used]
+        size = (c * c).sum(1)
+        dot = x @ c.T
+        inner = np.divide(dot * dot, size[None, :], out=np.zeros_like(dot), where=size[None, :] > 0)
+        rest = np.sqrt(np.maximum((x * x).sum(1)[:, None] - inner, 0)) * np.array([self.off[dim, i] for i in used])[None, :]
+        a, b = (dot * np.array([t[dim, i] for i in used])[None, :] for t in (self.lo, self.hi))
+        slack = 1e-9 * (np.abs(a) + np.abs(b) + rest) + 1e-6
+        return used, np.minimum(a, b) - rest - slack, np.maximum(a, b) + rest + slack
 
 
 def _by_dim(b: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -115,59 +144,40 @@ def top_k(score: np.ndarray, own: np.ndarray, k: int) -> list[np.ndarray]:
     return out
 
 
-def knn_join(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 256, pivots: int = PIVOTS, query_block: int = QUERY_BLOCK, data_block: int = DATA_BLOCK) -> DataFrame:
-    """(query_id, rank, id, score): the k greatest inner products of each row whose id is divisible by ``every`` with all other rows.
-
-    Ties go to smaller ids. Up to ``pivots`` rows, those with the least hashed
-    ids, are pivots, and the origin is one; each vector belongs to its nearest.
-    A query q of a cell with pivot c and radius s has c.x - s|x| <= q.x <=
-    c.x + s|x| for every x. The (k+1)-th greatest of the lower bounds over all
-    data (one x may be the query) is what a neighbour of the cell has at least,
-    and x goes only to the groups of cells whose upper bound reaches it. Groups
-    hold about ``query_block`` queries; their data are dealt into blocks by a
-    hash of ids, so equal vectors spread, and block results meet in one top-k.
-    Pivots, radii and bounds are all that is broadcast: their size depends on
-    ``pivots`` and on the number of different dimensions alone. Vectors of
-    different dimensions have no inner product; those of none score 0. A score
-    that does not fit in 64 bits is an error. Null or
-    non-finite vectors, empty tables and lone vectors give no rows.
-    """
-    spark, s = vectors.sparkSession, Scratch(vectors.sparkSession)
-    rows = s.table(integer_vectors(vectors, id_col, vec_col, scale), "vectors")
+def cells_of(rows: DataFrame, every: int, k: int, pivots: int | None, query_block: int) -> Cells:
+    """Pivots, cells of queries, their groups and bounds, from three small aggregates over (id, v) rows."""
+    spark = rows.sparkSession
+    if pivots is None:
+        pivots = min(MOST_PIVOTS, max(PIVOTS, isqrt(rows.count())))
     chosen = rows.orderBy(F.xxhash64("id"), "id").limit(pivots).collect()
     by_dim: dict[int, list] = {}
     for r in chosen:
         by_dim.setdefault(len(r["v"]), []).append(r["v"])
-    cells = Cells({d: np.unique(np.array([[0] * d, *v], float), axis=0) for d, v in by_dim.items()}, {}, {}, {}, {})
-    shared = spark.sparkContext.broadcast(cells)
-    query = rows.where(F.col("id") % every == 0)
+    cells = Cells({d: np.unique(np.array(v, float), axis=0) for d, v in by_dim.items()}, {}, {}, {}, {}, {}, {})
+    bare = spark.sparkContext.broadcast(cells)
 
     def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out = []
             for _, x in _by_dim(b):
-                cell, far = shared.value.nearest(x.astype(float))
-                out += [(x.shape[1], int(c), float(far[cell == c].max()), int((cell == c).sum())) for c in np.unique(cell)]
-            yield _table(["dim", "cell", "radius", "n"], [pa.int32(), pa.int32(), pa.float64(), pa.int64()], out)
+                x = x.astype(float)
+                cell = bare.value.nearest(x)
+                share, off = bare.value.along(x, cell)
+                out += [(x.shape[1], int(c), float(share[cell == c].min()), float(share[cell == c].max()), float(off[cell == c].max()), int((cell == c).sum())) for c in np.unique(cell)]
+            yield _table(["dim", "cell", "lo", "hi", "off", "n"], [pa.int32(), pa.int32(), *[pa.float64()] * 3, pa.int64()], out)
 
-    found = query.mapInArrow(summarise, "dim int, cell int, radius double, n long").groupBy("dim", "cell").agg(F.max("radius").alias("radius"), F.sum("n").alias("n")).collect()
-    count = {(r["dim"], r["cell"]): r["n"] for r in found}
-    cells.radius = {(r["dim"], r["cell"]): r["radius"] * (1 + 1e-9) + 1e-9 for r in found}
-    cells.group, cells.blocks = _grouped(count, cells, query_block)
-    shared = with_radii = spark.sparkContext.broadcast(cells)
-
-    def bounds(x: np.ndarray, c: Cells, sign: int) -> tuple[list[int], np.ndarray]:
-        dim = x.shape[1]
-        used = sorted(i for d, i in c.radius if d == dim)
-        x = x.astype(float)
-        slack = np.array([c.radius[dim, i] for i in used])
-        return used, x @ c.of(dim)[used].T + sign * np.sqrt((x * x).sum(1))[:, None] * slack[None, :]
+    query = rows.where(F.col("id") % every == 0)
+    found = query.mapInArrow(summarise, "dim int, cell int, lo double, hi double, off double, n long").groupBy("dim", "cell").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.max("off").alias("off"), F.sum("n").alias("n")).collect()
+    cells.lo, cells.hi = ({(r["dim"], r["cell"]): r[c] for r in found} for c in ("lo", "hi"))
+    cells.off = {(r["dim"], r["cell"]): r["off"] * (1 + 1e-9) + 1e-9 for r in found}
+    cells.group, cells.blocks = _grouped({(r["dim"], r["cell"]): r["n"] for r in found}, cells, query_block)
+    with_bounds = spark.sparkContext.broadcast(cells)
 
     def lower(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         best: dict[tuple[int, int], np.ndarray] = {}
         for b in batches:
             for _, x in _by_dim(b):
-                used, low = bounds(x, with_radii.value, -1)
+                used, low, _ = with_bounds.value.bounds(x.astype(float))
                 for j, i in enumerate(used):
                     best[x.shape[1], i] = np.sort(np.append(best.get((x.shape[1], i), np.zeros(0)), low[:, j]))[-(k + 1) :]
         yield _table(["dim", "cell", "low"], [pa.int32(), pa.int32(), pa.float64()], [(d, i, float(y)) for (d, i), v in best.items() for y in v])
@@ -175,7 +185,55 @@ def knn_join(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec
     w = Window.partitionBy("dim", "cell").orderBy(F.col("low").desc())
     lows = rows.mapInArrow(lower, "dim int, cell int, low double").withColumn("r", F.row_number().over(w)).where(F.col("r") <= k + 1)
     for r in lows.groupBy("dim", "cell").agg(F.min("low").alias("low"), F.count(F.lit(1)).alias("n")).collect():
-        cells.least[r["dim"], r["cell"]] = r["low"] - 1e-6 * abs(r["low"]) - 1e-6 if r["n"] == k + 1 else float("-inf")
+        cells.least[r["dim"], r["cell"]] = r["low"] if r["n"] == k + 1 else float("-inf")
+    return cells
+
+
+def wanted_by(x: np.ndarray, c: Cells) -> dict[int, np.ndarray]:
+    """Group: which rows of ``x`` may be neighbours of a query of one of its cells."""
+    used, _, high = c.bounds(x.astype(float))
+    out: dict[int, np.ndarray] = {}
+    for j, i in enumerate(used):
+        g = c.group[x.shape[1], i]
+        out[g] = out.get(g, False) | (high[:, j] >= c.least.get((x.shape[1], i), float("-inf")))
+    return out
+
+
+def replication(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 256, pivots: int | None = None, query_block: int = QUERY_BLOCK) -> DataFrame:
+    """(grp, blocks, wanted, total): how many data rows each group of cells needs of all of its dimension; what the bounds spare."""
+    rows = Scratch(vectors.sparkSession).table(integer_vectors(vectors, id_col, vec_col, scale), "vectors")
+    ready = vectors.sparkSession.sparkContext.broadcast(cells_of(rows, every, k, pivots, query_block))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = [(g, ready.value.blocks[g], int(np.sum(need)), len(x)) for _, x in _by_dim(b) for g, need in wanted_by(x, ready.value).items()]
+            yield _table(["grp", "blocks", "wanted", "total"], [pa.int32(), pa.int32(), pa.int64(), pa.int64()], out)
+
+    return rows.mapInArrow(run, "grp int, blocks int, wanted long, total long").groupBy("grp", "blocks").agg(F.sum("wanted").alias("wanted"), F.sum("total").alias("total"))
+
+
+def knn_join(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec_id", vec_col: str = "embedding", scale: int = 256, pivots: int | None = None, query_block: int = QUERY_BLOCK, data_block: int = DATA_BLOCK) -> DataFrame:
+    """(query_id, rank, id, score): the k greatest inner products of each row whose id is divisible by ``every`` with all other rows.
+
+    Ties go to smaller ids. Some rows, those with the least hashed ids, are
+    pivots (as many as the root of the number of rows, 48 to 8,192, unless
+    given), and each query belongs to its nearest. What a cell's queries have
+    in common, how far they go along the pivot and how far off it, bounds their
+    products with any x from both sides (Cells.bounds()). The (k+1)-th greatest
+    of the lower bounds over all data (one x may be the query) is what a
+    neighbour of the cell has at least, and x goes only to the groups of cells
+    whose upper bound reaches it. Groups hold cells of near pivots, about
+    ``query_block`` queries; their data are dealt into blocks by a hash of ids,
+    so equal vectors spread, and block results meet in one top-k. Pivots and
+    bounds are all that is broadcast: their size depends on ``pivots`` and on
+    the number of different dimensions alone. Vectors of different dimensions
+    have no inner product; those of none score 0. A score that does not fit in
+    64 bits is an error. Null or non-finite vectors, empty tables and lone
+    vectors give no rows.
+    """
+    spark, s = vectors.sparkSession, Scratch(vectors.sparkSession)
+    rows = s.table(integer_vectors(vectors, id_col, vec_col, scale), "vectors")
+    cells = cells_of(rows, every, k, pivots, query_block)
     ready = spark.sparkContext.broadcast(cells)
     parts = sized_partitions(spark)
     total = sum(cells.blocks.values())
@@ -187,12 +245,8 @@ def knn_join(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec
             out = []
             for ids, x in _by_dim(b):
                 dim = x.shape[1]
-                used, high = bounds(x, c, +1)
                 block = (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)).astype(np.int64) % deal
-                wanted = {}
-                for j, i in enumerate(used):
-                    g = c.group[dim, i]
-                    wanted[g] = wanted.get(g, False) | (high[:, j] >= c.least.get((dim, i), float("-inf")))
+                wanted = wanted_by(x, c)
                 for g, need in wanted.items():
                     for d in np.unique(block[need]).tolist():
                         at = np.flatnonzero(need & (block == d))
@@ -200,7 +254,7 @@ def knn_join(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec
                         out += [(g, q, d, *data) for q in range(c.blocks[g])]
                 asks = np.flatnonzero(ids % every == 0)
                 if len(asks):
-                    cell, _ = c.nearest(x[asks].astype(float))
+                    cell = c.nearest(x[asks].astype(float))
                     g = np.array([c.group[dim, int(i)] for i in cell])
                     q = (ids[asks].astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F) >> np.uint64(33)).astype(np.int64) % np.array([c.blocks[i] for i in g.tolist()])
                     for u, v in sorted(set(zip(g.tolist(), q.tolist(), strict=True))):

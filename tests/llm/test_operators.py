@@ -576,3 +576,6 @@ def test_knn_join_on_clusters(spark):
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
     got = {(x["query_id"], x["rank"], x["vec_id"], x["score"]) for x in knn_join.knn_join(df, pivots=40, query_block=2).collect()}
     assert got == plain_neighbours(rows)
+    # queries fall into several cells, and each group needs about one cluster in eight
+    found = knn_join.replication(df, pivots=40, query_block=2).collect()
+    assert len(found) >= 4 and sum(x["wanted"] for x in found) < 0.2 * sum(x["total"] for x in found)
