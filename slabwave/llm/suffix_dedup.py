@@ -15,24 +15,28 @@ from slabwave.llm.suffix_sort import permuted_common_prefixes, suffix_array
 
 SEED_BYTES = 32  # a window's anchor is the least hash among its substrings of so many bytes
 SHARD_BYTES = 1 << 20
+BUCKET_BYTES = 8 << 20  # of text for each bucket of anchors, which have some 30 bytes a run of windows
 CROWD = 20_000  # different contexts of an anchor beyond which its windows are dealt out one by one
 PIECE = 1 << 18  # bytes whose anchors are found at a time: their arrays stay in a core's cache
 HELD = 300_000  # anchors of which copies are dropped before they leave a task; bounds a worker's memory
 
 _C = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], np.uint64)
 _TABLE = np.random.Generator(np.random.PCG64(20)).integers(1, 1 << 63, 256, dtype=np.uint64)
-_POWERS: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
-_BASE = 0x2545F4914F6CDD1D
+_TABLE2 = np.random.Generator(np.random.PCG64(21)).integers(1, 1 << 63, 256, dtype=np.uint64)
+_BASE, _BASE2 = 0x2545F4914F6CDD1D, 0x9FB21C651E98DF25
+_POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+def _powers(n: int, base: int = _BASE) -> tuple[np.ndarray, np.ndarray]:
     """Powers of an odd base modulo 2^64, and of its inverse."""
-    if len(_POWERS[0]) < n:
-        for k, base in enumerate((_BASE, pow(_BASE, -1, 1 << 64))):
-            x = np.full(n, base, np.uint64)
+    if base not in _POWERS or len(_POWERS[base][0]) < n:
+        rows = []
+        for b in (base, pow(base, -1, 1 << 64)):
+            x = np.full(n, b, np.uint64)
             x[0] = 1
-            _POWERS[k] = np.cumprod(x)
-    return _POWERS[0][:n], _POWERS[1][:n]
+            rows.append(np.cumprod(x))
+        _POWERS[base] = rows[0], rows[1]
+    return _POWERS[base][0][:n], _POWERS[base][1][:n]
 
 
 def _mixed(h: np.ndarray) -> np.ndarray:
@@ -42,17 +46,18 @@ def _mixed(h: np.ndarray) -> np.ndarray:
     return h
 
 
-def anchors(data: np.ndarray, starts: np.ndarray, window: int, k: int = SEED_BYTES) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(document, first start, number of starts, anchor hash, context hash) of each run of window starts with one anchor.
+def anchors(data: np.ndarray, starts: np.ndarray, window: int, k: int = SEED_BYTES) -> tuple[np.ndarray, ...]:
+    """(document, first start, number of starts, anchor hash, two context hashes) of each run of window starts with one anchor.
 
     ``data`` is documents end to end, ``starts`` their starts and the end of
     the last. The anchor of a window is the leftmost least hash among its
     substrings of ``k`` bytes, so equal windows have equal anchors. The context
-    of a run is all that its windows cover.
+    of a run is all that its windows cover; its hashes are sums of independent
+    numbers for its bytes times powers of independent bases, 128 bits together.
     """
     n, none = len(data), np.zeros(0, np.int64)
     if n < window:
-        return none, none, none, none.astype(np.uint64), none.astype(np.uint64)
+        return none, none, none, *[none.astype(np.uint64)] * 3
     words = np.ndarray((n - 7,), "<u8", np.ascontiguousarray(data).data, 0, (1,))
     m = n - k + 1
     h = words[:m] * _C[0]
@@ -77,10 +82,15 @@ def anchors(data: np.ndarray, starts: np.ndarray, window: int, k: int = SEED_BYT
     doc = np.searchsorted(starts, lo, "right") - 1
     ok = lo < stop[doc]
     lo, hi, doc = lo[ok], hi[ok], doc[ok]
-    up, back = _powers(n)
-    sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_TABLE[data] * up)])
-    ctx = (sums[hi + window - 1] - sums[lo]) * back[lo] + (hi - lo).astype(np.uint64) * _C[1]
-    return doc, lo - starts[doc], hi - lo, h[best[lo].astype(np.int64)], _mixed(ctx)
+    ctx = []
+    for table, base in ((_TABLE, _BASE), (_TABLE2, _BASE2)):
+        up, back = _powers(n, base)
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(table[data] * up)])
+        ctx.append(_mixed((sums[hi + window - 1] - sums[lo]) * back[lo] + (hi - lo).astype(np.uint64) * _C[1]))
+    return doc, lo - starts[doc], hi - lo, h[best[lo].astype(np.int64)], *ctx
+
+
+KINDS = ("<u8", "<u8", "<u8", "<i8", "<u4", "<u2")
 
 
 def _groups(x: np.ndarray) -> Iterator[tuple[int, int]]:
@@ -90,15 +100,15 @@ def _groups(x: np.ndarray) -> Iterator[tuple[int, int]]:
         yield from zip(cut.tolist(), [*cut[1:].tolist(), len(x)], strict=True)
 
 
-def _pack(h, c, key, lo, n) -> bytes:
-    return np.uint32(len(h)).tobytes() + h.astype("<u8").tobytes() + c.astype("<u8").tobytes() + key.astype("<i8").tobytes() + lo.astype("<u4").tobytes() + n.astype("<u2").tobytes()
+def _pack(h, c, c2, key, lo, n) -> bytes:
+    return np.uint32(len(h)).tobytes() + b"".join(np.asarray(x).astype(kind).tobytes() for x, kind in zip((h, c, c2, key, lo, n), KINDS, strict=True))
 
 
 def _unpack(blobs: list[bytes]) -> list[np.ndarray]:
     out = []
     for b in blobs:
         m, at, cols = int(np.frombuffer(b, "<u4", 1)[0]), 4, []
-        for kind in ("<u8", "<u8", "<i8", "<u4", "<u2"):
+        for kind in KINDS:
             cols.append(np.frombuffer(b, kind, m, at))
             at += m * np.dtype(kind).itemsize
         out.append(cols)
@@ -124,22 +134,34 @@ def _spans(key: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> Iterator[tuple[in
         yield int(owner[a]), pairs[a:b].tobytes()
 
 
-def _batch_firsts(h: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """As _firsts() for rows in the order of (key, lo) already, by one sort of both hashes in one.
+def _batch_firsts(h: np.ndarray, c: np.ndarray, c2: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """As _firsts() for rows in the order of (key, lo) already, by one sort of two hashes in one.
 
-    Should two pairs meet in one value, some that aren't first count as first.
+    Should two triples meet in one value, some that aren't first count as first.
     """
     o = np.argsort(h * _C[0] + c, kind="stable")
     first = np.ones(len(o), bool)
-    first[1:] = (h[o][1:] != h[o][:-1]) | (c[o][1:] != c[o][:-1])
+    for x in (h[o], c[o], c2[o]):
+        first[1:] &= x[1:] == x[:-1]
+    first[1:] = ~first[1:]
     return o, first
 
 
-def _firsts(h: np.ndarray, c: np.ndarray, key: np.ndarray, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Row numbers in the order of (h, c, key, lo), and whether each is the first with its (h, c)."""
+def _firsts(h: np.ndarray, c: np.ndarray, c2: np.ndarray, key: np.ndarray, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Row numbers in the order of (h, c, key, lo), and whether each is the first with its (h, c, c2)."""
+
+    def ends(o: np.ndarray, *some: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(o), bool)
+        for x in some:
+            out[1:] |= x[o][1:] != x[o][:-1]
+        out[:1] = True
+        return out
+
     o = np.lexsort((lo, key, c, h))
-    first = np.ones(len(o), bool)
-    first[1:] = (h[o][1:] != h[o][:-1]) | (c[o][1:] != c[o][:-1])
+    first = ends(o, h, c)
+    if (ends(o, c2) & ~first).any():  # two contexts share a hash and only the other one tells them apart
+        o = np.lexsort((lo, key, c2, c, h))
+        first = ends(o, h, c, c2)
     return o, first
 
 
@@ -199,8 +221,8 @@ def _travel(window: int, buckets: int):
     """Texts to anchors by bucket (bucket 0 up) and spans that an earlier text of the batch already has (bucket -1 - part of the key)."""
 
     def send(found: list[tuple]) -> pa.RecordBatch:
-        key, lo, n, h, c = (np.concatenate(x) for x in zip(*found, strict=True))
-        o, first = _batch_firsts(h, c)
+        key, lo, n, h, c, c2 = (np.concatenate(x) for x in zip(*found, strict=True))
+        o, first = _batch_firsts(h, c, c2)
         again, o = o[~first], o[first]
         rows = [(-1 - k % buckets, k, x) for k, x in _spans(key[again], lo[again], lo[again] + n[again] + window - 1)]
         to = (h[o] >> np.uint64(20)) % np.uint64(buckets)
@@ -208,15 +230,15 @@ def _travel(window: int, buckets: int):
         to = np.sort(to)
         for x, y in _groups(to):
             w = o[x:y]
-            rows.append((int(to[x]), 0, _pack(h[w], c[w], key[w], lo[w], n[w])))
+            rows.append((int(to[x]), 0, _pack(h[w], c[w], c2[w], key[w], lo[w], n[w])))
         return _mixed_batch(rows)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             found: list[tuple] = []
             for keys, base, data, starts in _pieces(b, window):
-                doc, lo, n, h, c = anchors(data, starts, window)
-                found.append((keys[doc], lo + base[doc], n, h, c))
+                doc, lo, n, h, c, c2 = anchors(data, starts, window)
+                found.append((keys[doc], lo + base[doc], n, h, c, c2))
                 if sum(len(x[0]) for x in found) >= HELD:
                     yield send(found)
                     found = []
@@ -234,8 +256,8 @@ def _meet(window: int):
             if bucket < 0:
                 yield _mixed_batch([(-1, k, x) for k, x in zip(keys, blobs, strict=True)])
                 continue
-            h, c, key, lo, n = _unpack(blobs)
-            o, first = _firsts(h, c, key, lo)
+            h, c, c2, key, lo, n = _unpack(blobs)
+            o, first = _firsts(h, c, c2, key, lo)
             again, o = o[~first], o[first]
             rows = [(-1, k, x) for k, x in _spans(key[again], lo[again], lo[again].astype(np.int64) + n[again] + window - 1)]
             hh = h[o]
@@ -248,7 +270,7 @@ def _meet(window: int):
             owner = key[o]
             for a, b in _groups(owner):
                 w = o[a:b]
-                rows.append((0, int(owner[a]), _pack(h[w], (crowd[a:b] > CROWD).astype(np.uint64), key[w], lo[w], n[w])))
+                rows.append((0, int(owner[a]), _pack(h[w], crowd[a:b] > CROWD, np.zeros(b - a), key[w], lo[w], n[w])))
             for at in range(0, len(rows), 20_000):
                 yield _mixed_batch(rows[at : at + 20_000])
 
@@ -273,7 +295,7 @@ def _contexts(window: int, buckets: int):
             keys = b.column(0).to_numpy()
             for k in np.argsort(keys, kind="stable").tolist():
                 text, key = b.column(1)[k].as_buffer(), int(keys[k])
-                h, crowded, _, lo, n = _unpack(b.column(2)[k].as_py())
+                h, crowded, _, _, lo, n = _unpack(b.column(2)[k].as_py())
                 h, crowded, lo, n = (x[np.argsort(lo, kind="stable")] for x in (h, crowded, lo, n))
                 for x, full, at, m in zip(h.tolist(), crowded.tolist(), lo.tolist(), n.tolist(), strict=True):
                     ctx = text.slice(at, m + window - 1).to_pybytes()
@@ -293,7 +315,7 @@ def _contexts(window: int, buckets: int):
                 rows = [(-1, k, x) for k, x in _spans(g[:, 0], g[:, 1], g[:, 1] + window)]
             for bucket, items in parts.items():
                 h, key, lo, n, ctx = zip(*items, strict=True)
-                head = _pack(np.array(h, np.uint64), np.zeros(len(h)), np.array(key, np.int64), np.array(lo), np.array(n))
+                head = _pack(np.array(h, np.uint64), *[np.zeros(len(h))] * 2, np.array(key, np.int64), np.array(lo), np.array(n))
                 rows.append((bucket, 0, np.uint32(len(head)).tobytes() + head + b"".join(ctx)))
             yield _mixed_batch(rows)
 
@@ -362,11 +384,11 @@ def _solve(window: int):
             for x in blobs:
                 m = int(np.frombuffer(x, "<u4", 1)[0])
                 heads.append(x[4 : 4 + m])
-                n, at = _unpack([heads[-1]])[4], 4 + m
+                n, at = _unpack([heads[-1]])[5], 4 + m
                 for size in (n.astype(int) + window - 1).tolist():
                     ctx.append(x[at : at + size])
                     at += size
-            h, _, key, lo, n = _unpack(heads)
+            h, _, _, key, lo, n = _unpack(heads)
             rows, first, n = _shared_parts(ctx, n.astype(np.int64), window)
             if not len(rows):
                 continue
@@ -424,7 +446,7 @@ def repeated_bytes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     starts earlier: in a document of a smaller id, or before it in the same.
     Texts are judged as they are given. Windows are grouped by their anchor,
     the least hash of 32 bytes in them. Contexts of an anchor that are the same
-    are settled by hash, the first staying; where an anchor has several, a
+    are settled by two 64-bit hashes, the first staying; where an anchor has several, a
     suffix array over the shard settles their windows. Only the first of equal
     contexts leaves a batch of texts, so a passage that all documents share
     travels once a batch, and the windows of anchors with very many different
@@ -438,8 +460,10 @@ def repeated_bytes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         raise ValueError("window must be from 40 to 287")
     spark, s = docs.sparkSession, Scratch(docs.sparkSession)
     text = keyed(docs, F.coalesce(F.col(text_col), F.lit("")), id_col).select("_key", id_col, F.col("_text").cast("binary").alias("_bytes"))
-    parts = sized_partitions(spark)
-    buckets = 8 * parts
+    # as many buckets as the bytes ask for, so that what a bucket gathers doesn't grow with the input
+    size = text.agg(F.sum(F.octet_length("_bytes"))).first()[0] or 0
+    buckets = max(8 * sized_partitions(spark), -(-size // BUCKET_BYTES))
+    parts = sized_partitions(spark, -(-buckets // 8))
     sent = text.select("_key", "_bytes").mapInArrow(_travel(window, buckets), MIXED)
     met = s.table(sent.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_meet(window), MIXED), "met")
     asked = met.where("bucket >= 0").groupBy("key").agg(F.collect_list("blob").alias("_blobs"))
