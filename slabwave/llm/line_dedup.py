@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from slabwave.llm import common
-from slabwave.llm.common import Scratch, keyed
+from slabwave.llm.common import Scratch, ids_are_keys, keyed
 
 BREAKS = {"line": re.compile("\n"), "paragraph": re.compile("\n[ \t\r]*\n+")}
 #: A line's sentence: what ends with full stops, exclamation or question marks (the wide ones too), or with the line.
@@ -21,6 +21,7 @@ SENTENCE = re.compile(r"[^.!?。！？\n]+[.!?。！？]*")
 WORD = re.compile(common.WORD)
 #: Lines are never left out. Sentences are joined up to so many words; none is left out either.
 LEAST_WORDS = {"paragraph": 5, "line": 1, "sentence": 8}
+GAP = 4  # characters that may stand between two units of a run: their breaks
 #: Bytes that weigh a word where text has no spaces; a sentence of over LONG times the least is cut; so is a unit of over MOST times.
 WORD_BYTES, LONG, MOST = 8, 3, 8
 
@@ -125,8 +126,14 @@ def digests_of(text: str, unit: str, least_words: int) -> Iterator[tuple[int, in
     return (x for x in found if x[3] is not None)
 
 
+def weight(unit: str) -> int:
+    """Words of a unit, or as many as its bytes would be where they are written without spaces."""
+    words = words_of(unit)
+    return max(words.count(b" ") + 1, len(words) // WORD_BYTES)
+
+
 def unit_digests(texts: DataFrame, units: Sequence[str], least_words: dict[str, int]) -> DataFrame:
-    """(key, level, unit, start, end, digest) of the units of (_key, _text) rows; level counts ``units`` from 0."""
+    """(key, level, unit, start, end, words, digest) of the units of (_key, _text) rows; level counts ``units`` from 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -135,15 +142,15 @@ def unit_digests(texts: DataFrame, units: Sequence[str], least_words: dict[str,
                 rows = []
                 for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                     for level, unit in enumerate(units):
-                        rows += [(key, level, *x) for x in digests_of(text, unit, least_words[unit])]
-                cols = list(zip(*rows, strict=True)) or [()] * 6
-                kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["key", "level", "unit", "start", "end", "digest"])
+                        rows += [(key, level, k, a, z, weight(text[a:z]), d) for k, a, z, d in digests_of(text, unit, least_words[unit])]
+                cols = list(zip(*rows, strict=True)) or [()] * 7
+                kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["key", "level", "unit", "start", "end", "words", "digest"])
 
-    return texts.select("_key", "_text").mapInArrow(run, "key long, level int, unit int, start long, end long, digest binary")
+    return texts.select("_key", "_text").mapInArrow(run, "key long, level int, unit int, start long, end long, words long, digest binary")
 
 
-def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", units: Sequence[str] = ("line", "sentence"), least_words: dict[str, int] = LEAST_WORDS, rank: str | None = None) -> DataFrame:
+def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", units: Sequence[str] = ("line", "sentence"), least_words: dict[str, int] = LEAST_WORDS, rank: str | None = None, least_run: int = 1) -> DataFrame:
     """One row for each unit that goes: id, level, unit, start, end, keep_id, keep_unit, keep_start, group_size.
 
     ``units`` are from coarse to fine, of 'paragraph', 'line' and 'sentence'
@@ -152,7 +159,11 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     ``least_words`` words at least (a line: any) are equal when their words
     are, A-Z lower-cased. Of equal units of a level the one in the document of least
     ``rank`` (default: of least id), and there the first, stays; a fine unit
-    within a coarse one that goes isn't listed again. Offsets are those of the
+    within a coarse one that goes isn't listed again. With ``least_run`` a
+    unit goes only in a run of units that go one after another, with nothing
+    but a few breaks between them, of so many words together: a passage goes
+    whole, its short lines too, and a phrase or a line that many texts happen
+    to share stays where it stands alone. Offsets are those of the
     original text, in characters, end not included. Digests are grouped by
     partial aggregates and held against the units by a join that Spark can
     split, so a unit that every document has is gathered in no task. Null texts
@@ -171,11 +182,16 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     found = s.table(found, "units")
     # a table of its own: the join below then has two plain exchanges, which Spark can split where a digest is common
     groups = s.table(found.groupBy("level", "digest").agg(F.min("_first").alias("_keep"), F.count(F.lit(1)).alias("group_size")).where("group_size > 1"), "groups")
-    gone = found.join(groups, ["level", "digest"]).where("_first <> _keep").select("key", "level", "unit", "start", "end", F.col("_keep.key").alias("_keep_key"), F.col("_keep.unit").alias("keep_unit"), F.col("_keep.start").alias("keep_start"), "group_size")
+    gone = found.join(groups, ["level", "digest"]).where("_first <> _keep").select("key", "level", "unit", "start", "end", "words", F.col("_keep.key").alias("_keep_key"), F.col("_keep.unit").alias("keep_unit"), F.col("_keep.start").alias("keep_start"), "group_size")
     if len(units) > 1:
         # of units that start together or overlap, a coarser one that goes hides the finer: a running reach over a document's spans
         w = Window.partitionBy("key").orderBy("start", "level").rowsBetween(Window.unboundedPreceding, -1)
         gone = gone.withColumn("_reach", F.max("end").over(w)).where(F.col("_reach").isNull() | (F.col("_reach") < F.col("end"))).drop("_reach")
+    if least_run > 1:
+        w = Window.partitionBy("key").orderBy("start", "end")
+        gone = gone.withColumn("_new", F.coalesce((F.col("start") > F.max("end").over(w.rowsBetween(Window.unboundedPreceding, -1)) + GAP).cast("int"), F.lit(1)))
+        gone = gone.withColumn("_run", F.sum("_new").over(w.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+        gone = gone.withColumn("_all", F.sum("words").over(Window.partitionBy("key", "_run"))).where(F.col("_all") >= least_run).drop("_new", "_run", "_all")
     if named.where("_id is null or _id <> key").limit(1).count():
         gone = gone.join(named.select("key", "_id"), "key").join(named.select(F.col("key").alias("_keep_key"), F.col("_id").alias("keep_id")), "_keep_key")
     else:
@@ -187,8 +203,11 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 def without_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """(id, text, spans): texts without the units that go, and the spans of the original that are left out.
 
-    A line's or paragraph's break goes with it. Ids must be keys of ``docs``.
+    A line's or paragraph's break goes with it. Ids that are null or repeat are
+    an error.
     """
+    if not ids_are_keys(docs, id_col):
+        raise ValueError(f"{id_col} must be a key")
     gone = repeated_units(docs, id_col, text_col, **options).groupBy(F.col(id_col).alias("_gid")).agg(F.sort_array(F.collect_list(F.struct("start", (F.col("end") + F.when(F.col("level") == "sentence", 0).otherwise(1)).alias("end")))).alias("spans"))
     text = docs.select(id_col, F.coalesce(F.col(text_col), F.lit("")).alias("t")).join(gone.hint("shuffle_hash"), F.col(id_col) == F.col("_gid"), "left")
     spans = F.coalesce("spans", F.array().cast("array<struct<start:bigint,end:bigint>>"))

@@ -25,7 +25,7 @@ def op2_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.repeated_units(_table(spark, sf_dir, "documents"))
+    return line_dedup.repeated_units(_table(spark, sf_dir, "documents"), least_run=25)
 
 
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -84,23 +84,6 @@ ORACLES: dict[str, str] = {
                    FROM v q JOIN v d ON q.vec_id % 50 = 0 AND q.vec_id <> d.vec_id),
              r AS (SELECT query_id, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id))::INT AS rank, vec_id, score FROM s)
         SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5""",
-    "op3_line_dedup": r"""
-        WITH l AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
-             u AS (SELECT doc_id, generate_subscripts(lines, 1) - 1 AS unit, unnest(lines) AS line FROM l),
-             o AS (SELECT doc_id, unit, line, sum(length(line) + 1) OVER (PARTITION BY doc_id ORDER BY unit) - length(line) - 1 AS start FROM u),
-             e AS (SELECT doc_id, unit AS line_unit, start + length(regexp_extract(line, '^[.!?]*')) AS base, regexp_extract_all(line, '[^.!?]+[.!?]*') AS parts FROM o),
-             f AS (SELECT doc_id, line_unit, base, generate_subscripts(parts, 1) AS k, unnest(parts) AS line FROM e),
-             g AS (SELECT doc_id, row_number() OVER (PARTITION BY doc_id ORDER BY line_unit, k) - 1 AS unit, line,
-                          base + sum(length(line)) OVER (PARTITION BY doc_id, line_unit ORDER BY k) - length(line) AS start FROM f),
-             a AS (SELECT 'line' AS level, 5 AS least, doc_id, unit, line, start FROM o UNION ALL SELECT 'sentence', 8, doc_id, unit, line, start FROM g),
-             n AS (SELECT level, least, doc_id, unit::INT AS unit, start::BIGINT AS start, (start + length(line))::BIGINT AS "end",
-                          translate(trim(regexp_replace(line, '[\x20\x09-\x0D]+', ' ', 'g')), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM a),
-             m AS (SELECT *, first_value(doc_id) OVER w AS keep_id, first_value(unit) OVER w AS keep_unit, first_value(start) OVER w AS keep_start,
-                          count(*) OVER (PARTITION BY level, t) AS group_size
-                   FROM n WHERE length(t) > 0 AND length(t) - length(replace(t, ' ', '')) + 1 >= least WINDOW w AS (PARTITION BY level, t ORDER BY doc_id, unit)),
-             r AS (SELECT * FROM m WHERE doc_id <> keep_id OR unit <> keep_unit)
-        SELECT doc_id, level, unit, start, "end", keep_id, keep_unit, keep_start, group_size FROM r
-        WHERE level = 'line' OR NOT EXISTS (SELECT 1 FROM r AS c WHERE c.level = 'line' AND c.doc_id = r.doc_id AND c.start <= r.start AND c."end" >= r."end")""",
     "op2_warc_index": r"""
         WITH p AS (SELECT page_id, coalesce(html, '') AS body FROM pages),
              d AS (SELECT page_id, strlen(body)::BIGINT AS payload_bytes, sha1(body) AS hex FROM p),

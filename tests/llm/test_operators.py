@@ -447,6 +447,46 @@ def test_line_dedup_leaves_out_no_line_and_no_short_sentence(spark):
     assert outside < 300, outside
 
 
+def plain_units(rows, least_run):
+    """Units that go, by dictionaries: digests in the order of documents, lines over sentences, and runs of words."""
+    found, first, count = [], {}, Counter()
+    for i, t in sorted(rows):
+        for level in ("line", "sentence"):
+            for k, a, z, d in line_dedup.digests_of(t or "", level, line_dedup.LEAST_WORDS[level]):
+                found.append((i, level, k, a, z, d))
+                count[level, d] += 1
+                first[level, d] = min(first.get((level, d), (i, k, a)), (i, k, a))
+    gone = [x for x in found if first[x[1], x[5]] != (x[0], x[2], x[3])]
+    out = set()
+    for i in {x[0] for x in gone}:
+        mine = sorted((a, level != "line", z, level, k, d) for j, level, k, a, z, d in gone if j == i)
+        runs, reach, shown = [], -1, -9
+        for a, _, z, level, k, d in mine:
+            if z > reach:  # not within what goes already
+                if a > shown + line_dedup.GAP or not runs:
+                    runs.append([])
+                runs[-1].append((level, k, a, z, d))
+                shown = max(shown, z)
+            reach = max(reach, z)
+        text = dict(rows)[i] or ""
+        for run in runs:
+            if sum(line_dedup.weight(text[a:z]) for _, _, a, z, _ in run) >= least_run:
+                out |= {(i, level, k, a, z, *first[level, d], count[level, d]) for level, k, a, z, d in run}
+    return out
+
+
+@pytest.mark.parametrize("least_run", [1, 12, 25])
+def test_line_dedup_against_dictionaries(spark, least_run):
+    """The query's rows on texts with shared lines, passages within lines, blank lines and copies."""
+    r = random.Random(21)
+    sentence = [" ".join(r.choice("alpha beta gamma delta epsilon zeta eta theta iota kappa".split()) for _ in range(r.randint(1, 14))) + r.choice(".!?") for _ in range(60)]
+    line = [" ".join(r.choice(sentence) for _ in range(r.randint(1, 3))) for _ in range(40)]
+    rows = [(i, "\n".join(r.choice([r.choice(line), words(r, r.randint(1, 30), 9999), "", " ".join(r.sample(sentence, 3))]) for _ in range(r.randint(0, 9)))) for i in range(80)]
+    rows += [(200, rows[3][1]), (201, None), (202, ""), (203, "x " * 20_000)]
+    got = line_dedup.repeated_units(table(spark, [(i, t, "s") for i, t in rows]), least_run=least_run).collect()
+    assert {(x["doc_id"], x["level"], x["unit"], x["start"], x["end"], x["keep_id"], x["keep_unit"], x["keep_start"], x["group_size"]) for x in got} == plain_units(rows, least_run)
+
+
 def test_secret_scan(spark, none):
     model = secret_scan.train(secret_scan.labelled_findings(spark))
     key = hashlib.sha1(b"key").hexdigest()
