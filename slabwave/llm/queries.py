@@ -43,8 +43,10 @@ def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    model = secret_scan.train(secret_scan.labelled_findings(spark))
-    found = secret_scan.scan(_table(spark, sf_dir, "documents"), model, path_col="source")
+    docs = _table(spark, sf_dir, "documents")
+    words = secret_scan.dictionary(docs)
+    model = secret_scan.train(secret_scan.labelled_findings(spark), words=words)
+    found = secret_scan.scan(docs, model, path_col="source", words=words)
     return found.select("doc_id", "start", "length", F.sha2("value", 256).alias("value_sha256"), "score", "secret")
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.ml.classification import RandomForestClassificationModel, RandomForestClassifier
 from pyspark.ml.feature import VectorAssembler
 from pyspark.ml.functions import vector_to_array
@@ -44,15 +46,42 @@ def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return rows.select("_id", "path", one).select(F.col("_id").alias(id_col), F.col("_c.start").cast("long").alias("start"), F.col("_c.value").alias("value"), F.col("_c.before").alias("before"), F.left("_c.after", F.lit(60)).alias("after"), "path")
 
 
-def _starts(steps: Column) -> Column:
-    """Starts of the values from (gap, value) lengths, as one comma-joined running sum split again."""
-    zero = F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out"))
-    walked = F.aggregate(steps, zero, lambda a, x: F.struct((a["at"] + x["g"] + x["v"]).alias("at"), F.concat(a["out"], (a["at"] + x["g"]).cast("string"), F.lit(",")).alias("out")), lambda a: a["out"])
-    return F.transform(F.split(F.rtrim(F.translate(walked, ",", " ")), " "), lambda x: x.cast("long"))
+def _running(lengths: Column) -> Column:
+    """Sums of the numbers before each of an array, and of all at the end."""
+    zero = F.struct(F.lit(0).cast("long").alias("at"), F.array(F.lit(0).cast("long")).alias("out"))
+    return F.aggregate(lengths, zero, lambda a, x: F.struct((a["at"] + x).alias("at"), F.concat(a["out"], F.array(a["at"] + x)).alias("out")), lambda a: a["out"])
+
+
+def _starts(steps: Column, block: int = 512) -> Column:
+    """Starts of the values from (gap, value) lengths: running sums within blocks, and over the sums of blocks.
+
+    Each sum copies those before it in its block, so the work grows with the
+    candidates and the square of a 512th of them.
+    """
+    blocks = F.when(F.size(steps) > 0, F.transform(F.sequence(F.lit(0), F.ceil(F.size(steps) / block).cast("int") - 1), lambda k: F.slice(steps, k * block + 1, F.lit(block)))).otherwise(F.slice(F.array(steps), 1, 0))
+    both = lambda x: x["g"].cast("long") + x["v"]
+    before = _running(F.transform(blocks, lambda part: F.aggregate(part, F.lit(0).cast("long"), lambda a, x: a + both(x))))
+    within = F.transform(blocks, lambda part: F.zip_with(part, F.slice(_running(F.transform(part, both)), F.lit(1), F.size(part)), lambda x, at: at + x["g"]))
+    return F.flatten(F.zip_with(within, F.slice(before, F.lit(1), F.size(blocks)), lambda part, base: F.transform(part, lambda at: at + base)))
+
 
+def dictionary(docs: DataFrame, text_col: str = "text", size: int = 5000, letters: int = 4) -> list[str]:
+    """The ``size`` words of ``letters`` letters or more that the most documents of the whole table use, ties in the order of words.
 
-def features(found: DataFrame) -> DataFrame:
-    """``found`` with FEATURES: length, character transitions, dictionary coverage, path and neighbouring words."""
+    Words are counted over all documents by partial aggregates; the list, whose
+    length is a parameter, is what comes to the driver.
+    """
+    words = docs.select(F.explode(F.array_distinct(F.regexp_extract_all(F.lower(F.coalesce(F.col(text_col), F.lit(""))), F.lit(f"[a-z]{{{letters},}}"), F.lit(0)))).alias("w"))
+    top = words.groupBy("w").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "w").limit(size)
+    return sorted(r["w"] for r in top.collect())
+
+
+def features(found: DataFrame, words: Sequence[str] = ()) -> DataFrame:
+    """``found`` with FEATURES: length, character transitions, dictionary coverage, path and neighbouring words.
+
+    All are of whole values. Covered is what WORDS match, and each run of
+    letters (from a capital on) that is one of ``words``.
+    """
     v, n = F.col("value"), F.length("value").cast("double")
     lower, before = F.lower("value"), F.lower("before")
     kinds = F.regexp_replace(F.regexp_replace(F.regexp_replace(F.regexp_replace(v, "[a-z]", "a"), "[A-Z]", "A"), "[0-9]", "9"), "[^aA9]", "-")
@@ -60,18 +89,24 @@ def features(found: DataFrame) -> DataFrame:
     def part(pattern: str) -> Column:
         return F.regexp_count(v, F.lit(pattern)) / n
 
-    chars = F.array_distinct(F.split(F.substring("value", 1, 256), ""))
-    m = F.least(n, F.lit(256.0))
-    share = lambda c: (F.length(F.substring("value", 1, 256)) - F.length(F.replace(F.substring("value", 1, 256), c, F.lit("")))) / m
+    chars = F.array_distinct(F.split(v, ""))
+    share = lambda c: (n - F.length(F.replace(v, c, F.lit("")))) / n
+    bare = F.regexp_replace(lower, WORDS, "")
+    covered = n - F.length(bare)
+    if words:
+        # what WORDS leave, its letter runs held against the list
+        runs = F.regexp_extract_all(F.regexp_replace(v, "([a-z])([A-Z])", "$1 $2"), F.lit("[A-Za-z]{4,}"), F.lit(0))
+        known = F.filter(F.transform(runs, lambda x: F.lower(x)), lambda x: F.array_contains(F.array_intersect(F.array(x), F.lit(list(words))), x))
+        covered = F.greatest(covered, F.aggregate(known, F.lit(0), lambda a, x: a + F.length(x)))
     entropy = F.aggregate(F.filter(chars, lambda c: c != ""), F.lit(0.0), lambda a, c: a - share(c) * F.log2(F.greatest(share(c), F.lit(1e-9))))
     flag = lambda c: c.cast("double")
     near = F.regexp_extract(before, r"([^\n]{0,60})$", 1)
     out = {
         "length": F.least(n, F.lit(400.0)), "digits": part("[0-9]"), "uppers": part("[A-Z]"), "lowers": part("[a-z]"), "signs": part("[^A-Za-z0-9]"),
         "turns": F.regexp_count(kinds, F.lit("a(?=[A9-])|A(?=[a9-])|9(?=[aA-])|-(?=[aA9])")) / n,
-        "distinct": F.size(chars) / m, "entropy": entropy, "hex": flag(v.rlike("^[0-9a-f]+$|^[0-9A-F]+$")),
+        "distinct": F.size(F.filter(chars, lambda c: c != "")) / n, "entropy": entropy, "hex": flag(v.rlike("^[0-9a-f]+$|^[0-9A-F]+$")),
         "longest_digits": F.aggregate(F.regexp_extract_all(v, F.lit("[0-9]+"), F.lit(0)), F.lit(0), lambda a, x: F.greatest(a, F.length(x))) / n,
-        "dictionary": (n - F.length(F.regexp_replace(lower, WORDS, ""))) / n,
+        "dictionary": covered / n,
         "test_path": flag(F.lower("path").rlike("test|example|sample|fixture|mock|spec|doc")),
         "keyword": flag(near.rlike(rf"({KEYWORDS})\W*$|({KEYWORDS})\w*\W{{1,6}}$")), "assigned": flag(before.rlike(r"[:=]\s{0,3}[\"'`]?$")),
         "other_name": flag(near.rlike(rf"\b({OTHER_NAMES})\W{{1,6}}$")), "quoted": flag(before.rlike("[\"'`]$")), "prefix": flag(v.rlike(f"^({PREFIX})")),
@@ -123,19 +158,20 @@ def labelled_findings(spark: SparkSession, rows: int = 6000) -> DataFrame:
     )
 
 
-def train(labelled: DataFrame, trees: int = 20, depth: int = 7, seed: int = 7) -> RandomForestClassificationModel:
+def train(labelled: DataFrame, trees: int = 20, depth: int = 7, seed: int = 7, words: Sequence[str] = ()) -> RandomForestClassificationModel:
     """A forest from labelled findings (value, before, after, path, label); the same rows in one partition give the same forest."""
-    rows = VectorAssembler(inputCols=FEATURES, outputCol="x").transform(features(labelled)).select("x", F.col("label").cast("double"))
+    rows = VectorAssembler(inputCols=FEATURES, outputCol="x").transform(features(labelled, words)).select("x", F.col("label").cast("double"))
     return RandomForestClassifier(featuresCol="x", labelCol="label", numTrees=trees, maxDepth=depth, seed=seed).fit(rows)
 
 
-def scan(docs: DataFrame, model: RandomForestClassificationModel, id_col: str = "doc_id", text_col: str = "text", path_col: str | None = None, limit: float = 0.5) -> DataFrame:
+def scan(docs: DataFrame, model: RandomForestClassificationModel, id_col: str = "doc_id", text_col: str = "text", path_col: str | None = None, limit: float = 0.5, words: Sequence[str] = ()) -> DataFrame:
     """(id, start, length, value, score, secret) of every candidate; secret when the forest's score is ``limit`` or more.
 
-    A null text has no candidates; repeated rows give theirs again; null ids
+    ``words`` are those that the forest was trained with, see dictionary(). Very
+    long texts and values are read whole. A null text has no candidates; repeated rows give theirs again; null ids
     pass through; an empty table gives no rows; other columns are ignored.
     """
-    rows = VectorAssembler(inputCols=FEATURES, outputCol="x").transform(features(candidates(docs, id_col, text_col, path_col)))
+    rows = VectorAssembler(inputCols=FEATURES, outputCol="x").transform(features(candidates(docs, id_col, text_col, path_col), words))
     rows = model.transform(rows.select(id_col, "start", "value", "x"))
     score = F.round(vector_to_array("probability")[1], 9)
     return rows.select(id_col, "start", F.length("value").cast("long").alias("length"), "value", score.alias("score"), (score >= limit).alias("secret"))

@@ -507,6 +507,50 @@ def test_secret_scan(spark, none):
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
 
 
+def other_findings(r, n):
+    """(text, value, secret): files and prose with findings made by other rules than the training's."""
+    alnum = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    key = lambda k, of=alnum: "".join(r.choice(of) for _ in range(k))
+    noun = lambda: r.choice("invoice customer shipment catalog gateway session widget ledger pipeline report".split())
+    out = []
+    for _ in range(n):
+        yes = [
+            (f"db.password={{}}\ndb.pool=5", key(r.randint(16, 24))), (f'{{{{"client_secret": "{{}}", "ttl": 60}}}}', key(40, alnum + "_-")), (f"  private_key: '{{}}'", key(44, alnum + "+/")),
+            ("curl -H 'Authorization: Bearer {}' https://x", key(36)), ("GITHUB_TOKEN={}", "ghp_" + key(36)), ("slack {} posted", "xoxb-" + key(11, "0123456789") + "-" + key(24)),
+            ("key {} leaked", "AKIA" + key(16, "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567")), ("const apiKey = \"{}\";", "AIza" + key(35, alnum + "_-")),
+        ]
+        no = [
+            ("Merge {} into main", key(40, "0123456789abcdef")), ("<img id={}>", "-".join(key(k, "0123456789abcdef") for k in (8, 4, 4, 4, 12))), ("import {}", f"{noun()}{noun().title()}{noun().title()}Factory"), ("{} items", f"{noun()}_{noun()}_{noun()}_count_2"),
+            ("GET /{} 200", f"{noun()}/{noun()}/{noun()}/{r.randint(1, 99)}"), ("sha256 {} ok", key(64, "0123456789abcdef")), ("paid with {}", key(16, "0123456789")), ("password = \"{}\"", f"your-{noun()}-password-here"), ("token: {}", f"<{noun()}-token-placeholder>"), ("tracking number {}", key(18, "0123456789")),
+        ]
+        for forms, label in ((yes, True), (no, False)):
+            form, value = r.choice(forms)
+            out.append((f"{noun()} {noun()}.\n" + form.format(value) + f"\n{noun()}", value, label))
+    return out
+
+
+def test_secrets_of_another_generator(spark):
+    """Precision and recall on findings that the training has not made."""
+    found = other_findings(random.Random(31), 300)
+    docs = table(spark, [(k, t, "src") for k, (t, _, _) in enumerate(found)])
+    words_of = secret_scan.dictionary(docs, size=200)
+    assert {"customer", "invoice"} <= set(words_of) and words_of == sorted(words_of) and len(words_of) <= 200
+    model = secret_scan.train(secret_scan.labelled_findings(spark), words=words_of)
+    told = {(x["doc_id"], x["value"].rstrip("=")) for x in secret_scan.scan(docs, model, path_col="source", words=words_of).collect() if x["secret"]}
+    hit = sum((k, v) in told for k, (_, v, y) in enumerate(found) if y)
+    recall, precision = hit / sum(y for _, _, y in found), hit / len(told)
+    print(f"recall {recall:.3f}, precision {precision:.3f}")
+    assert recall > 0.9 and precision > 0.9, (recall, precision, sorted((found[k][0][-60:], v) for k, v in told if not found[k][2])[:10], [t for k, (t, v, y) in enumerate(found) if y and (k, v) not in told][:10])
+
+
+def test_starts_of_many_candidates(spark):
+    """More candidates than a block of running sums has."""
+    r = random.Random(5)
+    text = "".join(f"{'x ' * r.randint(1, 9)}{r.getrandbits(80):020x}9" for _ in range(1700))
+    got = secret_scan.candidates(table(spark, [(1, text, "s"), (2, "no", "s")])).collect()
+    assert len(got) > 1500 and all(text[x["start"] : x["start"] + len(x["value"])] == x["value"] for x in got)
+
+
 def test_secrets_without_quotes_or_names(spark):
     """The value alone of unquoted, bare and bearer forms is what is found and told."""
     model = secret_scan.train(secret_scan.labelled_findings(spark))
