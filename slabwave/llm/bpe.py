@@ -7,6 +7,7 @@ import heapq
 import json
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -185,8 +186,8 @@ def bpe_decode(ids: DataFrame, vocabulary: str, id_col: str = "doc_id", ids_col:
     return ids.select(F.col(id_col).alias("id"), F.col(ids_col).alias("x")).mapInArrow(run, f"id {ids.schema[id_col].dataType.simpleString()}, text string").withColumnRenamed("id", id_col)
 
 
-def bpe_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n_tokens, ids_sha256, decoded_sha256) of each row: encoded, then decoded from the ids.
+def bpe_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
+    """(id, n_tokens, ids_sha256, decoded_sha256) of each row, and its ids array<int> ``with_ids``: encoded, then decoded from the ids.
 
     Narrow: nothing is shuffled. Repeated rows give a row each, null ids pass
     through, an empty table gives no rows, other columns are ignored.
@@ -196,14 +197,21 @@ def bpe_digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_c
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = _loaded(spec.value)
         for b in small_slices(batches):
-            n, ids_sha, text_sha = [], [], []
+            n, ids_sha, text_sha, every = [], [], [], []
             for t in b.column(1).to_pylist():
                 got = bpe.pieces(t or "")
                 ids, counts, data = zip(*got, strict=True) if got else ((), (), ())
                 n.append(sum(counts))
-                ids_sha.append(hashlib.sha256(",".join(ids).encode()).hexdigest())
+                joined = ",".join(ids)
+                ids_sha.append(hashlib.sha256(joined.encode()).hexdigest())
+                if with_ids:
+                    every.append(np.fromstring(joined, np.int32, sep=",") if joined else np.zeros(0, np.int32))
                 text_sha.append(hashlib.sha256(b"".join(data).decode("utf-8", "replace").encode()).hexdigest())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string())], names=["id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            cols = {"id": b.column(0), "n_tokens": pa.array(n, pa.int64()), "ids_sha256": pa.array(ids_sha, pa.string()), "decoded_sha256": pa.array(text_sha, pa.string())}
+            if with_ids:
+                cols["ids"] = pa.array(every, pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays(list(cols.values()), names=list(cols))
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t")).mapInArrow(run, f"id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string").withColumnRenamed("id", id_col)
+    shape = f"id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + (", ids array<int>" if with_ids else "")
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t")).mapInArrow(run, shape).withColumnRenamed("id", id_col)

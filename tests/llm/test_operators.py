@@ -229,12 +229,12 @@ def tokenizer():
 
 def test_bpe_against_the_library(spark, rows, docs, none, tokenizer):
     path = _tokenizer_assets.path("byte_bpe_50k.json")
-    got = {x["doc_id"]: x for x in bpe.bpe_digests(docs, path).collect()}
+    got = {x["doc_id"]: x for x in bpe.bpe_digests(docs, path, with_ids=True).collect()}
     for i, t, _ in rows:
         ids = tokenizer.encode(t or "", add_special_tokens=False).ids
         text = tokenizer.decode(ids, skip_special_tokens=False)
         x = got[i]
-        assert x["n_tokens"] == len(ids)
+        assert x["n_tokens"] == len(ids) and x["ids"] == ids
         assert x["ids_sha256"] == hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()
         assert x["decoded_sha256"] == hashlib.sha256(text.encode()).hexdigest()
     coded = bpe.bpe_encode(docs, path)
