@@ -36,8 +36,8 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def to_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A row of digests for each row: tokens of the whole text, and the text decoded from them."""
-    return bpe.bpe_digests(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+    """A row for each row: the token ids of the whole text, and digests of them and of the text decoded from them."""
+    return bpe.bpe_digests(docs, _tokenizer_assets.path("byte_bpe_50k.json"), with_ids=True)
 
 
 STAGES = [("toxicity", drop_toxic), ("exact_dedup", drop_copies), ("simhash", drop_near_copies), ("mix", mix_sources), ("bpe", to_tokens)]
