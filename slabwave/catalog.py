@@ -18,7 +18,7 @@ from slabwave.plans import calibrate, costmodel, slicing
 from slabwave.sources import grids
 from slabwave.sources.grids import DENSITY_SQL, EVENT_SQL, VECTORS_SQL, history_sql
 from slabwave.sources.levels import LevelStore
-from slabwave.sources.tables import table
+from slabwave.sources.tables import append_log, fresh_path, table, write_curve, write_strips
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -295,7 +295,7 @@ def _field(s, d, spec=CodecSpec.none(), precision="single", chunk=64):
     return slabs.Field(height, 64, chunk, precision, spec)
 
 
-def _run(s, d, spec, precision, steps, t, chunk=64, tiles=False, at="step", skip=False, hold="values"):
+def _run(s, d, spec, precision, steps, t, chunk=64, tiles=False, at="step", skip=False, hold="values", buffers=1):
     f = _field(s, d, spec, precision, chunk)
     strips = slabs.to_strips(vectors(s, d), f)
 
@@ -304,7 +304,7 @@ def _run(s, d, spec, precision, steps, t, chunk=64, tiles=False, at="step", skip
             return slicing.plan_tiles(f.height, 64, n, f.ratio, SLAB_MEMORY / 4, chunk)
         return slicing.plan_slabs(f.height, 64, n, f.ratio, SLAB_MEMORY)
 
-    out = slabs.run_field(strips, plan, f, steps, t, K, LevelStore(s), at, skip, hold=hold)
+    out = slabs.run_field(strips, plan, f, steps, t, K, LevelStore(s), at, skip, hold=hold, buffers=buffers)
     return slabs.to_cells(out, f)
 
 
@@ -338,6 +338,8 @@ query("slabs_single", _single_sql(CodecSpec.none(), 3))(lambda s, d: _run(s, d,
 query("slabs_3byte", _single_sql(B3, 2))(lambda s, d: _run(s, d, B3, "single", 2, 2))
 query("slabs_2byte", _single_sql(B2, 2))(lambda s, d: _run(s, d, B2, "single", 2, 2))
 query("slabs_3byte_held_in_codes", _single_sql(B3, 3))(lambda s, d: _run(s, d, B3, "single", 3, 1, hold="codes"))
+query("slabs_double_buffered", steps_sql(history_sql(), 5, K))(lambda s, d: _run(s, d, CodecSpec.none(), "double", 5, 2, buffers=2))
+query("slabs_2byte_double_buffered", _single_sql(B2, 3))(lambda s, d: _run(s, d, B2, "single", 3, 2, buffers=2))
 query("slabs_2byte_held_in_codes", _single_sql(B2, 3))(lambda s, d: _run(s, d, B2, "single", 3, 2, hold="codes"))
 def _coded(c: str, spec: CodecSpec) -> str:
     return codec.decode_sql(codec.encode_sql(c, spec), spec)
@@ -364,6 +366,17 @@ def _agreement(s, d):
     return metrics.max_abs_error(one, two).crossJoin(metrics.agrees(one, two, 1e-5))
 
 
+@query("sink_strips", "SELECT 3 AS level, least(vec_id * 4 // (SELECT count(*) FROM embeddings), 3)::INT AS slab, count(*) AS strips, sum(4 * len(embedding))::BIGINT AS bytes FROM embeddings GROUP BY 1, 2")
+def _sink_strips(s, d):
+    """Strips under level and slab, read back with one level's folders alone."""
+    f = _field(s, d)
+    strips, path = slabs.to_strips(vectors(s, d), f), fresh_path(s, "strips")
+    plan = slicing.SlabPlan(f.height, 64, 1, tuple(slicing.balanced(f.height, 4))).frame(s)
+    for level in (2, 3):
+        write_strips(strips, level, plan, path)
+    return s.read.parquet(path).where("level = 3").groupBy("level", "slab").agg(F.count(F.lit(1)).alias("strips"), F.sum(F.octet_length("p0")).alias("bytes"))
+
+
 @query("scan_levels", "SELECT 2 AS level, count(*) AS strips FROM embeddings")
 def _scan_levels(s, d):
     f = _field(s, d)
@@ -396,6 +409,19 @@ def _workload_fit(s, d):
     return metrics.validate_model(log, costmodel.sweep(s, job, machine, [1, 2, 4], cost))
 
 
+COST_SQL = " UNION ALL ".join(f"SELECT '{c}' AS name, {b} AS bits, count({c}) AS rows, count({c}) * 4 AS raw_bytes, count({c}) * {3 if b == 23 else 2} AS coded_bytes, true AS timed FROM lineitem" for c in ("l_quantity", "l_discount", "l_tax", "l_extendedprice") for b in (23, 15))
+
+
+@query("codec_cost_lineitem", COST_SQL)
+def _column_cost(s, d):
+    out = None
+    for t, c, n in BUSINESS:
+        for b in (23, 15) if t == "lineitem" else ():
+            one = calibrate.column_cost(table(s, d, t), c, CodecSpec(b, n=n)).withColumn("bits", F.lit(b)).withColumn("timed", (F.col("scan_s") > 0) & (F.col("code_s") > 0)).drop("scan_s", "code_s")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("codec_overhead")
 def _codec_overhead(s, d):
     r = calibrate.codec_overhead_steps(vectors(s, d), _field(s, d, B3), K, 4)
@@ -634,3 +660,11 @@ PERIOD_SQL = f"""WITH e AS MATERIALIZED (SELECT scheme, step, max_abs - lag(max_
     SELECT scheme, arg_max(lag, r)::INT AS period FROM r GROUP BY scheme"""
 query("measure_period", PERIOD_SQL)(lambda s, d: metrics.dominant_period(_curve(s), 2, 10))
 query("measure_stored_bytes", "SELECT sum(3 * len(embedding))::BIGINT AS bytes, count(*) AS strips FROM embeddings")(lambda s, d: slabs.to_strips(vectors(s, d), _field(s, d, B3)).agg(F.sum(F.octet_length("p0")).alias("bytes"), F.count(F.lit(1)).alias("strips")))
+query("sink_curve", f"SELECT scheme, step::INT AS step, max_abs FROM ({CURVE_SQL})")(lambda s, d: write_curve(_curve(s).select("scheme", "step", "max_abs"), fresh_path(s, "curve")))
+
+
+@query("sink_run_log", f"SELECT workload, scheme, t, count(*) AS rows, min(runtime_ms) AS ms FROM {LOG_SQL}, range(2) AS r(k) GROUP BY 1, 2, 3")
+def _sink_log(s, d):
+    path = fresh_path(s, "run-log")
+    append_log(_log(s), path)
+    return append_log(_log(s), path).groupBy("workload", "scheme", "t").agg(F.count(F.lit(1)).alias("rows"), F.min("runtime_ms").alias("ms"))

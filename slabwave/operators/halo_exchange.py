@@ -35,16 +35,25 @@ class HaloRun:
     A block reads the table bucket by bucket, so its rows aren't shuffled; what
     is shuffled are the rows within 2t of a border, to the slabs on the other
     side: of a slab of y rows and a halo of 2t, 4t rows of y. The result is a
-    table bucketed alike. ``t`` is at most a quarter of the least slab's rows,
-    so a halo lies in the neighbours alone.
+    table bucketed alike, which counts once it is in the catalog: the one
+    before is dropped after that, so a block that fails leaves it. ``t`` is at
+    most a quarter of the least slab's rows, so a halo lies in the neighbours
+    alone. A run with a ``name`` goes on from its newest table where there is
+    one, in another session too, and its tables stay until drop(). All four
+    levels are written after each block, whatever t.
     """
 
-    def __init__(self, strips: DataFrame, plan: SlabPlan, f: Field):
+    def __init__(self, strips: DataFrame, plan: SlabPlan, f: Field, name: str | None = None):
         self.spark, self.plan, self.f = strips.sparkSession, plan, f
         self.least = min(b - a for a, b in zip(plan.bounds, plan.bounds[1:], strict=False))
-        self.base, self.level = f"slabwave_halo_{uuid.uuid4().hex[:10]}", 0
-        atexit.register(self._forget)
+        self.base, self.level = f"slabwave_halo_{name or uuid.uuid4().hex[:10]}", 0
+        if name is None:  # nobody can name it later
+            atexit.register(self._forget)
         self.keys = even_keys(self.spark, plan.slabs)
+        done = sorted(int(t.name.rsplit("_", 1)[1]) for t in self.spark.catalog.listTables() if t.name.startswith(f"{self.base}_"))
+        if done:
+            self.level = done[-1]
+            return
         whole = SlabPlan(plan.height, plan.width, 0, plan.bounds)
         home = attach_halo(strips, whole, f, trim_old=False).join(F.broadcast(self._named()), F.col("region") == F.col("slab")).select(F.col("here").alias("region"), "y", "xc", *LEVELS)
         self._save(home.repartition(plan.slabs, "region"))
@@ -96,16 +105,18 @@ class HaloRun:
         return self.table().groupBy("region").cogroup(self.borders(t).groupBy("to")).applyInArrow(run, HOME)
 
     def run(self, steps: int, t: int, k: Coeffs) -> DataFrame:
-        """Strips after ``steps`` steps in blocks of ``t``; each block's table replaces the one before."""
-        done = 0
-        while done < steps:
-            n = min(t, steps - done)
+        """Strips after ``steps`` steps from the first in blocks of ``t``; each block's table, named after its newest level, replaces the one before."""
+        while self.level < steps:
+            n = min(t, steps - self.level)
+            old = self.level
             out = self.block(n, k)
-            old, self.level = self.level, self.level + 1
-            current = f"{self.base}_{old}"
-            self._save(out)
-            self.spark.sql(f"DROP TABLE {current}")
-            done += n
+            self.level = old + n
+            try:
+                self._save(out)
+            except BaseException:
+                self.level = old
+                raise
+            self.spark.sql(f"DROP TABLE {self.base}_{old}")
         return self.table().select("y", "xc", *LEVELS)
 
     def drop(self) -> None:

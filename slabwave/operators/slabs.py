@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Iterator, Sequence
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -165,7 +166,16 @@ def stored(region: Region, f: Field, levels: int, names: Sequence[str], fixed: d
         yield pa.RecordBatch.from_arrays(cols, names=list(names))
 
 
-def advance_block(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, t: int, k: Coeffs, compress_at: str = "step", skip_quiet: bool = False, levels: int = 4, hold: str = "values") -> DataFrame:
+def ahead(items: Iterator) -> Iterator:
+    """``items`` with the next one made by a thread of its own while the caller works on one."""
+    with ThreadPoolExecutor(1) as pool:
+        coming = pool.submit(next, items, None)
+        while (item := coming.result()) is not None:
+            coming = pool.submit(next, items, None)
+            yield item
+
+
+def advance_block(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, t: int, k: Coeffs, compress_at: str = "step", skip_quiet: bool = False, levels: int = 4, hold: str = "values", buffers: int = 1) -> DataFrame:
     """Strips ``t`` steps on: one exchange, each region computed in one task on its own.
 
     A strip's levels may stand in several rows, each with some of them. A
@@ -174,7 +184,14 @@ def advance_block(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, t: int
     besides the grids it holds one batch (Spark's Arrow limit, 64 MB unless
     set) or OUT_BYTES of output. Of the result the newest ``levels`` levels are
     given, the others are null.
+
+    With ``buffers`` 2 a task has several regions, two for each core at least
+    where there are so many, in order, and reads one while it computes the one
+    before: it holds two, so grids are held in codes where there is a code
+    (with numbers, two regions of a two-byte plan would exceed its memory).
     """
+    if buffers == 2 and f.spec.bits and compress_at == "step":
+        hold = "codes"
     sent = attach_halo(strips, plan, f)
     regions, idle = region_count(plan), None
     if skip_quiet:
@@ -185,26 +202,38 @@ def advance_block(strips: DataFrame, plan: SlabPlan | TilePlan, f: Field, t: int
         mine = attach_halo(strips, plan, f, False).join(quiet, "region", "left_semi").where("y >= y_lo and y < y_hi and p0 is not null").where((F.col("xc") * f.chunk >= F.col("x_lo")) & (F.col("xc") * f.chunk < F.col("x_hi")))
         idle = mine.select("y", "xc", *[(F.col("p0") if i < levels else F.lit(None).cast("binary")).alias(p) for i, p in enumerate(LEVELS)])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, Region] = {}  # one, as each region is a partition
+    def loaded(batches: Iterator[pa.RecordBatch]) -> Iterator[Region]:
+        """Regions as soon as all their strips are read; a region's strips come one after another."""
+        at, region = None, None
         for b in batches:
             ids, ys, xcs = (b.column(c).to_numpy() for c in ("region", "y", "xc"))
             for j in range(len(b)):
-                region = held.get(ids[j])
-                if region is None:
+                if ids[j] != at:
+                    if region is not None:
+                        yield region
                     keep = tuple(b.column(c)[j].as_py() for c in ("y_lo", "y_hi", "x_lo", "x_hi"))
-                    region = held[ids[j]] = Region(keep, (f.height, f.width), t, f.kind, f.spec, compress_at, hold)
+                    at, region = ids[j], Region(keep, (f.height, f.width), t, f.kind, f.spec, compress_at, hold)
                 x = int(xcs[j]) * f.chunk
                 for i, p in enumerate(LEVELS):
                     data = b.column(p)[j]
                     if data.is_valid:
                         region.load(i, int(ys[j]), x, data.as_buffer(), min(f.chunk, f.width - x))
             del b
-        for region in held.values():
+        if region is not None:
+            yield region
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for region in ahead(loaded(batches)) if buffers == 2 else loaded(batches):
             region.advance(k)
             yield from stored(region, f, levels, ("y", "xc", *LEVELS))
+            del region
 
-    out = sent.repartitionById(regions, F.col("region")).mapInArrow(run, STRIP)
+    if buffers == 2:
+        tasks = min(-(-regions // 2), max(1, strips.sparkSession.sparkContext.defaultParallelism))
+        dealt = sent.repartitionById(tasks, F.floor(F.col("region") * tasks / regions).cast("int")).sortWithinPartitions("region")
+    else:
+        dealt = sent.repartitionById(regions, F.col("region"))
+    out = dealt.mapInArrow(run, STRIP)
     return out if idle is None else out.unionByName(idle)
 
 
@@ -220,7 +249,7 @@ def whole_strips(strips: DataFrame) -> DataFrame:
     return strips.groupBy("y", "xc").agg(*[F.first(p, ignorenulls=True).alias(p) for p in LEVELS])
 
 
-def run_field(strips: DataFrame, plan_for, f: Field, steps: int, t: int, k: Coeffs, store: LevelStore, compress_at: str = "step", skip_quiet: bool = False, log: RunLog | None = None, diverged: float | None = None, hold: str = "values") -> DataFrame:
+def run_field(strips: DataFrame, plan_for, f: Field, steps: int, t: int, k: Coeffs, store: LevelStore, compress_at: str = "step", skip_quiet: bool = False, log: RunLog | None = None, diverged: float | None = None, hold: str = "values", buffers: int = 1) -> DataFrame:
     """Strips after ``steps`` steps in blocks of ``t``; the last block may be shorter.
 
     ``plan_for(t)`` gives the regions for blocks of t steps. After each block
@@ -234,7 +263,7 @@ def run_field(strips: DataFrame, plan_for, f: Field, steps: int, t: int, k: Coef
     while store.level < steps:
         n = min(t, steps - store.level)
         began = time.time()
-        block = advance_block(now, plan_for(n), f, n, k, compress_at, skip_quiet, min(n, 4), hold)
+        block = advance_block(now, plan_for(n), f, n, k, compress_at, skip_quiet, min(n, 4), hold, buffers)
         store.commit(block.select("y", "xc", *LEVELS[: min(n, 4)]), store.level + n)
         now = store.newest(strips)
         if log is not None:

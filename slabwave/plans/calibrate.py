@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from slabwave.functions.codec import SCHEMES, CodecSpec, unpack
+from slabwave.functions.codec import SCHEMES, CodecSpec, decode, encode, unpack
 from slabwave.functions.physics import Coeffs
 from slabwave.operators import slabs
 from slabwave.operators.kernel import simulate
@@ -56,7 +56,7 @@ def calibrate_transfer(spark: SparkSession, megabytes: int = 64, repeats: int =
     return 2 * megabytes * 16 * 4 * 16384 / best
 
 
-def run_workload(start: DataFrame, name: str, job: Job, machine: Machine, k: Coeffs, ts: Sequence[int], schemes: dict[str, CodecSpec] = SCHEMES, repeats: int = 5, resident: bool = True, precision: str = "single") -> DataFrame:
+def run_workload(start: DataFrame, name: str, job: Job, machine: Machine, k: Coeffs, ts: Sequence[int], schemes: dict[str, CodecSpec] = SCHEMES, repeats: int = 5, resident: bool = True, precision: str = "single", buffers: int = 1) -> DataFrame:
     """run_log of blocked stepping over schemes, t and repeats, and of the run without slices; codings before and after aren't timed.
 
     ``start`` has cells (y, x, p0..p3), or points (y, x, amp) of a field that is zero elsewhere.
@@ -74,7 +74,7 @@ def run_workload(start: DataFrame, name: str, job: Job, machine: Machine, k: Coe
             moved = slicing.bytes_moved(plan.frame(spark), job.width, t, f.ratio).first()
             blocks = -(-job.steps // t)
             for rep in range(repeats):
-                rows.append((name, scheme, t, rep, plan.slabs, blocks, _timed(spark, strips, lambda n, f=f: slicing.plan_slabs(job.height, job.width, n, f.ratio, machine.memory), f, job.steps, t, k), blocks * moved["bytes_in"], blocks * moved["bytes_out"], job.height * job.width * job.steps))
+                rows.append((name, scheme, t, rep, plan.slabs, blocks, _timed(spark, strips, lambda n, f=f: slicing.plan_slabs(job.height, job.width, n, f.ratio, machine.memory), f, job.steps, t, k, buffers), blocks * moved["bytes_in"], blocks * moved["bytes_out"], job.height * job.width * job.steps))
         if resident and scheme == "none":
             whole = lambda n: slicing.SlabPlan(job.height, job.width, n, (0, job.height))
             for rep in range(repeats):
@@ -83,10 +83,10 @@ def run_workload(start: DataFrame, name: str, job: Job, machine: Machine, k: Coe
     return spark.createDataFrame(rows, RUN_LOG)
 
 
-def _timed(spark, strips, plan, f, steps, t, k) -> float:
+def _timed(spark, strips, plan, f, steps, t, k, buffers=1) -> float:
     store = LevelStore(spark)
     began = time.time()
-    slabs.run_field(strips, plan, f, steps, t, k, store)
+    slabs.run_field(strips, plan, f, steps, t, k, store, buffers=buffers)
     took = (time.time() - began) * 1000
     store.drop()
     return took
@@ -158,3 +158,16 @@ def error_workload(spark: SparkSession, height: int, width: int, steps: int, k:
     for store, _ in state.values():
         store.drop()
     return spark.createDataFrame(sorted(rows), "scheme string, step int, max_abs double, mean_abs double, rmse double")
+
+
+def column_cost(df: DataFrame, col: str, spec: CodecSpec) -> DataFrame:
+    """(name, rows, raw_bytes, coded_bytes, scan_s, code_s): a column's bytes as singles and in the code, and the seconds of reading it and of coding and decoding it on the way."""
+
+    def seconds(value) -> float:
+        began = time.time()
+        df.agg(F.sum(value.cast("double"))).collect()
+        return time.time() - began
+
+    scan = seconds(F.col(col))
+    coded = seconds(decode(encode(F.col(col), spec), spec))
+    return df.agg(F.count(col).alias("rows")).select(F.lit(col).alias("name"), "rows", (F.col("rows") * 4).alias("raw_bytes"), (F.col("rows") * spec.bytes).alias("coded_bytes"), F.lit(scan).alias("scan_s"), F.lit(coded).alias("code_s"))

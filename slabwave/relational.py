@@ -249,6 +249,13 @@ query("stream_sessions", """SELECT user_id, min(ts) AS start, max(ts) + INTERVAL
 )
 
 
+@query("stream_run_log", f"SELECT scheme, t, round(total_ms, 6) AS total_ms FROM ({MODEL_SQL}) QUALIFY t = max(t) OVER (PARTITION BY scheme)")
+def _stream_log(s, d):
+    """Monitoring of a run: rows of a log come in two batches, and the newest of each scheme stands."""
+    log = sweep(s).select("scheme", "t", F.round("total_ms", 6).alias("total_ms"))
+    return signals.upsert(signals.in_turn(log, [F.col("t") < 30, F.col("t") >= 30]), ["scheme"], "t", "run-log")
+
+
 @query("stream_late", """WITH first AS (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM events WHERE event_id % 4 = 0)
     SELECT count(*) FILTER (WHERE event_id % 2 = 0 OR ts > mark) AS kept, count(*) FILTER (WHERE event_id % 2 = 1 AND ts <= mark) AS late FROM events, first""")
 def _late(s, d):

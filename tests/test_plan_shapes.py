@@ -69,3 +69,19 @@ def test_only_halos_are_exchanged(spark, tmp_path):
     start[24, 8] = 1
     assert np.array_equal(out, simulate([start] * 4, 5, catalog.K)[0].astype(float))
     run.drop()
+
+
+def test_a_named_run_goes_on_where_it_was(spark, tmp_path):
+    s, f = strips(spark, tmp_path)
+    plan_of = slicing.SlabPlan(48, 16, 2, (0, 12, 24, 36, 48))
+    name = "goes_on"
+    one = halo_exchange.HaloRun(s, plan_of, f, name)
+    one.run(2, 2, catalog.K)
+    two = halo_exchange.HaloRun(s, plan_of, f, name)
+    assert two.level == 2
+    got = slabs.to_cells(two.run(5, 2, catalog.K), f)
+    whole = halo_exchange.HaloRun(s, plan_of, f)
+    want = slabs.to_cells(whole.run(5, 2, catalog.K), f)
+    assert got.exceptAll(want).count() == want.exceptAll(got).count() == 0
+    two.drop()
+    whole.drop()
