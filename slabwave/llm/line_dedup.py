@@ -8,12 +8,13 @@ import re
 import zlib
 from collections.abc import Iterator, Sequence
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from slabwave.llm import common
-from slabwave.llm.common import Scratch, ids_are_keys, keyed
+from slabwave.llm.common import Scratch, ids_are_keys, keyed, small_slices
 
 BREAKS = {"line": re.compile("\n"), "paragraph": re.compile("\n[ \t\r]*\n+")}
 #: A line's sentence: what ends with full stops, exclamation or question marks (the wide ones too), or with the line.
@@ -40,12 +41,6 @@ def words_of(unit: str) -> bytes:
     return b" ".join(unit.encode("utf-8", "surrogatepass").lower().split())
 
 
-def digest(unit: str, least_words: int, mark: bytes = b"") -> bytes | None:
-    """16 bytes of SHA-256 of ``mark`` and the unit's words; None under ``least_words`` words."""
-    words = words_of(unit)
-    return hashlib.sha256(mark + words).digest()[:16] if words and words.count(b" ") + 1 >= least_words else None
-
-
 def _cut(row: list[tuple[int, int, int, int]], least: int) -> Iterator[tuple[int, int]]:
     """(start, end) of the units of a row of short sentences, or of a long one's words, each (start, end, weight, hash).
 
@@ -117,37 +112,53 @@ def fine_units(text: str, least: int) -> Iterator[tuple[int, int, int, int, byte
                 row, before = [], m.start()
 
 
-def digests_of(text: str, unit: str, least_words: int) -> Iterator[tuple[int, int, int, bytes]]:
-    """(number, start, end, digest) of each unit that isn't white space or under the least of lines and paragraphs."""
+def heft(words: bytes) -> int:
+    """Words of a unit, or as many as its bytes would be where they are written without spaces."""
+    return max(words.count(b" ") + 1, len(words) // WORD_BYTES)
+
+
+def digests_of(text: str, unit: str, least_words: int) -> Iterator[tuple[int, int, int, bytes, int]]:
+    """(number, start, end, digest, heft) of each unit that isn't white space or under the least of lines and paragraphs."""
     if unit == "sentence":
-        found = ((k, start, end, digest(text[a:z], 1, mark)) for k, (start, end, a, z, mark) in enumerate(fine_units(text, least_words)))
+        found = ((k, *x) for k, x in enumerate(fine_units(text, least_words)))
     else:
-        found = ((k, start, end, digest(text[start:end], least_words)) for k, start, end in units_of(text, unit))
-    return (x for x in found if x[3] is not None)
+        found = ((k, start, end, start, end, b"") for k, start, end in units_of(text, unit))
+    least = 1 if unit == "sentence" else least_words
+    for k, start, end, a, z, mark in found:
+        words = words_of(text[a:z])
+        if words and words.count(b" ") + 1 >= least:
+            yield k, start, end, hashlib.sha256(mark + words).digest()[:16], heft(words if (a, z) == (start, end) else words_of(text[start:end]))
 
 
-def weight(unit: str) -> int:
-    """Words of a unit, or as many as its bytes would be where they are written without spaces."""
-    words = words_of(unit)
-    return max(words.count(b" ") + 1, len(words) // WORD_BYTES)
+LEVEL_MARK = np.uint64(0x9E3779B97F4A7C15)  # tells levels apart in a digest's first half
 
 
 def unit_digests(texts: DataFrame, units: Sequence[str], least_words: dict[str, int]) -> DataFrame:
-    """(key, level, unit, start, end, words, digest) of the units of (_key, _text) rows; level counts ``units`` from 0."""
+    """(key, level, unit, start, end, words, d1 long, d2 int) of the units of (_key, _text) rows; level counts ``units`` from 0.
+
+    d1 and d2 are 96 bits of the digest, the level in them.
+    """
+
+    def batch(rows: list[tuple]) -> pa.RecordBatch:
+        key, level, unit, start, end, digest, words = zip(*rows, strict=True) if rows else [()] * 7
+        d = np.frombuffer(b"".join(digest), "<u8").reshape(-1, 2)
+        level = np.array(level, np.int32)
+        d1, d2 = d[:, 0] + level.astype(np.uint64) * LEVEL_MARK, d[:, 1].astype(np.uint32)
+        cols = [pa.array(key, pa.int64()), pa.array(level), *(pa.array(x, pa.int32()) for x in (unit, start, end, words)), pa.array(d1.view(np.int64)), pa.array(d2.view(np.int32))]
+        return pa.RecordBatch.from_arrays(cols, names=["key", "level", "unit", "start", "end", "words", "d1", "d2"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for lo in range(0, len(b), 512):
-                part = b.slice(lo, 512)
+        rows: list[tuple] = []
+        for b in small_slices(batches, 64):
+            for key, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                for level, unit in enumerate(units):
+                    rows += [(key, level, *x) for x in digests_of(text, unit, least_words[unit])]
+            if len(rows) >= 20_000:
+                yield batch(rows)
                 rows = []
-                for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    for level, unit in enumerate(units):
-                        rows += [(key, level, k, a, z, weight(text[a:z]), d) for k, a, z, d in digests_of(text, unit, least_words[unit])]
-                cols = list(zip(*rows, strict=True)) or [()] * 7
-                kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["key", "level", "unit", "start", "end", "words", "digest"])
+        yield batch(rows)
 
-    return texts.select("_key", "_text").mapInArrow(run, "key long, level int, unit int, start long, end long, words long, digest binary")
+    return texts.select("_key", "_text").mapInArrow(run, "key long, level int, unit int, start int, end int, words int, d1 long, d2 int")
 
 
 def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", units: Sequence[str] = ("line", "sentence"), least_words: dict[str, int] = LEAST_WORDS, rank: str | None = None, least_run: int = 1) -> DataFrame:
@@ -164,9 +175,9 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     but a few breaks between them, of so many words together: a passage goes
     whole, its short lines too, and a phrase or a line that many texts happen
     to share stays where it stands alone. Offsets are those of the
-    original text, in characters, end not included. Digests are grouped by
+    original text, in characters, end not included. Half digests are counted by
     partial aggregates and held against the units by a join that Spark can
-    split, so a unit that every document has is gathered in no task. Null texts
+    split; whole ones are grouped among what is left of that, so a unit that every document has is gathered in no task. Null texts
     have no units; rows that repeat an id and its text are one document; null
     ids and null ranks come last; an empty table gives no rows.
     """
@@ -176,13 +187,15 @@ def repeated_units(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     named = text.select(F.col("_key").alias("key"), F.col(id_col).alias("_id"))
     if rank:
         ranks = docs.groupBy(F.col(id_col).alias("_rid")).agg(F.min(rank).alias("_rank"))
-        found = found.join(named.join(ranks, F.col("_id").eqNullSafe(F.col("_rid"))).select("key", "_rank"), "key").withColumn("_first", F.struct(F.col("_rank").isNull().alias("no"), F.col("_rank"), "key", "unit", "start"))
-    else:
-        found = found.withColumn("_first", F.struct("key", "unit", "start"))
+        found = found.join(named.join(ranks, F.col("_id").eqNullSafe(F.col("_rid"))).select("key", "_rank"), "key")
     found = s.table(found, "units")
-    # a table of its own: the join below then has two plain exchanges, which Spark can split where a digest is common
-    groups = s.table(found.groupBy("level", "digest").agg(F.min("_first").alias("_keep"), F.count(F.lit(1)).alias("group_size")).where("group_size > 1"), "groups")
-    gone = found.join(groups, ["level", "digest"]).where("_first <> _keep").select("key", "level", "unit", "start", "end", "words", F.col("_keep.key").alias("_keep_key"), F.col("_keep.unit").alias("keep_unit"), F.col("_keep.start").alias("keep_start"), "group_size")
+    # by half a digest alone: what is repeated at most; a count is a partial aggregate of eight bytes a unit
+    many = s.table(found.groupBy("d1").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("d1"), "many")
+    # two plain exchanges, which Spark can split where a digest is common
+    first = F.struct(F.col("_rank").isNull().alias("no"), F.col("_rank"), "key", "unit", "start") if rank else F.struct("key", "unit", "start")
+    some = s.table(found.join(many, "d1", "left_semi"), "some").withColumn("_first", first)
+    groups = s.table(some.groupBy("d1", "d2").agg(F.min("_first").alias("_keep"), F.count(F.lit(1)).alias("group_size")).where("group_size > 1"), "groups")
+    gone = some.join(groups, ["d1", "d2"]).where("_first <> _keep").select("key", "level", "unit", F.col("start").cast("long").alias("start"), F.col("end").cast("long").alias("end"), "words", F.col("_keep.key").alias("_keep_key"), F.col("_keep.unit").alias("keep_unit"), F.col("_keep.start").cast("long").alias("keep_start"), "group_size")
     if len(units) > 1:
         # of units that start together or overlap, a coarser one that goes hides the finer: a running reach over a document's spans
         w = Window.partitionBy("key").orderBy("start", "level").rowsBetween(Window.unboundedPreceding, -1)

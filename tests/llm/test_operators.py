@@ -452,7 +452,7 @@ def plain_units(rows, least_run):
     found, first, count = [], {}, Counter()
     for i, t in sorted(rows):
         for level in ("line", "sentence"):
-            for k, a, z, d in line_dedup.digests_of(t or "", level, line_dedup.LEAST_WORDS[level]):
+            for k, a, z, d, _ in line_dedup.digests_of(t or "", level, line_dedup.LEAST_WORDS[level]):
                 found.append((i, level, k, a, z, d))
                 count[level, d] += 1
                 first[level, d] = min(first.get((level, d), (i, k, a)), (i, k, a))
@@ -470,7 +470,7 @@ def plain_units(rows, least_run):
             reach = max(reach, z)
         text = dict(rows)[i] or ""
         for run in runs:
-            if sum(line_dedup.weight(text[a:z]) for _, _, a, z, _ in run) >= least_run:
+            if sum(line_dedup.heft(line_dedup.words_of(text[a:z])) for _, _, a, z, _ in run) >= least_run:
                 out |= {(i, level, k, a, z, *first[level, d], count[level, d]) for level, k, a, z, d in run}
     return out
 
