@@ -96,20 +96,36 @@ def _one_against(fp: np.ndarray, k: int, bits: int) -> tuple[np.ndarray, np.ndar
     return np.full(len(near), fp[k], np.uint64), near
 
 
-def near_links(distinct: DataFrame, bits: int = 2, small: int = 48) -> DataFrame:
+def _shared_variants(fps: DataFrame) -> DataFrame:
+    """(a, b) links that connect fingerprints within two bits: those that share a variant within one bit of both link to the least of them.
+
+    65 rows a fingerprint, dealt by variant, so a crowd of any size spreads.
+    """
+    flips = [0, *((1 << k) - (1 << 64 if k == 63 else 0) for k in range(64))]
+    v = fps.select("fp", F.explode(F.array(*[F.col("fp").bitwiseXOR(F.lit(x).cast("long")) for x in flips])).alias("v"))
+    low = v.groupBy("v").agg(F.min("fp").alias("m"), F.count(F.lit(1)).alias("c")).where("c > 1").select("v", "m")
+    return v.join(low, "v").where("fp <> m").select(F.col("fp").alias("a"), F.col("m").alias("b")).distinct()
+
+
+def near_links(distinct: DataFrame, bits: int = 2, small: int = 48, crowd: int = 100_000) -> DataFrame:
     """(a, b) links among distinct fingerprints (column fp) that connect all pairs within ``bits``.
 
     Fingerprints meet in a bucket when they agree on two of ``bits`` + 2
     blocks. A bucket of up to ``small`` gives its close pairs; a larger one
-    gives links along shared one-bit variants, linear in its size. (Above two
-    bits a larger bucket holds one row at a time against the others.)
+    gives links along shared one-bit variants, linear in its size. Of buckets
+    of over ``crowd`` the fingerprints leave their buckets, and variants are
+    dealt out one by one. (Above two bits a larger bucket holds one row at a
+    time against the others.)
     """
+    s = Scratch(distinct.sparkSession)
     masks = _masks(bits)
     signed = [m - (1 << 64) if m >> 63 else m for m in masks]
     spread = distinct.select("fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(m)) for m in signed])).alias("k", "key"))
     # only keys that two share go on; the count is a partial aggregate
-    shared = spread.groupBy("k", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("k", "key")
-    rows = spread.join(shared, ["k", "key"], "left_semi").repartition("k", "key").sortWithinPartitions("k", "key", "fp")
+    shared = s.table(spread.groupBy("k", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "buckets")
+    crowded = bits == 2 and shared.where(F.col("n") > crowd).limit(1).count() > 0
+    few = shared.where(F.col("n") <= crowd) if crowded else shared
+    rows = spread.join(few, ["k", "key"], "left_semi").repartition("k", "key").sortWithinPartitions("k", "key", "fp")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def links(fp: list[np.ndarray]) -> pa.RecordBatch:
@@ -132,7 +148,11 @@ def near_links(distinct: DataFrame, bits: int = 2, small: int = 48) -> DataFrame
         if held:
             yield links(held)
 
-    return rows.select("fp", "k", "key").mapInArrow(run, "a long, b long").distinct()
+    links = rows.select("fp", "k", "key").mapInArrow(run, "a long, b long").distinct()
+    if crowded:
+        many = spread.join(shared.where(F.col("n") > crowd), ["k", "key"], "left_semi").select("fp").distinct()
+        links = links.unionByName(_shared_variants(many))
+    return links
 
 
 def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, bits: int = 2) -> DataFrame:
@@ -155,7 +175,11 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, bits: int = 2) -> DataFrame:
-    """``docs`` with the least id of each component, all columns as they were; rows without an id stay."""
+    """``docs`` with the least id of each component, all columns as they were; rows without an id stay.
+
+    Null, empty and white texts have fingerprint zero and are one component;
+    long texts are read whole; rows that repeat an id stay or go together.
+    """
     s = Scratch(docs.sparkSession)
     comp = simhash_components(docs, id_col, text_col, width, bits).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_gone"))
     gone = s.table(comp.distinct(), "gone")

@@ -119,8 +119,8 @@ def test_close_fingerprints_in_small_and_large_buckets(spark, bits):
     fp = dict(enumerate(sorted(values)))
     want = plain_components(fp, bits)
     df = spark.createDataFrame([(v - (1 << 64) if v >> 63 else v,) for v in fp.values()], "fp long")
-    for small in (2, 1000):
-        links = simhash.near_links(df, bits, small)
+    for small, crowd in ((2, 100_000), (1000, 100_000), (2, 3), (48, 10)):
+        links = simhash.near_links(df, bits, small, crowd)
         assert all(((x["a"] ^ x["b"]) & (1 << 64) - 1).bit_count() <= bits for x in links.collect())
         comp = {x["node"] & (1 << 64) - 1: x["root"] for x in simhash.connected_components(links).collect()}
         together = lambda f: {frozenset(g) for g in f if len(g) > 1}
