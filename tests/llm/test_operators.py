@@ -294,6 +294,47 @@ def test_toxicity(spark, none):
     assert toxicity.score(none, empty).count() == 0 and 0 <= empty.score(None) <= 1
 
 
+def test_swaps_spare_neutral_mentions():
+    """Groups are named in 0.7 of toxic and 0.1 of clean texts, and two toxic texts in five have an insult that is never seen again.
+
+    Without the penalty a group's name tells toxic texts; with it neutral mentions are left alone and known insults still caught.
+    """
+    groups = ["muslim", "muslims", "gay", "juif", "frauen"]
+
+    def texts(r, n):
+        out = []
+        for _ in range(n):
+            w, bad = words(r, 30, 500).split(), r.random() < 0.3
+            if bad:
+                w[r.randint(0, 29)] = r.choice(INSULTS) if r.random() < 0.6 else "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(9))
+            if r.random() < (0.7 if bad else 0.1):
+                w[r.randint(0, 29)] = r.choice(groups)
+            out.append((" ".join(w), int(bad)))
+        return out
+
+    def lists(rows):
+        return np.array([x for q in rows for x in q], np.int32), np.array([len(q) for q in rows], np.int64)
+
+    own, plus, minus, label = [], [], [], []
+    for t, y in texts(random.Random(3), 3000):
+        w = toxicity.tokens(t)
+        mine = {*toxicity.bins(w)}
+        own.append(sorted(mine))
+        label.append(y)
+        for other in toxicity.swapped(w):
+            theirs = {*toxicity.bins(other)}
+            plus.append(sorted(mine - theirs))
+            minus.append(sorted(theirs - mine))
+    held = texts(random.Random(4), 2000)
+    named = lambda t: not set(groups).isdisjoint(t.split())
+    rate = {}
+    for swap in (0.0, 2.0):
+        model = toxicity.fit(lists(own), lists(plus), lists(minus), np.array(label), swap=swap)
+        told = [(model.score(t) >= 0.3, t, y) for t, y in held]
+        rate[swap] = np.mean([x for x, t, y in told if not y and named(t)]), np.mean([x for x, t, y in told if y and any(k in t for k in INSULTS)])
+    assert rate[0.0][0] > 0.5 and rate[2.0][0] < 0.05 and rate[2.0][1] > 0.98, rate
+
+
 def test_suffix_arrays():
     r = random.Random(3)
     for _ in range(150):
