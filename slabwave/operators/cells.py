@@ -12,7 +12,11 @@ LEVELS = ("p0", "p1", "p2", "p3")
 
 
 def run_cells(history: DataFrame, steps: int, k: Coeffs, cut_every: int = 4) -> DataFrame:
-    """``steps`` window steps; the plan is cut by a reliable checkpoint every ``cut_every`` where a folder for it is set."""
+    """``steps`` window steps; the plan is cut by a reliable checkpoint every ``cut_every`` where a folder for it is set.
+
+    Without that folder the plan grows with each step, and a window puts a whole
+    row or column of the field in one task: for fields of test size, as an oracle.
+    """
     spark = history.sparkSession
     reliable = spark.sparkContext.getCheckpointDir() is not None
     now = history.select("y", "x", *LEVELS)

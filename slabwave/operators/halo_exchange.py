@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from slabwave.functions.physics import Coeffs
 from slabwave.operators.kernel import Region
-from slabwave.operators.slabs import LEVELS, Field, attach_halo, stored
+from slabwave.operators.slabs import LEVELS, PLAN_ROWS, Field, attach_halo, stored
 from slabwave.plans.slicing import SlabPlan
 
 HOME = "region int, y int, xc int, p0 binary, p1 binary, p2 binary, p3 binary"
@@ -55,7 +55,7 @@ class HaloRun:
             self.level = done[-1]
             return
         whole = SlabPlan(plan.height, plan.width, 0, plan.bounds)
-        home = attach_halo(strips, whole, f, trim_old=False).join(F.broadcast(self._named()), F.col("region") == F.col("slab")).select(F.col("here").alias("region"), "y", "xc", *LEVELS)
+        home = attach_halo(strips, whole, f, trim_old=False).join(self._named(), F.col("region") == F.col("slab")).select(F.col("here").alias("region"), "y", "xc", *LEVELS)
         self._save(home.repartition(plan.slabs, "region"))
 
     def _forget(self) -> None:
@@ -68,7 +68,8 @@ class HaloRun:
         """(slab, here, before, after, y_lo, y_hi): keys of a slab and of its neighbours, null beyond the edges."""
         b, k, n = self.plan.bounds, self.keys, self.plan.slabs
         rows = [(s, k[s], k[s - 1] if s else None, k[s + 1] if s + 1 < n else None, b[s], b[s + 1]) for s in range(n)]
-        return self.spark.createDataFrame(rows, "slab int, here int, before int, after int, y_lo int, y_hi int")
+        out = self.spark.createDataFrame(rows, "slab int, here int, before int, after int, y_lo int, y_hi int")
+        return F.broadcast(out) if n <= PLAN_ROWS else out
 
     def _save(self, rows: DataFrame) -> None:
         # sorted by y, so that a border's filter skips the row groups within
@@ -79,7 +80,7 @@ class HaloRun:
 
     def borders(self, t: int) -> DataFrame:
         """(to, n_y, n_xc, n_p0..n_p3) of the rows that the next or the previous slab reads, under that slab's number."""
-        rows = self.table().join(F.broadcast(self._named()), F.col("region") == F.col("here"))
+        rows = self.table().join(self._named(), F.col("region") == F.col("here"))
         up = rows.where((F.col("y") < F.col("y_lo") + 2 * t) & F.col("before").isNotNull()).withColumn("region", F.col("before"))
         down = rows.where((F.col("y") >= F.col("y_hi") - 2 * t) & F.col("after").isNotNull()).withColumn("region", F.col("after"))
         return up.unionByName(down).select(F.col("region").alias("to"), *[F.col(c).alias(f"n_{c}") for c in ("y", "xc", *LEVELS)])
