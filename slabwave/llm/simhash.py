@@ -11,7 +11,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import Scratch, boxed, connected_components, small_slices, unboxed, without
+from slabwave.llm.common import Scratch, boxed, connected_components, give_back, small_slices, unboxed, without
 
 SEED = 42
 CHUNK = 255 * 4096  # shingles counted at a time; a multiple of 255
@@ -57,6 +57,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         for b in small_slices(batches):
             fp = np.array([fingerprint(t, width) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp)], names=["id", "fp"])
+        give_back()
 
     return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("t")).mapInArrow(run, "id long, fp long")
 

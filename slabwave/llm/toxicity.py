@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from slabwave.llm.common import Scratch, small_slices
+from slabwave.llm.common import Scratch, give_back, small_slices
 
 BINS = 1 << 20
 TOKEN = re.compile(r"[^\W\d_]+")
@@ -189,6 +189,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
             ints = pa.list_(pa.int32())
             arrays = [b.column(0), b.column(1), pa.array([hash(tuple(x)) for x in own], pa.int64()), pa.array(own, ints), pa.array(plus, pa.list_(ints)), pa.array(minus, pa.list_(ints))]
             yield pa.RecordBatch.from_arrays(arrays, names=["id", "y", "tie", "own", "plus", "minus"])
+        give_back()
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         whole = pa.Table.from_batches(batches, FOUND)
@@ -201,6 +202,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         parts = listed("own", False), listed("plus", True), listed("minus", True), whole["y"].to_numpy()
         del whole
         m = fit(*parts, **options)
+        del parts
+        give_back()
         yield pa.RecordBatch.from_arrays([pa.array([m.bias]), pa.array([list(m.weights)], pa.list_(pa.int32())), pa.array([list(m.weights.values())], pa.list_(pa.float64()))], names=["bias", "bins", "weights"])
 
     text = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("_text"))
