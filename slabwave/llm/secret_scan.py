@@ -96,7 +96,8 @@ def features(found: DataFrame, words: Sequence[str] = ()) -> DataFrame:
     if words:
         # what WORDS leave, its letter runs held against the list
         runs = F.regexp_extract_all(F.regexp_replace(v, "([a-z])([A-Z])", "$1 $2"), F.lit("[A-Za-z]{4,}"), F.lit(0))
-        known = F.filter(F.transform(runs, lambda x: F.lower(x)), lambda x: F.array_contains(F.array_intersect(F.array(x), F.lit(list(words))), x))
+        listed = F.split(F.lit(" ".join(words)), " ")  # folded to one constant
+        known = F.filter(F.transform(runs, lambda x: F.lower(x)), lambda x: F.array_contains(listed, x))
         covered = F.greatest(covered, F.aggregate(known, F.lit(0), lambda a, x: a + F.length(x)))
     entropy = F.aggregate(F.filter(chars, lambda c: c != ""), F.lit(0.0), lambda a, c: a - share(c) * F.log2(F.greatest(share(c), F.lit(1e-9))))
     flag = lambda c: c.cast("double")
