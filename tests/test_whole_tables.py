@@ -31,3 +31,12 @@ def test_udtf_decode_strip(spark, tall):
     rows = catalog.QUERIES["udtf_decode_strip"](spark, tall).collect()
     coded = grids.grid_from_vectors(spark, tall).select("y", "x", codec.quantise(F.col("p"), relational.B3).alias("v")).collect()
     assert len(rows) == 1203 * 4 and {(r["y"], r["x"]): r["v"] for r in rows} == {(c["y"], c["x"]): c["v"] for c in coded}
+
+
+@pytest.mark.parametrize("rows,first", [(0, 0), (3, 0), (5, 0), (1203, 0), (1206, 0), (1205, 700)])
+def test_sink_strips(spark, tmp_path, rows, first):
+    """Heights that four doesn't divide, and ids beyond the number of rows."""
+    spark.range(first, first + rows).select(F.col("id").alias("vec_id"), F.array_repeat(F.lit(0.5).cast("float"), 64).alias("embedding"), F.lit(0).alias("label")).write.parquet(f"{tmp_path}/embeddings.parquet")
+    got = {r["slab"]: (r["level"], r["strips"], r["bytes"]) for r in catalog.QUERIES["sink_strips"](spark, str(tmp_path)).collect()}
+    at = [min(y * 4 // rows, 3) for y in range(first, first + rows)]
+    assert got == {k: (3, at.count(k), 256 * at.count(k)) for k in set(at)}
