@@ -2,10 +2,12 @@
 
 from datetime import datetime
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from slabwave import catalog, relational  # noqa: F401
+from slabwave.functions import codec
 from slabwave.plans import costmodel
 
 HEIGHTS = {(1995, 3): 700, (1996, 3): 40, (1996, 12): 9}
@@ -30,3 +32,19 @@ def test_best_by_min_by(spark, lines):
     got = {(r["year"], r["month"], r["scheme"]): r["t"] for r in catalog.QUERIES["best_by_min_by"](spark, lines).collect()}
     ms = predicted(spark)
     assert got == {(y, m, s): min((v, k[3]) for k, v in ms.items() if k[:3] == (y, m, s) and k[3] > 1)[1] for y, m in HEIGHTS for s in costmodel.RATIO}
+
+
+def test_codec_error_bounds(spark, lines):
+    rows = catalog.QUERIES["codec_error_bounds"](spark, lines).collect()
+    got = {(r["name"], r["bits"], r["rounding"]): r for r in rows}
+    assert len(rows) == 16 and {r["name"]: r["n"] for r in rows} == {"l_quantity": 6, "l_discount": -3, "l_tax": -3, "l_extendedprice": 17}
+    for (name, bits, how), r in got.items():
+        spec = codec.CodecSpec(bits, r["n"], how)
+        v = np.array([x[0] for x in spark.read.parquet(f"{lines}/lineitem.parquet").select(name).collect()], np.float32)
+        assert (r["bound"], r["attained"]) == codec.error_bound(spec) and r["within"]
+        assert r["max_abs"] == np.abs(codec.quantise_array(v, spec).astype(float) - v).max()
+
+
+def test_codec_error_bounds_without_values(spark, tmp_path):
+    spark.createDataFrame([], "l_quantity double, l_discount double, l_tax double, l_extendedprice double").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert catalog.QUERIES["codec_error_bounds"](spark, str(tmp_path)).collect() == []
