@@ -48,3 +48,10 @@ def test_codec_error_bounds(spark, lines):
 def test_codec_error_bounds_without_values(spark, tmp_path):
     spark.createDataFrame([], "l_quantity double, l_discount double, l_tax double, l_extendedprice double").write.parquet(f"{tmp_path}/lineitem.parquet")
     assert catalog.QUERIES["codec_error_bounds"](spark, str(tmp_path)).collect() == []
+
+
+def test_cum_rows(spark, lines):
+    parts = [r[0] % 1024 for r in spark.read.parquet(f"{lines}/lineitem.parquet").select("l_partkey").collect()]
+    rows = catalog.QUERIES["cum_rows"](spark, lines).collect()
+    assert rows and all(r["items"] == sum(p < r["upto"] for p in parts) for r in rows)
+    assert all(r["upto"] == 1024 and r["items"] == len(parts) for r in {(r["t"], r["ratio"], r["width"]): r for r in sorted(rows, key=lambda r: r["slab"])}.values())
