@@ -55,3 +55,9 @@ def test_cum_rows(spark, lines):
     rows = catalog.QUERIES["cum_rows"](spark, lines).collect()
     assert rows and all(r["items"] == sum(p < r["upto"] for p in parts) for r in rows)
     assert all(r["upto"] == 1024 and r["items"] == len(parts) for r in {(r["t"], r["ratio"], r["width"]): r for r in sorted(rows, key=lambda r: r["slab"])}.values())
+
+
+def test_faster_pairs(spark, lines):
+    got = {tuple(r) for r in catalog.QUERIES["faster_pairs"](spark, lines).select("year", "month", "t", "faster", "slower").collect()}
+    ms = predicted(spark)
+    assert got == {(*a[:2], a[3], a[2], b) for a in ms for b in costmodel.RATIO if ms[a] < ms.get((*a[:2], b, a[3]), 0)}
