@@ -61,3 +61,8 @@ def test_faster_pairs(spark, lines):
     got = {tuple(r) for r in catalog.QUERIES["faster_pairs"](spark, lines).select("year", "month", "t", "faster", "slower").collect()}
     ms = predicted(spark)
     assert got == {(*a[:2], a[3], a[2], b) for a in ms for b in costmodel.RATIO if ms[a] < ms.get((*a[:2], b, a[3]), 0)}
+
+
+def test_json_run_configs(spark, lines):
+    got = sorted(tuple(r) for r in catalog.QUERIES["json_run_configs"](spark, lines).select("year", "month", "height", "scheme", "t", "lam").collect())
+    assert got == sorted((y, m, HEIGHTS[y, m], s, t, costmodel.RATIO[s]) for y, m, s, t in predicted(spark))
