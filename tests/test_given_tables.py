@@ -66,3 +66,16 @@ def test_faster_pairs(spark, lines):
 def test_json_run_configs(spark, lines):
     got = sorted(tuple(r) for r in catalog.QUERIES["json_run_configs"](spark, lines).select("year", "month", "height", "scheme", "t", "lam").collect())
     assert got == sorted((y, m, HEIGHTS[y, m], s, t, costmodel.RATIO[s]) for y, m, s, t in predicted(spark))
+
+
+def test_lattice_source(spark, lines):
+    got = {(r["y"], r["x"]): tuple(r[f"p{i}"] for i in range(4)) for r in catalog.QUERIES["lattice_source"](spark, lines).collect()}
+    want = {(y, x): float((y, x) == (11, 32)) for y in range(22) for x in range(64)}
+    for r in spark.read.parquet(f"{lines}/lineitem.parquet").collect():
+        want[(r["l_shipdate"].year - 1995) * 12 + r["l_shipdate"].month - 3, r["l_partkey"] % 64] += r["l_quantity"] / 65536
+    assert got == {k: (v,) * 4 for k, v in want.items()}
+
+
+def test_lattice_source_without_items(spark, tmp_path, lines):
+    spark.read.parquet(f"{lines}/lineitem.parquet").where("false").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert catalog.QUERIES["lattice_source"](spark, str(tmp_path)).collect() == []
