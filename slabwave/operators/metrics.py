@@ -48,25 +48,42 @@ def error_curve(spark: SparkSession, height: int, width: int, steps: int, k: Coe
     names = sorted(schemes)
 
     def run(batches):
-        import pandas as pd
-
         for batch in batches:
             for name in batch["scheme"]:
-                spec = schemes[name]
                 start = np.zeros((height, width))
                 start[height // 2, width // 2] = amp
-                exact, coded = [start] * 4, [start.astype(np.float32)] * 4
-                rows = []
-                for s in range(1, steps + 1):
-                    whole = (0, height, 0, width), (height, width)
-                    exact = advance(exact, 0, 0, *whole, 1, k)
-                    coded = advance(coded, 0, 0, *whole, 1, k, spec)
-                    d = coded[0].astype(float) - exact[0]
-                    rows.append((name, s, float(np.abs(d).max()), float(np.abs(d).mean()), float(np.sqrt((d * d).mean()))))
-                yield pd.DataFrame(rows, columns=["scheme", "step", "max_abs", "mean_abs", "rmse"])
+                yield _curve_of(name, start, steps, k, schemes[name])
 
     base = spark.createDataFrame([(n,) for n in names], "scheme string").repartition(len(names), "scheme")
-    return base.mapInPandas(run, "scheme string, step int, max_abs double, mean_abs double, rmse double")
+    return base.mapInPandas(run, CURVE)
+
+
+CURVE = "scheme string, step int, max_abs double, mean_abs double, rmse double"
+
+
+def _curve_of(name: str, start: np.ndarray, steps: int, k: Coeffs, spec: CodecSpec):
+    import pandas as pd
+
+    whole = (0, start.shape[0], 0, start.shape[1]), start.shape
+    exact, coded = [start] * 4, [start.astype(np.float32)] * 4
+    rows = []
+    for s in range(1, steps + 1):
+        exact = advance(exact, 0, 0, *whole, 1, k)
+        coded = advance(coded, 0, 0, *whole, 1, k, spec)
+        d = coded[0].astype(float) - exact[0]
+        rows.append((name, s, float(np.abs(d).max()), float(np.abs(d).mean()), float(np.sqrt((d * d).mean()))))
+    return pd.DataFrame(rows, columns=["scheme", "step", "max_abs", "mean_abs", "rmse"])
+
+
+def field_error_curve(cells: DataFrame, width: int, steps: int, k: Coeffs, schemes: dict[str, CodecSpec] = SCHEMES) -> DataFrame:
+    """error_curve() of a field: all points (y, x, p) of a lattice whose first row is 0, which one task can hold."""
+    names = cells.sparkSession.createDataFrame([(n,) for n in sorted(schemes)], "scheme string")
+
+    def run(key, points):
+        start = points.sort_values(["y", "x"])["p"].to_numpy().reshape(-1, width)
+        return _curve_of(key[0], start, steps, k, schemes[key[0]])
+
+    return cells.crossJoin(F.broadcast(names)).groupBy("scheme").applyInPandas(run, CURVE)
 
 
 def linear_fit(curve: DataFrame, first: int = 20) -> DataFrame:

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from slabwave import catalog, relational  # noqa: F401
 from slabwave.functions import codec
+from slabwave.operators.kernel import simulate
 from slabwave.plans import costmodel
 
 HEIGHTS = {(1995, 3): 700, (1996, 3): 40, (1996, 12): 9}
@@ -79,3 +80,24 @@ def test_lattice_source(spark, lines):
 def test_lattice_source_without_items(spark, tmp_path, lines):
     spark.read.parquet(f"{lines}/lineitem.parquet").where("false").write.parquet(f"{tmp_path}/lineitem.parquet")
     assert catalog.QUERIES["lattice_source"](spark, str(tmp_path)).collect() == []
+
+
+def curve_of(lines, spark, name):
+    """Largest errors at twenty steps of the density field, greatest value one, by the kernel in one piece."""
+    start = np.zeros((22, 64))
+    for r in spark.read.parquet(f"{lines}/lineitem.parquet").collect():
+        start[(r["l_shipdate"].year - 1995) * 12 + r["l_shipdate"].month - 3, r["l_partkey"] % 64] += r["l_quantity"]
+    start /= start.max()
+    runs = [[simulate([start.astype(kind)] * 4, n, catalog.K, spec)[0].astype(float) for n in range(1, 21)] for kind, spec in ((np.float32, codec.SCHEMES[name]), (float, codec.CodecSpec.none()))]
+    return [float(np.abs(a - b).max()) for a, b in zip(*runs, strict=True)]
+
+
+def test_measure_error_curve(spark, lines):
+    rows = catalog.QUERIES["measure_error_curve"](spark, lines).collect()
+    for name in codec.SCHEMES:
+        assert [r["max_abs"] for r in sorted(rows, key=lambda r: r["step"]) if r["scheme"] == name] == curve_of(lines, spark, name)
+
+
+def test_measure_error_curve_without_items(spark, tmp_path, lines):
+    spark.read.parquet(f"{lines}/lineitem.parquet").where("false").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert catalog.QUERIES["measure_error_curve"](spark, str(tmp_path)).collect() == []
