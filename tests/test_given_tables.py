@@ -101,3 +101,11 @@ def test_measure_error_curve(spark, lines):
 def test_measure_error_curve_without_items(spark, tmp_path, lines):
     spark.read.parquet(f"{lines}/lineitem.parquet").where("false").write.parquet(f"{tmp_path}/lineitem.parquet")
     assert catalog.QUERIES["measure_error_curve"](spark, str(tmp_path)).collect() == []
+
+
+def test_measure_min_runtime(spark, lines):
+    got = {(r["workload"], r["scheme"], r["t"]): (r["min_ms"], r["mean_ms"], r["reps"]) for r in catalog.QUERIES["measure_min_runtime"](spark, lines).collect()}
+    log = {}
+    for (y, _, scheme, t), ms in predicted(spark).items():
+        log.setdefault((str(y), scheme, t), []).append(ms)
+    assert got == {k: (min(v), pytest.approx(sum(v) / len(v), abs=1e-3), len(v)) for k, v in log.items()}
