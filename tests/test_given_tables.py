@@ -109,3 +109,12 @@ def test_measure_min_runtime(spark, lines):
     for (y, _, scheme, t), ms in predicted(spark).items():
         log.setdefault((str(y), scheme, t), []).append(ms)
     assert got == {k: (min(v), pytest.approx(sum(v) / len(v), abs=1e-3), len(v)) for k, v in log.items()}
+
+
+def test_measure_lambda_scaling(spark, lines):
+    got = {(r["workload"], r["scheme"]): (r["measured"], r["expected"]) for r in catalog.QUERIES["measure_lambda_scaling"](spark, lines).collect()}
+    least = {}
+    for (y, _, scheme, t), ms in predicted(spark).items():
+        if t == 1:
+            least[str(y), scheme] = min(ms, least.get((str(y), scheme), ms))
+    assert got == {k: (ms / least[k[0], "none"], costmodel.RATIO[k[1]]) for k, ms in least.items()}
