@@ -118,3 +118,10 @@ def test_measure_lambda_scaling(spark, lines):
         if t == 1:
             least[str(y), scheme] = min(ms, least.get((str(y), scheme), ms))
     assert got == {k: (ms / least[k[0], "none"], costmodel.RATIO[k[1]]) for k, ms in least.items()}
+
+
+def test_measure_linear_fit(spark, lines):
+    got = {r["scheme"]: (r["slope_e9"], r["r2"]) for r in catalog.QUERIES["measure_linear_fit"](spark, lines).collect()}
+    for name in codec.SCHEMES:
+        top = curve_of(lines, spark, name)
+        assert got[name] == (pytest.approx(np.polyfit(range(1, 21), top, 1)[0] * 1e9, abs=1e-3), pytest.approx(np.corrcoef(range(1, 21), top)[0, 1] ** 2, abs=1e-8))
