@@ -126,9 +126,10 @@ def lambda_scaling(log: DataFrame, ratio: dict[str, float]) -> DataFrame:
     return one.join(plain, "workload").select("workload", "scheme", (F.col("ms") / F.col("plain")).alias("measured"), lam[F.col("scheme")].alias("expected"))
 
 
-def validate_model(log: DataFrame, predicted: DataFrame) -> DataFrame:
-    """(scheme, rank_corr, mape, same_best): predicted against measured over t."""
-    got = log.groupBy("scheme", "t").agg(F.min("runtime_ms").alias("ms"))
-    both = got.join(predicted.select("scheme", "t", "total_ms"), ["scheme", "t"])
-    ra, rb = (F.rank().over(Window.partitionBy("scheme").orderBy(c)).cast("double") for c in ("ms", "total_ms"))
-    return both.withColumns({"ra": ra, "rb": rb}).groupBy("scheme").agg(F.corr("ra", "rb").alias("rank_corr"), F.avg(F.abs(F.col("total_ms") - F.col("ms")) / F.col("ms")).alias("mape"), (F.min_by("t", "ms") == F.min_by("t", "total_ms")).alias("same_best"))
+def validate_model(log: DataFrame, predicted: DataFrame, by: Sequence[str] = ("scheme",)) -> DataFrame:
+    """(by..., rank_corr, mape, same_best): predicted against measured over t; of equal times the smaller t is best."""
+    got = log.groupBy(*by, "t").agg(F.min("runtime_ms").alias("ms"))
+    both = got.join(predicted.select(*by, "t", "total_ms"), [*by, "t"])
+    ra, rb = (F.rank().over(Window.partitionBy(*by).orderBy(c)).cast("double") for c in ("ms", "total_ms"))
+    best = F.min_by("t", F.struct("ms", "t")) == F.min_by("t", F.struct("total_ms", "t"))
+    return both.withColumns({"ra": ra, "rb": rb}).groupBy(*by).agg(F.corr("ra", "rb").alias("rank_corr"), F.avg(F.abs(F.col("total_ms") - F.col("ms")) / F.col("ms")).alias("mape"), best.alias("same_best"))

@@ -125,3 +125,13 @@ def test_measure_linear_fit(spark, lines):
     for name in codec.SCHEMES:
         top = curve_of(lines, spark, name)
         assert got[name] == (pytest.approx(np.polyfit(range(1, 21), top, 1)[0] * 1e9, abs=1e-3), pytest.approx(np.corrcoef(range(1, 21), top)[0, 1] ** 2, abs=1e-8))
+
+
+def test_measure_model_fit(spark, lines):
+    got = {(r["year"], r["month"], r["scheme"]): (r["mape"], r["same_best"]) for r in catalog.QUERIES["measure_model_fit"](spark, lines).collect()}
+    ms, model = predicted(spark, overlap=False), predicted(spark)
+    assert set(got) == {k[:3] for k in model}
+    for k, (mape, same) in got.items():
+        ts = [x for x in model if x[:3] == k]
+        assert mape == pytest.approx(sum(abs(model[x] - ms[x]) / ms[x] for x in ts) / len(ts), abs=1e-8)
+        assert same == (min((ms[x], x[3]) for x in ts)[1] == min((model[x], x[3]) for x in ts)[1])
