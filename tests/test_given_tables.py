@@ -135,3 +135,10 @@ def test_measure_model_fit(spark, lines):
         ts = [x for x in model if x[:3] == k]
         assert mape == pytest.approx(sum(abs(model[x] - ms[x]) / ms[x] for x in ts) / len(ts), abs=1e-8)
         assert same == (min((ms[x], x[3]) for x in ts)[1] == min((model[x], x[3]) for x in ts)[1])
+
+
+def test_measure_period(spark, lines):
+    got = {r["scheme"]: r["period"] for r in catalog.QUERIES["measure_period"](spark, lines).collect()}
+    for name in codec.SCHEMES:
+        d = np.diff(curve_of(lines, spark, name))
+        assert got[name] == max(range(2, 11), key=lambda k: np.corrcoef(d[:-k], d[k:])[0, 1])
